@@ -6,16 +6,20 @@ cost does not grow with the corpus. Pieces then take the planned slots by their
 
 from __future__ import annotations
 
+import json
 import struct
+import unicodedata
 import zlib
 from bisect import bisect_left, insort
 from functools import lru_cache
 
 import numpy as np
+import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
+from bitpyramid.llm.bytebpe import byte_alphabet
 from bitpyramid.llm.common import map_rows, staged, texts_of
 
 MEMO_WORDS = 600_000
@@ -32,22 +36,42 @@ def word_tokenizer(path: str) -> Tokenizer:
 
 
 class WordIds:
-    """Ids of a text as little-endian 32-bit numbers, word by word: this vocabulary drops white space and never joins over it."""
+    """Ids of a text as little-endian 32-bit numbers, word by word: this vocabulary drops white space and never joins over it.
+
+    The tokenizer's normaliser runs on whole texts, its split on words not seen before, its merges on the
+    parts of words not seen before; the memory starts anew when full, which costs time only.
+    """
 
     def __init__(self, path: str):
-        self.tokenizer, self.memo = word_tokenizer(path), {}
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        self.split = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]).findall
+        self.tokenize, self.stand_ins = word_tokenizer(path).model.tokenize, dict(enumerate(byte_alphabet()))
+        self.words: dict[str, bytes] = {}
+        self.parts: dict[str, bytes] = {}
+
+    def _part(self, part: str) -> bytes:
+        got = np.array([t.id for t in self.tokenize(part.encode().decode("latin-1").translate(self.stand_ins))], "<u4").tobytes()
+        self.parts[part] = got
+        return got
 
     def coded(self, text: str) -> bytes:
-        memo = self.memo
-        if len(memo) > MEMO_WORDS:
-            memo.clear()
-        words = text.replace("\n", " ").split(" ")
-        found = list(map(memo.get, words))
+        words, parts = self.words, self.parts
+        if len(words) > MEMO_WORDS:
+            words.clear()
+        if len(parts) > MEMO_WORDS:
+            parts.clear()
+        if not text.isascii():
+            text = unicodedata.normalize("NFC", text).replace("\u03a3", "\u03c3")
+        split = text.lower().replace("\n", " ").split(" ")
+        found = list(map(words.get, split))
         if None in found:
-            missing = list({w for w, f in zip(words, found, strict=True) if f is None})
-            for word, got in zip(missing, self.tokenizer.encode_batch_fast(missing, add_special_tokens=False), strict=True):
-                memo[word] = np.array(got.ids, "<u4").tobytes()
-            found = list(map(memo.__getitem__, words))
+            for k, got in enumerate(found):
+                if got is None:
+                    word = split[k]
+                    if (got := words.get(word)) is None:
+                        got = words[word] = b"".join([parts.get(x) or self._part(x) for x in self.split(word)])
+                    found[k] = got
         return b"".join(found)
 
 
