@@ -213,24 +213,22 @@ def learn(docs: DataFrame, rows_per_language: int = ROWS_PER_LANGUAGE) -> Langua
     return models
 
 
-def identify(docs: DataFrame, models: LanguageModels) -> DataFrame:
+def identify(docs: DataFrame, models: LanguageModels, prefix: str = "") -> DataFrame:
     """``docs`` with ``lang_pred, score, cross_entropy, rejected``; the language is judged from the text alone.
 
-    Null texts and texts without a letter are ``und``, with score 0, and rejected. Columns of ``docs`` with
-    these names are replaced.
+    Null texts and texts without a letter are ``und``, with score 0, and rejected. ``prefix`` goes before the
+    new names; columns of ``docs`` with these names are replaced.
     """
-    new = "lang_pred string, score double, cross_entropy double, rejected boolean"
-    keep = [f for f in docs.schema if f.name not in {x.split()[0] for x in new.split(", ")}]
+    kinds = {f"{prefix}lang_pred": "string", f"{prefix}score": "double", f"{prefix}cross_entropy": "double", f"{prefix}rejected": "boolean"}
+    names = [c for c in docs.columns if c not in kinds]
 
-    def make():
-        def work(rows: dict) -> dict:
-            judged = [models.judge(t) for t in rows["text"].to_pylist()]
-            return {f: rows[f] for f in names} | {n: [j[i] for j in judged] for i, n in enumerate(("lang_pred", "score", "cross_entropy", "rejected"))}
+    def work(rows: dict) -> dict:
+        judged = [models.judge(t) for t in rows["text"].to_pylist()]
+        return {n: rows[n] for n in names} | {n: [j[i] for j in judged] for i, n in enumerate(kinds)}
 
-        return work
-
-    names = [f.name for f in keep]
-    return map_rows(docs.select(*[F.col(f"`{n}`") for n in names]), make, ", ".join([f"`{f.name}` {f.dataType.simpleString()}" for f in keep] + [new]))
+    kept = docs.select(*[F.col(f"`{n}`") for n in names])
+    schema = [f"`{f.name}` {f.dataType.simpleString()}" for f in kept.schema] + [f"`{n}` {k}" for n, k in kinds.items()]
+    return map_rows(kept, lambda: work, ", ".join(schema))
 
 
 def predicted(docs: DataFrame, models: LanguageModels | None = None) -> DataFrame:

@@ -8,7 +8,7 @@ from bitpyramid import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bitpyramid.llm import bytebpe, digest, langid, linededup, packing, simhash, toxicity, vafile
+from bitpyramid.llm import bytebpe, digest, htmltext, langid, linededup, lmscore, packing, simhash, toxicity, vafile
 from bitpyramid.llm.common import read
 
 
@@ -35,6 +35,14 @@ def op5_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vafile.top_k_of_every(read(spark, sf_dir, "embeddings"), every=20, k=20)
 
 
+def op6_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lmscore.scores(read(spark, sf_dir, "documents"))
+
+
+def op7_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return htmltext.extract(read(spark, sf_dir, "pages"))
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(read(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"), capacity=4096, end_id=1)
 
@@ -47,6 +55,6 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.scored(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_line_dedup, op2_digest, op3_byte_bpe, op4_simhash, op5_top_k, op8_packing, op9_language, op10_toxicity)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_line_dedup, op2_digest, op3_byte_bpe, op4_simhash, op5_top_k, op6_lm_score, op7_html_text, op8_packing, op9_language, op10_toxicity)}
 
 ORACLE_SQL: dict[str, str] = {"op5_top_k": vafile.SQL}

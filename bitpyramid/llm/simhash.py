@@ -38,13 +38,17 @@ def fingerprint(text: str, words_in_shingle: int = 4) -> int:
 
 
 def fingerprints(docs: DataFrame, words_in_shingle: int = 4) -> DataFrame:
-    """``doc_id, fp`` (the fingerprint as a signed long) of every row; null texts are empty."""
+    """``doc_id, text_hash, fp`` (the fingerprint as a signed long) of every row; null texts are empty."""
 
     def work(rows: dict) -> dict:
         found = np.array([fingerprint(t, words_in_shingle) for t in texts_of(rows["text"])], np.uint64)
-        return {"doc_id": rows["doc_id"], "fp": pa.array(found.view(np.int64))}
+        return {"doc_id": rows["doc_id"], "text_hash": rows["text_hash"], "fp": pa.array(found.view(np.int64))}
 
-    return map_rows(docs.select("doc_id", "text"), lambda: work, "doc_id long, fp long")
+    return map_rows(docs.select("doc_id", _text_hash().alias("text_hash"), "text"), lambda: work, "doc_id long, text_hash long, fp long")
+
+
+def _text_hash():
+    return F.xxhash64(F.coalesce("text", F.lit("")))
 
 
 def block_keys(fp: str, distance: int):
@@ -149,16 +153,35 @@ def near_links(fps: DataFrame, distance: int = 4, compare_up_to: int = COMPARE_U
     return found.where("a != b")
 
 
+def _grouped(docs: DataFrame, words_in_shingle: int, distance: int) -> tuple[DataFrame, DataFrame]:
+    """Rows with their fingerprints; and per fingerprint ``fp, least`` (id) and ``root`` (a fingerprint that names the component)."""
+    marked = staged(fingerprints(docs, words_in_shingle), "fingerprints")
+    least = marked.groupBy("fp").agg(F.min("doc_id").alias("least"))
+    joined = components(near_links(least.select("fp"), distance))
+    return marked, least.join(joined, least.fp == joined.node, "left").select("fp", "least", F.coalesce("component", "fp").alias("root"))
+
+
 def near_duplicates(docs: DataFrame, words_in_shingle: int = 4, distance: int = 4) -> DataFrame:
     """``doc_id, fp, component_id`` of every row of ``docs``; rows link at ``distance`` or fewer differing bits.
 
     A text without words has fingerprint 0 and links like any other; null texts are empty. ``component_id``
     is the smallest id in the component (null ids are ignored). Equal rows stay equal rows.
     """
-    marked = staged(fingerprints(docs, words_in_shingle), "fingerprints")
-    least = marked.groupBy("fp").agg(F.min("doc_id").alias("least"))
-    joined = components(near_links(least.select("fp"), distance))
-    of_fp = least.join(joined, least.fp == joined.node, "left").select("fp", "least", F.coalesce("component", "fp").alias("root"))
+    marked, of_fp = _grouped(docs, words_in_shingle, distance)
     top = of_fp.groupBy("root").agg(F.min("least").alias("component_id"))
     named = of_fp.join(top, "root").select("fp", "component_id")
     return marked.join(named, "fp").select("doc_id", "fp", "component_id")
+
+
+def keep_one(docs: DataFrame, words_in_shingle: int = 5, distance: int = 4) -> DataFrame:
+    """One row of ``docs`` for each component of near-duplicates: that of the smallest id (null last), then text hash.
+
+    Rows that equal each other in id and text are one row. All columns stay.
+    """
+    marked, of_fp = _grouped(docs, words_in_shingle, distance)
+    own = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("id"), F.col("text_hash").alias("hash"))
+    by_fp = marked.groupBy("fp").agg(F.min(own).alias("first"))
+    first = by_fp.join(of_fp.select("fp", "root"), "fp").groupBy("root").agg(F.min("first").alias("first")).select("first.id", "first.hash")
+    keyed = docs.withColumn("_row_hash", _text_hash()).alias("d")
+    kept = keyed.join(first.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.id")) & (F.col("d._row_hash") == F.col("f.hash")), "left_semi")
+    return kept.dropDuplicates(["doc_id", "_row_hash"]).select(*[F.col(f"`{c}`") for c in docs.columns])
