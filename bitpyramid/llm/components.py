@@ -11,6 +11,9 @@ from pyspark.sql import functions as F
 
 from bitpyramid.llm.common import drop_staged, staged
 
+#: Links that one task joins with union-find before the distributed rounds.
+LINKS_IN_TASK = 1_000_000
+
 
 def union_find(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Nodes of the edges (a, b) and the smallest node of each one's component."""
@@ -28,12 +31,12 @@ def union_find(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Each batch's edges become links of a node to the smallest node that the batch joins it with."""
-    for batch in batches:
-        if batch.num_rows:
-            nodes, least = union_find(batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_numpy(zero_copy_only=False))
-            off = nodes != least
-            yield pa.RecordBatch.from_arrays([pa.array(nodes[off]), pa.array(least[off])], names=["u", "v"])
+    """A task's edges become links of a node to the smallest node that they join it with."""
+    held = [[c.to_numpy(zero_copy_only=False) for c in batch.columns[:2]] for batch in batches if batch.num_rows]
+    if held:
+        nodes, least = union_find(*(np.concatenate(c) for c in zip(*held, strict=True)))
+        off = nodes != least
+        yield pa.RecordBatch.from_arrays([pa.array(nodes[off]), pa.array(least[off])], names=["u", "v"])
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -44,7 +47,11 @@ def components(edges: DataFrame) -> DataFrame:
     """
     a, b = edges.columns[:2]
     links = edges.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")).where("u is not null and v is not null and u != v")
-    links = staged(links.mapInArrow(_forest, "u long, v long").distinct(), "links")
+    links = staged(links, "links")
+    tasks = links.count() // LINKS_IN_TASK + 1
+    links = staged(links.coalesce(tasks).mapInArrow(_forest, "u long, v long"), "links")
+    if tasks == 1:
+        return _labels(links)
     state = None
     while True:
         now = links.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
@@ -58,4 +65,8 @@ def components(edges: DataFrame) -> DataFrame:
         small = large.join(low, "u").select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").where("u != v").distinct()
         before, links = links, staged(small, "links")
         drop_staged(before)
-    return links.select(F.col("u").alias("node"), F.col("v").alias("component")).union(links.select(F.col("v"), F.col("v")).distinct())
+    return _labels(links)
+
+
+def _labels(stars: DataFrame) -> DataFrame:
+    return stars.select(F.col("u").alias("node"), F.col("v").alias("component")).union(stars.select(F.col("v"), F.col("v")).distinct())

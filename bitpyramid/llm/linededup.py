@@ -17,11 +17,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bitpyramid.llm.common import map_rows, staged, texts_of
-from bitpyramid.llm.components import components
+from bitpyramid.llm.components import components, union_find
 
 SHINGLE, BANDS, ROWS = 8, 10, 4
 #: Characters of lines whose signatures are computed at once.
 CHARS_AT_ONCE = 1 << 19
+#: Lines of one group that a task compares with each other.
+GROUP_IN_TASK = 4000
 _RNG = np.random.default_rng(20)
 _MULTIPLY = _RNG.integers(1, 1 << 32, BANDS * ROWS, dtype=np.uint32) | np.uint32(1)
 _ADD = _RNG.integers(0, 1 << 32, BANDS * ROWS, dtype=np.uint32)
@@ -116,22 +118,90 @@ def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array(x[~new]) for x in (band, pivot, line)], names=["band", "pivot", "line"])
 
 
-def jaccard(a: str, b: str) -> float:
-    x, y = (np.unique(shingle_hashes([t])[0]) for t in (a, b))
-    common = len(np.intersect1d(x, y, assume_unique=True))
-    return common / (len(x) + len(y) - common)
+def shingles(line: str) -> frozenset[str]:
+    return frozenset([line[i : i + SHINGLE] for i in range(max(1, len(line) - SHINGLE + 1))])
+
+
+def jaccard(a: frozenset[str], b: frozenset[str], at_least: float = 0.0) -> float:
+    """The exact similarity; 0 where the sizes alone keep it under ``at_least``."""
+    if min(len(a), len(b)) < at_least * max(len(a), len(b)):
+        return 0.0
+    common = len(a & b)
+    return common / (len(a) + len(b) - common)
 
 
 def _alike(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
     """The pairs (a, b) whose lines' exact similarity reaches the threshold."""
 
-    def work(rows: dict) -> dict:
-        a, b = rows["a_text"].to_pylist(), rows["b_text"].to_pylist()
-        yes = np.array([jaccard(x, y) >= similarity for x, y in zip(a, b, strict=True)], bool)
-        return {n: rows[n].filter(pa.array(yes)) for n in ("a", "b")}
+    def make():
+        known: dict[int, frozenset[str]] = {}
+
+        def of(line: int, text: str) -> frozenset[str]:
+            if (got := known.get(line)) is None:
+                if len(known) > 2000:
+                    known.clear()
+                got = known[line] = shingles(text)
+            return got
+
+        def work(rows: dict) -> dict:
+            a, b, at, bt = (rows[n].to_pylist() for n in ("a", "b", "a_text", "b_text"))
+            yes = pa.array([jaccard(of(i, x), of(j, y), similarity) >= similarity for i, x, j, y in zip(a, at, b, bt, strict=True)], pa.bool_())
+            return {n: rows[n].filter(yes) for n in ("a", "b")}
+
+        return work
 
     both = pairs.join(texts.select(F.col("line").alias("a"), F.col("text").alias("a_text")), "a").join(texts.select(F.col("line").alias("b"), F.col("text").alias("b_text")), "b")
-    return map_rows(both.select("a", "b", "a_text", "b_text"), lambda: work, "a long, b long")
+    return map_rows(both.select("a", "b", "a_text", "b_text"), make, "a long, b long")
+
+
+def joined_within(lines: np.ndarray, roots: np.ndarray, texts: list[str], similarity: float) -> tuple[np.ndarray, np.ndarray]:
+    """Links between lines of different components: all are compared at once by counting common shingles, and one link a line at most is given."""
+    h, begin = shingle_hashes(texts)
+    owner = np.repeat(np.arange(len(texts)), np.diff(np.r_[begin, len(h)]))
+    own = np.unique(np.stack([owner.astype(np.uint64), h]), axis=1)
+    owner, h = own[0].astype(np.int64), own[1]
+    size = np.bincount(owner, minlength=len(texts))
+    _, column, times = np.unique(h, return_inverse=True, return_counts=True)
+    shared = times[column] > 1
+    owner, (kept, column) = owner[shared], np.unique(column[shared], return_inverse=True)
+    label = np.unique(roots, return_inverse=True)[1]
+    step = 4096
+    links: list[tuple[np.ndarray, np.ndarray]] = []
+    for at in range(0, len(texts), 1024):
+        rows = slice(at, min(at + 1024, len(texts)))
+        common = np.zeros((rows.stop - at, len(texts)), np.float32)
+        for c in range(0, len(kept), step):
+            here = (column >= c) & (column < c + step)
+            m = np.zeros((len(texts), min(step, len(kept) - c)), np.float32)
+            m[owner[here], column[here] - c] = 1
+            common += m[rows] @ m.T
+        near = common >= similarity * (size[rows, None] + size[None, :] - common) - 1e-4
+        i, j = np.nonzero(near & (label[rows, None] != label[None, :]))
+        i += at
+        exact = common[i - at, j].astype(np.int64) / (size[i] + size[j] - common[i - at, j].astype(np.int64)) >= similarity
+        links.append((i[exact], j[exact]))
+    i, j = (np.concatenate(x) for x in zip(*links, strict=True))
+    nodes, least = union_find(i, j)
+    off = nodes != least
+    return lines[nodes[off]], lines[least[off]]
+
+
+def _joined_in_groups(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
+    """Rows ``band, i, j, line, root, text``, sorted by the first three, group by group."""
+    held: list[tuple] = []
+
+    def out() -> pa.RecordBatch:
+        a, b = joined_within(np.array([r[3] for r in held]), np.array([r[4] for r in held]), [r[5] for r in held], similarity)
+        return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    for batch in batches:
+        for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if held and held[-1][:3] != row[:3]:
+                yield out()
+                held.clear()
+            held.append(row)
+    if held:
+        yield out()
 
 
 def line_classes(docs: DataFrame, similarity: float = 0.8) -> DataFrame:
@@ -143,37 +213,51 @@ def line_classes(docs: DataFrame, similarity: float = 0.8) -> DataFrame:
     the others, so no link that joins components is lost. Null texts are empty.
     """
     lines = staged(lines_of(docs), "lines")
-    distinct = lines.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "doc_hash", "line_no")).alias("first"), F.first("bands").alias("bands"))
-    bands = distinct.select(F.explode("bands").alias("band"), F.col("h1").alias("line")).repartition("band").sortWithinPartitions("band", "line")
+    place = F.struct("doc_id", "doc_hash", "line_no")
+    firsts = staged(lines.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.first("bands").alias("bands")), "firsts")
+    bands = firsts.select(F.explode("bands").alias("band"), F.col("h1").alias("line")).repartition("band").sortWithinPartitions("band", "line")
     groups = staged(bands.mapInArrow(_groups, "band long, pivot long, line long"), "groups")
-    firsts = lines.groupBy("h1", "h2").agg(F.min(F.struct("doc_id", "doc_hash", "line_no")).alias("first"))
-    firsts = staged(firsts.select(F.col("h1").alias("line"), "h2", "first"), "firsts")
+    firsts = firsts.select(F.col("h1").alias("line"), "h2", "first")
 
     wanted = groups.select("line").union(groups.select("pivot")).distinct()
-    places = firsts.join(wanted, "line", "left_semi").select("line", "first.doc_id", "first.line_no", "first.doc_hash")
-    texts = staged(_texts(docs, places), "texts")
-    links = staged(_alike(groups.select(F.col("pivot").alias("a"), F.col("line").alias("b")).distinct(), texts, similarity), "links")
+    texts = staged(_texts(docs, firsts.join(wanted, "line", "left_semi").select("line", "first.doc_id", "first.line_no", "first.doc_hash")), "texts")
+    pairs = groups.select(F.col("pivot").alias("a"), F.col("line").alias("b")).distinct()
+    links = staged(_alike(pairs, texts, similarity), "links")
     joined = components(links)
-    members = groups.select("band", "line").union(groups.select("band", F.col("pivot").alias("line")).distinct())
-    at = members.join(joined, members.line == joined.node, "left").select("band", "line", F.coalesce("component", "line").alias("root"))
-    at = staged(at, "members")
-    split = at.groupBy("band").agg(F.min("root").alias("least"), F.max("root").alias("most"), F.count("*").alias("n")).where("least != most and n > 2")
-    left = at.join(split.select("band"), "band", "left_semi")
-    x, y = left.alias("x"), left.alias("y")
-    rest = x.join(y, (F.col("x.band") == F.col("y.band")) & (F.col("x.line") < F.col("y.line")) & (F.col("x.root") != F.col("y.root")))
-    rest = rest.select(F.col("x.line").alias("a"), F.col("y.line").alias("b")).distinct()
-    rest = rest.join(groups.select(F.col("pivot").alias("a"), F.col("line").alias("b")).distinct(), ["a", "b"], "left_anti")
-    joined = components(links.union(_alike(rest, texts, similarity)))
+    if (more := _between_components(groups, joined, texts, similarity)) is not None:
+        joined = components(links.union(more))
 
     rooted = firsts.join(joined, firsts.line == joined.node, "left").select("line", "h2", "first", F.coalesce("component", "line").alias("root"))
     named = rooted.groupBy("root").agg(F.min("first").alias("class"))
     of_line = rooted.join(named, "root").select(F.col("line").alias("h1"), "h2", "class")
-    own = F.struct("doc_id", "doc_hash", "line_no")
     return lines.join(of_line, ["h1", "h2"]).select(
-        "doc_id", "doc_hash", "line_no", "n_chars", F.col("class.doc_id").alias("class_doc_id"), F.col("class.line_no").alias("class_line_no"), own.eqNullSafe(F.col("class")).alias("kept")
+        "doc_id", "doc_hash", "line_no", "n_chars", F.col("class.doc_id").alias("class_doc_id"), F.col("class.line_no").alias("class_line_no"), place.eqNullSafe(F.col("class")).alias("kept")
     )
 
 
+def _between_components(groups: DataFrame, joined: DataFrame, texts: DataFrame, similarity: float) -> DataFrame | None:
+    """Links between lines that share a band of three or more but aren't joined yet; None if there is no such band.
+
+    Bands of the same lines are compared once. A task compares a group of up to ``GROUP_IN_TASK`` lines; larger
+    groups are dealt to one task for each pair of their parts.
+    """
+    large = groups.groupBy("band").agg(F.count("*").alias("n")).where("n > 1").select("band")
+    members = groups.join(large, "band", "left_semi").select("band", F.explode(F.array("line", "pivot")).alias("line")).distinct()
+    at = members.join(joined, members.line == joined.node, "left").select("band", "line", F.coalesce("component", "line").alias("root"))
+    at = staged(at, "members")
+    split = at.groupBy("band").agg(F.min("root").alias("least"), F.max("root").alias("most"), F.count("*").alias("n"), F.sum(F.xxhash64("line").cast("decimal(38,0)")).alias("lines"))
+    once = split.where("least != most").groupBy("n", "lines").agg(F.min("band").alias("band")).select("band", "n")
+    once = staged(once, "split")
+    if not once.head(1):
+        return None
+    parts = F.ceil(F.col("n") / GROUP_IN_TASK).cast("int")
+    dealt = at.join(once, "band").withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("line", F.lit(3)), F.col("parts")).cast("int"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    dealt = dealt.select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "line", "root").join(texts, "line")
+    dealt = dealt.select("band", "i", "j", "line", "root", "text").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j", "line")
+    return dealt.mapInArrow(lambda b: _joined_in_groups(b, similarity), "a long, b long")
+
+
 def _texts(docs: DataFrame, places: DataFrame) -> DataFrame:
     """``line, text`` of the lines at the given places."""
     wanted = places.groupBy("doc_id", "doc_hash").agg(F.collect_list(F.struct("line_no", "line")).alias("lines"))
