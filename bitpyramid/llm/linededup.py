@@ -3,7 +3,7 @@
 A line is what stands between line feeds, without white space at its ends; blank lines take no part.
 Equal lines are one line from the start. Lines are alike if their sets of character shingles (a shorter
 line is its own shingle) have a Jaccard similarity of ``similarity`` or more. The first line of a
-component, by document id, then text hash, then line number, stays.
+component, by document id (null last), then text hash, then line number, stays.
 """
 
 from __future__ import annotations
@@ -213,7 +213,7 @@ def line_classes(docs: DataFrame, similarity: float = 0.8) -> DataFrame:
     the others, so no link that joins components is lost. Null texts are empty.
     """
     lines = staged(lines_of(docs), "lines")
-    place = F.struct("doc_id", "doc_hash", "line_no")
+    place = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "doc_hash", "line_no")
     firsts = staged(lines.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.first("bands").alias("bands")), "firsts")
     bands = firsts.select(F.explode("bands").alias("band"), F.col("h1").alias("line")).repartition("band").sortWithinPartitions("band", "line")
     groups = staged(bands.mapInArrow(_groups, "band long, pivot long, line long"), "groups")
