@@ -7,10 +7,10 @@ from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from bitpyramid.functions.curve import hilbert_key, hilbert_of, leaf_span, node_label, quadrants
+from bitpyramid.functions.curve import hilbert_key, leaf_span, node_label, quadrants, z_cell
 from bitpyramid.sources.tables import numbered, written
 
 #: Bytes of a workload that may be broadcast: 40 a query.
@@ -67,8 +67,6 @@ def zrange_count(queries: DataFrame, points: DataFrame, h: int) -> DataFrame:
 def hilbert_ranges(queries: DataFrame, h: int) -> DataFrame:
     """``qid, lo, hi``: runs of Hilbert keys. A quadrant is one run of the curve: it starts at the least key of its corners' cells' prefix."""
     parts = quadrants(queries.where("x0 <= x1 and y0 <= y1"), h)
-    from bitpyramid.functions.curve import z_cell
-
     x, y = z_cell("prefix")
     own = [F.when(F.col("level") == level, hilbert_key(x, y, level) * (1 << 2 * (h - level))) for level in range(h + 1)]
     width = [F.when(F.col("level") == level, F.lit((1 << 2 * (h - level)) - 1)) for level in range(h + 1)]
@@ -224,6 +222,3 @@ def plain_bitmap_count(queries: DataFrame, points: DataFrame, h: int) -> DataFra
     per = hit.groupBy("qid", "bucket").agg(F.bitmap_count(F.bitmap_or_agg("bits")).alias("n"))
     return _all(queries, per.groupBy("qid").agg(F.sum("n").alias("cnt")))
 
-
-def hilbert_reference(cells: Column) -> list[int]:
-    return [hilbert_of(x, y, h) for x, y, h in cells]

@@ -141,10 +141,14 @@ class Pyramid:
     nodes: DataFrame
     catalog: DataFrame
     blocks: DataFrame
+    summed: DataFrame | None = None
 
     def sizes(self) -> DataFrame:
-        """``level, prefix, size, leaf_sum, card``, over all segments."""
-        return self.catalog.groupBy("level", "prefix").agg(F.sum("size_bytes").alias("size"), F.sum("leaf_size_sum").alias("leaf_sum"), F.sum("card").alias("card"))
+        """``level, prefix, size, leaf_sum, card``, over all segments; written at first use."""
+        if self.summed is None:
+            per_node = self.catalog.groupBy("level", "prefix").agg(F.sum("size_bytes").alias("size"), F.sum("leaf_size_sum").alias("leaf_sum"), F.sum("card").alias("card"))
+            self.summed = written(per_node, "sizes")
+        return self.summed
 
 
 def build(points: DataFrame, h: int, *, order: str = "z", target: int = 1024, seg_bits: int = 22, key: tuple[str, ...], pack: str = "level") -> Pyramid:
@@ -172,13 +176,11 @@ def payload_blocks(p: Pyramid) -> DataFrame:
     """Blocks as rows: ``level, block_id, seg, z_lo, z_hi, block_bytes, dir, payload``; ``dir`` says where each bitmap lies."""
     within = Window.partitionBy("level", "seg", "block_id").orderBy("prefix").rowsBetween(Window.unboundedPreceding, -1)
     held = p.nodes.join(p.blocks, ["level", "prefix", "seg"]).withColumn("off", F.coalesce(F.sum("size_bytes").over(within), F.lit(0)).cast("int"))
-    entry = F.struct("prefix", "off", F.col("size_bytes").alias("len"), "card")
     grouped = held.groupBy("level", "block_id", "seg").agg(
         F.min("prefix").alias("first"), F.max("prefix").alias("last"), F.sum("size_bytes").cast("int").alias("block_bytes"),
         F.array_sort(F.collect_list(F.struct("prefix", "off", F.col("size_bytes").alias("len"), "card", "bitmap"))).alias("own"),
     )
     shift = ((F.lit(p.h) - F.col("level")) * 2).cast("int")
-    del entry
     return grouped.select(
         "level", "block_id", "seg", F.call_function("shiftleft", F.col("first"), shift).alias("z_lo"),
         (F.call_function("shiftleft", F.col("last") + 1, shift) - 1).alias("z_hi"), "block_bytes",

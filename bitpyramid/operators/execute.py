@@ -11,7 +11,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bitpyramid.functions import codec
-from bitpyramid.functions.curve import z_cell
 from bitpyramid.operators.build import Pyramid
 from bitpyramid.plans.planner import plan
 
@@ -146,7 +145,7 @@ def range_count(queries: DataFrame, p: Pyramid, *, kind: str = "cut", strategy:
 
 def range_count_each(queries: DataFrame, p: Pyramid) -> DataFrame:
     """Every query planned by itself: no node's choice is shared. A node stands for a query if that alone is cheapest for it."""
-    from bitpyramid.plans.planner import costs_per_node, cut_no_io, node_costs, plan_from_cut
+    from bitpyramid.plans.planner import cut_no_io, node_costs, plan_from_cut
 
     pairs = node_costs(queries, p)
     out = None
@@ -154,7 +153,6 @@ def range_count_each(queries: DataFrame, p: Pyramid) -> DataFrame:
         own = pairs.where(F.col("qid") == q)
         rows = plan_from_cut(queries.where(F.col("qid") == q), p, cut_no_io(own, p.h), own)
         out = rows if out is None else out.unionByName(rows)
-    del costs_per_node
     return answer_counts_catalog(queries, out, p)
 
 
@@ -195,7 +193,6 @@ def lru_replay(accesses: DataFrame, capacities: list[int]) -> DataFrame:
 
     One buffer sees one sequence, so a trace is one task: it is metadata of a workload, and streams sorted.
     """
-    session = accesses.sparkSession
     many = accesses.withColumn("capacity", F.explode(F.array(*[F.lit(int(c)).cast("long") for c in capacities])))
     ordered = many.repartition("capacity").sortWithinPartitions("capacity", "first", "cut_level", "qid", "leaf", "block")
 
@@ -206,7 +203,6 @@ def lru_replay(accesses: DataFrame, capacities: list[int]) -> DataFrame:
                 buffers.setdefault(c, BlockBuffer(c)).read(b, n)
         yield pa.RecordBatch.from_arrays([pa.array(list(buffers), pa.int64()), pa.array([b.misses for b in buffers.values()], pa.int64()), pa.array([b.miss_bytes for b in buffers.values()], pa.int64())], names=["capacity", "misses", "miss_bytes"])
 
-    del session
     return ordered.select("capacity", "block", "bytes").mapInArrow(run, "capacity long, misses long, miss_bytes long")
 
 
@@ -215,7 +211,3 @@ def working_set(accesses: DataFrame) -> DataFrame:
     per_node = accesses.where("op != 'base' and cut_prefix is not null").groupBy("cut_level", "cut_prefix").agg(F.count_distinct("block").alias("n"))
     return per_node.agg(F.min("n").alias("least"), F.max("n").alias("most"), F.sum("n").alias("total"), F.count("*").alias("nodes"))
 
-
-def cells_of(results: DataFrame) -> DataFrame:
-    x, y = z_cell("z")
-    return results.withColumn("px", x).withColumn("py", y)

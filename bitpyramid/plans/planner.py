@@ -8,7 +8,6 @@ from __future__ import annotations
 
 from collections import defaultdict
 
-import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -207,7 +206,7 @@ def plan_from_cut(queries: DataFrame, p: Pyramid, cut: DataFrame, pairs: DataFra
     """
     pairs = node_costs(queries, p) if pairs is None else pairs
     chosen = pairs.join(cut.select("level", "prefix"), ["level", "prefix"]).select("qid", F.col("level").alias("cut_level"), F.col("prefix").alias("cut_prefix"), "exclusive")
-    hits = leaf_hits(queries, p).select("qid", "leaf")
+    hits = written(leaf_hits(queries, p).select("qid", "leaf"), "hits")
     under_hits = _under(hits, cut, p.h)
     keys = ["qid", "cut_level", "cut_prefix"]
     base = chosen.where("exclusive").select(*keys, F.lit("base").alias("op"), F.col("cut_level").alias("level"), F.col("cut_prefix").alias("prefix"))
@@ -263,6 +262,3 @@ def all_cuts(h: int) -> list[set[tuple[int, int]]]:
 
     return [set(c) for c in below(0, 0)]
 
-
-def frame_of(rows: pd.DataFrame, like: DataFrame) -> DataFrame:
-    return like.sparkSession.createDataFrame(rows, like.schema)
