@@ -21,6 +21,8 @@ ORDER = 4
 ROWS_PER_LANGUAGE = 1500
 #: Share of calibration rows that must pass, and the margin on top.
 PASS_SHARE, MARGIN = 0.999, 1.3
+#: Calibration rows without which a language only has the tolerated excess.
+ENOUGH_TO_CALIBRATE = 20
 #: Bits per character over the usual that never lead to a rejection: a clean text may quote another language.
 TOLERATED = 2.5
 _SPACE = 32
@@ -172,12 +174,13 @@ class LanguageModels:
     def calibrate(self, texts: dict[str, list[str]]) -> None:
         """How far above a language's usual cross-entropy its own texts reach, by length."""
         n = len(self.languages)
-        self.usual, self.allowed = np.zeros(n), np.full(n, np.inf)
+        self.usual, self.allowed = np.full(n, np.nan), np.zeros(n)
         for i, language in enumerate(self.languages):
             found = [(e[i], k) for e, k in (self.cross_entropies(t) for t in texts.get(language, ())) if k]
-            if len(found) >= 20:
+            if found:
                 e, k = np.array(found).T
                 self.usual[i] = np.median(e)
+            if len(found) >= ENOUGH_TO_CALIBRATE:
                 self.allowed[i] = MARGIN * max(0.0, np.quantile((e - self.usual[i]) / self.spread(k), PASS_SHARE))
 
     @staticmethod

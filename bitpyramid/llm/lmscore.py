@@ -26,8 +26,8 @@ from pyspark.sql import functions as F
 from bitpyramid.llm.common import doc_bucket, staged, texts_of
 
 ORDER = 2
-TOKENS_IN_BLOCK = 2_000_000
-KEYS_IN_SHARD = 4_000_000
+TOKENS_IN_BLOCK = 500_000
+KEYS_IN_SHARD = 1_000_000
 ADDED = 0.1
 #: Bins of log2 of relative frequency over the lower order's probability, for fitting the weights.
 LOW, HIGH, STEP = -16.0, 40.0, 0.5
@@ -202,7 +202,7 @@ def _asked(order: int, shards: int):
                     for s in range(shards):
                         own = slice(cut[s], cut[s + 1])
                         if cut[s] < cut[s + 1]:
-                            yield pa.RecordBatch.from_pydict({"shard": pa.array([s], pa.int32()), "k": pa.array([k], pa.int32()), "block": pa.array([row["block"]]), "keys": pa.array([keys[own].tobytes()], pa.binary()), "n": pa.array([n[own].astype("<u4").tobytes()], pa.binary())})
+                            yield pa.RecordBatch.from_pydict({"shard": pa.array([s], pa.int32()), "k": pa.array([k], pa.int32()), "block": pa.array([row["block"]]), "keys": pa.array([keys[own].tobytes()], pa.binary()), "n": pa.array([zstandard.compress(n[own].astype("<u4").tobytes(), 1)], pa.binary())})
 
     return run
 
@@ -212,11 +212,11 @@ def _answered(table: pa.Table) -> pa.Table:
     rows = table.to_pylist()
     keys = [np.frombuffer(r["keys"], "<u8") for r in rows]
     all_keys, at = np.unique(np.concatenate(keys), return_inverse=True)
-    total = np.bincount(at, np.concatenate([np.frombuffer(r["n"], "<u4") for r in rows]), len(all_keys)).astype("<u8")
+    total = np.bincount(at, np.concatenate([np.frombuffer(zstandard.decompress(r["n"]), "<u4") for r in rows]), len(all_keys)).astype("<u8")
     ends = np.cumsum([len(x) for x in keys])
     return pa.table({
         "shard": pa.array([r["shard"] for r in rows], pa.int32()), "k": pa.array([r["k"] for r in rows], pa.int32()), "block": pa.array([r["block"] for r in rows]),
-        "counts": pa.array([total[at[e - len(x) : e]].tobytes() for e, x in zip(ends, keys, strict=True)], pa.binary()), "types": pa.array([int((total > 0).sum()) if i == 0 else 0 for i in range(len(rows))]),
+        "counts": pa.array([zstandard.compress(total[at[e - len(x) : e]].tobytes(), 1) for e, x in zip(ends, keys, strict=True)], pa.binary()), "types": pa.array([int((total > 0).sum()) if i == 0 else 0 for i in range(len(rows))]),
     })
 
 
@@ -228,7 +228,7 @@ def _automata(batches: Iterator[pa.RecordBatch], order: int, totals: dict, weigh
             counts = {}
             for k in range(1, order + 1):
                 parts = sorted((a["shard"], a["counts"]) for a in row["answers"] if a["k"] == k)
-                got = np.concatenate([np.frombuffer(c, "<u8") for _, c in parts]).astype(np.int64)
+                got = np.concatenate([np.frombuffer(zstandard.decompress(c), "<u8") for _, c in parts]).astype(np.int64)
                 counts[k] = np.empty_like(got)
                 counts[k][np.argsort(block.keys[k])] = got
             yield row, Automaton(block, counts, totals, weights)
