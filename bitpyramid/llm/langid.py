@@ -189,8 +189,10 @@ class LanguageModels:
 
     def judge(self, text: str | None) -> tuple[str, float, float, bool]:
         """Language (``und`` without a letter), score, cross-entropy, and whether it is rejected."""
+        if not self.languages:  # nothing was learned, so nothing can be told apart or rejected
+            return "und", 0.0, 0.0, not len(codes(text or ""))
         e, n = self.cross_entropies(text)
-        if not n or not self.languages:
+        if not n:
             return "und", 0.0, 0.0, True
         best = int(np.argmin(e))
         score = 1 / np.exp2(np.minimum(n, 100) * (e[best] - e)).sum()
