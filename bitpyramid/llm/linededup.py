@@ -158,8 +158,10 @@ def joined_within(lines: np.ndarray, roots: np.ndarray, texts: list[str], simila
     """Links between lines of different components: all are compared at once by counting common shingles, and one link a line at most is given."""
     h, begin = shingle_hashes(texts)
     owner = np.repeat(np.arange(len(texts)), np.diff(np.r_[begin, len(h)]))
-    own = np.unique(np.stack([owner.astype(np.uint64), h]), axis=1)
-    owner, h = own[0].astype(np.int64), own[1]
+    at = np.lexsort((h, owner))
+    owner, h = owner[at], h[at]
+    new = np.r_[True, (owner[1:] != owner[:-1]) | (h[1:] != h[:-1])]
+    owner, h = owner[new], h[new]
     size = np.bincount(owner, minlength=len(texts))
     _, column, times = np.unique(h, return_inverse=True, return_counts=True)
     shared = times[column] > 1
