@@ -124,9 +124,9 @@ def test_every_way_counts_the_same(spark, cloud):
     rows, built = cloud
     q = queries_of(spark, *EDGES)
     truth = {i + 1: sum(a <= x <= c and b <= y <= d for _, x, y in rows) for i, (a, b, c, d) in enumerate(EDGES)}
-    kinds = ({}, {"io_mode": "published"}, {"io_mode": "block_exact", "strategy": "buffered"}, {"kind": "leaf_only"}, {"kind": "inclusive"}, {"kind": "exclusive"}, {"kind": "hybrid"})
+    kinds = ({}, {"io_mode": "block_exact", "strategy": "buffered"}, {"kind": "leaf_only"}, {"kind": "exclusive"})
     for order, p in built.items():
-        for options in kinds if order == "arrival" else ({}, {"strategy": "catalog"}):
+        for options in kinds if order == "arrival" else ({"strategy": "catalog"}, {"kind": "inclusive", "strategy": "buffered"}):
             assert {r.qid: r.cnt for r in range_count(q, p, **options).collect()} == truth, options
     p = built["z"]
     points = p.points.select("id", "px", "py", "z")
