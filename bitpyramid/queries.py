@@ -153,11 +153,13 @@ def _per_cell(spark: SparkSession, sf: str, name: str = "orders") -> DataFrame:
     return cells(spark, sf, name, H).groupBy("z").agg(F.count("*").alias("n"))
 
 
-_PARENT = Window.partitionBy("up").orderBy(F.desc("n"))
-_ALONG = Window.partitionBy("up").orderBy("z")
-_add("op_rank_cells", lambda spark, sf: _per_cell(spark, sf).withColumn("up", F.shiftright("z", 4)).select("z", "n", F.dense_rank().over(_PARENT).alias("rk")), oracles.cells_window("orders", H, "dense_rank() over (partition by z >> 4 order by n desc) as rk"))
-_add("op_lag_cells", lambda spark, sf: _per_cell(spark, sf).withColumn("up", F.shiftright("z", 4)).select("z", "n", F.lag("n").over(_ALONG).alias("before")), oracles.cells_window("orders", H, "lag(n) over (partition by z >> 4 order by z) as before"))
-_add("op_moving_cells", lambda spark, sf: _per_cell(spark, sf).withColumn("up", F.shiftright("z", 8)).select("z", "n", F.sum("n").over(_ALONG.rowsBetween(-5, -1)).alias("s")), oracles.cells_window("orders", H, "cast(sum(n) over (partition by z >> 8 order by z rows between 5 preceding and 1 preceding) as bigint) as s"))
+def _in_parent(*order):  # noqa: ANN002, ANN202
+    return Window.partitionBy("up").orderBy(*order)
+
+
+_add("op_rank_cells", lambda spark, sf: _per_cell(spark, sf).withColumn("up", F.shiftright("z", 4)).select("z", "n", F.dense_rank().over(_in_parent(F.desc("n"))).alias("rk")), oracles.cells_window("orders", H, "dense_rank() over (partition by z >> 4 order by n desc) as rk"))
+_add("op_lag_cells", lambda spark, sf: _per_cell(spark, sf).withColumn("up", F.shiftright("z", 4)).select("z", "n", F.lag("n").over(_in_parent("z")).alias("before")), oracles.cells_window("orders", H, "lag(n) over (partition by z >> 4 order by z) as before"))
+_add("op_moving_cells", lambda spark, sf: _per_cell(spark, sf).withColumn("up", F.shiftright("z", 8)).select("z", "n", F.sum("n").over(_in_parent("z").rowsBetween(-5, -1)).alias("s")), oracles.cells_window("orders", H, "cast(sum(n) over (partition by z >> 8 order by z rows between 5 preceding and 1 preceding) as bigint) as s"))
 _add("op_topk_cells", lambda spark, sf: _per_cell(spark, sf, "hotspot").orderBy(F.desc("n"), "z").limit(10), oracles.cells_sql("hotspot", H) + " select z, n from c order by n desc, z limit 10")
 
 
