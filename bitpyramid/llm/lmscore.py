@@ -161,7 +161,7 @@ def blocks(docs: DataFrame, tokens_in_block: int = TOKENS_IN_BLOCK) -> DataFrame
             return pa.RecordBatch.from_pydict({
                 "block": pa.array([(TaskContext.get().partitionId() << 32) + made]), "doc_id": pa.array([b["doc"]], pa.list_(pa.int64())), "held_out": pa.array([[r == 0 for r in b["role"]]], pa.list_(pa.bool_())),
                 "train": pa.array([train], pa.list_(pa.bool_())), "n_words": pa.array([b["n"]], pa.list_(pa.int64())), "vocabulary": pa.array([hashes.tobytes()], pa.binary()),
-                "words": pa.array([zstandard.compress(words.tobytes(), 1)], pa.binary()), "n_tokens": pa.array([sum(b["n"]) + len(b["n"])]),
+                "words": pa.array([zstandard.compress(words.tobytes(), 6)], pa.binary()), "n_tokens": pa.array([sum(b["n"]) + len(b["n"])]),
                 "train_tokens": pa.array([sum(n + 1 for n, t in zip(b["n"], train, strict=True) if t)]), "train_texts": pa.array([sum(train)]),
             })
 
