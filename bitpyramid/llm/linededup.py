@@ -8,7 +8,7 @@ component, by document id (null last), then text hash, then line number, stays.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Collection, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -19,14 +19,19 @@ from pyspark.sql import functions as F
 from bitpyramid.llm.common import map_rows, staged, texts_of
 from bitpyramid.llm.components import components, union_find
 
-SHINGLE, BANDS, ROWS = 8, 10, 4
+SHINGLE = 5
+#: Lines at similarity 0.8 share a band with probability 0.996. Unrelated long lines of one language have about
+#: 0.1, which four rows in a band would let through too often: such candidates grow with the square of the table.
+BANDS, ROWS = 18, 6
 #: Characters of lines whose signatures are computed at once.
-CHARS_AT_ONCE = 1 << 19
+CHARS_AT_ONCE = 1 << 16
 #: Lines of one group that a task compares with each other.
 GROUP_IN_TASK = 4000
+#: Sets of shingles that a task remembers, and their shingles.
+SETS_KEPT, SHINGLES_KEPT = 2000, 2_000_000
 _RNG = np.random.default_rng(20)
-_MULTIPLY = _RNG.integers(1, 1 << 32, BANDS * ROWS, dtype=np.uint32) | np.uint32(1)
-_ADD = _RNG.integers(0, 1 << 32, BANDS * ROWS, dtype=np.uint32)
+_MULTIPLY = _RNG.integers(1, 1 << 32, (BANDS, ROWS), dtype=np.uint32) | np.uint32(1)
+_ADD = _RNG.integers(0, 1 << 32, (BANDS, ROWS), dtype=np.uint32)
 _POWERS = np.array([pow(0x9E3779B97F4A7C15, k, 1 << 64) for k in range(SHINGLE)], np.uint64)
 
 
@@ -60,19 +65,31 @@ def band_keys(lines: list[str]) -> np.ndarray:
         to, chars = at, 0
         while to < len(lines) and (to == at or chars + len(lines[to]) <= CHARS_AT_ONCE):
             chars, to = chars + max(SHINGLE, len(lines[to])), to + 1
-        h, begin = shingle_hashes(lines[at:to])
-        x = (h >> np.uint64(32)).astype(np.uint32)
-        for band in range(BANDS):
-            key = np.full(to - at, band + 1, np.uint64)
-            for k in range(band * ROWS, (band + 1) * ROWS):
-                key = _mixed(key * np.uint64(0x9E3779B97F4A7C15) + np.minimum.reduceat(x * _MULTIPLY[k] + _ADD[k], begin))
-            keys[at:to, band] = key
+        keys[at:to] = signature_keys(*shingle_hashes(lines[at:to]), _MULTIPLY, _ADD)
         at = to
     return keys
 
 
+def signature_keys(h: np.ndarray, begin: np.ndarray, multiply: np.ndarray, add: np.ndarray) -> np.ndarray:
+    """A key per band, which is a row of functions, from the hashes of each line's shingles."""
+    keys = np.empty((len(begin), len(multiply)), np.uint64)
+    x = (h >> np.uint64(32)).astype(np.uint32)
+    mapped = np.empty_like(x)
+    for band, functions in enumerate(zip(multiply, add, strict=True)):
+        key = np.full(len(begin), band + 1, np.uint64)
+        for m, a in zip(*functions, strict=True):
+            np.multiply(x, m, out=mapped)
+            np.add(mapped, a, out=mapped)
+            key = _mixed(key * np.uint64(0x9E3779B97F4A7C15) + np.minimum.reduceat(mapped, begin))
+        keys[:, band] = key
+    return keys
+
+
 def lines_of(docs: DataFrame) -> DataFrame:
-    """``doc_id, doc_hash, line_no, h1, h2, n_chars, bands`` of every line that isn't blank; two hashes name its text."""
+    """``doc_id, doc_hash, line_no, h1, h2, n_chars, bands`` of every line that isn't blank; two hashes name its text.
+
+    Of equal lines that are read together only the first has bands; the others have null.
+    """
 
     def work(rows: dict) -> dict:
         out: dict[str, list] = {n: [] for n in ("doc_id", "doc_hash", "line_no", "h1", "h2", "n_chars")}
@@ -86,10 +103,12 @@ def lines_of(docs: DataFrame) -> DataFrame:
                         out[n].append(v)
                     kept.append(line)
         made = {n: v for n, v in out.items() if n not in ("h1", "h2")} | {n: np.array(out[n], np.uint64).view(np.int64) for n in ("h1", "h2")}
-        first = list(dict(zip(out["h1"][::-1], range(len(kept) - 1, -1, -1), strict=True)).values())
-        keys = dict(zip([out["h1"][i] for i in first], band_keys([kept[i] for i in first]), strict=True)) if kept else {}
-        bands = np.stack([keys[h] for h in out["h1"]]).view(np.int64) if kept else np.empty((0, BANDS), np.int64)
-        return made | {"bands": pa.ListArray.from_arrays(pa.array(np.arange(0, bands.size + 1, BANDS), pa.int32()), pa.array(bands.ravel()))}
+        first = np.unique(np.array(out["h1"], np.uint64), return_index=True)[1]
+        first.sort()
+        has = np.zeros(len(kept), bool)
+        has[first] = True
+        ends = np.r_[0, np.cumsum(has) * BANDS].astype(np.int32)
+        return made | {"bands": pa.ListArray.from_arrays(pa.array(ends), pa.array(band_keys([kept[i] for i in first]).view(np.int64).ravel()), mask=pa.array(~has))}
 
     return map_rows(docs.select("doc_id", "text"), lambda: work, "doc_id long, doc_hash long, line_no int, h1 long, h2 long, n_chars int, bands array<long>")
 
@@ -104,8 +123,8 @@ def _hashed(docs: DataFrame) -> DataFrame:
 
 
 def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From rows sorted by band: each member after the first, with the first; bands of one line are dropped."""
-    last_band = last_pivot = None
+    """From rows sorted by band and line: each other line after the first, with the first; bands of one line are dropped."""
+    last_band = last_pivot = last_line = None
     for batch in batches:
         if not batch.num_rows:
             continue
@@ -113,16 +132,17 @@ def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         new = np.r_[last_band is None or band[0] != last_band, band[1:] != band[:-1]]
         start = np.maximum.accumulate(np.where(new, np.arange(len(band)), -1))
         pivot = np.where(start >= 0, line[np.maximum(start, 0)], last_pivot if last_pivot is not None else 0)
-        last_band, last_pivot = band[-1], pivot[-1]
-        if (~new).any():
-            yield pa.RecordBatch.from_arrays([pa.array(x[~new]) for x in (band, pivot, line)], names=["band", "pivot", "line"])
+        again = ~new & (line == np.r_[line[0] if last_line is None else last_line, line[:-1]])
+        last_band, last_pivot, last_line = band[-1], pivot[-1], line[-1]
+        if (other := ~new & ~again).any():
+            yield pa.RecordBatch.from_arrays([pa.array(x[other]) for x in (band, pivot, line)], names=["band", "pivot", "line"])
 
 
 def shingles(line: str) -> frozenset[str]:
     return frozenset([line[i : i + SHINGLE] for i in range(max(1, len(line) - SHINGLE + 1))])
 
 
-def jaccard(a: frozenset[str], b: frozenset[str], at_least: float = 0.0) -> float:
+def jaccard(a: Collection, b: Collection, at_least: float = 0.0) -> float:
     """The exact similarity; 0 where the sizes alone keep it under ``at_least``."""
     if min(len(a), len(b)) < at_least * max(len(a), len(b)):
         return 0.0
@@ -130,17 +150,21 @@ def jaccard(a: frozenset[str], b: frozenset[str], at_least: float = 0.0) -> floa
     return common / (len(a) + len(b) - common)
 
 
-def _alike(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
+def _alike(pairs: DataFrame, texts: DataFrame, similarity: float, shingles: Callable[[str], frozenset]) -> DataFrame:
     """The pairs (a, b) whose lines' exact similarity reaches the threshold."""
 
     def make():
-        known: dict[int, frozenset[str]] = {}
+        known: dict[int, frozenset] = {}
+        held = 0
 
-        def of(line: int, text: str) -> frozenset[str]:
+        def of(line: int, text: str) -> frozenset:
+            nonlocal held
             if (got := known.get(line)) is None:
-                if len(known) > 2000:
+                if len(known) > SETS_KEPT or held > SHINGLES_KEPT:
                     known.clear()
+                    held = 0
                 got = known[line] = shingles(text)
+                held += len(got)
             return got
 
         def work(rows: dict) -> dict:
@@ -154,9 +178,9 @@ def _alike(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFrame:
     return map_rows(both.select("a", "b", "a_text", "b_text"), make, "a long, b long")
 
 
-def joined_within(lines: np.ndarray, roots: np.ndarray, texts: list[str], similarity: float) -> tuple[np.ndarray, np.ndarray]:
+def joined_within(lines: np.ndarray, roots: np.ndarray, texts: list[str], similarity: float, hashes: Callable = shingle_hashes) -> tuple[np.ndarray, np.ndarray]:
     """Links between lines of different components: all are compared at once by counting common shingles, and one link a line at most is given."""
-    h, begin = shingle_hashes(texts)
+    h, begin = hashes(texts)
     owner = np.repeat(np.arange(len(texts)), np.diff(np.r_[begin, len(h)]))
     at = np.lexsort((h, owner))
     owner, h = owner[at], h[at]
@@ -188,12 +212,12 @@ def joined_within(lines: np.ndarray, roots: np.ndarray, texts: list[str], simila
     return lines[nodes[off]], lines[least[off]]
 
 
-def _joined_in_groups(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
+def _joined_in_groups(batches: Iterator[pa.RecordBatch], similarity: float, hashes: Callable) -> Iterator[pa.RecordBatch]:
     """Rows ``band, i, j, line, root, text``, sorted by the first three, group by group."""
     held: list[tuple] = []
 
     def out() -> pa.RecordBatch:
-        a, b = joined_within(np.array([r[3] for r in held]), np.array([r[4] for r in held]), [r[5] for r in held], similarity)
+        a, b = joined_within(np.array([r[3] for r in held]), np.array([r[4] for r in held]), [r[5] for r in held], similarity, hashes)
         return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
     for batch in batches:
@@ -216,18 +240,12 @@ def line_classes(docs: DataFrame, similarity: float = 0.8) -> DataFrame:
     """
     lines = staged(lines_of(docs), "lines")
     place = F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "doc_hash", "line_no")
-    firsts = staged(lines.groupBy("h1", "h2").agg(F.min(place).alias("first"), F.first("bands").alias("bands")), "firsts")
-    bands = firsts.select(F.explode("bands").alias("band"), F.col("h1").alias("line")).repartition("band").sortWithinPartitions("band", "line")
-    groups = staged(bands.mapInArrow(_groups, "band long, pivot long, line long"), "groups")
-    firsts = firsts.select(F.col("h1").alias("line"), "h2", "first")
+    firsts = staged(lines.groupBy(F.col("h1").alias("line"), "h2").agg(F.min(place).alias("first")), "firsts")
+    groups = banded(lines.select(F.col("h1").alias("line"), "bands"))
 
     wanted = groups.select("line").union(groups.select("pivot")).distinct()
     texts = staged(_texts(docs, firsts.join(wanted, "line", "left_semi").select("line", "first.doc_id", "first.line_no", "first.doc_hash")), "texts")
-    pairs = groups.select(F.col("pivot").alias("a"), F.col("line").alias("b")).distinct()
-    links = staged(_alike(pairs, texts, similarity), "links")
-    joined = components(links)
-    if (more := _between_components(groups, joined, texts, similarity)) is not None:
-        joined = components(links.union(more))
+    joined = linked(groups, texts, similarity)
 
     rooted = firsts.join(joined, firsts.line == joined.node, "left").select("line", "h2", "first", F.coalesce("component", "line").alias("root"))
     named = rooted.groupBy("root").agg(F.min("first").alias("class"))
@@ -237,10 +255,25 @@ def line_classes(docs: DataFrame, similarity: float = 0.8) -> DataFrame:
     )
 
 
-def _between_components(groups: DataFrame, joined: DataFrame, texts: DataFrame, similarity: float) -> DataFrame | None:
+def banded(lines: DataFrame) -> DataFrame:
+    """From ``line, bands`` (a line may come more than once): ``band, pivot, line`` of each line that shares a band with a first one, the pivot."""
+    bands = lines.select(F.explode("bands").alias("band"), "line").repartition("band").sortWithinPartitions("band", "line")
+    return staged(bands.mapInArrow(_groups, "band long, pivot long, line long"), "groups")
+
+
+def linked(groups: DataFrame, texts: DataFrame, similarity: float, shingles: Callable = shingles, hashes: Callable = shingle_hashes, in_task: int | None = None) -> DataFrame:
+    """``node, component`` of the candidates in ``groups`` that exact similarity joins; ``shingles`` and ``hashes`` say of what."""
+    pairs = groups.select(F.col("pivot").alias("a"), F.col("line").alias("b")).distinct()
+    links = staged(_alike(pairs, texts, similarity, shingles), "links")
+    joined = components(links)
+    more = _between_components(groups, joined, texts, similarity, hashes, in_task or GROUP_IN_TASK)
+    return joined if more is None else components(links.union(more))
+
+
+def _between_components(groups: DataFrame, joined: DataFrame, texts: DataFrame, similarity: float, hashes: Callable, in_task: int) -> DataFrame | None:
     """Links between lines that share a band of three or more but aren't joined yet; None if there is no such band.
 
-    Bands of the same lines are compared once. A task compares a group of up to ``GROUP_IN_TASK`` lines; larger
+    Bands of the same lines are compared once. A task compares a group of up to ``in_task`` lines; larger
     groups are dealt to one task for each pair of their parts.
     """
     large = groups.groupBy("band").agg(F.count("*").alias("n")).where("n > 1").select("band")
@@ -252,12 +285,12 @@ def _between_components(groups: DataFrame, joined: DataFrame, texts: DataFrame,
     once = staged(once, "split")
     if not once.head(1):
         return None
-    parts = F.ceil(F.col("n") / GROUP_IN_TASK).cast("int")
+    parts = F.ceil(F.col("n") / in_task).cast("int")
     dealt = at.join(once, "band").withColumn("parts", parts).withColumn("own", F.pmod(F.xxhash64("line", F.lit(3)), F.col("parts")).cast("int"))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
     dealt = dealt.select("band", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "line", "root").join(texts, "line")
     dealt = dealt.select("band", "i", "j", "line", "root", "text").repartition("band", "i", "j").sortWithinPartitions("band", "i", "j", "line")
-    return dealt.mapInArrow(lambda b: _joined_in_groups(b, similarity), "a long, b long")
+    return dealt.mapInArrow(lambda b: _joined_in_groups(b, similarity, hashes), "a long, b long")
 
 
 def _texts(docs: DataFrame, places: DataFrame) -> DataFrame:

@@ -227,6 +227,14 @@ def test_line_classes_equal_brute_force(spark):
     assert sum(x.kept for x in got) == len(set(map(frozenset, named.values())))
 
 
+def test_lines_with_one_other_character_are_alike(spark):
+    """Away from the ends one character touches as many shingles as one has characters."""
+    line = "the parcel left the depot on friday and came back on monday"
+    other = line.replace("depot", "depet")
+    got = {r.doc_id: r.kept for r in linededup.line_classes(docs_of(spark, line, other, "an entirely different line about the weather of last week")).collect()}
+    assert got == {1: True, 2: False, 3: True}
+
+
 def test_groups_compared_at_once_equal_pairs():
     texts = ["the quick brown fox jumps over the lazy dog today", "the quick brown fox jumps over the lazy dog today!", "short", "short", "nothing like the others at all, really"]
     lines, roots = np.arange(5) * 10, np.arange(5)
