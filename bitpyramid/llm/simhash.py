@@ -1,4 +1,10 @@
-"""SimHash near-duplicates: fingerprints of word shingles, pigeonhole blocks, Hamming check, components."""
+"""Near-duplicates by word shingles: SimHash within a Hamming distance, or exact Jaccard similarity.
+
+``near_duplicates`` links fingerprints that differ in few bits: pigeonhole blocks, Hamming check, components.
+``keep_one`` links texts by the Jaccard similarity of their shingles. Two texts at 0.8 differ in about 10 of
+64 bits, up to 18 or so, and at 18 no two blocks are wide enough to tell texts apart; its candidates come
+from MinHash bands instead, and each is verified.
+"""
 
 from __future__ import annotations
 
@@ -11,6 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from bitpyramid.llm import linededup
 from bitpyramid.llm.common import map_rows, staged, texts_of
 from bitpyramid.llm.components import components, union_find
 
@@ -19,22 +26,40 @@ SEED = 42
 COMPARE_UP_TO = 16_384
 #: Rows of a task's sorted blocks that are handled at once.
 ROWS_AT_ONCE = 1 << 20
+#: MinHash bands of ``keep_one``: two texts at similarity 0.8 share one with probability 0.99997.
+BANDS, ROWS = 20, 4
+#: Texts of one group of candidates that a task compares with each other.
+TEXTS_IN_TASK = 500
+_RNG = np.random.default_rng(21)
+_MULTIPLY = _RNG.integers(1, 1 << 32, (BANDS, ROWS), dtype=np.uint32) | np.uint32(1)
+_ADD = _RNG.integers(0, 1 << 32, (BANDS, ROWS), dtype=np.uint32)
 
 
-def fingerprint(text: str, words_in_shingle: int = 4) -> int:
-    """64 bits, each the majority of that bit over all shingles' hashes; 0 if there is no word."""
+def shingle_hashes(text: str, words_in_shingle: int) -> Iterator[np.ndarray]:
+    """The hashes of a text's shingles, some at once; a text of fewer words is its own shingle, one without words has none."""
     words = text.encode("utf-8", "surrogatepass").lower().split()
     if not words:
-        return 0
+        return
     joined, ends = b" ".join(words), np.cumsum([len(w) + 1 for w in words])
     k = min(words_in_shingle, len(words))
     first, last = [0, *ends[: len(words) - k].tolist()], (ends[k - 1 :] - 1).tolist()
     digest = xxhash.xxh64_intdigest
-    votes = np.zeros(64, np.int64)
     for at in range(0, len(first), 65536):
-        h = np.array([digest(joined[s:e], SEED) for s, e in zip(first[at : at + 65536], last[at : at + 65536], strict=True)], "<u8")
+        yield np.array([digest(joined[s:e], SEED) for s, e in zip(first[at : at + 65536], last[at : at + 65536], strict=True)], "<u8")
+
+
+def fingerprint(text: str, words_in_shingle: int = 4) -> int:
+    """64 bits, each the majority of that bit over all shingles' hashes; 0 if there is no word."""
+    votes, n = np.zeros(64, np.int64), 0
+    for h in shingle_hashes(text, words_in_shingle):
         votes += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    return int(np.packbits(votes * 2 > len(first), bitorder="little").view("<u8")[0])
+        n += len(h)
+    return int(np.packbits(votes * 2 > n, bitorder="little").view("<u8")[0])
+
+
+def shingle_set(text: str, words_in_shingle: int) -> np.ndarray:
+    """The different hashes of a text's shingles, in rising order."""
+    return np.unique(np.concatenate([np.empty(0, "<u8"), *shingle_hashes(text, words_in_shingle)]))
 
 
 def fingerprints(docs: DataFrame, words_in_shingle: int = 4) -> DataFrame:
@@ -173,15 +198,43 @@ def near_duplicates(docs: DataFrame, words_in_shingle: int = 4, distance: int =
     return marked.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def keep_one(docs: DataFrame, words_in_shingle: int = 5, distance: int = 4) -> DataFrame:
-    """One row of ``docs`` for each component of near-duplicates: that of the smallest id (null last), then text hash.
+def _shingled(docs: DataFrame, words_in_shingle: int) -> DataFrame:
+    """``doc_id, text_hash, line, bands`` of every row: ``line`` names the set of the text's shingles; without words there are no bands."""
+
+    def work(rows: dict) -> dict:
+        line, bands = [], []
+        for text in texts_of(rows["text"]):
+            own = shingle_set(text, words_in_shingle)
+            line.append(xxhash.xxh3_64_intdigest(own.tobytes()))
+            bands.append(linededup.signature_keys(own, np.zeros(1, np.int64), _MULTIPLY, _ADD)[0].view(np.int64) if len(own) else [])
+        return {"doc_id": rows["doc_id"], "text_hash": rows["text_hash"], "line": np.array(line, np.uint64).view(np.int64), "bands": bands}
+
+    return map_rows(docs.select("doc_id", _text_hash().alias("text_hash"), "text"), lambda: work, "doc_id long, text_hash long, line long, bands array<long>")
 
-    Rows that equal each other in id and text are one row. All columns stay.
+
+def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """One row of ``docs`` for each component of near copies: that of the smallest id (null last), then text hash.
+
+    Rows link if the sets of their shingles have a Jaccard similarity of ``similarity`` or more; texts without
+    words are near copies of each other, and null texts are empty. Rows that equal each other in id and text
+    are one row. All columns stay.
     """
-    marked, of_fp = _grouped(docs, words_in_shingle, distance)
+    marked = staged(_shingled(docs, words_in_shingle), "shingled")
     own = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("id"), F.col("text_hash").alias("hash"))
-    by_fp = marked.groupBy("fp").agg(F.min(own).alias("first"))
-    first = by_fp.join(of_fp.select("fp", "root"), "fp").groupBy("root").agg(F.min("first").alias("first")).select("first.id", "first.hash")
-    keyed = docs.withColumn("_row_hash", _text_hash()).alias("d")
-    kept = keyed.join(first.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.id")) & (F.col("d._row_hash") == F.col("f.hash")), "left_semi")
+    firsts = staged(marked.groupBy("line").agg(F.min(own).alias("first"), F.first("bands").alias("bands")), "firsts")
+    groups = linededup.banded(firsts.select("line", "bands"))
+
+    def sets_of(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        sets = [shingle_set(t, words_in_shingle) for t in texts]
+        size = np.array([len(x) for x in sets])
+        return np.concatenate(sets), np.cumsum(size) - size
+
+    keyed = docs.withColumn("_row_hash", _text_hash())
+    wanted = firsts.join(groups.select("line").union(groups.select("pivot")).distinct(), "line", "left_semi").select("line", F.col("first.hash").alias("_row_hash"))
+    texts = staged(keyed.select("_row_hash", "text").join(wanted, "_row_hash").select("line", "text").dropDuplicates(["line"]), "texts")
+    joined = linededup.linked(groups, texts, similarity, lambda t: frozenset(shingle_set(t, words_in_shingle).tolist()), sets_of, TEXTS_IN_TASK)
+
+    rooted = firsts.join(joined, firsts.line == joined.node, "left").select("first", F.coalesce("component", "line").alias("root"))
+    first = rooted.groupBy("root").agg(F.min("first").alias("first")).select("first.id", "first.hash")
+    kept = keyed.alias("d").join(first.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.id")) & (F.col("d._row_hash") == F.col("f.hash")), "left_semi")
     return kept.dropDuplicates(["doc_id", "_row_hash"]).select(*[F.col(f"`{c}`") for c in docs.columns])

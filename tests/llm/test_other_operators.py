@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from bitpyramid.llm import htmltext, labelledpages, queries, simhash, vafile
+from bitpyramid.llm import components, htmltext, labelledpages, queries, simhash, vafile
 from bitpyramid.llm.common import read
 
 
@@ -119,6 +119,36 @@ def test_pipeline(spark, sf):
     assert corpus_pipeline.run(spark, sf).count() == packed.count()
 
 
+def plain_shingles(text):
+    words = text.lower().split()
+    return {tuple(words[i : i + 5]) for i in range(max(1, len(words) - 4))}
+
+
+def test_near_copies_equal_brute_force_by_jaccard(spark, sf, monkeypatch):
+    """Copies with words changed here and there, on both sides of similarity 0.8."""
+    monkeypatch.setattr(simhash, "TEXTS_IN_TASK", 7)
+    r = random.Random(12)
+    words = ["".join(r.choice("abcdefghij") for _ in range(6)) for _ in range(500)]
+    texts = []
+    for _ in range(12):
+        base = [r.choice(words) for _ in range(150)]
+        for _ in range(8):
+            own = list(base)
+            for _ in range(r.randint(0, 7)):
+                own[r.randrange(len(own))] = r.choice(words)
+            texts.append(" ".join(own))
+    r.shuffle(texts)
+    sets = [plain_shingles(t) for t in texts]
+    near = [(i, j) for i in range(len(sets)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])]
+    apart = sum((simhash.fingerprint(texts[i], 5) ^ simhash.fingerprint(texts[j], 5)).bit_count() > 4 for i, j in near)
+    assert apart > 0.3 * len(near) > 0
+    nodes, least = components.union_find(*np.array(near).T)
+    gone = {n for n, c in zip(nodes.tolist(), least.tolist(), strict=True) if n != c}
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    kept = {x.doc_id for x in corpus_pipeline.near_copies(spark, docs, sf).collect()}
+    assert kept == set(range(len(texts))) - gone
+
+
 def test_stages_take_odd_rows(spark, sf):
     schema = "doc_id long, text string, lang string, source string, n_chars long, score double, rejected string"
     rows = [(None, None, None, None, None, None, None), (1, "", "en", "s", 0, 1.0, "x"), (2, "The of and th", "en", "s", 12, 1.0, "x"), (2, "The of and th", "en", "s", 12, 1.0, "x")]
