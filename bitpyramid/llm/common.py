@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
+import time
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -59,6 +61,14 @@ def drop_staged(df: DataFrame) -> None:
             _STAGED.remove(entry)
 
 
+def drop_shuffles(spark: SparkSession) -> None:
+    """Let Spark delete the files of shuffles that no frame refers to any more."""
+    spark.range(1).count()  # the last query stays referenced until another has run
+    gc.collect()
+    time.sleep(2)  # py4j hands dead references over once a second
+    spark.sparkContext._jvm.java.lang.System.gc()
+
+
 def map_rows(df: DataFrame, make: Callable[[], Callable[[dict], pa.RecordBatch | dict]], schema: str) -> DataFrame:
     """``mapInArrow`` with a function built once per task; it maps a dict of columns to a dict of columns."""
     fields = df.sparkSession.createDataFrame([], schema).schema

@@ -23,9 +23,9 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitpyramid.llm.common import doc_bucket, staged, texts_of
+from bitpyramid.llm.common import doc_bucket, drop_shuffles, staged, texts_of
 
-ORDER = 2
+ORDER = 3
 TOKENS_IN_BLOCK = 500_000
 KEYS_IN_SHARD = 1_000_000
 ADDED = 0.1
@@ -137,7 +137,7 @@ def fit_weights(histogram: np.ndarray) -> np.ndarray:
     ratio = np.r_[0.0, np.exp2(LOW + STEP * (np.arange(_BINS - 1) + 0.5))]
     weights = np.full(histogram.shape[:2], 0.5)
     for _ in range(200):
-        share = weights[..., None] * ratio / (weights[..., None] * ratio + 1 - weights[..., None])
+        share = weights[..., None] * ratio / np.maximum(weights[..., None] * ratio + 1 - weights[..., None], 1e-300)
         n = histogram.sum(axis=2)
         weights = np.where(n > 0, (histogram * share).sum(axis=2) / np.maximum(n, 1), 0.0)
     return np.clip(weights, 0.0, 0.999)
@@ -187,22 +187,30 @@ def blocks(docs: DataFrame, tokens_in_block: int = TOKENS_IN_BLOCK) -> DataFrame
     )
 
 
-def _asked(order: int, shards: int):
-    """For each block and shard the sorted hashes that the block needs, with its own training counts."""
+def _packed(keys: np.ndarray) -> bytes:
+    """Sorted hashes, compressed by bytes of equal place: those in front hardly change."""
+    return zstandard.compress(keys.view(np.uint8).reshape(-1, 8).T.tobytes(), 1)
+
+
+def _unpacked(packed: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(zstandard.decompress(packed), np.uint8).reshape(8, -1).T).view("<u8").ravel()
+
+
+def _asked(k: int, shards: int):
+    """For each block and shard the sorted hashes of n-grams of order ``k`` that the block needs, with its own training counts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in batch.select(["block", "n_words", "train", "vocabulary", "words"]).to_pylist():
-                block = Block.of(row, order)
-                for k in range(1, order + 1):
-                    keys, n = block.keys[k], block.own[k]
-                    at = np.argsort(keys)
-                    keys, n = keys[at], n[at]
-                    cut = np.searchsorted((keys >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32), np.arange(shards + 1, dtype=np.uint64))
-                    for s in range(shards):
-                        own = slice(cut[s], cut[s + 1])
-                        if cut[s] < cut[s + 1]:
-                            yield pa.RecordBatch.from_pydict({"shard": pa.array([s], pa.int32()), "k": pa.array([k], pa.int32()), "block": pa.array([row["block"]]), "keys": pa.array([keys[own].tobytes()], pa.binary()), "n": pa.array([zstandard.compress(n[own].astype("<u4").tobytes(), 1)], pa.binary())})
+                block = Block.of(row, k)
+                keys, n = block.keys[k], block.own[k]
+                at = np.argsort(keys)
+                keys, n = keys[at], n[at]
+                cut = np.searchsorted((keys >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32), np.arange(shards + 1, dtype=np.uint64))
+                for s in range(shards):
+                    own = slice(cut[s], cut[s + 1])
+                    if cut[s] < cut[s + 1]:
+                        yield pa.RecordBatch.from_pydict({"shard": pa.array([s], pa.int32()), "k": pa.array([k], pa.int32()), "block": pa.array([row["block"]]), "keys": pa.array([_packed(keys[own])], pa.binary()), "n": pa.array([zstandard.compress(n[own].astype("<u4").tobytes(), 1)], pa.binary())})
 
     return run
 
@@ -210,7 +218,7 @@ def _asked(order: int, shards: int):
 def _answered(table: pa.Table) -> pa.Table:
     """A shard's sums over all blocks, sent back to each block in its own order; ``types``: grams seen in training."""
     rows = table.to_pylist()
-    keys = [np.frombuffer(r["keys"], "<u8") for r in rows]
+    keys = [_unpacked(r["keys"]) for r in rows]
     all_keys, at = np.unique(np.concatenate(keys), return_inverse=True)
     total = np.bincount(at, np.concatenate([np.frombuffer(zstandard.decompress(r["n"]), "<u4") for r in rows]), len(all_keys)).astype("<u8")
     ends = np.cumsum([len(x) for x in keys])
@@ -243,8 +251,13 @@ def scores(docs: DataFrame, order: int = ORDER, tokens_in_block: int = TOKENS_IN
     cut = staged(blocks(docs, tokens_in_block), "blocks")
     whole = cut.agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n_tokens", "train_tokens", "train_texts")]).first()
     shards = max(1, -(-whole.n_tokens * order // keys_in_shard))
-    asked = cut.mapInArrow(_asked(order, shards), "shard int, k int, block long, keys binary, n binary")
-    answered = staged(asked.groupBy("shard", "k").applyInArrow(_answered, "shard int, k int, block long, counts binary, types long"), "answers")
+    answered = None
+    for k in range(1, order + 1):  # one order after the other, so that only one order's hashes lie in shuffle files
+        asked = cut.mapInArrow(_asked(k, shards), "shard int, k int, block long, keys binary, n binary")
+        own = staged(asked.groupBy("shard", "k").applyInArrow(_answered, "shard int, k int, block long, counts binary, types long"), "answers")
+        answered = own if answered is None else answered.union(own)
+        del asked
+        drop_shuffles(docs.sparkSession)
     types = answered.where("k = 1").agg(F.coalesce(F.sum("types"), F.lit(0)).alias("n")).first().n
     totals = {"tokens": whole.train_tokens, "texts": whole.train_texts, "types": types}
     answers = answered.groupBy("block").agg(F.collect_list(F.struct("shard", "k", "counts")).alias("answers"))
@@ -261,6 +274,7 @@ def scores(docs: DataFrame, order: int = ORDER, tokens_in_block: int = TOKENS_IN
     for r in ready.mapInArrow(fit, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect():  # a fixed number of cells
         histogram[r.cell] = r.n
     weights = fit_weights(histogram.reshape(order + 1, BUCKETS, _BINS))
+    drop_shuffles(docs.sparkSession)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for row, automaton in _automata(batches, order, totals, weights):

@@ -314,6 +314,22 @@ def test_scores_equal_a_plain_model(spark, small, order):
     assert all(math.isclose(again[d], got[d].score, rel_tol=1e-9) for d in got)
 
 
+def test_registered_score_sees_two_words_back(spark, tmp_path):
+    """What follows the middle word depends on the word before it alone."""
+    from bitpyramid.llm import queries
+
+    r = random.Random(5)
+    pairs = [("red", "apple"), ("blue", "stone")]
+    texts = [" ".join(w for _ in range(20) for a, b in [r.choice(pairs)] for w in (a, "big", b)) for _ in range(100)]
+    ids = [i for i in range(10_000) if zlib.crc32(str(i).encode()) % 10][:100] + [i for i in range(10_000) if not zlib.crc32(str(i).encode()) % 10][:2]
+    rows = list(zip(ids, [*texts, "red big apple blue big stone", "red big stone blue big apple"], strict=True))
+    spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    got = {x.doc_id: x.score for x in queries.QUERIES["op6_lm_score"](spark, str(tmp_path)).collect()}
+    assert got[ids[-2]] > got[ids[-1]] + 1
+    keys = np.sort(np.random.default_rng(0).integers(0, 1 << 64, 500, np.uint64))
+    assert (lmscore._unpacked(lmscore._packed(keys)) == keys).all()
+
+
 def test_arcs_of_a_state_sum_to_one():
     """Over all known tokens and the unknown one, after any history."""
     texts = [[0, 1, 2], [0, 1, 1], [2, 0, 1]]
