@@ -1,10 +1,10 @@
-"""Language-model scores by a weighted backoff automaton whose arcs are gathered from the whole corpus.
+"""Language-model scores by an interpolated n-gram model whose counts are gathered from the whole corpus.
 
 Texts are cut into blocks of so many tokens. A block knows the n-grams that it needs; shards of the n-gram
 hashes add up their training counts over all blocks and send each block its own counts back, so no task
-ever holds the model, only the part of the automaton that its texts can reach. States are histories; a
-known continuation is an arc, everything else fails over to the shorter history. A text is scored in one
-pass from left to right that carries the state.
+ever holds the model, only the part that its texts can reach. A lookup of these counts for all tokens of a
+block at once replaces a backoff automaton: no states, arcs or failure arcs are built and no state is
+carried along a text. The scores are those that an automaton of the same model would give.
 
 Smoothing: each order mixes relative frequency with the order below. The weight depends on how often the
 history was seen (by powers of two) and is fitted by deleted interpolation: every training text is
@@ -81,7 +81,7 @@ class Block:
 
 
 class Automaton:
-    """The part of the backoff automaton that a block's texts reach: counts of states and arcs, and the weights."""
+    """What stands in for a backoff automaton of a block's texts: counts of histories and n-grams, and the weights."""
 
     def __init__(self, block: Block, counts: dict[int, np.ndarray], totals: dict, weights: np.ndarray | None):
         self.block, self.counts, self.totals, self.weights = block, counts, totals, weights
@@ -99,7 +99,7 @@ class Automaton:
         return seen
 
     def log10(self) -> tuple[np.ndarray, np.ndarray]:
-        """Per token: base, and weight of the arcs that the traversal takes, failure arcs included."""
+        """Per token: base, and the probability mixed over all orders."""
         p = base = self.base()
         for k in sorted(self.counts)[1:]:
             history = self._history(k)
