@@ -3,16 +3,21 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import gc
 import tempfile
 import time
 import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Collection, Iterator
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Bytes of texts that a function of ``map_rows`` gets at once.
+BYTES_AT_ONCE = 4 << 20
 _STAGED: list[tuple[SparkSession, str]] = []
 
 
@@ -69,18 +74,45 @@ def drop_shuffles(spark: SparkSession) -> None:
     spark.sparkContext._jvm.java.lang.System.gc()
 
 
-def map_rows(df: DataFrame, make: Callable[[], Callable[[dict], pa.RecordBatch | dict]], schema: str) -> DataFrame:
-    """``mapInArrow`` with a function built once per task; it maps a dict of columns to a dict of columns."""
+def parts_of(batch: pa.RecordBatch, sized: Collection[str]) -> Iterator[pa.RecordBatch]:
+    """The batch in slices whose ``sized`` columns hold about ``BYTES_AT_ONCE`` at most; a longer row is a slice alone."""
+    sizes = np.zeros(batch.num_rows, np.int64)
+    for n in sized:
+        if n in batch.schema.names:
+            sizes += pc.fill_null(pc.binary_length(batch.column(n)), 0).to_numpy(zero_copy_only=False)
+    cell = np.cumsum(sizes) // BYTES_AT_ONCE
+    cuts = np.flatnonzero(cell[1:] != cell[:-1]) + 1
+    for s, e in zip([0, *cuts.tolist()], [*cuts.tolist(), batch.num_rows], strict=True):
+        yield batch.slice(s, e - s)
+
+
+def release() -> None:
+    """Give memory that a task has let go of back to the system: workers are reused, by other stages too."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        return
+
+
+def map_rows(df: DataFrame, make: Callable[[], Callable[[dict], pa.RecordBatch | dict]], schema: str, sized: Collection[str] = ("text",)) -> DataFrame:
+    """``mapInArrow`` with a function built once per task; it maps a dict of columns to a dict of columns.
+
+    It gets slices of bounded size, by the bytes of the ``sized`` columns.
+    """
     fields = df.sparkSession.createDataFrame([], schema).schema
     arrow = _arrow_schema(fields)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = make()
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            got = work({n: batch.column(i) for i, n in enumerate(batch.schema.names)})
-            yield pa.RecordBatch.from_arrays([pa.array(got[f.name], type=f.type) if not isinstance(got[f.name], pa.Array) else got[f.name].cast(f.type) for f in arrow], schema=arrow)
+        for whole in batches:
+            for batch in parts_of(whole, sized) if whole.num_rows else ():
+                got = work({n: batch.column(i) for i, n in enumerate(batch.schema.names)})
+                yield pa.RecordBatch.from_arrays([pa.array(got[f.name], type=f.type) if not isinstance(got[f.name], pa.Array) else got[f.name].cast(f.type) for f in arrow], schema=arrow)
+                del got
+        del work
+        release()
 
     return df.mapInArrow(run, schema)
 
@@ -96,6 +128,23 @@ def texts_of(column: pa.Array) -> list[str]:
     return [t or "" for t in column.to_pylist()]
 
 
+def text_hash_of(text: str):
+    """64 bits that stand for a text; a null text counts as empty."""
+    return F.xxhash64(F.coalesce(F.col(text), F.lit("")))
+
+
+def free_names(df: DataFrame, *wanted: str) -> list[str]:
+    """Names like the wanted ones that no column of ``df`` has, in any case of letters."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in wanted:
+        while (name := f"_{name}").lower() in taken:
+            pass
+        taken.add(name)
+        out.append(name)
+    return out
+
+
 def doc_bucket(doc_id: str, mod: int):
     """``crc32(doc_id as text) mod n``, null where the id is null."""
     return F.crc32(F.col(doc_id).cast("string").cast("binary")) % mod

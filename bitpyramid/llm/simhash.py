@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bitpyramid.llm import linededup
-from bitpyramid.llm.common import map_rows, staged, texts_of
+from bitpyramid.llm.common import drop_shuffles, free_names, map_rows, staged, text_hash_of, texts_of
 from bitpyramid.llm.components import components, union_find
 
 SEED = 42
@@ -30,9 +30,6 @@ ROWS_AT_ONCE = 1 << 20
 BANDS, ROWS = 20, 4
 #: Texts of one group of candidates that a task compares with each other.
 TEXTS_IN_TASK = 500
-_RNG = np.random.default_rng(21)
-_MULTIPLY = _RNG.integers(1, 1 << 32, (BANDS, ROWS), dtype=np.uint32) | np.uint32(1)
-_ADD = _RNG.integers(0, 1 << 32, (BANDS, ROWS), dtype=np.uint32)
 
 
 def shingle_hashes(text: str, words_in_shingle: int) -> Iterator[np.ndarray]:
@@ -69,11 +66,7 @@ def fingerprints(docs: DataFrame, words_in_shingle: int = 4) -> DataFrame:
         found = np.array([fingerprint(t, words_in_shingle) for t in texts_of(rows["text"])], np.uint64)
         return {"doc_id": rows["doc_id"], "text_hash": rows["text_hash"], "fp": pa.array(found.view(np.int64))}
 
-    return map_rows(docs.select("doc_id", _text_hash().alias("text_hash"), "text"), lambda: work, "doc_id long, text_hash long, fp long")
-
-
-def _text_hash():
-    return F.xxhash64(F.coalesce("text", F.lit("")))
+    return map_rows(docs.select("doc_id", text_hash_of("text").alias("text_hash"), "text"), lambda: work, "doc_id long, text_hash long, fp long")
 
 
 def block_keys(fp: str, distance: int):
@@ -199,17 +192,25 @@ def near_duplicates(docs: DataFrame, words_in_shingle: int = 4, distance: int =
 
 
 def _shingled(docs: DataFrame, words_in_shingle: int) -> DataFrame:
-    """``doc_id, text_hash, line, bands`` of every row: ``line`` names the set of the text's shingles; without words there are no bands."""
+    """``doc_id, text_hash, line, bands`` of every row: ``line`` names the set of the text's shingles; without words ``bands`` is null."""
 
     def work(rows: dict) -> dict:
-        line, bands = [], []
-        for text in texts_of(rows["text"]):
-            own = shingle_set(text, words_in_shingle)
-            line.append(xxhash.xxh3_64_intdigest(own.tobytes()))
-            bands.append(linededup.signature_keys(own, np.zeros(1, np.int64), _MULTIPLY, _ADD)[0].view(np.int64) if len(own) else [])
-        return {"doc_id": rows["doc_id"], "text_hash": rows["text_hash"], "line": np.array(line, np.uint64).view(np.int64), "bands": bands}
+        sets = [shingle_set(t, words_in_shingle) for t in texts_of(rows["text"])]
+        line = np.array([xxhash.xxh3_64_intdigest(x.tobytes()) for x in sets], np.uint64).view(np.int64)
+        some = np.array([len(x) > 0 for x in sets], bool)
+        size = np.array([len(x) for x in sets if len(x)], np.int64)
+        keys = linededup.signature_keys(np.concatenate([np.empty(0, "<u8"), *sets]), np.cumsum(size) - size, BANDS, ROWS) if len(size) else ()
+        own = iter(keys)
+        bands = [next(own).tobytes() if s else None for s in some.tolist()]
+        return {"doc_id": rows["doc_id"], "text_hash": rows["text_hash"], "line": line, "bands": bands}
+
+    return map_rows(docs.select("doc_id", text_hash_of("text").alias("text_hash"), "text"), lambda: work, "doc_id long, text_hash long, line long, bands binary")
+
 
-    return map_rows(docs.select("doc_id", _text_hash().alias("text_hash"), "text"), lambda: work, "doc_id long, text_hash long, line long, bands array<long>")
+def _keyed_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Names of shingle sets and their band keys."""
+    for batch in batches:
+        yield batch.column(0).to_numpy(), np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint64).reshape(-1, BANDS)
 
 
 def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8) -> DataFrame:
@@ -222,19 +223,21 @@ def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8
     marked = staged(_shingled(docs, words_in_shingle), "shingled")
     own = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("id"), F.col("text_hash").alias("hash"))
     firsts = staged(marked.groupBy("line").agg(F.min(own).alias("first"), F.first("bands").alias("bands")), "firsts")
-    groups = linededup.banded(firsts.select("line", "bands"))
+    groups = linededup.banded(firsts.where("bands is not null").select("line", "bands"), _keyed_texts, firsts.count())
+    drop_shuffles(docs.sparkSession)
 
     def sets_of(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         sets = [shingle_set(t, words_in_shingle) for t in texts]
         size = np.array([len(x) for x in sets])
         return np.concatenate(sets), np.cumsum(size) - size
 
-    keyed = docs.withColumn("_row_hash", _text_hash())
-    wanted = firsts.join(groups.select("line").union(groups.select("pivot")).distinct(), "line", "left_semi").select("line", F.col("first.hash").alias("_row_hash"))
-    texts = staged(keyed.select("_row_hash", "text").join(wanted, "_row_hash").select("line", "text").dropDuplicates(["line"]), "texts")
-    joined = linededup.linked(groups, texts, similarity, lambda t: frozenset(shingle_set(t, words_in_shingle).tolist()), sets_of, TEXTS_IN_TASK)
+    own_hash = free_names(docs, "hash")[0]
+    keyed = docs.withColumn(own_hash, text_hash_of("text"))
+    wanted = firsts.join(groups.select("line").union(groups.select("pivot")).distinct(), "line", "left_semi").select("line", F.col("first.hash").alias(own_hash))
+    texts = staged(keyed.select(own_hash, "text").join(wanted, own_hash).select("line", "text").dropDuplicates(["line"]), "texts")
+    joined = linededup.linked(groups, texts, similarity, sets_of, TEXTS_IN_TASK)
 
     rooted = firsts.join(joined, firsts.line == joined.node, "left").select("first", F.coalesce("component", "line").alias("root"))
     first = rooted.groupBy("root").agg(F.min("first").alias("first")).select("first.id", "first.hash")
-    kept = keyed.alias("d").join(first.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.id")) & (F.col("d._row_hash") == F.col("f.hash")), "left_semi")
-    return kept.dropDuplicates(["doc_id", "_row_hash"]).select(*[F.col(f"`{c}`") for c in docs.columns])
+    kept = keyed.alias("d").join(first.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.id")) & (F.col(f"d.`{own_hash}`") == F.col("f.hash")), "left_semi")
+    return kept.dropDuplicates(["doc_id", own_hash]).select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -235,12 +235,32 @@ def test_lines_with_one_other_character_are_alike(spark):
     assert got == {1: True, 2: False, 3: True}
 
 
-def test_groups_compared_at_once_equal_pairs():
+@pytest.mark.parametrize("pair_by_pair", [48, 0])
+def test_groups_compared_at_once_equal_pairs(monkeypatch, pair_by_pair):
+    monkeypatch.setattr(linededup, "PAIR_BY_PAIR", pair_by_pair)
     texts = ["the quick brown fox jumps over the lazy dog today", "the quick brown fox jumps over the lazy dog today!", "short", "short", "nothing like the others at all, really"]
     lines, roots = np.arange(5) * 10, np.arange(5)
-    a, b = linededup.joined_within(lines, roots, texts, 0.8)
+    sets, every = linededup.sets_of(texts, linededup.shingle_hashes), np.ones(5, bool)
+    assert [len(x) for x in sets] == [len(linededup.shingles(t)) for t in texts]
+    a, b = linededup.joined_within(lines, roots, every, sets, 0.8)
     assert sorted(zip(a.tolist(), b.tolist(), strict=True)) == [(10, 0), (30, 20)]
-    assert not len(linededup.joined_within(lines, np.zeros(5, int), texts, 0.8)[0])
+    assert not len(linededup.joined_within(lines, np.zeros(5, int), every, sets, 0.8)[0])
+    assert linededup.joined_within(lines, roots, np.arange(5) == 3, sets, 0.8)[0].tolist() == [30]
+
+
+def test_bins_agree_as_often_as_sets_do():
+    """One-permutation sketches of short and long lines at similarity 0.8, also where most bins are filled from others."""
+    r = np.random.default_rng(3)
+    for n in (9, 45, 900):
+        shares = []
+        for _ in range(300):
+            common = r.integers(0, 1 << 63, n * 8 // 9, dtype=np.uint64)
+            a, b = (np.r_[common, r.integers(0, 1 << 63, n // 9, dtype=np.uint64)] for _ in range(2))
+            x, y = linededup.sketches(np.r_[a, b], np.array([0, len(a)]), linededup.BANDS * linededup.ROWS)
+            shares.append(np.mean(x == y))
+        assert abs(np.mean(shares) - 0.8) < 0.02
+    found = [bool(set(x) & set(y)) for x, y in (linededup.signature_keys(np.r_[c, r.integers(0, 1 << 63, 5, dtype=np.uint64), c, r.integers(0, 1 << 63, 5, dtype=np.uint64)], np.array([0, 45]), 18, 6) for c in r.integers(0, 1 << 63, (1000, 40), dtype=np.uint64))]
+    assert np.mean(found) > 0.98
 
 
 def test_dropping_lines(spark, odd, none, monkeypatch):
