@@ -421,7 +421,7 @@ def _between_components(groups: DataFrame, joined: DataFrame, texts: DataFrame,
     """
     many = groups.groupBy("band").agg(F.count("*").alias("n"), (F.min("pivot") != F.max("pivot")).alias("pivots")).where("n > 1").select("band", "pivots")
     own = groups.join(many, "band")
-    members = own.select("band", "line").union(own.where("pivots").select("band", "pivot")).distinct()
+    members = own.select("band", F.explode(F.when(F.col("pivots"), F.array("line", "pivot")).otherwise(F.array("line"))).alias("line")).distinct()
     at = members.join(joined, F.col("line") == F.col("node"), "left").select("band", "line", F.coalesce("component", "line").alias("root"))
     apart = at.groupBy("band").agg(F.min("root").alias("least"), F.max("root").alias("most")).where("least != most").select("band")
     roots = staged(at.join(apart, "band", "left_semi"), "members")
