@@ -1,19 +1,24 @@
-"""Language-model scores by an interpolated n-gram model whose counts are gathered from the whole corpus.
+"""Language-model scores by a weighted backoff automaton whose n-gram counts are gathered from the whole corpus.
 
 Texts are cut into blocks of so many tokens. A block knows the n-grams that it needs; shards of the n-gram
 hashes add up their training counts over all blocks and send each block its own counts back, so no task
-ever holds the model, only the part that its texts can reach. A lookup of these counts for all tokens of a
-block at once replaces a backoff automaton: no states, arcs or failure arcs are built and no state is
-carried along a text. The scores are those that an automaton of the same model would give.
+ever holds the model, only the part that its texts can reach.
 
-Smoothing: each order mixes relative frequency with the order below. The weight depends on how often the
-history was seen (by powers of two) and is fitted by deleted interpolation: every training text is
-predicted from all the others.
+From these counts a block builds its automaton: a state for each history that training has seen, an arc for
+each n-gram that it has seen, and from each state a failure arc to its shorter history. The texts are read
+from left to right once, and the state is carried along: a token takes the state's arc, or as many failure
+arcs as lead to a state that has one, and what the arcs weigh adds up.
+
+Smoothing: each order mixes relative frequency with the order below, so an arc weighs the mixture and a
+failure arc the share that is left to the order below. The shares depend on how often the history was seen
+(by powers of two) and are fitted order by order by deleted interpolation: every training text is predicted
+from all the others.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -23,126 +28,256 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitpyramid.llm.common import doc_bucket, drop_shuffles, staged, texts_of
+from bitpyramid.llm.common import doc_bucket, drop_shuffles, release, staged, texts_of
 
 ORDER = 3
-TOKENS_IN_BLOCK = 500_000
+TOKENS_IN_BLOCK = 1_000_000
 KEYS_IN_SHARD = 1_000_000
+#: A request is cut into 2^this parts at most at a time; where there are more shards, requests are joined in between.
+FAN_BITS = 9
+#: Bits of an n-gram's hash beyond those that number all tokens: one n-gram in so many meets another's hash.
+SPARE_BITS = 22
+#: Tokens that one lane of the traversal reads.
+LANE = 256
 ADDED = 0.1
 #: Bins of log2 of relative frequency over the lower order's probability, for fitting the weights.
 LOW, HIGH, STEP = -16.0, 40.0, 0.5
 BUCKETS = 40
+_BINS = int((HIGH - LOW) / STEP) + 2
 _END, _START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
+#: The two lowest bits of a key: (within a block) the token stands in a training text; the key is a single token's.
+_TRAIN, _SINGLE = np.uint64(1), np.uint64(2)
 
 
-def _joined(context: np.ndarray, token: np.ndarray) -> np.ndarray:
+def _joined(context: np.ndarray, token: np.ndarray, k: int) -> np.ndarray:
+    context = context + np.uint64(k)
     x = (context ^ (context >> np.uint64(32))) * _A + (token ^ (token >> np.uint64(29))) * _B
     x = (x ^ (x >> np.uint64(31))) * _A
     return x ^ (x >> np.uint64(33))
 
 
 class Block:
-    """Texts of one block as numbers: words, then an end; ids are local to the block."""
+    """Texts of one block as numbers: words, then an end.
+
+    ``key[k]`` names the n-gram of order k that ends at each token. A text's start counts as a token before
+    its first, so the first token ends n-grams of orders 1 and 2; ``has[k]`` says which tokens end one of order k.
+    """
 
-    def __init__(self, n_words: np.ndarray, train: np.ndarray, vocabulary: np.ndarray, words: np.ndarray, order: int):
+    def __init__(self, n_words: np.ndarray, train: np.ndarray, vocabulary: np.ndarray, words: np.ndarray, order: int, bits: int = 62):
         size = n_words + 1
+        self.order, self.size = order, size
         self.doc = np.repeat(np.arange(len(size)), size)
         self.first = np.cumsum(size) - size
-        ends = self.first + n_words
         token = np.full(int(size.sum()), len(vocabulary), np.int64)
         inner = np.ones(len(token), bool)
-        inner[ends] = False
+        inner[self.first + n_words] = False
         token[inner] = words
         self.token, self.train, self.in_train = token, train, train[self.doc]
-        hashes = np.r_[vocabulary, _END]
-        #: By order: the gram that ends at each token, the grams' hashes, their count in this block's training texts.
-        self.gram, self.keys = {1: token}, {1: hashes}
-        start = _START
+        at = np.arange(len(token)) - self.first[self.doc]
+        keep = ~np.uint64((1 << max(2, 64 - bits)) - 1)
+        own = np.r_[vocabulary, _END][token]
+        full = own
+        self.key = {1: own & ~(_SINGLE | _TRAIN) | _SINGLE}
+        self.has = {1: np.ones(len(token), bool)}
         for k in range(2, order + 1):
-            below = self.gram[k - 1]
-            context = np.r_[np.int64(0), below[:-1] + 1]
-            context[self.first] = 0
-            _, at, gram = np.unique(context * (len(hashes) + 1) + token, return_index=True, return_inverse=True)
-            self.gram[k] = gram
-            context_hash = np.r_[start, self.keys[k - 1]][context[at]]
-            self.keys[k] = _joined(context_hash + np.uint64(k), hashes[token[at]])
-        self.own = {k: np.bincount(self.gram[k], self.in_train, len(self.keys[k])).astype(np.int64) for k in self.gram}
+            context = np.r_[_START, full[:-1]]
+            context[self.first] = _START
+            full = _joined(context, own, k)
+            self.key[k], self.has[k] = full & keep, at >= k - 2
 
     @staticmethod
-    def of(row: dict, order: int) -> Block:
-        words = np.frombuffer(zstandard.decompress(row["words"]), "<u4").astype(np.int64)
-        return Block(np.array(row["n_words"], np.int64), np.array(row["train"], bool), np.frombuffer(row["vocabulary"], "<u8"), words, order)
+    def of(row: dict, order: int, bits: int) -> Block:
+        words = np.frombuffer(_unplaned(row["words"], 4), "<u4").astype(np.int64)
+        return Block(np.array(row["n_words"], np.int64), np.array(row["train"], bool), np.frombuffer(row["vocabulary"], "<u8"), words, order, bits)
+
+    def all_keys(self) -> np.ndarray:
+        return np.concatenate([self.key[k][self.has[k]] for k in self.key])
+
+    def asked(self) -> tuple[np.ndarray, np.ndarray]:
+        """The block's n-grams in the order of their keys, and how often its training texts have each."""
+        trained = np.concatenate([self.in_train[self.has[k]] for k in self.key])
+        key = self.all_keys() | np.where(trained, _TRAIN, np.uint64(0))
+        key.sort()
+        own = key & _TRAIN
+        key &= ~_TRAIN
+        start = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+        return key[start], np.add.reduceat(own, start)
+
+    def numbered(self) -> tuple[dict[int, np.ndarray], np.ndarray]:
+        """Per order each token's place among the block's n-grams (-1 without one); and where each of these stands in ``all_keys``."""
+        key = self.all_keys()
+        at = np.argsort(key)
+        key = key[at]
+        new = np.r_[True, key[1:] != key[:-1]]
+        number = np.empty(len(key), np.int64)
+        number[at] = np.cumsum(new) - 1
+        out, begin = {}, 0
+        for k, has in self.has.items():
+            out[k] = np.full(len(self.token), -1)
+            n = int(has.sum())
+            out[k][has] = number[begin : begin + n]
+            begin += n
+        return out, at[new]
+
+    def before(self, values: np.ndarray, at_start: int) -> np.ndarray:
+        """For each token what the token before it has."""
+        out = np.r_[values[:1], values[:-1]]
+        out[self.first] = at_start
+        return out
+
 
-    def in_own_text(self, k: int) -> np.ndarray:
-        """How often each token's gram stands in its own text."""
-        _, at, n = np.unique(self.doc * np.int64(len(self.keys[k])) + self.gram[k], return_inverse=True, return_counts=True)
-        return n[at]
+@dataclass
+class Totals:
+    tokens: int
+    texts: int
+    types: int
+
+    def base(self, count: np.ndarray, tokens_less: np.ndarray | int = 0) -> np.ndarray:
+        return (count + ADDED) / (self.tokens - tokens_less + ADDED * (self.types + 1))
+
+
+def _bucket(count: np.ndarray) -> np.ndarray:
+    return np.minimum(np.log2(np.maximum(count, 1)).astype(int), BUCKETS - 1)
 
 
 class Automaton:
-    """What stands in for a backoff automaton of a block's texts: counts of histories and n-grams, and the weights."""
-
-    def __init__(self, block: Block, counts: dict[int, np.ndarray], totals: dict, weights: np.ndarray | None):
-        self.block, self.counts, self.totals, self.weights = block, counts, totals, weights
-
-    def base(self, held: np.ndarray | int = 0, of: np.ndarray | None = None) -> np.ndarray:
-        c = self.counts[1][self.block.token] - held
-        return (c + ADDED) / (self.totals["tokens"] - (of if of is not None else 0) + ADDED * (self.totals["types"] + 1))
-
-    def _history(self, k: int) -> np.ndarray:
-        """Training count of the state that precedes each token: its history of k - 1 tokens."""
-        block = self.block
-        at = np.r_[np.int64(0), block.gram[k - 1][:-1]]
-        seen = self.counts[k - 1][at]
-        seen[block.first] = self.totals["texts"]
-        return seen
-
-    def log10(self) -> tuple[np.ndarray, np.ndarray]:
-        """Per token: base, and the probability mixed over all orders."""
-        p = base = self.base()
-        for k in sorted(self.counts)[1:]:
-            history = self._history(k)
-            weight = self.weights[k][_bucket(history)] * (history > 0)
-            p = weight * self.counts[k][self.block.gram[k]] / np.maximum(history, 1) + (1 - weight) * p
-        return np.log10(base), np.log10(p)
-
-    def histogram(self) -> np.ndarray:
-        """Per order, bucket and bin: training tokens, each predicted without its own text, by how much better the history says."""
-        block, keep = self.block, self.block.in_train
-        out = np.zeros((max(self.counts) + 1, BUCKETS, _BINS), np.int64)
-        own = {k: block.in_own_text(k) for k in self.counts}
-        size = np.bincount(block.doc)[block.doc]
-        p = self.base(own[1], size)
-        for k in sorted(self.counts)[1:]:
-            before = np.r_[np.int64(0), own[k - 1][:-1]]
-            before[block.first] = 1
-            history = self._history(k) - before
-            use = keep & (history > 0)
-            ratio = (self.counts[k][block.gram[k]] - own[k])[use] / history[use] / p[use]
-            bins = np.where(ratio > 0, 1 + np.clip((np.log2(np.maximum(ratio, 1e-30)) - LOW) / STEP, 0, _BINS - 2).astype(int), 0)
-            np.add.at(out[k], (_bucket(history[use]), bins), 1)
-        return out
+    """States, arcs and failure arcs of the n-grams of a block that training has seen.
 
+    State 0 is the empty history, 1 a text's start, 2 + n the n-gram numbered n. Arcs are sorted by state and token.
+    """
 
-_BINS = int((HIGH - LOW) / STEP) + 2
+    def __init__(self, block: Block, counts: np.ndarray, totals: Totals, weights: np.ndarray):
+        number, stands = block.numbered()
+        sizes = np.cumsum([int(h.sum()) for h in block.has.values()])
+        where = np.concatenate([np.flatnonzero(h) for h in block.has.values()])[stands]
+        order = 1 + np.searchsorted(sizes, stands, side="right")
+        seen, is_first = counts > 0, np.zeros(len(block.token), bool)
+        is_first[block.first] = True
+        chance = np.zeros(len(counts))
+        source, self.to = np.zeros(len(counts), np.int64), np.zeros(len(counts), np.int64)
+        self.fail_to, self.fail = np.zeros(len(counts) + 2, np.int64), np.zeros(len(counts) + 2)
+        left = 1 - weights[2][_bucket(np.array([totals.texts]))] if block.order > 1 else np.ones(1)
+        self.fail[1] = np.log10(left[0])
+        self.unseen = float(np.log10(totals.base(np.zeros(1)))[0])
+        for k in block.key:
+            own = np.flatnonzero((order == k) & seen)
+            at = where[own]
+            if k == 1:
+                chance[own] = totals.base(counts[own])
+            else:
+                starts = is_first[at] & (k == 2)
+                history = np.where(starts, -1, number[k - 1][np.maximum(at - 1, 0)])
+                seen_before = np.where(starts, totals.texts, counts[history])
+                weight = weights[k][_bucket(seen_before)]
+                chance[own] = weight * counts[own] / np.maximum(seen_before, counts[own]) + (1 - weight) * chance[number[k - 1][at]]
+                source[own] = history + 2
+            shorter = min(k, block.order - 1)
+            self.to[own] = number[shorter][at] + 2 if shorter else 0
+            if k < block.order:
+                self.fail_to[own + 2] = number[k - 1][at] + 2 if k > 1 else 0
+                self.fail[own + 2] = np.log10(1 - weights[k + 1][_bucket(counts[own])])
+        arcs = np.flatnonzero(seen)
+        key = source[arcs] << 32 | block.token[where[arcs]]
+        by = np.argsort(key)
+        self.arc, self.to, self.weight = key[by], self.to[arcs[by]], np.log10(chance[arcs[by]])
+
+    def step(self, state: np.ndarray, token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Read one token in each of many states: the weights on the way, and the next states."""
+        total, to, todo, state = np.zeros(len(state)), np.zeros(len(state), np.int64), np.arange(len(state)), state.copy()
+        while len(todo):
+            key = state[todo] << 32 | token[todo]
+            at = np.minimum(np.searchsorted(self.arc, key), max(0, len(self.arc) - 1))
+            found = self.arc[at] == key if len(self.arc) else np.zeros(len(todo), bool)
+            total[todo[found]] += self.weight[at[found]]
+            to[todo[found]] = self.to[at[found]]
+            todo = todo[~found]
+            lost = state[todo] == 0
+            total[todo[lost]] += self.unseen
+            todo = todo[~lost]
+            total[todo] += self.fail[state[todo]]
+            state[todo] = self.fail_to[state[todo]]
+        return total, to
+
+    def read(self, block: Block) -> np.ndarray:
+        """log10 of each token's probability, texts from left to right.
+
+        A long text is read by several lanes; all but the first read the tokens of a whole history before
+        their own, which leads any state to the one that the text would have carried.
+        """
+        begin = np.concatenate([np.arange(f, f + n, LANE) for f, n in zip(block.first.tolist(), block.size.tolist(), strict=True)])
+        text = block.doc[begin]
+        length = np.minimum(LANE, block.first[text] + block.size[text] - begin)
+        by = np.argsort(-length, kind="stable")
+        begin, length = begin[by], length[by]
+        whole = begin == block.first[text[by]]
+        state = whole.astype(np.int64)
+        late = np.flatnonzero(~whole)
+        for back in range(block.order - 1, 0, -1):
+            state[late] = self.step(state[late], block.token[begin[late] - back])[1]
+        out = np.zeros(len(block.token))
+        for t in range(int(length.max(initial=0))):
+            n = int(np.searchsorted(-length, -t, side="left"))  # lanes that have a token t
+            at = begin[:n] + t
+            out[at], state[:n] = self.step(state[:n], block.token[at])
+        return out
 
 
-def _bucket(count: np.ndarray) -> np.ndarray:
-    return np.minimum(np.log2(np.maximum(count, 1)).astype(int), BUCKETS - 1)
+def deleted_histogram(block: Block, counts: np.ndarray, totals: Totals, weights: np.ndarray, k: int) -> np.ndarray:
+    """By bucket and bin: training tokens, each predicted without its own text, by how much likelier order k makes them than the orders below."""
+    number, _ = block.numbered()
+    tokens = np.bincount(block.doc)[block.doc]
+    chance, history = None, None
+    for j in range(1, k + 1):
+        own = _in_own_text(block.doc, number[j])
+        others = counts[number[j]] - own
+        if j == 1:
+            chance = totals.base(others, tokens)
+        else:
+            known = block.has[j] & (history > 0)
+            ratio = np.where(known, others / np.maximum(history, 1), 0.0)
+            if j == k:
+                use = known & block.in_train
+                ratio, left = ratio[use] / chance[use], history[use]
+                bins = np.where(ratio > 0, 1 + np.clip((np.log2(np.maximum(ratio, 1e-30)) - LOW) / STEP, 0, _BINS - 2).astype(int), 0)
+                return np.bincount(_bucket(left) * _BINS + bins, minlength=BUCKETS * _BINS).reshape(BUCKETS, _BINS)
+            weight = np.where(known, weights[j][_bucket(np.maximum(history, 0))], 0.0)
+            chance = weight * ratio + (1 - weight) * chance
+        history = block.before(others, totals.texts - 1)
+
+
+def _in_own_text(doc: np.ndarray, number: np.ndarray) -> np.ndarray:
+    """How often each token's n-gram stands in its own training text."""
+    key = doc * np.int64(number.max(initial=0) + 2) + number + 1
+    at = np.argsort(key)
+    key = key[at]
+    start = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+    n = np.diff(np.r_[start, len(key)])
+    out = np.empty(len(key), np.int64)
+    out[at] = np.repeat(n, n)
+    return out
 
 
 def fit_weights(histogram: np.ndarray) -> np.ndarray:
-    """Per order and bucket the mixing weight that makes the deleted texts likeliest; 0 without evidence."""
+    """Per bucket the mixing weight that makes the deleted texts likeliest; 0 without evidence."""
     ratio = np.r_[0.0, np.exp2(LOW + STEP * (np.arange(_BINS - 1) + 0.5))]
-    weights = np.full(histogram.shape[:2], 0.5)
+    weights = np.full(histogram.shape[:-1], 0.5)
+    n = histogram.sum(axis=-1)
     for _ in range(200):
         share = weights[..., None] * ratio / np.maximum(weights[..., None] * ratio + 1 - weights[..., None], 1e-300)
-        n = histogram.sum(axis=2)
-        weights = np.where(n > 0, (histogram * share).sum(axis=2) / np.maximum(n, 1), 0.0)
+        weights = np.where(n > 0, (histogram * share).sum(axis=-1) / np.maximum(n, 1), 0.0)
     return np.clip(weights, 0.0, 0.999)
 
 
+def _planed(raw: bytes, width: int, level: int = 1) -> bytes:
+    """Numbers of so many bytes, compressed with the bytes of equal place together: those in front hardly change."""
+    return zstandard.compress(np.frombuffer(raw, np.uint8).reshape(-1, width).T.tobytes(), level)
+
+
+def _unplaned(packed: bytes, width: int) -> bytes:
+    return np.frombuffer(zstandard.decompress(packed), np.uint8).reshape(width, -1).T.tobytes()
+
+
 def blocks(docs: DataFrame, tokens_in_block: int = TOKENS_IN_BLOCK) -> DataFrame:
     """Rows of whole texts as numbers, a block each; a text longer than a block is one of its own."""
 
@@ -161,24 +296,28 @@ def blocks(docs: DataFrame, tokens_in_block: int = TOKENS_IN_BLOCK) -> DataFrame
             return pa.RecordBatch.from_pydict({
                 "block": pa.array([(TaskContext.get().partitionId() << 32) + made]), "doc_id": pa.array([b["doc"]], pa.list_(pa.int64())), "held_out": pa.array([[r == 0 for r in b["role"]]], pa.list_(pa.bool_())),
                 "train": pa.array([train], pa.list_(pa.bool_())), "n_words": pa.array([b["n"]], pa.list_(pa.int64())), "vocabulary": pa.array([hashes.tobytes()], pa.binary()),
-                "words": pa.array([zstandard.compress(words.tobytes(), 6)], pa.binary()), "n_tokens": pa.array([sum(b["n"]) + len(b["n"])]),
+                "words": pa.array([_planed(words.tobytes(), 4, 3)], pa.binary()), "n_tokens": pa.array([sum(b["n"]) + len(b["n"])]),
                 "train_tokens": pa.array([sum(n + 1 for n, t in zip(b["n"], train, strict=True) if t)]), "train_texts": pa.array([sum(train)]),
             })
 
         b, tokens = empty(), 0
         for batch in batches:
-            for doc, role, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), texts_of(batch.column(2)), strict=True):
-                words, known = text.encode("utf-8", "surrogatepass").lower().split(), b["known"]
-                b["doc"].append(doc)
-                b["role"].append(role)
-                b["n"].append(len(words))
-                b["words"].append(np.array([known.setdefault(w, len(known)) for w in words], "<u4"))
-                tokens += len(words) + 1
-                if tokens >= tokens_in_block:
-                    yield out(b)
-                    b, tokens = empty(), 0
+            for i in range(0, batch.num_rows, 256):
+                part = batch.slice(i, 256)
+                for doc, role, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), texts_of(part.column(2)), strict=True):
+                    words, known = text.encode("utf-8", "surrogatepass").lower().split(), b["known"]
+                    b["doc"].append(doc)
+                    b["role"].append(role)
+                    b["n"].append(len(words))
+                    b["words"].append(np.array([known.setdefault(w, len(known)) for w in words], "<u4"))
+                    tokens += len(words) + 1
+                    if tokens >= tokens_in_block:
+                        yield out(b)
+                        b, tokens = empty(), 0
         if tokens:
             yield out(b)
+        b = None
+        release()
 
     place = doc_bucket("doc_id", 10)
     role = F.when(place == 0, 0).when(place > 0, 1).otherwise(2)
@@ -187,105 +326,177 @@ def blocks(docs: DataFrame, tokens_in_block: int = TOKENS_IN_BLOCK) -> DataFrame
     )
 
 
-def _packed(keys: np.ndarray) -> bytes:
-    """Sorted hashes, compressed by bytes of equal place: those in front hardly change."""
-    return zstandard.compress(keys.view(np.uint8).reshape(-1, 8).T.tobytes(), 1)
+_TEXTS = ["n_words", "train", "vocabulary", "words"]
 
 
-def _unpacked(packed: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(zstandard.decompress(packed), np.uint8).reshape(8, -1).T).view("<u8").ravel()
+def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+    for batch in batches:
+        for i in range(batch.num_rows):
+            yield batch.slice(i, 1).to_pylist()[0]
+    release()
 
 
-def _asked(k: int, shards: int):
-    """For each block and shard the sorted hashes of n-grams of order ``k`` that the block needs, with its own training counts."""
+def _coded(keys: np.ndarray, n: np.ndarray) -> dict:
+    return {"keys": pa.array([_planed(keys.astype("<u8").tobytes(), 8)], pa.binary()), "n": pa.array([_planed(n.astype("<u8").tobytes(), 8)], pa.binary())}
+
+
+def _numbers(packed: bytes) -> np.ndarray:
+    return np.frombuffer(_unplaned(packed, 8), "<u8")
+
+
+def _split(above: int, width: int):
+    """Requests ``id, keys, n`` cut by the next ``width`` bits of their keys after the first ``above``, which are alike in each."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for row in batch.select(["block", "n_words", "train", "vocabulary", "words"]).to_pylist():
-                block = Block.of(row, k)
-                keys, n = block.keys[k], block.own[k]
-                at = np.argsort(keys)
-                keys, n = keys[at], n[at]
-                cut = np.searchsorted((keys >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32), np.arange(shards + 1, dtype=np.uint64))
-                for s in range(shards):
-                    own = slice(cut[s], cut[s + 1])
-                    if cut[s] < cut[s + 1]:
-                        yield pa.RecordBatch.from_pydict({"shard": pa.array([s], pa.int32()), "k": pa.array([k], pa.int32()), "block": pa.array([row["block"]]), "keys": pa.array([_packed(keys[own])], pa.binary()), "n": pa.array([zstandard.compress(n[own].astype("<u4").tobytes(), 1)], pa.binary())})
+        for row in _each(batches):
+            keys, n = _numbers(row["keys"]), _numbers(row["n"])
+            own = (keys >> np.uint64(64 - above - width)) & np.uint64((1 << width) - 1) if width else np.zeros(len(keys), np.uint64)
+            cut = np.searchsorted(own, np.arange((1 << width) + 1, dtype=np.uint64))
+            for s in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
+                part = slice(cut[s], cut[s + 1])
+                yield pa.RecordBatch.from_pydict({"id": pa.array([row["id"]]), "part": pa.array([s], pa.int32())} | _coded(keys[part], n[part]))
 
     return run
 
 
+def _summed(rows: list[dict]) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
+    """Keys of each row, all keys, each key's place, and their sums."""
+    keys = [_numbers(r["keys"]) for r in rows]
+    whole, at = np.unique(np.concatenate(keys), return_inverse=True)
+    return keys, whole, at, np.bincount(at, np.concatenate([_numbers(r["n"]) for r in rows]), len(whole)).astype("<u8")
+
+
+def _sent_back(rows: list[dict], keys: list[np.ndarray], at: np.ndarray, total: np.ndarray, types: int) -> pa.Table:
+    ends = np.cumsum([len(x) for x in keys])
+    counts = [_planed(total[at[e - len(x) : e]].astype("<u8").tobytes(), 8) for e, x in zip(ends, keys, strict=True)]
+    return pa.table({"id": pa.array([r["id"] for r in rows]), "part": pa.array([r["part"] for r in rows], pa.int32()), "counts": pa.array(counts, pa.binary()), "types": pa.array([types] + [0] * (len(rows) - 1))})
+
+
+_ANSWER = "id long, part int, counts binary, types long"
+
+
 def _answered(table: pa.Table) -> pa.Table:
-    """A shard's sums over all blocks, sent back to each block in its own order; ``types``: grams seen in training."""
+    """A shard's sums over all requests, sent back to each in its own order; ``types``: tokens seen in training."""
     rows = table.to_pylist()
-    keys = [_unpacked(r["keys"]) for r in rows]
-    all_keys, at = np.unique(np.concatenate(keys), return_inverse=True)
-    total = np.bincount(at, np.concatenate([np.frombuffer(zstandard.decompress(r["n"]), "<u4") for r in rows]), len(all_keys)).astype("<u8")
-    ends = np.cumsum([len(x) for x in keys])
-    return pa.table({
-        "shard": pa.array([r["shard"] for r in rows], pa.int32()), "k": pa.array([r["k"] for r in rows], pa.int32()), "block": pa.array([r["block"] for r in rows]),
-        "counts": pa.array([zstandard.compress(total[at[e - len(x) : e]].tobytes(), 1) for e, x in zip(ends, keys, strict=True)], pa.binary()), "types": pa.array([int((total > 0).sum()) if i == 0 else 0 for i in range(len(rows))]),
-    })
+    keys, whole, at, total = _summed(rows)
+    return _sent_back(rows, keys, at, total, int(((total > 0) & (whole & _SINGLE > 0)).sum()))
 
 
-def _automata(batches: Iterator[pa.RecordBatch], order: int, totals: dict, weights: np.ndarray | None) -> Iterator[tuple[dict, Automaton]]:
-    for batch in batches:
-        for i in range(batch.num_rows):
-            row = batch.slice(i, 1).to_pylist()[0]
-            block = Block.of(row, order)
-            counts = {}
-            for k in range(1, order + 1):
-                parts = sorted((a["shard"], a["counts"]) for a in row["answers"] if a["k"] == k)
-                got = np.concatenate([np.frombuffer(zstandard.decompress(c), "<u8") for _, c in parts]).astype(np.int64)
-                counts[k] = np.empty_like(got)
-                counts[k][np.argsort(block.keys[k])] = got
-            yield row, Automaton(block, counts, totals, weights)
-
-
-def scores(docs: DataFrame, order: int = ORDER, tokens_in_block: int = TOKENS_IN_BLOCK, keys_in_shard: int = KEYS_IN_SHARD) -> DataFrame:
-    """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` of every row.
+def _merged(table: pa.Table) -> pa.Table:
+    """Requests for one part of the keys as one request, which remembers them."""
+    rows = table.to_pylist()
+    _, whole, _, total = _summed(rows)
+    return pa.table({"id": pa.array([r["joint"] for r in rows[:1]])} | _coded(whole, total) | {"asked": pa.array([[{n: r[n] for n in ("id", "part", "keys")} for r in rows]], pa.list_(pa.struct({"id": pa.int64(), "part": pa.int32(), "keys": pa.binary()})))})
 
-    Learned from rows whose ``crc32(doc_id as text) mod 10`` is not 0 (a null id is neither learned from nor
-    held out). Null and empty texts are one end token. No rows give none.
+
+def _handed_on(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A joint request's answer for each of those that it was made of."""
+    for row in _each(batches):
+        keys = [_numbers(r["keys"]) for r in row["asked"]]
+        at = np.searchsorted(_numbers(row["keys"]), np.concatenate(keys))
+        yield from _sent_back(row["asked"], keys, at, _numbers(row["counts"]), row["types"]).to_batches()
+
+
+def exchanged(asked: DataFrame, shard_bits: int, fan_bits: int = FAN_BITS, above: int = 0) -> DataFrame:
+    """``id, counts, types`` for requests ``id, keys, n``: the sums of ``n`` over all requests, for each one's own keys.
+
+    A request is cut into 2^``fan_bits`` parts at most. If there are more shards than that, as many requests as
+    it has parts are joined, part by part, and their joint requests are cut further; so rows grow with
+    the number of requests, not with its product with the number of shards, and each row has many keys.
     """
+    levels = max(1, -(-shard_bits // fan_bits))
+    width = -(-shard_bits // levels)
+    sent = asked.select("id", "keys", "n").mapInArrow(_split(above, width), "id long, part int, keys binary, n binary")
+    range_ = F.col("id") % (1 << above)  # a joint request's number ends with the part of the keys that it is about
+    if levels == 1:
+        answers = sent.withColumn("range", range_).groupBy("range", "part").applyInArrow(lambda t: _answered(t), _ANSWER)
+    else:
+        crew = F.xxhash64("id").bitwiseAND(F.lit((1 << 40) - 1)) % F.greatest(F.lit(1), F.lit(asked.count() >> width))
+        joint = sent.withColumn("joint", (crew * (1 << (above + width)) + range_ * (1 << width) + F.col("part")).cast("long")).groupBy("joint").applyInArrow(_merged, "id long, keys binary, n binary, asked array<struct<id: long, part: int, keys: binary>>")
+        joint = staged(joint, "joint")
+        known = exchanged(joint, shard_bits - width, fan_bits, above + width)
+        answers = joint.select("id", "keys", "asked").join(known, "id").mapInArrow(_handed_on, _ANSWER)
+    return answers.groupBy("id").applyInArrow(_assembled, "id long, counts binary, types long")
+
+
+def _assembled(table: pa.Table) -> pa.Table:
+    """The parts of a request's answer in the order of its keys."""
+    rows = sorted(table.to_pylist(), key=lambda r: r["part"])
+    counts = b"".join([_unplaned(r["counts"], 8) for r in rows])
+    return pa.table({"id": pa.array([rows[0]["id"]]), "counts": pa.array([_planed(counts, 8)], pa.binary()), "types": pa.array([sum(r["types"] for r in rows)])})
+
+
+@dataclass
+class Model:
+    """Blocks with the counts that they can reach, and what all of them share."""
+
+    ready: DataFrame
+    order: int
+    bits: int
+    totals: Totals
+    weights: np.ndarray
+
+
+def learn(docs: DataFrame, order: int = ORDER, tokens_in_block: int = TOKENS_IN_BLOCK, keys_in_shard: int = KEYS_IN_SHARD, fan_bits: int = FAN_BITS) -> Model:
+    """Counts and weights from rows whose ``crc32(doc_id as text) mod 10`` is not 0 (null ids are not learned from)."""
     cut = staged(blocks(docs, tokens_in_block), "blocks")
     whole = cut.agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n_tokens", "train_tokens", "train_texts")]).first()
-    shards = max(1, -(-whole.n_tokens * order // keys_in_shard))
-    answered = None
-    for k in range(1, order + 1):  # one order after the other, so that only one order's hashes lie in shuffle files
-        asked = cut.mapInArrow(_asked(k, shards), "shard int, k int, block long, keys binary, n binary")
-        own = staged(asked.groupBy("shard", "k").applyInArrow(_answered, "shard int, k int, block long, counts binary, types long"), "answers")
-        answered = own if answered is None else answered.union(own)
-        del asked
-        drop_shuffles(docs.sparkSession)
-    types = answered.where("k = 1").agg(F.coalesce(F.sum("types"), F.lit(0)).alias("n")).first().n
-    totals = {"tokens": whole.train_tokens, "texts": whole.train_texts, "types": types}
-    answers = answered.groupBy("block").agg(F.collect_list(F.struct("shard", "k", "counts")).alias("answers"))
-    ready = cut.select("block", "doc_id", "held_out", "train", "n_words", "vocabulary", "words").join(answers, "block")
-
-    def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total = np.zeros((order + 1, BUCKETS, _BINS), np.int64)
-        for _, automaton in _automata(batches, order, totals, None):
-            total += automaton.histogram()
-        at = np.flatnonzero(total)
-        yield pa.RecordBatch.from_pydict({"cell": pa.array(at), "n": pa.array(total.ravel()[at])})
-
-    histogram = np.zeros((order + 1) * BUCKETS * _BINS, np.int64)
-    for r in ready.mapInArrow(fit, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect():  # a fixed number of cells
-        histogram[r.cell] = r.n
-    weights = fit_weights(histogram.reshape(order + 1, BUCKETS, _BINS))
+    bits = min(62, whole.n_tokens.bit_length() + SPARE_BITS)
+    shard_bits = (whole.n_tokens * order // keys_in_shard).bit_length()
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for row in _each(batches):
+            yield pa.RecordBatch.from_pydict({"id": pa.array([row["block"]])} | _coded(*Block.of(row, order, bits).asked()))
+
+    asked = cut.select("block", *_TEXTS).mapInArrow(ask, "id long, keys binary, n binary")
+    answers = staged(exchanged(asked if shard_bits <= fan_bits else staged(asked, "asked"), shard_bits, fan_bits), "answers")
+    del asked
     drop_shuffles(docs.sparkSession)
+    types = answers.agg(F.coalesce(F.sum("types"), F.lit(0)).alias("n")).first().n
+    totals = Totals(whole.train_tokens, whole.train_texts, types)
+    ready = staged(cut.select("block", "doc_id", "held_out", *_TEXTS).join(answers.select(F.col("id").alias("block"), "counts"), "block"), "ready")
+    drop_shuffles(docs.sparkSession)
+
+    weights = np.zeros((order + 1, BUCKETS))
+    for k in range(2, order + 1):
+
+        def fit(batches: Iterator[pa.RecordBatch], k: int = k) -> Iterator[pa.RecordBatch]:
+            total = np.zeros((BUCKETS, _BINS), np.int64)
+            for row in _each(batches):
+                total += deleted_histogram(Block.of(row, order, bits), _numbers(row["counts"]).astype(np.int64), totals, weights, k)
+            at = np.flatnonzero(total)
+            yield pa.RecordBatch.from_pydict({"cell": pa.array(at), "n": pa.array(total.ravel()[at])})
+
+        histogram = np.zeros(BUCKETS * _BINS, np.int64)
+        for r in ready.select(*_TEXTS, "counts").mapInArrow(fit, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect():  # a fixed number of cells
+            histogram[r.cell] = r.n
+        weights[k] = fit_weights(histogram.reshape(BUCKETS, _BINS))
+    return Model(ready, order, bits, totals, weights)
+
+
+def score(model: Model) -> DataFrame:
+    """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` of every row that the model was made from."""
+    order, bits, totals, weights = model.order, model.bits, model.totals, model.weights
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for row, automaton in _automata(batches, order, totals, weights):
-            base, score = automaton.log10()
-            block = automaton.block
-            known = automaton.counts[1][block.token] > 0
+        for row in _each(batches):
+            block, counts = Block.of(row, order, bits), _numbers(row["counts"]).astype(np.int64)
+            known = counts[block.numbered()[0][1]]
+            read = Automaton(block, counts, totals, weights).read(block)
             n = len(row["doc_id"])
             yield pa.RecordBatch.from_pydict({
                 "doc_id": pa.array(row["doc_id"], pa.int64()), "held_out": pa.array(row["held_out"], pa.bool_()), "n_tokens": pa.array(np.bincount(block.doc, minlength=n).astype(np.int64)),
-                "n_known": pa.array(np.bincount(block.doc, known, n).astype(np.int64)), "train_tokens": pa.array(np.full(n, totals["tokens"], np.int64)),
-                "base_score": pa.array(np.bincount(block.doc, base, n)), "score": pa.array(np.bincount(block.doc, score, n)),
+                "n_known": pa.array(np.bincount(block.doc, known > 0, n).astype(np.int64)), "train_tokens": pa.array(np.full(n, totals.tokens, np.int64)),
+                "base_score": pa.array(np.bincount(block.doc, np.log10(totals.base(known)), n)), "score": pa.array(np.bincount(block.doc, read, n)),
             })
 
-    return ready.mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return model.ready.mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+
+
+def scores(docs: DataFrame, order: int = ORDER, tokens_in_block: int = TOKENS_IN_BLOCK, keys_in_shard: int = KEYS_IN_SHARD, fan_bits: int = FAN_BITS) -> DataFrame:
+    """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` of every row.
+
+    Learned from rows whose ``crc32(doc_id as text) mod 10`` is not 0 (a null id is neither learned from nor
+    held out). Null and empty texts are one end token. Equal rows are scored once each. No rows give none.
+    """
+    return score(learn(docs, order, tokens_in_block, keys_in_shard, fan_bits))

@@ -312,24 +312,60 @@ def test_likeness_bounds():
 
 
 # Language-model scores.
-@pytest.mark.parametrize("order", [2, 3])
-def test_scores_equal_a_plain_model(spark, small, order):
+def plain_model(texts, train, order):
+    """Counts of all n-grams of training texts; a start stands before each text."""
+    counts, own = Counter(), {}
+    for d, words in texts.items():
+        grams = [tuple((["<s>"] + words)[max(0, i - k + 2) : i + 2]) for i in range(len(words)) for k in range(1, order + 1) if i + 2 >= k]
+        own[d] = Counter(grams)
+        if d in train:
+            counts.update(grams)
+    counts[("<s>",)] = len(train)
+    return counts, own
+
+
+def plain_chance(gram, counts, weights, total, kinds, order, less=Counter(), tokens_less=0):
+    """The mixed probability of the last token of ``gram`` after the others."""
+    p = (counts[gram[-1:]] - less[gram[-1:]] + 0.1) / (total - tokens_less + 0.1 * (kinds + 1))
+    for k in range(2, min(order, len(gram)) + 1):
+        history = counts[gram[-k:-1]] - less[gram[-k:-1]]
+        if history > 0:
+            w = weights[k][min(int(math.log2(history)), lmscore.BUCKETS - 1)]
+            p = w * (counts[gram[-k:]] - less[gram[-k:]]) / history + (1 - w) * p
+    return p
+
+
+@pytest.mark.parametrize("order", [1, 2, 3])
+def test_scores_equal_a_plain_model(spark, small, order, monkeypatch):
     docs = small.limit(40)
-    got = {r.doc_id: r for r in lmscore.scores(docs, order, tokens_in_block=2000, keys_in_shard=3000).collect()}
-    counts, texts, n_texts = Counter(), {}, 0
-    for r in docs.collect():
-        words = re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), r.text))
-        texts[r.doc_id] = words + [None]
-        if zlib.crc32(str(r.doc_id).encode()) % 10:
-            n_texts += 1
-            counts.update(words + [None])
-    total, kinds = sum(counts.values()), len(counts)
-    for doc, words in texts.items():
-        base = sum(math.log10((counts[w] + 0.1) / (total + 0.1 * (kinds + 1))) for w in words)
-        r = got[doc]
-        assert (r.n_tokens, r.n_known, r.train_tokens) == (len(words), sum(counts[w] > 0 for w in words), total)
-        assert math.isclose(r.base_score, base, rel_tol=1e-9) and r.held_out == (zlib.crc32(str(doc).encode()) % 10 == 0)
-        assert r.score <= 0
+    monkeypatch.setattr(lmscore, "LANE", 37)
+    model = lmscore.learn(docs, order, tokens_in_block=2000, keys_in_shard=700, fan_bits=2)
+    got = {r.doc_id: r for r in lmscore.score(model).collect()}
+    texts = {r.doc_id: re.findall(r"[^\x20\x09-\x0D]+", re.sub("[A-Z]", lambda m: m[0].lower(), r.text)) + [None] for r in docs.collect()}
+    train = {d for d in texts if zlib.crc32(str(d).encode()) % 10}
+    counts, own = plain_model(texts, train, order)
+    total, kinds = sum(len(texts[d]) for d in train), sum(len(g) == 1 for g in counts) - 1
+    # Weights: every training token predicted from the other texts.
+    weights = np.zeros((order + 1, lmscore.BUCKETS))
+    for k in range(2, order + 1):
+        histogram = np.zeros((lmscore.BUCKETS, lmscore._BINS))
+        for d in train:
+            less = own[d] + Counter({("<s>",): 1})
+            for i in range(len(texts[d])):
+                gram = tuple((["<s>"] + texts[d])[max(0, i - k + 2) : i + 2])
+                if len(gram) == k and (history := counts[gram[:-1]] - less[gram[:-1]]) > 0:
+                    ratio = (counts[gram] - less[gram]) / history / plain_chance(gram[1:], counts, weights, total, kinds, k - 1, less, len(texts[d]))
+                    cell = 1 + int(min(max((math.log2(ratio) - lmscore.LOW) / lmscore.STEP, 0), lmscore._BINS - 2)) if ratio > 0 else 0
+                    histogram[int(math.log2(history)), cell] += 1
+        weights[k] = lmscore.fit_weights(histogram)
+    assert np.allclose(model.weights, weights, atol=1e-3) and (order == 1 or weights[2].max() > 0)
+    for d, words in texts.items():
+        base = sum(math.log10((counts[w,] + 0.1) / (total + 0.1 * (kinds + 1))) for w in words)
+        grams = [tuple((["<s>"] + words)[max(0, i - order + 2) : i + 2]) for i in range(len(words))]
+        score = sum(math.log10(plain_chance(g, counts, model.weights, total, kinds, order)) for g in grams)
+        r = got[d]
+        assert (r.n_tokens, r.n_known, r.train_tokens) == (len(words), sum(counts[w,] > 0 for w in words), total)
+        assert math.isclose(r.base_score, base, rel_tol=1e-9) and math.isclose(r.score, score, rel_tol=1e-9) and r.held_out == (d not in train)
     again = {r.doc_id: r.score for r in lmscore.scores(docs, order).collect()}
     assert all(math.isclose(again[d], got[d].score, rel_tol=1e-9) for d in got)
 
@@ -346,31 +382,44 @@ def test_registered_score_sees_two_words_back(spark, tmp_path):
     spark.createDataFrame(rows, "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
     got = {x.doc_id: x.score for x in queries.QUERIES["op6_lm_score"](spark, str(tmp_path)).collect()}
     assert got[ids[-2]] > got[ids[-1]] + 1
-    keys = np.sort(np.random.default_rng(0).integers(0, 1 << 64, 500, np.uint64))
-    assert (lmscore._unpacked(lmscore._packed(keys)) == keys).all()
 
 
 def test_arcs_of_a_state_sum_to_one():
-    """Over all known tokens and the unknown one, after any history."""
+    """Over all known tokens and the unknown one, from any state that texts lead to."""
     texts = [[0, 1, 2], [0, 1, 1], [2, 0, 1]]
-    n_words, train = np.array([3, 3, 3]), np.array([True] * 3)
-    hashes = np.arange(10, 13).astype(np.uint64)
-    block = lmscore.Block(n_words, train, hashes, np.concatenate(texts), 2)
-    totals = {"tokens": 12, "types": 4, "texts": 3}
-    weights = np.full((3, lmscore.BUCKETS), 0.4)
-    known = {(a, b): 0 for a in range(-1, 3) for b in range(4)}
-    for t in texts:
-        for a, b in zip([-1, *t], [*t, 3], strict=True):
-            known[a, b] += 1
-    unigram = np.bincount(np.concatenate([*texts, [3, 3, 3]]), minlength=4)
-    for history in range(-1, 3):
-        n = 3 if history < 0 else unigram[history]
-        p = [0.4 * known[history, b] / n + 0.6 * (unigram[b] + 0.1) / (12 + 0.1 * 5) for b in range(4)]
-        assert math.isclose(sum(p) + 0.6 * 0.1 / (12 + 0.1 * 5), 1)
-    automaton = lmscore.Automaton(block, {k: block.own[k] for k in (1, 2)}, totals, weights)
-    _, score = automaton.log10()
-    want = [math.log10(0.4 * known[a, b] / (3 if a < 0 else unigram[a]) + 0.6 * (unigram[b] + 0.1) / 12.5) for t in texts for a, b in zip([-1, *t], [*t, 3], strict=True)]
-    assert np.allclose(score, want)
+    n_words, train = np.array([3, 3, 3, 4]), np.array([True, True, True, False])
+    hashes = (np.arange(10, 14) * 1_000_003).astype(np.uint64)
+    block = lmscore.Block(n_words, train, hashes, np.concatenate([*texts, [2, 3, 0, 1]]), 3)
+    keys, own = block.asked()
+    totals = lmscore.Totals(12, 3, 4)
+    weights = np.full((4, lmscore.BUCKETS), 0.4)
+    automaton = lmscore.Automaton(block, own.astype(np.int64), totals, weights)
+    state = np.array([1])
+    for token in (2, 3, 0, 1, 1, 2):
+        chances = [10 ** automaton.step(state, np.array([t]))[0][0] for t in (0, 1, 2, 4)]  # 3 was never learned, 4 is the end
+        unknown = 10 ** automaton.step(state, np.array([3]))[0][0]
+        assert math.isclose(sum(chances) + unknown, 1), token
+        state = automaton.step(state, np.array([token]))[1]
+    assert len(keys) == len(np.unique(block.all_keys()))
+
+
+@pytest.mark.parametrize(("shard_bits", "fan_bits"), [(0, 9), (3, 9), (5, 2), (6, 1)])
+def test_exchange_adds_up_over_all_requests(spark, shard_bits, fan_bits):
+    r = np.random.default_rng(1)
+    pool = np.sort(r.integers(0, 1 << 63, 300, dtype=np.uint64) << np.uint64(2))
+    asked = {}
+    for i in range(20):
+        keys = np.sort(r.choice(pool, 60, replace=False))
+        asked[i << 32 | 1] = (keys, r.integers(0, 5, 60).astype(np.uint64))
+    frame = spark.createDataFrame([(i, bytearray(lmscore._planed(k.astype("<u8").tobytes(), 8)), bytearray(lmscore._planed(n.astype("<u8").tobytes(), 8))) for i, (k, n) in asked.items()], "id long, keys binary, n binary")
+    want = Counter()
+    for keys, n in asked.values():
+        for k, x in zip(keys.tolist(), n.tolist(), strict=True):
+            want[k] += x
+    got = lmscore.exchanged(frame, shard_bits, fan_bits).collect()
+    assert len(got) == 20
+    for x in got:
+        assert lmscore._numbers(bytes(x.counts)).tolist() == [want[k] for k in asked[x.id][0].tolist()]
 
 
 def test_scores_of_odd_rows(odd, none, small):
