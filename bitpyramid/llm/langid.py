@@ -67,15 +67,19 @@ def _find(keys: np.ndarray, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 class _Counts:
-    """Counts of one language: n-grams of each order as rows of codes, Kneser-Ney counts below the highest order."""
+    """Counts of one language: n-grams of each order as rows of codes, Kneser-Ney counts below the highest order.
 
-    def __init__(self, texts: list[np.ndarray], order: int):
+    The lowest order backs off to an even share for each of ``letters`` characters and one for all others.
+    """
+
+    def __init__(self, texts: list[np.ndarray], order: int, letters: int | None = None):
         grams: dict[int, tuple[np.ndarray, np.ndarray]] = {}
         rows = [np.lib.stride_tricks.sliding_window_view(np.r_[np.full(order - 1, _SPACE, np.uint32), t[1:]], order) for t in texts if len(t)]
         all_rows = np.concatenate(rows) if rows else np.empty((0, order), np.uint32)
         grams[order] = np.unique(all_rows, axis=0, return_counts=True)
         for k in range(order - 1, 0, -1):
             grams[k] = np.unique(grams[k + 1][0][:, 1:], axis=0, return_counts=True)
+        self.even = 1 / ((len(grams[1][0]) if letters is None else letters) + 1)
         self.orders: dict[int, dict] = {}
         for k, (rows_k, n) in grams.items():
             ones, twos = int((n == 1).sum()), int((n == 2).sum())
@@ -108,7 +112,7 @@ class _Counts:
     def probability(self, rows: np.ndarray) -> np.ndarray:
         k = rows.shape[1]
         if k == 0:
-            return np.full(len(rows), 1 / 65536)
+            return np.full(len(rows), self.even)
         o = self.orders[k]
         at, known = _find(o["keys"], self.hashes(rows))
         context = self.hashes(rows[:, :-1]) if k > 1 else np.zeros(len(rows), np.uint64)
@@ -122,14 +126,16 @@ class LanguageModels:
     log_p: dict[int, np.ndarray]
     contexts: dict[int, np.ndarray]
     log_weight: dict[int, np.ndarray]
+    log_even: float = 0.0
     usual: np.ndarray | None = None
     allowed: np.ndarray | None = None
 
     @staticmethod
     def train(texts: dict[str, list[np.ndarray]], order: int = ORDER) -> LanguageModels:
         languages = sorted(texts)
-        counts = [_Counts(texts[x], order) for x in languages]
-        made = LanguageModels(languages, {}, {}, {}, {})
+        letters = len(np.unique(np.concatenate([np.empty(0, np.uint32), *(t for x in languages for t in texts[x])])))
+        counts = [_Counts(texts[x], order, letters) for x in languages]
+        made = LanguageModels(languages, {}, {}, {}, {}, log_even=-float(np.log2(letters + 1)))
         for k in range(1, order + 1):
             rows = np.unique(np.concatenate([c.orders[k]["rows"] for c in counts]), axis=0) if counts else np.empty((0, k), np.uint32)
             keys = _Counts.hashes(rows)
@@ -157,7 +163,7 @@ class LanguageModels:
                 return out
             at, known = _find(self.contexts[k], before[k][todo])
             out[todo[known]] += self.log_weight[k][at[known]]
-        out[todo] -= 16
+        out[todo] += self.log_even
         return out
 
     def cross_entropies(self, text: str | None) -> tuple[np.ndarray, int]:
