@@ -1,4 +1,7 @@
-"""Bitmap operations as column functions, and their registration for SQL."""
+"""Bitmap operations as column functions, and their registration for SQL.
+
+Types are objects rather than strings, which could be read with a session only: the module imports without one.
+"""
 
 from __future__ import annotations
 
@@ -7,6 +10,7 @@ from functools import reduce
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
+from pyspark.sql.types import ArrayType, BinaryType, LongType, StructField, StructType
 
 from bitpyramid.functions import codec
 
@@ -18,39 +22,39 @@ def _both(f):  # noqa: ANN001, ANN202
     return run
 
 
-bm_or = pandas_udf(_both(codec.bit_or), "binary")
-bm_and = pandas_udf(_both(codec.bit_and), "binary")
-bm_xor = pandas_udf(_both(codec.bit_xor), "binary")
-bm_andnot = pandas_udf(_both(codec.andnot), "binary")
+bm_or = pandas_udf(_both(codec.bit_or), BinaryType())
+bm_and = pandas_udf(_both(codec.bit_and), BinaryType())
+bm_xor = pandas_udf(_both(codec.bit_xor), BinaryType())
+bm_andnot = pandas_udf(_both(codec.andnot), BinaryType())
 
 
-@pandas_udf("long")
+@pandas_udf(LongType())
 def bm_card(b: pd.Series) -> pd.Series:
     return b.map(lambda x: None if x is None else codec.card(bytes(x)))
 
 
-@pandas_udf("array<long>")
+@pandas_udf(ArrayType(LongType()))
 def bm_positions(b: pd.Series) -> pd.Series:
     return b.map(lambda x: None if x is None else codec.positions(bytes(x)))
 
 
-@pandas_udf("binary")
+@pandas_udf(BinaryType())
 def bm_encode(p: pd.Series) -> pd.Series:
     """A bitmap from an array of positions, in any order."""
     return p.map(lambda x: None if x is None else codec.encode(x))
 
 
-@pandas_udf("binary")
+@pandas_udf(BinaryType())
 def bm_not(b: pd.Series, bits: pd.Series) -> pd.Series:
     return pd.Series([None if x is None else codec.complement(bytes(x), int(n)) for x, n in zip(b, bits, strict=True)])
 
 
-@pandas_udf("binary")
+@pandas_udf(BinaryType())
 def bm_or_agg(b: pd.Series) -> bytes:
     return codec.or_many(bytes(x) for x in b if x is not None)
 
 
-@pandas_udf("binary")
+@pandas_udf(BinaryType())
 def bm_and_agg(b: pd.Series) -> bytes:
     """Intersection of a group; nulls are passed over, a group of nulls gives the empty bitmap."""
     own = [bytes(x) for x in b if x is not None]
@@ -80,7 +84,7 @@ class _ZRanges:
         yield from map(tuple, out)
 
 
-z_ranges = udtf(_ZRanges, returnType="lo bigint, hi bigint")
+z_ranges = udtf(_ZRanges, returnType=StructType([StructField("lo", LongType()), StructField("hi", LongType())]))
 
 
 def register(spark: SparkSession) -> None:
