@@ -2,7 +2,8 @@
 
 Texts are cut into blocks of so many tokens. A block knows the n-grams that it needs; shards of the n-gram
 hashes add up their training counts over all blocks and send each block its own counts back, so no task
-ever holds the model, only the part that its texts can reach.
+ever holds the model, only the part that its texts can reach. Orders go one after the other: an n-gram stands only
+where its first and its last tokens stand, so one whose part no other block has needs no asking.
 
 From these counts a block builds its automaton: a state for each history that training has seen, an arc for
 each n-gram that it has seen, and from each state a failure arc to its shorter history. The texts are read
@@ -17,7 +18,7 @@ from all the others.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -28,17 +29,19 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitpyramid.llm.common import doc_bucket, drop_shuffles, release, staged, texts_of
+from bitpyramid.llm.common import doc_bucket, drop_shuffles, drop_staged, release, staged, texts_of
 
 ORDER = 3
-TOKENS_IN_BLOCK = 1_000_000
+TOKENS_IN_BLOCK = 500_000
 KEYS_IN_SHARD = 1_000_000
 #: A request is cut into 2^this parts at most at a time; where there are more shards, requests are joined in between.
 FAN_BITS = 9
 #: Bits of an n-gram's hash beyond those that number all tokens: one n-gram in so many meets another's hash.
 SPARE_BITS = 22
+#: Bits of a single token's hash.
+WORD_BITS = 62
 #: Tokens that one lane of the traversal reads.
-LANE = 256
+LANE = 128
 ADDED = 0.1
 #: Bins of log2 of relative frequency over the lower order's probability, for fitting the weights.
 LOW, HIGH, STEP = -16.0, 40.0, 0.5
@@ -46,8 +49,6 @@ BUCKETS = 40
 _BINS = int((HIGH - LOW) / STEP) + 2
 _END, _START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
-#: The two lowest bits of a key: (within a block) the token stands in a training text; the key is a single token's.
-_TRAIN, _SINGLE = np.uint64(1), np.uint64(2)
 
 
 def _joined(context: np.ndarray, token: np.ndarray, k: int) -> np.ndarray:
@@ -57,68 +58,84 @@ def _joined(context: np.ndarray, token: np.ndarray, k: int) -> np.ndarray:
     return x ^ (x >> np.uint64(33))
 
 
+def _grouped(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """A number for each different key, in rising order of keys; and one place where each of them stands."""
+    at = np.argsort(key)
+    key = key[at]
+    new = np.r_[True, key[1:] != key[:-1]][: len(key)]
+    number = np.empty(len(key), np.int64)
+    number[at] = np.cumsum(new) - 1
+    return number, at[new]
+
+
 class Block:
-    """Texts of one block as numbers: words, then an end.
+    """Texts of one block as numbers: words, then an end; and their n-grams up to an order.
 
-    ``key[k]`` names the n-gram of order k that ends at each token. A text's start counts as a token before
-    its first, so the first token ends n-grams of orders 1 and 2; ``has[k]`` says which tokens end one of order k.
+    ``number[k]`` numbers the n-gram of order k that ends at each token, ``stands[k]`` gives a token that ends
+    each of them, ``own[k]`` counts them in the block's training texts. A text's start counts as a token before its
+    first, so the first token ends n-grams of orders 1 and 2; ``has[k]`` says which tokens end one of order k.
     """
 
-    def __init__(self, n_words: np.ndarray, train: np.ndarray, vocabulary: np.ndarray, words: np.ndarray, order: int, bits: int = 62):
+    def __init__(self, n_words: np.ndarray, train: np.ndarray, vocabulary: np.ndarray, words: np.ndarray, order: int):
         size = n_words + 1
-        self.order, self.size = order, size
+        self.order, self.size, self.vocabulary = order, size, vocabulary
         self.doc = np.repeat(np.arange(len(size)), size)
         self.first = np.cumsum(size) - size
-        token = np.full(int(size.sum()), len(vocabulary), np.int64)
-        inner = np.ones(len(token), bool)
+        self.token = np.full(int(size.sum()), len(vocabulary), np.int64)
+        inner = np.ones(len(self.token), bool)
         inner[self.first + n_words] = False
-        token[inner] = words
-        self.token, self.train, self.in_train = token, train, train[self.doc]
-        at = np.arange(len(token)) - self.first[self.doc]
-        keep = ~np.uint64((1 << max(2, 64 - bits)) - 1)
-        own = np.r_[vocabulary, _END][token]
-        full = own
-        self.key = {1: own & ~(_SINGLE | _TRAIN) | _SINGLE}
-        self.has = {1: np.ones(len(token), bool)}
+        self.token[inner] = words
+        self.in_train = train[self.doc]
+        self.is_first = np.zeros(len(self.token), bool)
+        self.is_first[self.first] = True
+        kinds = len(vocabulary) + 1
+        self.number, self.has = {1: self.token}, {1: np.ones(len(self.token), bool)}
+        self.stands = {1: np.empty(kinds, np.int64)}
+        self.stands[1][self.token] = np.arange(len(self.token))
+        has = self.has[1]
         for k in range(2, order + 1):
-            context = np.r_[_START, full[:-1]]
-            context[self.first] = _START
-            full = _joined(context, own, k)
-            self.key[k], self.has[k] = full & keep, at >= k - 2
+            has = self.has[1] if k == 2 else np.r_[False, has[:-1]] & ~self.is_first
+            before = self.before(self.number[k - 1], kinds)  # stands for a start only in order 2
+            number, at = _grouped(before[has] * (kinds + 1) + self.token[has])
+            where = np.flatnonzero(has)
+            self.number[k], self.has[k], self.stands[k] = np.full(len(self.token), -1), has, where[at]
+            self.number[k][where] = number
+        self.own = {k: np.bincount(self.number[k][self.in_train & self.has[k]], minlength=len(self.stands[k])) for k in self.number}
 
     @staticmethod
-    def of(row: dict, order: int, bits: int) -> Block:
+    def of(row: dict, order: int) -> Block:
         words = np.frombuffer(_unplaned(row["words"], 4), "<u4").astype(np.int64)
-        return Block(np.array(row["n_words"], np.int64), np.array(row["train"], bool), np.frombuffer(row["vocabulary"], "<u8"), words, order, bits)
-
-    def all_keys(self) -> np.ndarray:
-        return np.concatenate([self.key[k][self.has[k]] for k in self.key])
-
-    def asked(self) -> tuple[np.ndarray, np.ndarray]:
-        """The block's n-grams in the order of their keys, and how often its training texts have each."""
-        trained = np.concatenate([self.in_train[self.has[k]] for k in self.key])
-        key = self.all_keys() | np.where(trained, _TRAIN, np.uint64(0))
-        key.sort()
-        own = key & _TRAIN
-        key &= ~_TRAIN
-        start = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
-        return key[start], np.add.reduceat(own, start)
-
-    def numbered(self) -> tuple[dict[int, np.ndarray], np.ndarray]:
-        """Per order each token's place among the block's n-grams (-1 without one); and where each of these stands in ``all_keys``."""
-        key = self.all_keys()
-        at = np.argsort(key)
-        key = key[at]
-        new = np.r_[True, key[1:] != key[:-1]]
-        number = np.empty(len(key), np.int64)
-        number[at] = np.cumsum(new) - 1
-        out, begin = {}, 0
-        for k, has in self.has.items():
-            out[k] = np.full(len(self.token), -1)
-            n = int(has.sum())
-            out[k][has] = number[begin : begin + n]
-            begin += n
-        return out, at[new]
+        return Block(np.array(row["n_words"], np.int64), np.array(row["train"], bool), np.frombuffer(row["vocabulary"], "<u8"), words, order)
+
+    def hashes(self, k: int) -> np.ndarray:
+        """Of each n-gram of order k."""
+        own = np.r_[self.vocabulary, _END]
+        at = self.stands[k]
+        if k == 1:
+            return own
+        context = np.full(len(at), _START)
+        if k == 2:
+            later = ~self.is_first[at]
+            context[later] = own[self.token[at[later] - 1]]
+        else:
+            context = self.hashes(k - 1)[self.number[k - 1][at - 1]]
+        return _joined(context, own[self.token[at]], k)
+
+    def asked(self, k: int, shared: np.ndarray | None, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """The n-grams of order k to ask about, by rising key: their numbers, keys, and own counts; the others' counts are the block's own.
+
+        Other blocks may have those whose first and whose last k - 1 tokens they have; ``shared`` says of which they do.
+        """
+        at = self.stands[k]
+        if k == 1:
+            may = np.arange(len(at))
+        else:
+            both, inner = shared[self.number[k - 1][at]], ~self.is_first[at]
+            both[inner] &= shared[self.number[k - 1][at[inner] - 1]]
+            may = np.flatnonzero(both)
+        key = self.hashes(k)[may] >> np.uint64(64 - bits) << np.uint64(64 - bits)
+        by = np.argsort(key)
+        return may[by], key[by], self.own[k][may[by]]
 
     def before(self, values: np.ndarray, at_start: int) -> np.ndarray:
         """For each token what the token before it has."""
@@ -141,56 +158,84 @@ def _bucket(count: np.ndarray) -> np.ndarray:
     return np.minimum(np.log2(np.maximum(count, 1)).astype(int), BUCKETS - 1)
 
 
+class Table:
+    """Numbers by their keys (not negative, all different), open addressing."""
+
+    def __init__(self, key: np.ndarray):
+        size = 1 << max(3, (2 * len(key)).bit_length())
+        self.shift, self.mask = np.uint64(64 - size.bit_length() + 1), size - 1
+        self.key, self.number = np.full(size, -1, np.int64), np.empty(size, np.int64)
+        todo, slot = np.arange(len(key)), self._slot(key)
+        while len(todo):
+            free = self.key[slot] == -1
+            self.key[slot[free]] = key[todo[free]]
+            placed = self.key[slot] == key[todo]
+            self.number[slot[placed]] = todo[placed]
+            todo, slot = todo[~placed], (slot[~placed] + 1) & self.mask
+
+    def _slot(self, key: np.ndarray) -> np.ndarray:
+        return (key.astype(np.uint64) * _A >> self.shift).astype(np.int64)
+
+    def find(self, key: np.ndarray) -> np.ndarray:
+        """-1 for a key that isn't there."""
+        slot = self._slot(key)
+        out = np.where(self.key[slot] == key, self.number[slot], -1)
+        todo = np.flatnonzero((out < 0) & (self.key[slot] != -1))
+        while len(todo):
+            slot[todo] = (slot[todo] + 1) & self.mask
+            held = self.key[slot[todo]]
+            found = held == key[todo]
+            out[todo[found]] = self.number[slot[todo[found]]]
+            todo = todo[~found & (held != -1)]
+        return out
+
+
 class Automaton:
     """States, arcs and failure arcs of the n-grams of a block that training has seen.
 
-    State 0 is the empty history, 1 a text's start, 2 + n the n-gram numbered n. Arcs are sorted by state and token.
+    State 0 is the empty history, 1 a text's start; then come the n-grams of order 1, of order 2, and so on.
     """
 
-    def __init__(self, block: Block, counts: np.ndarray, totals: Totals, weights: np.ndarray):
-        number, stands = block.numbered()
-        sizes = np.cumsum([int(h.sum()) for h in block.has.values()])
-        where = np.concatenate([np.flatnonzero(h) for h in block.has.values()])[stands]
-        order = 1 + np.searchsorted(sizes, stands, side="right")
-        seen, is_first = counts > 0, np.zeros(len(block.token), bool)
-        is_first[block.first] = True
-        chance = np.zeros(len(counts))
-        source, self.to = np.zeros(len(counts), np.int64), np.zeros(len(counts), np.int64)
-        self.fail_to, self.fail = np.zeros(len(counts) + 2, np.int64), np.zeros(len(counts) + 2)
-        left = 1 - weights[2][_bucket(np.array([totals.texts]))] if block.order > 1 else np.ones(1)
-        self.fail[1] = np.log10(left[0])
+    def __init__(self, block: Block, counts: dict[int, np.ndarray], totals: Totals, weights: np.ndarray):
+        histories = block.order - 1
+        begin = 2 + np.cumsum([0, *(len(counts[k]) for k in range(1, histories + 1))])
         self.unseen = float(np.log10(totals.base(np.zeros(1)))[0])
-        for k in block.key:
-            own = np.flatnonzero((order == k) & seen)
-            at = where[own]
+        self.fail_to, self.fail = np.zeros(int(begin[-1]), np.int64), np.zeros(int(begin[-1]))
+        if histories:
+            self.fail[1] = np.log10(1 - weights[2][_bucket(np.array([totals.texts]))][0])
+        arc, to, weight, chance = [], [], [], {}
+        for k, count in counts.items():
+            at, seen = block.stands[k], np.flatnonzero(count > 0)
+            source = np.zeros(len(at), np.int64)
             if k == 1:
-                chance[own] = totals.base(counts[own])
+                chance[k] = totals.base(count)
             else:
-                starts = is_first[at] & (k == 2)
-                history = np.where(starts, -1, number[k - 1][np.maximum(at - 1, 0)])
-                seen_before = np.where(starts, totals.texts, counts[history])
-                weight = weights[k][_bucket(seen_before)]
-                chance[own] = weight * counts[own] / np.maximum(seen_before, counts[own]) + (1 - weight) * chance[number[k - 1][at]]
-                source[own] = history + 2
-            shorter = min(k, block.order - 1)
-            self.to[own] = number[shorter][at] + 2 if shorter else 0
-            if k < block.order:
-                self.fail_to[own + 2] = number[k - 1][at] + 2 if k > 1 else 0
-                self.fail[own + 2] = np.log10(1 - weights[k + 1][_bucket(counts[own])])
-        arcs = np.flatnonzero(seen)
-        key = source[arcs] << 32 | block.token[where[arcs]]
-        by = np.argsort(key)
-        self.arc, self.to, self.weight = key[by], self.to[arcs[by]], np.log10(chance[arcs[by]])
+                inner = ~block.is_first[at]
+                history = np.full(len(at), totals.texts)
+                source[~inner] = 1
+                number = block.number[k - 1][at[inner] - 1]
+                history[inner], source[inner] = counts[k - 1][number], begin[k - 2] + number
+                share = weights[k][_bucket(history)] * (history > 0)
+                chance[k] = share * count / np.maximum(np.maximum(history, count), 1) + (1 - share) * chance[k - 1][block.number[k - 1][at]]
+            m = min(k, histories)
+            to.append(begin[m - 1] + block.number[m][at[seen]] if m else np.zeros(len(seen), np.int64))
+            arc.append(source[seen] << 32 | block.token[at[seen]])
+            weight.append(np.log10(chance[k][seen]))
+            if k <= histories:
+                own = slice(begin[k - 1], begin[k])
+                self.fail_to[own] = begin[k - 2] + block.number[k - 1][at] if k > 1 else 0
+                self.fail[own] = np.log10(1 - weights[k + 1][_bucket(count)])
+        self.table, self.to, self.weight = Table(np.concatenate(arc)), np.concatenate(to), np.concatenate(weight)
 
     def step(self, state: np.ndarray, token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Read one token in each of many states: the weights on the way, and the next states."""
         total, to, todo, state = np.zeros(len(state)), np.zeros(len(state), np.int64), np.arange(len(state)), state.copy()
         while len(todo):
-            key = state[todo] << 32 | token[todo]
-            at = np.minimum(np.searchsorted(self.arc, key), max(0, len(self.arc) - 1))
-            found = self.arc[at] == key if len(self.arc) else np.zeros(len(todo), bool)
-            total[todo[found]] += self.weight[at[found]]
-            to[todo[found]] = self.to[at[found]]
+            arc = self.table.find(state[todo] << 32 | token[todo])
+            found = arc >= 0
+            arc, done = arc[found], todo[found]
+            total[done] += self.weight[arc]
+            to[done] = self.to[arc]
             todo = todo[~found]
             lost = state[todo] == 0
             total[todo[lost]] += self.unseen
@@ -223,14 +268,14 @@ class Automaton:
         return out
 
 
-def deleted_histogram(block: Block, counts: np.ndarray, totals: Totals, weights: np.ndarray, k: int) -> np.ndarray:
+def deleted_histogram(block: Block, counts: dict[int, np.ndarray], totals: Totals, weights: np.ndarray, k: int) -> np.ndarray:
     """By bucket and bin: training tokens, each predicted without its own text, by how much likelier order k makes them than the orders below."""
-    number, _ = block.numbered()
     tokens = np.bincount(block.doc)[block.doc]
     chance, history = None, None
     for j in range(1, k + 1):
-        own = _in_own_text(block.doc, number[j])
-        others = counts[number[j]] - own
+        others = np.zeros(len(block.token), np.int64)
+        others[block.has[j]] = counts[j][block.number[j][block.has[j]]]
+        others -= _in_own_text(block.doc, block.number[j])
         if j == 1:
             chance = totals.base(others, tokens)
         else:
@@ -241,7 +286,7 @@ def deleted_histogram(block: Block, counts: np.ndarray, totals: Totals, weights:
                 ratio, left = ratio[use] / chance[use], history[use]
                 bins = np.where(ratio > 0, 1 + np.clip((np.log2(np.maximum(ratio, 1e-30)) - LOW) / STEP, 0, _BINS - 2).astype(int), 0)
                 return np.bincount(_bucket(left) * _BINS + bins, minlength=BUCKETS * _BINS).reshape(BUCKETS, _BINS)
-            weight = np.where(known, weights[j][_bucket(np.maximum(history, 0))], 0.0)
+            weight = np.where(known, weights[j][_bucket(history)], 0.0)
             chance = weight * ratio + (1 - weight) * chance
         history = block.before(others, totals.texts - 1)
 
@@ -337,33 +382,48 @@ def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
 
 
 def _coded(keys: np.ndarray, n: np.ndarray) -> dict:
-    return {"keys": pa.array([_planed(keys.astype("<u8").tobytes(), 8)], pa.binary()), "n": pa.array([_planed(n.astype("<u8").tobytes(), 8)], pa.binary())}
+    """Sorted keys by their differences; low bits that none of them has go."""
+    low = int(np.bitwise_or.reduce(keys)) if len(keys) else 0
+    shift = max(0, (low & -low).bit_length() - 1)
+    steps = np.diff(keys >> np.uint64(shift), prepend=np.uint64(0))
+    return {"keys": pa.array([bytes([shift]) + _planed(steps.astype("<u8").tobytes(), 8)], pa.binary()), "n": pa.array([_planed(n.astype("<u8").tobytes(), 8)], pa.binary())}
 
 
-def _numbers(packed: bytes) -> np.ndarray:
-    return np.frombuffer(_unplaned(packed, 8), "<u8")
+def _keys(packed: bytes) -> np.ndarray:
+    return np.cumsum(_numbers(packed[1:]), dtype=np.uint64) << np.uint64(packed[0])
 
 
-def _split(above: int, width: int):
-    """Requests ``id, keys, n`` cut by the next ``width`` bits of their keys after the first ``above``, which are alike in each."""
+def _numbers(packed: bytes, width: int = 8) -> np.ndarray:
+    return np.frombuffer(_unplaned(packed, width), f"<u{width}")
+
+
+def _requests(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """Requests as they lie in a table ``id, keys, n``."""
+    for row in _each(batches):
+        yield row["id"], _keys(row["keys"]), _numbers(row["n"])
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for row in _each(batches):
-            keys, n = _numbers(row["keys"]), _numbers(row["n"])
-            own = (keys >> np.uint64(64 - above - width)) & np.uint64((1 << width) - 1) if width else np.zeros(len(keys), np.uint64)
-            cut = np.searchsorted(own, np.arange((1 << width) + 1, dtype=np.uint64))
-            for s in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
-                part = slice(cut[s], cut[s + 1])
-                yield pa.RecordBatch.from_pydict({"id": pa.array([row["id"]]), "part": pa.array([s], pa.int32())} | _coded(keys[part], n[part]))
 
-    return run
+def _split(requests: Iterator[tuple[int, np.ndarray, np.ndarray]], above: int, width: int) -> Iterator[pa.RecordBatch]:
+    """Requests cut by the next ``width`` bits of their keys after the first ``above``, which are alike in each."""
+    for id_, keys, n in requests:
+        own = (keys >> np.uint64(64 - above - width)) & np.uint64((1 << width) - 1) if width else np.zeros(len(keys), np.uint64)
+        cut = np.searchsorted(own, np.arange((1 << width) + 1, dtype=np.uint64))
+        for s in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
+            part = slice(cut[s], cut[s + 1])
+            yield pa.RecordBatch.from_pydict({"id": pa.array([id_]), "part": pa.array([s], pa.int32())} | _coded(keys[part], n[part]))
 
 
 def _summed(rows: list[dict]) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
-    """Keys of each row, all keys, each key's place, and their sums."""
-    keys = [_numbers(r["keys"]) for r in rows]
-    whole, at = np.unique(np.concatenate(keys), return_inverse=True)
-    return keys, whole, at, np.bincount(at, np.concatenate([_numbers(r["n"]) for r in rows]), len(whole)).astype("<u8")
+    """Keys of each row, all keys, each key's place, and their sums.
+
+    A number is a count times two, and one more if the key is known to be in several blocks: as the sum is if it has several.
+    """
+    keys = [_keys(r["keys"]) for r in rows]
+    at, stands = _grouped(np.concatenate(keys))
+    n = np.concatenate([_numbers(r["n"]) for r in rows])
+    total = np.bincount(at, n >> np.uint64(1), len(stands)).astype(np.int64)
+    several = (np.bincount(at, minlength=len(stands)) > 1) | (np.bincount(at, n & np.uint64(1), len(stands)) > 0)
+    return keys, np.concatenate(keys)[stands], at, total << 1 | several
 
 
 def _sent_back(rows: list[dict], keys: list[np.ndarray], at: np.ndarray, total: np.ndarray, types: int) -> pa.Table:
@@ -376,10 +436,10 @@ _ANSWER = "id long, part int, counts binary, types long"
 
 
 def _answered(table: pa.Table) -> pa.Table:
-    """A shard's sums over all requests, sent back to each in its own order; ``types``: tokens seen in training."""
+    """A shard's sums over all requests, sent back to each in its own order; ``types``: keys with a count."""
     rows = table.to_pylist()
-    keys, whole, at, total = _summed(rows)
-    return _sent_back(rows, keys, at, total, int(((total > 0) & (whole & _SINGLE > 0)).sum()))
+    keys, _, at, total = _summed(rows)
+    return _sent_back(rows, keys, at, total, int((total > 1).sum()))
 
 
 def _merged(table: pa.Table) -> pa.Table:
@@ -392,13 +452,13 @@ def _merged(table: pa.Table) -> pa.Table:
 def _handed_on(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """A joint request's answer for each of those that it was made of."""
     for row in _each(batches):
-        keys = [_numbers(r["keys"]) for r in row["asked"]]
-        at = np.searchsorted(_numbers(row["keys"]), np.concatenate(keys))
+        keys = [_keys(r["keys"]) for r in row["asked"]]
+        at = np.searchsorted(_keys(row["keys"]), np.concatenate(keys))
         yield from _sent_back(row["asked"], keys, at, _numbers(row["counts"]), row["types"]).to_batches()
 
 
-def exchanged(asked: DataFrame, shard_bits: int, fan_bits: int = FAN_BITS, above: int = 0) -> DataFrame:
-    """``id, counts, types`` for requests ``id, keys, n``: the sums of ``n`` over all requests, for each one's own keys.
+def exchanged(table: DataFrame, requests: Callable, shard_bits: int, fan_bits: int = FAN_BITS, above: int = 0) -> DataFrame:
+    """``id, counts, types``: for each request (id, keys, n) that ``requests`` reads from ``table`` the sums of ``n`` over all requests, by its own keys (counts times two, and one more for a key of several requests).
 
     A request is cut into 2^``fan_bits`` parts at most. If there are more shards than that, as many requests as
     it has parts are joined, part by part, and their joint requests are cut further; so rows grow with
@@ -406,15 +466,15 @@ def exchanged(asked: DataFrame, shard_bits: int, fan_bits: int = FAN_BITS, above
     """
     levels = max(1, -(-shard_bits // fan_bits))
     width = -(-shard_bits // levels)
-    sent = asked.select("id", "keys", "n").mapInArrow(_split(above, width), "id long, part int, keys binary, n binary")
+    sent = table.mapInArrow(lambda b: _split(requests(b), above, width), "id long, part int, keys binary, n binary")
     range_ = F.col("id") % (1 << above)  # a joint request's number ends with the part of the keys that it is about
     if levels == 1:
         answers = sent.withColumn("range", range_).groupBy("range", "part").applyInArrow(lambda t: _answered(t), _ANSWER)
     else:
-        crew = F.xxhash64("id").bitwiseAND(F.lit((1 << 40) - 1)) % F.greatest(F.lit(1), F.lit(asked.count() >> width))
+        crew = F.xxhash64("id").bitwiseAND(F.lit((1 << 40) - 1)) % F.greatest(F.lit(1), F.lit(table.count() >> width))
         joint = sent.withColumn("joint", (crew * (1 << (above + width)) + range_ * (1 << width) + F.col("part")).cast("long")).groupBy("joint").applyInArrow(_merged, "id long, keys binary, n binary, asked array<struct<id: long, part: int, keys: binary>>")
         joint = staged(joint, "joint")
-        known = exchanged(joint, shard_bits - width, fan_bits, above + width)
+        known = exchanged(joint.select("id", "keys", "n"), _requests, shard_bits - width, fan_bits, above + width)
         answers = joint.select("id", "keys", "asked").join(known, "id").mapInArrow(_handed_on, _ANSWER)
     return answers.groupBy("id").applyInArrow(_assembled, "id long, counts binary, types long")
 
@@ -432,56 +492,78 @@ class Model:
 
     ready: DataFrame
     order: int
-    bits: int
     totals: Totals
     weights: np.ndarray
 
 
+def _counts_of(row: dict, block: Block, order: int, bits: int) -> tuple[dict[int, np.ndarray], np.ndarray | None]:
+    """Training counts of the block's n-grams up to an order: as answered, or the block's own where it didn't ask; and which of the last other blocks have."""
+    counts, shared = {}, None
+    for k in range(1, order + 1):
+        asked = block.asked(k, shared, WORD_BITS if k == 1 else bits)[0]
+        got = _numbers(row[f"counts_{k}"]) if row[f"counts_{k}"] else np.empty(0, np.uint64)
+        counts[k], shared = block.own[k].copy(), np.zeros(len(block.own[k]), bool)
+        counts[k][asked], shared[asked] = got >> np.uint64(1), got & np.uint64(1) > 0
+    return counts, shared
+
+
 def learn(docs: DataFrame, order: int = ORDER, tokens_in_block: int = TOKENS_IN_BLOCK, keys_in_shard: int = KEYS_IN_SHARD, fan_bits: int = FAN_BITS) -> Model:
-    """Counts and weights from rows whose ``crc32(doc_id as text) mod 10`` is not 0 (null ids are not learned from)."""
-    cut = staged(blocks(docs, tokens_in_block), "blocks")
-    whole = cut.agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n_tokens", "train_tokens", "train_texts")]).first()
-    bits = min(62, whole.n_tokens.bit_length() + SPARE_BITS)
-    shard_bits = (whole.n_tokens * order // keys_in_shard).bit_length()
+    """Counts and weights from rows whose ``crc32(doc_id as text) mod 10`` is not 0 (null ids are not learned from).
 
-    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for row in _each(batches):
-            yield pa.RecordBatch.from_pydict({"id": pa.array([row["block"]])} | _coded(*Block.of(row, order, bits).asked()))
-
-    asked = cut.select("block", *_TEXTS).mapInArrow(ask, "id long, keys binary, n binary")
-    answers = staged(exchanged(asked if shard_bits <= fan_bits else staged(asked, "asked"), shard_bits, fan_bits), "answers")
-    del asked
-    drop_shuffles(docs.sparkSession)
-    types = answers.agg(F.coalesce(F.sum("types"), F.lit(0)).alias("n")).first().n
-    totals = Totals(whole.train_tokens, whole.train_texts, types)
-    ready = staged(cut.select("block", "doc_id", "held_out", *_TEXTS).join(answers.select(F.col("id").alias("block"), "counts"), "block"), "ready")
-    drop_shuffles(docs.sparkSession)
-
-    weights = np.zeros((order + 1, BUCKETS))
-    for k in range(2, order + 1):
-
-        def fit(batches: Iterator[pa.RecordBatch], k: int = k) -> Iterator[pa.RecordBatch]:
-            total = np.zeros((BUCKETS, _BINS), np.int64)
+    Order after order: blocks ask for the counts of those n-grams whose parts other blocks have too, in
+    training texts or others.
+    """
+    spark = docs.sparkSession
+    ready = staged(blocks(docs, tokens_in_block), "blocks")
+    whole = ready.agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n_tokens", "train_tokens", "train_texts")]).first()
+    bits = min(WORD_BITS, whole.n_tokens.bit_length() + SPARE_BITS)
+    shard_bits = (whole.n_tokens // keys_in_shard).bit_length()
+    ready, totals, weights = ready.drop("n_tokens", "train_tokens", "train_texts"), Totals(whole.train_tokens, whole.train_texts, 0), np.zeros((order + 1, BUCKETS))
+    for k in range(1, order + 1):
+        table = ready.select("block", *_TEXTS, *[f"counts_{j}" for j in range(1, k)])
+
+        def ask(batches: Iterator[pa.RecordBatch], k: int = k) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
             for row in _each(batches):
-                total += deleted_histogram(Block.of(row, order, bits), _numbers(row["counts"]).astype(np.int64), totals, weights, k)
-            at = np.flatnonzero(total)
-            yield pa.RecordBatch.from_pydict({"cell": pa.array(at), "n": pa.array(total.ravel()[at])})
+                block = Block.of(row, k)
+                _, keys, n = block.asked(k, _counts_of(row, block, k - 1, bits)[1], WORD_BITS if k == 1 else bits)
+                yield row["block"], keys, n << 1
+
+        answers = staged(exchanged(table, ask, shard_bits, fan_bits), "answers")
+        drop_shuffles(spark)
+        if k == 1:
+            totals.types = answers.agg(F.coalesce(F.sum("types"), F.lit(0)).alias("n")).first().n
+        before, ready = ready, staged(ready.join(answers.select(F.col("id").alias("block"), F.col("counts").alias(f"counts_{k}")), "block", "left"), "ready")
+        drop_staged(before)
+        drop_staged(answers)
+        if k > 1:
+            weights[k] = _fitted(ready, order, k, bits, totals, weights)
+    return Model(ready.withColumn("bits", F.lit(bits)), order, totals, weights)
+
+
+def _fitted(ready: DataFrame, order: int, k: int, bits: int, totals: Totals, weights: np.ndarray) -> np.ndarray:
+    def fit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = np.zeros((BUCKETS, _BINS), np.int64)
+        for row in _each(batches):
+            block = Block.of(row, k)
+            total += deleted_histogram(block, _counts_of(row, block, k, bits)[0], totals, weights, k)
+        at = np.flatnonzero(total)
+        yield pa.RecordBatch.from_pydict({"cell": pa.array(at), "n": pa.array(total.ravel()[at])})
 
-        histogram = np.zeros(BUCKETS * _BINS, np.int64)
-        for r in ready.select(*_TEXTS, "counts").mapInArrow(fit, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect():  # a fixed number of cells
-            histogram[r.cell] = r.n
-        weights[k] = fit_weights(histogram.reshape(BUCKETS, _BINS))
-    return Model(ready, order, bits, totals, weights)
+    histogram = np.zeros(BUCKETS * _BINS, np.int64)
+    for r in ready.select(*_TEXTS, *[f"counts_{j}" for j in range(1, k + 1)]).mapInArrow(fit, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect():  # a fixed number of cells
+        histogram[r.cell] = r.n
+    return fit_weights(histogram.reshape(BUCKETS, _BINS))
 
 
 def score(model: Model) -> DataFrame:
     """``doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score`` of every row that the model was made from."""
-    order, bits, totals, weights = model.order, model.bits, model.totals, model.weights
+    order, totals, weights = model.order, model.totals, model.weights
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for row in _each(batches):
-            block, counts = Block.of(row, order, bits), _numbers(row["counts"]).astype(np.int64)
-            known = counts[block.numbered()[0][1]]
+            block = Block.of(row, order)
+            counts, _ = _counts_of(row, block, order, row["bits"])
+            known = counts[1][block.token]
             read = Automaton(block, counts, totals, weights).read(block)
             n = len(row["doc_id"])
             yield pa.RecordBatch.from_pydict({

@@ -1,6 +1,7 @@
 """Vectors, pages, the pipeline, and the registered queries."""
 
 import random
+import time
 
 import duckdb
 import numpy as np
@@ -12,6 +13,9 @@ from bitpyramid.llm import components, htmltext, labelledpages, queries, simhash
 from bitpyramid.llm.common import read
 
 
+TREE = htmltext.trained()
+
+
 def plain_top_k(vectors, every, k):
     ok = [(i, np.floor(64 * np.array(v, float)).astype(int)) for i, v in vectors if i is not None and v and None not in v and np.isfinite(np.array(v, float)).all()]
     out = set()
@@ -37,11 +41,31 @@ def test_top_k_equals_brute_force(spark, monkeypatch, block):
     assert vafile.top_k_of_every(table.limit(0)).count() == 0
 
 
-def test_cells_spare_most_exact_vectors():
+def test_bounds_hold_and_spare_most_exact_vectors(spark, monkeypatch):
     rng = np.random.default_rng(0)
     v = (64 * rng.normal(0, 0.12, (3000, 64))).astype(np.int64)
-    found, reads = vafile.CellFile(np.arange(3000), v).search(np.arange(5), v[:5], 20)
-    assert len(found) == 100 and reads < 0.5 * 5 * 3000
+    for cells in (4, 16, 64):
+        monkeypatch.setattr(vafile, "CELLS", cells)
+        grid = vafile.Grid(v.min(axis=0), v.max(axis=0))
+        sums, (least, most) = grid.sums(grid.cells(v), v[:50]), grid.slack(v[:50])
+        exact = v[:50] @ v.T
+        assert (sums + least[:, None] <= exact).all() and (exact <= sums + most[:, None]).all()
+    reads = []
+    real = vafile._read
+    monkeypatch.setattr(vafile, "_read", lambda pairs, *rest: reads.append(pairs.count()) or real(pairs, *rest))
+    frame = spark.createDataFrame([(i, x) for i, x in enumerate(v.tolist())], "vec_id long, v array<long>")
+    found = vafile.top_k(frame, frame.where("vec_id < 5"), 20).collect()
+    want = {q: sorted(((-int(v[q] @ v[j]), j) for j in range(3000) if j != q))[:20] for q in range(5)}
+    assert len(found) == 100 and all((-r.score, r.vec_id) == want[r.query_id][r.rank - 1] for r in found)
+    assert sum(reads) < 0.2 * 5 * 3000
+
+
+def test_rows_that_share_an_id(spark):
+    """Candidates count each; queries that share an id are ranked together."""
+    rows = [(20, [1, 0]), (20, [0, 2]), (1, [5, 0]), (1, [0, 3]), (2, [1, 1])]
+    frame = spark.createDataFrame(rows, "vec_id long, v array<long>")
+    got = [(r.query_id, r.rank, r.vec_id, r.score) for r in vafile.top_k(frame, frame.where("vec_id = 20"), 4).collect()]
+    assert sorted(got) == [(20, 1, 1, 6), (20, 2, 1, 5), (20, 3, 2, 2), (20, 4, 2, 1)]
 
 
 def test_top_k_equals_sql(spark, sf):
@@ -71,6 +95,16 @@ def test_marginals_equal_enumeration():
     assert np.allclose(model.marginals(nodes), ones / total, atol=1e-6)
 
 
+def test_broken_pages_take_linear_time():
+    for shape in ("<div ", '<div "', "<a<", "<!", "<!--", '<b>"', "<i '", '<div>"</section>', "</p>", "<li>"):
+        for end in ("", ">"):
+            began = time.time()
+            assert isinstance(htmltext.main_text(shape * (200_000 // len(shape)) + end, TREE), str)
+            assert time.time() - began < 10, shape
+    nodes = htmltext.parse("<article><p title='a>b' class=\"x\">one</p><p a=\"" + "y>" * 400 + "\">two</p>1 < 2 <3 <div \"open>three")
+    assert ["".join(n.text) for n in nodes if n.tag == "#text"] == ["one", "two", "1 < 2 <3 "]
+
+
 def test_extraction_on_unseen_layouts():
     model = htmltext.trained()
     wrong = runs = 0

@@ -55,12 +55,14 @@ def random_texts(n, seed=1):
 # Byte-level BPE.
 def test_ids_equal_the_reference_library(spark, small):
     reference = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=bytebpe.read_ranks(RANKS), special_tokens={})
-    encoder = bytebpe.Encoder(RANKS, _tokenizer_assets.PATTERN)
+    encoder, library = bytebpe.Encoder(RANKS, _tokenizer_assets.PATTERN), bytebpe.tokenizer_from_ranks(RANKS, _tokenizer_assets.PATTERN)
     texts = random_texts(1500) + [r.text for r in small.limit(60).collect()]
-    counts, ids, text = encoder.digests(texts)
-    for t, n, i, d in zip(texts, counts, ids, text, strict=True):
-        want = reference.encode_ordinary(t)
-        assert (n, i) == (len(want), hashlib.sha256(",".join(map(str, want)).encode()).hexdigest()) and d == hashlib.sha256(t.encode()).hexdigest()
+    for t in texts:
+        want, own = reference.encode_ordinary(t), library.encode(t, add_special_tokens=False)
+        ids, shown = encoder.encode(t)
+        assert ids.tolist() == want == own.ids and shown == ",".join(map(str, want)).encode() and encoder.decode(ids) == t.encode()
+        first, last, _ = encoder.offsets(t, ids)
+        assert list(zip(first.tolist(), last.tolist(), strict=True)) == own.offsets
 
 
 def test_encode_offsets_and_decode(spark, odd):
@@ -79,6 +81,10 @@ def test_encode_offsets_and_decode(spark, odd):
 
 def test_coded_digests_of_odd_rows(odd, none):
     got = bytebpe.coded_digests(odd, RANKS).collect()
+    long = next(r for r in odd.collect() if r.doc_id == 4).text
+    own = bytebpe.tokenizer_from_ranks(RANKS, _tokenizer_assets.PATTERN).encode(long, add_special_tokens=False)
+    want = (len(own.ids), hashlib.sha256(",".join(map(str, own.ids)).encode()).hexdigest(), hashlib.sha256(long.encode()).hexdigest(), zlib.crc32(np.array([*zip(*own.offsets, strict=True)], "<i8").tobytes()))
+    assert [tuple(r)[1:] for r in got if r.doc_id == 4] == [want]
     assert len(got) == 9 and sorted(r.n_tokens for r in got)[:2] == [0, 0]
     assert bytebpe.coded_digests(none, RANKS).count() == 0
 
@@ -90,6 +96,14 @@ def test_word_ids_equal_the_tokenizer():
         assert ids.coded(t) == np.array(whole.encode(t, add_special_tokens=False).ids, "<u4").tobytes(), repr(t)
 
 
+def test_characters_of_newer_unicode_take_the_library():
+    ids, whole = packing.WordIds(WORDS), packing.word_tokenizer(WORDS)
+    sample = [*range(0x80, 0x3000, 7), 0x1C89, 0xA7DA, 0x558, 0x88F, 0x130, 0x3A3, 0x1E9E, 0xFB01, 0x1D160, 0x16D40, 0x1E5D0, 0x2FA1D, 0x323B0, 0xE0001, 0x10D50]
+    for c in map(chr, sample):
+        for t in (f"a{c}b", f"x {c} y", f"A{c}B {c}{c}1"):
+            assert ids.coded(t) == np.array(whole.encode(t, add_special_tokens=False).ids, "<u4").tobytes(), hex(ord(c))
+
+
 def test_plan_is_gapless_and_tight():
     for seed in range(60):
         r = random.Random(seed)
@@ -301,6 +315,72 @@ def test_digests_with_next(spark, small, odd, none, monkeypatch, part):
     assert one.near_next == 1.0
 
 
+def plain_digest(text, counts):
+    """Features by windows, filters by sets of bits."""
+    raw = text.encode()
+    entropies = []
+    for i in range(len(raw) - 15):
+        c = Counter(raw[i : i + 16])
+        unit = sum(round(n * math.log2(n) * digest._UNIT) for n in c.values())
+        most = round(16 * 4 * digest._UNIT)
+        entropies.append((most - unit) * digest.LEVELS // most)
+    order = sorted(range(digest.LEVELS + 1), key=lambda e: (math.inf if counts[e] == 0 or e == 0 else counts[e], e))
+    rank = {e: i for i, e in enumerate(order)}
+    n = len(entropies)
+    span = min(16, max(1, n // 8))
+    points = Counter(min(range(i, i + span), key=lambda j: (rank[entropies[j]], j)) for i in range(n - span + 1))
+    kept = [raw[i : i + 16] for i in range(n) if points[i] >= max(1, span // 4)] or [raw] * bool(raw)
+    kept = list(dict.fromkeys(kept))
+    filters = []
+    for at in range(0, len(kept), digest.PER_FILTER):
+        bits = set()
+        for f in kept[at : at + digest.PER_FILTER]:
+            d = xxhash.xxh3_128_digest(f)
+            bits |= {int.from_bytes(d[2 * h : 2 * h + 2], "little") % digest.BITS for h in range(digest.HASHES)}
+        filters.append(bits)
+    return filters
+
+
+def plain_likeness(a, b):
+    if len(a) > len(b):
+        a, b = b, a
+    if not a:
+        return float(not b)
+    total = 0.0
+    for x in a:
+        shares = [(len(x & y) - len(x) * len(y) / digest.BITS) / max(min(len(x), len(y)) - len(x) * len(y) / digest.BITS, 1e-9) for y in b]
+        total += len(x) * min(1.0, max(0.0, max(shares)))
+    return min(1.0, total / sum(map(len, a)))
+
+
+def test_digests_equal_plain_ones(small):
+    texts = [r.text for r in small.limit(25).collect()] + ["", "a", "short text here", "sixteen bytes ok", "x" * 300, "seventeen bytes k", "ünï cödé " * 40]
+    counts = np.zeros(digest.LEVELS + 1, np.int64)
+    for t in texts:
+        counts += np.bincount(digest.entropy_levels(digest._bytes(t)), minlength=digest.LEVELS + 1)
+    rank = digest.ranks_by_rarity(counts)
+    own, plain = [digest.digest(t, rank) for t in texts], [plain_digest(t, counts.tolist()) for t in texts]
+    for d, f in zip(own, plain, strict=True):
+        assert [set(np.flatnonzero(np.unpackbits(x)).tolist()) for x in d.filters] == f
+    for (a, p), (b, q) in itertools.combinations(zip(own, plain, strict=True), 2):
+        assert math.isclose(digest.likeness(a, b), plain_likeness(p, q), abs_tol=1e-5)
+
+
+def test_likeness_has_no_jump_by_length(small):
+    """A text that keeps its first half is like the whole at every length."""
+    rank = digest.ranks_by_rarity(digest.level_counts(small))
+    r = random.Random(5)
+    words = [w for x in small.limit(50).collect() for w in x.text.split()]
+    for n in (60, 80, 90, 100, 110, 130, 150, 180, 250, 400):
+        near, far = [], []
+        for _ in range(20):
+            a, b = (" ".join(r.choice(words) for _ in range(200))[:n] for _ in range(2))
+            edited = digest.edited_text(a, b[: n // 2 + 3])
+            near.append(digest.likeness(digest.digest(a, rank), digest.digest(edited, rank)))
+            far.append(digest.likeness(digest.digest(a, rank), digest.digest(b, rank)))
+        assert np.mean(near) > 0.25 > 0.1 > np.mean(far), n
+
+
 def test_likeness_bounds():
     rank = digest.ranks_by_rarity(np.arange(digest.LEVELS + 1))
     r = random.Random(1)
@@ -390,17 +470,18 @@ def test_arcs_of_a_state_sum_to_one():
     n_words, train = np.array([3, 3, 3, 4]), np.array([True, True, True, False])
     hashes = (np.arange(10, 14) * 1_000_003).astype(np.uint64)
     block = lmscore.Block(n_words, train, hashes, np.concatenate([*texts, [2, 3, 0, 1]]), 3)
-    keys, own = block.asked()
     totals = lmscore.Totals(12, 3, 4)
     weights = np.full((4, lmscore.BUCKETS), 0.4)
-    automaton = lmscore.Automaton(block, own.astype(np.int64), totals, weights)
+    automaton = lmscore.Automaton(block, block.own, totals, weights)
     state = np.array([1])
     for token in (2, 3, 0, 1, 1, 2):
         chances = [10 ** automaton.step(state, np.array([t]))[0][0] for t in (0, 1, 2, 4)]  # 3 was never learned, 4 is the end
         unknown = 10 ** automaton.step(state, np.array([3]))[0][0]
         assert math.isclose(sum(chances) + unknown, 1), token
         state = automaton.step(state, np.array([token]))[1]
-    assert len(keys) == len(np.unique(block.all_keys()))
+    keys = np.unique(np.random.default_rng(0).integers(0, 1 << 62, 3000))
+    table = lmscore.Table(keys)
+    assert (table.find(keys) == np.arange(len(keys))).all() and (table.find(keys + 1)[~np.isin(keys + 1, keys)] == -1).all()
 
 
 @pytest.mark.parametrize(("shard_bits", "fan_bits"), [(0, 9), (3, 9), (5, 2), (6, 1)])
@@ -410,16 +491,19 @@ def test_exchange_adds_up_over_all_requests(spark, shard_bits, fan_bits):
     asked = {}
     for i in range(20):
         keys = np.sort(r.choice(pool, 60, replace=False))
-        asked[i << 32 | 1] = (keys, r.integers(0, 5, 60).astype(np.uint64))
-    frame = spark.createDataFrame([(i, bytearray(lmscore._planed(k.astype("<u8").tobytes(), 8)), bytearray(lmscore._planed(n.astype("<u8").tobytes(), 8))) for i, (k, n) in asked.items()], "id long, keys binary, n binary")
+        asked[i << 32 | 1] = (keys, 2 * r.integers(0, 5, 60).astype(np.uint64))
+    coded = {i: lmscore._coded(k, n) for i, (k, n) in asked.items()}
+    frame = spark.createDataFrame([(i, bytearray(c["keys"][0].as_py()), bytearray(c["n"][0].as_py())) for i, c in coded.items()], "id long, keys binary, n binary")
+    assert all((lmscore._keys(c["keys"][0].as_py()) == asked[i][0]).all() for i, c in coded.items())
     want = Counter()
     for keys, n in asked.values():
         for k, x in zip(keys.tolist(), n.tolist(), strict=True):
             want[k] += x
-    got = lmscore.exchanged(frame, shard_bits, fan_bits).collect()
+    times = Counter(k for keys, _ in asked.values() for k in keys.tolist())
+    got = lmscore.exchanged(frame, lmscore._requests, shard_bits, fan_bits).collect()
     assert len(got) == 20
     for x in got:
-        assert lmscore._numbers(bytes(x.counts)).tolist() == [want[k] for k in asked[x.id][0].tolist()]
+        assert lmscore._numbers(bytes(x.counts)).tolist() == [want[k] + (times[k] > 1) for k in asked[x.id][0].tolist()]
 
 
 def test_scores_of_odd_rows(odd, none, small):
