@@ -11,6 +11,7 @@ from __future__ import annotations
 import html as entities
 import math
 import re
+from bisect import bisect_left
 from collections import Counter, defaultdict
 from dataclasses import dataclass, field
 
@@ -40,13 +41,77 @@ HINTS = {
     "text": "article content post entry main story body text prose page",
 }
 _HINT_OF = {w: k for k, words in HINTS.items() for w in words.split()}
-_TAG = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
+_TAG = re.compile(r"<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>")
+_SPECIAL, _AFTER_NAME = re.compile("[>\"']"), re.compile(r"[\s/>]")
+#: Characters within which a tag is sought by one pattern; only longer and broken ones take the slower way.
+_USUAL_TAG = 256
 _NAME = re.compile(r"(?:class|id|role|data-part)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 _LABEL = re.compile(r"data-label\s*=\s*\"([01])\"")
 _HIDDEN = re.compile(r"(?:^|\s)hidden(?:\s|=|$)|aria-hidden\s*=\s*[\"']true|display\s*:\s*none", re.I)
 _PARTS = re.compile(r"[A-Za-z]+")
 
 
+class Tags:
+    """The tags of a page one after the other, in time linear in the page whatever is broken in it.
+
+    A tag ends at the first ``>`` outside quotes. Without one it is no tag, and its ``<`` is text. Comments and
+    sections that don't end reach to the end of the page.
+    """
+
+    def __init__(self, page: str):
+        self.page, self.last = page, page.rfind(">")
+        self.specials: list[int] | None = None
+        self.ends: dict[int, int] = {}
+        self.name_end = 0
+
+    def _end(self, at: int) -> int:
+        """Place of the first ``>`` outside quotes from ``at`` on, which is outside; -1 without one. Remembered for every start."""
+        if self.specials is None:
+            self.specials = [m.start() for m in _SPECIAL.finditer(self.page)]
+            closing, nearest = {}, {}
+            for i in range(len(self.specials) - 1, -1, -1):
+                c = self.page[self.specials[i]]
+                closing[i], nearest[c] = nearest.get(c, -1), i
+            self.closing = closing
+        i, way, found = bisect_left(self.specials, at), [], -1
+        while 0 <= i < len(self.specials):
+            if i in self.ends:
+                found = self.ends[i]
+                break
+            way.append(i)
+            if self.page[self.specials[i]] == ">":
+                found = self.specials[i]
+                break
+            i = self.closing[i] + 1 if self.closing[i] >= 0 else -1
+        for i in way:
+            self.ends[i] = found
+        return found
+
+    def at(self, start: int) -> tuple[int, str, str, str] | None:
+        """What begins with the ``<`` at ``start``: where it ends, ``/`` or nothing, name, attributes; no name for what isn't an element."""
+        page, after = self.page, self.page[start + 1 : start + 2]
+        if page.startswith("<!--", start):
+            end = page.find("-->", start + 4)
+            return (end + 3 if end >= 0 else len(page)), "", "", ""
+        if page.startswith("<![CDATA[", start):
+            end = page.find("]]>", start + 9)
+            return (end + 3 if end >= 0 else len(page)), "", "", ""
+        if start > self.last:
+            return None
+        if after in ("!", "?") and after:
+            return page.find(">", start) + 1, "", "", ""
+        if m := _TAG.match(page, start, start + _USUAL_TAG):
+            return m.end(), m[1], m[2], m[3]
+        name = start + 1 + (after == "/")
+        if not (page[name : name + 1].isascii() and page[name : name + 1].isalpha()):
+            return None
+        if self.name_end <= name:
+            m = _AFTER_NAME.search(page, name)
+            self.name_end = m.start() if m else len(page)
+        end = self._end(self.name_end)
+        return (end + 1, page[start + 1 : name], page[name : self.name_end], page[self.name_end : end]) if end >= 0 else None
+
+
 @dataclass
 class Node:
     tag: str
@@ -62,8 +127,9 @@ class Node:
 def parse(page: str) -> list[Node]:
     """The blocks and text runs of a page, parents before children, in page order. Broken markup is mended, never an error."""
     nodes = [Node("html", -1)]
-    stack, links, skip = [0], 0, ""
+    stack, links = [0], 0
     run: Node | None = None
+    open_at: dict[str, list[int]] = {"html": [0]}
     at, end = 0, len(page)
 
     def text(piece: str) -> None:
@@ -78,32 +144,39 @@ def parse(page: str) -> list[Node]:
         if links:
             run.linked += len(piece)
 
+    def close(depth: int) -> None:
+        """Close the open elements from this depth on."""
+        for i in stack[depth:]:
+            open_at[nodes[i].tag].pop()
+        del stack[depth:]
+
     def leave(tags: set[str], within: frozenset[str] | set[str]) -> None:
         """Close the innermost open element of ``tags``, unless one of ``within`` is nearer."""
-        for depth in range(len(stack) - 1, 0, -1):
-            tag = nodes[stack[depth]].tag
-            if tag in tags:
-                del stack[depth:]
-                return
-            if tag in within:
-                return
+        nearest = max((open_at[t][-1] for t in tags if open_at.get(t)), default=0)
+        if nearest and nearest > max((open_at[t][-1] for t in within if open_at.get(t)), default=0):
+            close(nearest)
 
+    tags, begin = Tags(page), 0
     while at < end:
-        found = _TAG.search(page, at)
-        if found is None:
-            rest = page[at:]
+        at = page.find("<", at)
+        found = tags.at(at) if at >= 0 else None
+        if at < 0 or (found is None and at > tags.last):
+            rest = page[begin:]
             cut = re.search(r"<[a-zA-Z/!]", rest)  # a tag that the end of the page cuts off
             text(rest[: cut.start()] if cut else rest)
             break
-        if found.start() > at:
-            text(page[at : found.start()])
-        at = found.end()
-        closing, tag, attributes = found[1], (found[2] or "").lower(), found[3] or ""
+        if found is None:
+            at += 1
+            continue
+        if at > begin:
+            text(page[begin:at])
+        at = begin = found[0]
+        closing, tag, attributes = found[1], found[2].lower(), found[3]
         if not tag:
             continue
         if not closing and tag in RAW:
-            close = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
-            at = close.end() if close else end
+            over = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
+            at = begin = over.end() if over else end
             continue
         if tag == "br":
             text(" ") if run is not None else None
@@ -115,7 +188,7 @@ def parse(page: str) -> list[Node]:
                 leave({tag}, set() if tag not in ("p", "li", "td", "tr", "dd", "dt") else {"table", "ul", "ol", "article", "section", "div", "dl"} - {tag})
                 continue
             if tag in BLOCKS and nodes[stack[-1]].tag == "p":
-                stack.pop()
+                close(len(stack) - 1)
             if tag in CLOSES:
                 leave(CLOSES[tag], {"ul", "ol", "table", "dl", "select", "menu"} - CLOSES[tag])
             if tag in VOID or tag in ("html", "body"):
@@ -126,6 +199,7 @@ def parse(page: str) -> list[Node]:
             parent = nodes[stack[-1]]
             made = Node(tag, stack[-1], tuple(f"hint:{h}" for h in hints), int(label[1]) if label else parent.label, hidden=parent.hidden or tag in UNSEEN or bool(attributes and _HIDDEN.search(attributes)))
             parent.children.append(len(nodes))
+            open_at.setdefault(tag, []).append(len(stack))
             stack.append(len(nodes))
             nodes.append(made)
         elif closing and tag == "html":
@@ -242,4 +316,4 @@ def extract(pages: DataFrame, model: TreeModel | None = None) -> DataFrame:
         got = [main_text(h, model) for h in texts_of(rows["html"])]
         return {"page_id": rows["page_id"], "url": rows["url"], "text": got, "n_chars": [len(t) for t in got]}
 
-    return map_rows(pages.select(F.col("page_id"), F.col("url"), F.col("html")), lambda: work, "page_id long, url string, text string, n_chars long")
+    return map_rows(pages.select(F.col("page_id"), F.col("url"), F.col("html")), lambda: work, "page_id long, url string, text string, n_chars long", sized=("html",))
