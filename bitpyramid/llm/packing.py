@@ -22,7 +22,8 @@ from tokenizers import Tokenizer
 from bitpyramid.llm.bytebpe import byte_alphabet
 from bitpyramid.llm.common import map_rows, staged, texts_of
 
-MEMO_WORDS = 600_000
+#: Words and parts of words that a task remembers; beyond it starts anew.
+MEMO_WORDS = 400_000
 #: Pieces of one length that a single sorted group of ranks may hold; more are dealt to more groups.
 RANK_GROUP = 50_000
 
@@ -38,15 +39,19 @@ def word_tokenizer(path: str) -> Tokenizer:
 class WordIds:
     """Ids of a text as little-endian 32-bit numbers, word by word: this vocabulary drops white space and never joins over it.
 
-    The tokenizer's normaliser runs on whole texts, its split on words not seen before, its merges on the
-    parts of words not seen before; the memory starts anew when full, which costs time only.
+    Words not seen before are split by the tokenizer's pattern, and their parts merged by its model; the memory
+    starts anew when full, which costs time only. Normalising and splitting here go by the tables of Python and
+    ``regex``. Where these differ from the library's for a character, as for ones that only a newer Unicode
+    knows, the library codes the whole text: each character beyond ASCII is tried once, alone and between letters.
     """
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         self.split = regex.compile(spec["pre_tokenizer"]["pretokenizers"][0]["pattern"]["Regex"]).findall
-        self.tokenize, self.stand_ins = word_tokenizer(path).model.tokenize, dict(enumerate(byte_alphabet()))
+        self.library = word_tokenizer(path)
+        self.tokenize, self.stand_ins = self.library.model.tokenize, dict(enumerate(byte_alphabet()))
+        self.alike: dict[str, bool] = {}
         self.words: dict[str, bytes] = {}
         self.parts: dict[str, bytes] = {}
 
@@ -55,7 +60,21 @@ class WordIds:
         self.parts[part] = got
         return got
 
+    def by_library(self, text: str) -> bytes:
+        return np.array(self.library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def trusted(self, text: str) -> bool:
+        """Whether all characters of a text are normalised and split here as by the library."""
+        known, used = self.alike, set(text)
+        for c in used.difference(known):
+            tried = f"a{c}b {c} A{c}B x{c}1 {c}{c}"
+            known[c] = c.isascii() or unicodedata.category(c) != "Cn" and self._own(tried) == self.by_library(tried)
+        return all(map(known.__getitem__, used))
+
     def coded(self, text: str) -> bytes:
+        return self._own(text) if text.isascii() or self.trusted(text) else self.by_library(text)
+
+    def _own(self, text: str) -> bytes:
         words, parts = self.words, self.parts
         if len(words) > MEMO_WORDS:
             words.clear()
