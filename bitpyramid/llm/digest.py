@@ -1,8 +1,9 @@
 """Similarity digests of documents from improbable features in chained Bloom filters.
 
 Every window of ``WINDOW`` bytes has an entropy. How rare an entropy is, over all windows of all texts,
-ranks the window; among ``NEIGHBOURS`` windows in a row the rarest (the first of equals) scores a point,
-and windows with ``POPULAR`` points or more are the features. Features go into Bloom filters of
+ranks the window; among some windows in a row the rarest (the first of equals) scores a point, and windows with
+a quarter as many points or more are the features. There are ``NEIGHBOURS`` windows in a row, fewer in a short
+text: an eighth of its windows, so the share of windows that are features falls gradually. Features go into Bloom filters of
 ``BITS`` bits, ``PER_FILTER`` features each, one filter after the other. Two digests compare by the bits
 that filters share beyond chance, each filter of the shorter digest with its best partner.
 """
@@ -21,10 +22,8 @@ from pyspark.sql import functions as F
 
 from bitpyramid.llm.common import map_rows, texts_of
 
-WINDOW, NEIGHBOURS, POPULAR = 16, 16, 4
+WINDOW, NEIGHBOURS = 16, 16
 BITS, HASHES, PER_FILTER = 2048, 5, 160
-#: A text under so many bytes has every window of ``SHORT_WINDOW`` bytes as a feature.
-SHORT_TEXT, SHORT_WINDOW = 96, 6
 #: Fixed point of c * log2(c), so that sums along a text are exact.
 _UNIT = 1 << 12
 _CLOGC = np.array([0] + [round(c * np.log2(c) * _UNIT) for c in range(1, WINDOW + 1)], np.int32)
@@ -32,6 +31,8 @@ _CLOGC = np.array([0] + [round(c * np.log2(c) * _UNIT) for c in range(1, WINDOW
 LEVELS = 1000
 #: Bytes of a text that are ranked at once; longer texts go in overlapping pieces with the same result.
 BYTES_AT_ONCE = 1 << 20
+#: Parts of the id order.
+PARTS = 20_000
 
 
 def entropy_levels(data: np.ndarray) -> np.ndarray:
@@ -89,7 +90,7 @@ def feature_starts(data: np.ndarray, rank: np.ndarray) -> np.ndarray:
     n = len(levels)
     if not n:
         return np.empty(0, np.int64)
-    span = min(NEIGHBOURS, n)
+    span = min(NEIGHBOURS, max(1, n // 8))
     points = np.zeros(n, np.int64)
     for at in range(0, n - span + 1, BYTES_AT_ONCE):
         part = levels[at : at + BYTES_AT_ONCE + span - 1]
@@ -98,7 +99,7 @@ def feature_starts(data: np.ndarray, rank: np.ndarray) -> np.ndarray:
             step = min(wide, span - wide)
             best, wide = np.minimum(best[:-step], best[step:]), wide + step
         points[at : at + len(part)] += np.bincount(best % (len(part) + 1), minlength=len(part))
-    return np.flatnonzero(points >= min(POPULAR, n - span + 1))
+    return np.flatnonzero(points >= max(1, span // 4))
 
 
 @dataclass
@@ -114,10 +115,8 @@ class Digest:
 def digest(text: str, rank: np.ndarray) -> Digest:
     """The digest of a whole text; one too short for any window is one feature, an empty one has none."""
     data = _bytes(text)
-    raw, short = data.tobytes(), len(data) < SHORT_TEXT
-    starts = range(len(raw) - SHORT_WINDOW + 1) if short else feature_starts(data, rank).tolist()
-    size = SHORT_WINDOW if short else WINDOW
-    hashed = [xxhash.xxh3_128_digest(raw[s : s + size]) for s in starts] or [xxhash.xxh3_128_digest(raw)] * bool(raw)
+    raw = data.tobytes()
+    hashed = [xxhash.xxh3_128_digest(raw[s : s + WINDOW]) for s in feature_starts(data, rank).tolist()] or [xxhash.xxh3_128_digest(raw)] * bool(raw)
     seen = list(dict.fromkeys(hashed))
     if not seen:
         return Digest(np.empty((0, BITS // 8), np.uint8))
@@ -150,12 +149,13 @@ def in_order(docs: DataFrame, rows_in_part: int = 4000) -> DataFrame:
     """Rows in parts by falling ``doc_id`` (null last; equal ids by text); each part also has the first row after it, as a guest.
 
     Columns: ``part, guest, doc_id, text``. Parts end at quantiles of the ids, so they are of even size;
-    equal ids are never split.
+    equal ids are never split. There are ``PARTS`` parts at most, since their ends are kept by every task; beyond
+    that many parts of ``rows_in_part`` they hold more rows, which are sorted with spilling and streamed.
     """
     key = F.coalesce("doc_id", F.lit(-(1 << 63)))
     keyed = docs.select(key.alias("key"), "doc_id", F.coalesce("text", F.lit("")).alias("text"))
     n = docs.count()
-    parts = min(20_000, n // rows_in_part + 1)
+    parts = min(PARTS, n // rows_in_part + 1)
     at = F.percentile_approx("key", F.array(*[F.lit(i / parts) for i in range(1, parts)]), F.lit(10_000)) if parts > 1 else F.array().cast("array<long>")
     ends = sorted({int(x) for x in (keyed.agg(at.alias("ends")).first().ends or [])}) if n else []
     part = F.expr(f"aggregate(array({','.join(f'{e}L' for e in ends)}), 0, (n, e) -> n + int(key > e))") if 0 < len(ends) <= 16 else None
