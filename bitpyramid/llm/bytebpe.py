@@ -10,6 +10,7 @@ from __future__ import annotations
 import base64
 import hashlib
 import re
+import zlib
 from functools import lru_cache
 
 import numpy as np
@@ -23,7 +24,7 @@ from tokenizers import Regex, Tokenizer, models, pre_tokenizers
 from bitpyramid.llm.common import map_rows, texts_of
 
 #: Segments kept per worker between texts; a full memory starts anew, which costs time only.
-MEMO_SEGMENTS = 600_000
+MEMO_SEGMENTS = 400_000
 _SEGMENT = re.compile(r"[ \n]*[^ \n]+|[ \n]+")
 _OTHER_SPACE = re.compile(r"[^\S \n]")
 
@@ -71,41 +72,50 @@ def segments(text: str) -> list[str]:
 
 
 class Encoder:
-    """Encodes texts segment by segment, remembering segments it has seen."""
+    """Encodes texts segment by segment, remembering segments it has seen, with the offsets of ids; and decodes ids."""
 
     def __init__(self, path: str, pattern: str):
         self.model, self.table = tokenizer_from_ranks(path, pattern).model, byte_table(path)
-        self.shown = {i: str(i) for i in self.table}
+        self.bytes_of = [self.table.get(i, b"") for i in range(max(self.table) + 1)]
+        self.size = np.array([len(b) for b in self.bytes_of], np.int64)
+        self.shown = {i: str(i).encode() for i in self.table}
         self.to_stand_ins = dict(enumerate(byte_alphabet()))
         self.matches = regex.compile(pattern).findall
         self.memo: dict[str, tuple[bytes, bytes]] = {}
 
-    def ids(self, segment: str) -> list[int]:
+    def _coded(self, segment: str) -> tuple[bytes, bytes]:
+        """Ids as 32-bit numbers, and in decimal."""
         stand_ins, tokenize = self.to_stand_ins, self.model.tokenize
-        return [t.id for match in self.matches(segment) for t in tokenize(match.encode().decode("latin-1").translate(stand_ins))]
-
-    def digests(self, texts: list[str]) -> tuple[list[int], list[str], list[str]]:
-        """Per text: number of ids, SHA-256 of the ids in decimal, SHA-256 of the bytes they decode to."""
-        memo, shown, table, counts, ids_sha, text_sha = self.memo, self.shown, self.table, [], [], []
-        for text in texts:
-            if len(memo) > MEMO_SEGMENTS:
-                memo.clear()
-            parts = segments(text)
-            found = list(map(memo.get, parts))
-            if None in found:
-                for k, part in enumerate(parts):
-                    if found[k] is None:
-                        if part not in memo:
-                            ids = self.ids(part)
-                            memo[part] = (",".join([shown[i] for i in ids]).encode(), b"".join([table[i] for i in ids]))
-                        found[k] = memo[part]
-            ids = b",".join([f[0] for f in found])
-            counts.append(ids.count(b",") + 1 if ids else 0)
-            ids_sha.append(hashlib.sha256(ids).hexdigest())
-            text_sha.append(hashlib.sha256(b"".join([f[1] for f in found])).hexdigest())
-            if len(parts) == 1:
-                memo.pop(text, None)
-        return counts, ids_sha, text_sha
+        ids = [t.id for match in self.matches(segment) for t in tokenize(match.encode().decode("latin-1").translate(stand_ins))]
+        got = self.memo[segment] = (np.array(ids, "<u4").tobytes(), b",".join([self.shown[i] for i in ids]))
+        return got
+
+    def encode(self, text: str) -> tuple[np.ndarray, bytes]:
+        """Ids of a text, and the same in decimal with commas."""
+        memo = self.memo
+        if len(memo) > MEMO_SEGMENTS:
+            memo.clear()
+        parts = segments(text)
+        found = list(map(memo.get, parts))
+        if None in found:
+            found = [memo.get(part) or self._coded(part) for part in parts]
+        if len(parts) == 1:
+            memo.pop(text, None)
+        return np.frombuffer(b"".join([f[0] for f in found]), "<u4").astype(np.int64), b",".join([f[1] for f in found])
+
+    def offsets(self, text: str, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Per id where it starts and ends in characters, and where it starts in bytes; ids that share a character have its whole span."""
+        end = np.cumsum(self.size[ids])
+        begin = end - self.size[ids]
+        raw = text.encode("utf-8", "surrogatepass")
+        if len(raw) == len(text):  # a byte a character
+            return begin, end, begin
+        starts = np.frombuffer(raw, np.uint8) & 0xC0 != 0x80
+        character = np.cumsum(starts)
+        return character[begin] - 1, character[end - 1], begin
+
+    def decode(self, ids: np.ndarray) -> bytes:
+        return b"".join(map(self.bytes_of.__getitem__, ids.tolist()))
 
 
 def encode(docs: DataFrame, path: str, pattern: str = _tokenizer_assets.PATTERN, text: str = "text") -> DataFrame:
@@ -146,15 +156,24 @@ def decode(coded: DataFrame, path: str, ids: str = "ids") -> DataFrame:
 
 
 def coded_digests(docs: DataFrame, path: str, pattern: str = _tokenizer_assets.PATTERN) -> DataFrame:
-    """``doc_id, n_tokens, ids_sha256, decoded_sha256`` of every row: the ids and the bytes that they decode to, as digests."""
+    """``doc_id, n_tokens, ids_sha256, decoded_sha256, offsets_crc32`` of every row: its ids, the bytes that they decode to and their offsets, as digests.
+
+    Offsets: for all ids their first character, then for all of them the one after their last, as little-endian
+    64-bit numbers. Null and empty texts have no ids; equal rows come once each.
+    """
 
     def make():
         encoder = Encoder(path, pattern)
 
         def work(rows: dict) -> dict:
-            n, ids, text = encoder.digests(texts_of(rows["text"]))
-            return {"doc_id": rows["doc_id"], "n_tokens": n, "ids_sha256": ids, "decoded_sha256": text}
+            out: dict[str, list] = {n: [] for n in ("n_tokens", "ids_sha256", "decoded_sha256", "offsets_crc32")}
+            for text in texts_of(rows["text"]):
+                ids, shown = encoder.encode(text)
+                first, last, _ = encoder.offsets(text, ids)
+                for n, v in zip(out, (len(ids), hashlib.sha256(shown).hexdigest(), hashlib.sha256(encoder.decode(ids)).hexdigest(), zlib.crc32(last.tobytes(), zlib.crc32(first.tobytes()))), strict=True):
+                    out[n].append(v)
+            return out | {"doc_id": rows["doc_id"]}
 
         return work
 
-    return map_rows(docs.select("doc_id", "text"), make, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return map_rows(docs.select("doc_id", "text"), make, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string, offsets_crc32 long")
