@@ -48,6 +48,8 @@ LOW, HIGH, STEP = -16.0, 40.0, 0.5
 BUCKETS = 40
 _BINS = int((HIGH - LOW) / STEP) + 2
 _END, _START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
+#: Numbers of requests from here on are those of histograms; blocks' numbers are below.
+_HISTOGRAM = 1 << 61
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 
@@ -59,9 +61,16 @@ def _joined(context: np.ndarray, token: np.ndarray, k: int) -> np.ndarray:
 
 
 def _grouped(key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """A number for each different key, in rising order of keys; and one place where each of them stands."""
-    at = np.argsort(key)
-    key = key[at]
+    """A number for each different key (not negative), in rising order of keys; and one place where each of them stands."""
+    bits = len(key).bit_length()
+    if len(key) and int(key.max()).bit_length() + bits < 64:  # places fit beside the keys
+        key = key.astype(np.uint64) << np.uint64(bits) | np.arange(len(key), dtype=np.uint64)
+        key.sort()
+        at = (key & np.uint64((1 << bits) - 1)).astype(np.int64)
+        key >>= np.uint64(bits)
+    else:
+        at = np.argsort(key)
+        key = key[at]
     new = np.r_[True, key[1:] != key[:-1]][: len(key)]
     number = np.empty(len(key), np.int64)
     number[at] = np.cumsum(new) - 1
@@ -107,18 +116,17 @@ class Block:
         words = np.frombuffer(_unplaned(row["words"], 4), "<u4").astype(np.int64)
         return Block(np.array(row["n_words"], np.int64), np.array(row["train"], bool), np.frombuffer(row["vocabulary"], "<u8"), words, order)
 
-    def hashes(self, k: int) -> np.ndarray:
-        """Of each n-gram of order k."""
+    def hashes(self, k: int, which: np.ndarray) -> np.ndarray:
+        """Of some n-grams of order k."""
         own = np.r_[self.vocabulary, _END]
-        at = self.stands[k]
         if k == 1:
-            return own
+            return own[which]
+        at = self.stands[k][which]
+        if k > 2:
+            return _joined(self.hashes(k - 1, self.number[k - 1][at - 1]), own[self.token[at]], k)
         context = np.full(len(at), _START)
-        if k == 2:
-            later = ~self.is_first[at]
-            context[later] = own[self.token[at[later] - 1]]
-        else:
-            context = self.hashes(k - 1)[self.number[k - 1][at - 1]]
+        later = ~self.is_first[at]
+        context[later] = own[self.token[at[later] - 1]]
         return _joined(context, own[self.token[at]], k)
 
     def asked(self, k: int, shared: np.ndarray | None, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -133,7 +141,7 @@ class Block:
             both, inner = shared[self.number[k - 1][at]], ~self.is_first[at]
             both[inner] &= shared[self.number[k - 1][at[inner] - 1]]
             may = np.flatnonzero(both)
-        key = self.hashes(k)[may] >> np.uint64(64 - bits) << np.uint64(64 - bits)
+        key = self.hashes(k, may) >> np.uint64(64 - bits) << np.uint64(64 - bits)
         by = np.argsort(key)
         return may[by], key[by], self.own[k][may[by]]
 
@@ -158,80 +166,70 @@ def _bucket(count: np.ndarray) -> np.ndarray:
     return np.minimum(np.log2(np.maximum(count, 1)).astype(int), BUCKETS - 1)
 
 
-class Table:
-    """Numbers by their keys (not negative, all different), open addressing."""
-
-    def __init__(self, key: np.ndarray):
-        size = 1 << max(3, (2 * len(key)).bit_length())
-        self.shift, self.mask = np.uint64(64 - size.bit_length() + 1), size - 1
-        self.key, self.number = np.full(size, -1, np.int64), np.empty(size, np.int64)
-        todo, slot = np.arange(len(key)), self._slot(key)
-        while len(todo):
-            free = self.key[slot] == -1
-            self.key[slot[free]] = key[todo[free]]
-            placed = self.key[slot] == key[todo]
-            self.number[slot[placed]] = todo[placed]
-            todo, slot = todo[~placed], (slot[~placed] + 1) & self.mask
-
-    def _slot(self, key: np.ndarray) -> np.ndarray:
-        return (key.astype(np.uint64) * _A >> self.shift).astype(np.int64)
-
-    def find(self, key: np.ndarray) -> np.ndarray:
-        """-1 for a key that isn't there."""
-        slot = self._slot(key)
-        out = np.where(self.key[slot] == key, self.number[slot], -1)
-        todo = np.flatnonzero((out < 0) & (self.key[slot] != -1))
-        while len(todo):
-            slot[todo] = (slot[todo] + 1) & self.mask
-            held = self.key[slot[todo]]
-            found = held == key[todo]
-            out[todo[found]] = self.number[slot[todo[found]]]
-            todo = todo[~found & (held != -1)]
-        return out
-
-
 class Automaton:
     """States, arcs and failure arcs of the n-grams of a block that training has seen.
 
-    State 0 is the empty history, 1 a text's start; then come the n-grams of order 1, of order 2, and so on.
+    State 0 is the empty history; then come the n-grams of order 1, a text's start, the n-grams of order 2, and
+    so on. Arcs lie by state and token, which is how n-grams are numbered.
     """
 
     def __init__(self, block: Block, counts: dict[int, np.ndarray], totals: Totals, weights: np.ndarray):
-        histories = block.order - 1
-        begin = 2 + np.cumsum([0, *(len(counts[k]) for k in range(1, histories + 1))])
+        histories, kinds = block.order - 1, len(counts[1])
+        start = 1 + kinds
+        begin = {1: 1} | {k: start + 1 + sum(len(counts[j]) for j in range(2, k)) for k in range(2, block.order + 1)}
+        states = begin[block.order] if histories else start + 1
         self.unseen = float(np.log10(totals.base(np.zeros(1)))[0])
-        self.fail_to, self.fail = np.zeros(int(begin[-1]), np.int64), np.zeros(int(begin[-1]))
+        self.fail_to, self.fail = np.zeros(states, np.int64), np.zeros(states)
         if histories:
-            self.fail[1] = np.log10(1 - weights[2][_bucket(np.array([totals.texts]))][0])
-        arc, to, weight, chance = [], [], [], {}
+            self.fail[start] = np.log10(1 - weights[2][_bucket(np.array([totals.texts]))][0])
+        source, token, to, weight, chance = [], [], [], [], {}
         for k, count in counts.items():
             at, seen = block.stands[k], np.flatnonzero(count > 0)
-            source = np.zeros(len(at), np.int64)
             if k == 1:
-                chance[k] = totals.base(count)
+                chance[k], own = totals.base(count), np.zeros(len(at), np.int64)
             else:
                 inner = ~block.is_first[at]
-                history = np.full(len(at), totals.texts)
-                source[~inner] = 1
+                history, own = np.full(len(at), totals.texts), np.full(len(at), start)
                 number = block.number[k - 1][at[inner] - 1]
-                history[inner], source[inner] = counts[k - 1][number], begin[k - 2] + number
+                history[inner], own[inner] = counts[k - 1][number], begin[k - 1] + number
                 share = weights[k][_bucket(history)] * (history > 0)
                 chance[k] = share * count / np.maximum(np.maximum(history, count), 1) + (1 - share) * chance[k - 1][block.number[k - 1][at]]
             m = min(k, histories)
-            to.append(begin[m - 1] + block.number[m][at[seen]] if m else np.zeros(len(seen), np.int64))
-            arc.append(source[seen] << 32 | block.token[at[seen]])
+            source.append(own[seen])
+            token.append(block.token[at[seen]])
+            to.append(begin[m] + block.number[m][at[seen]] if m else np.zeros(len(seen), np.int64))
             weight.append(np.log10(chance[k][seen]))
             if k <= histories:
-                own = slice(begin[k - 1], begin[k])
-                self.fail_to[own] = begin[k - 2] + block.number[k - 1][at] if k > 1 else 0
-                self.fail[own] = np.log10(1 - weights[k + 1][_bucket(count)])
-        self.table, self.to, self.weight = Table(np.concatenate(arc)), np.concatenate(to), np.concatenate(weight)
+                place = slice(begin[k], begin[k] + len(count))
+                self.fail_to[place] = begin[k - 1] + block.number[k - 1][at] if k > 1 else 0
+                self.fail[place] = np.log10(1 - weights[k + 1][_bucket(count)])
+        self.token, self.to, self.weight = np.concatenate(token), np.concatenate(to), np.concatenate(weight)
+        self.begin = np.r_[0, np.cumsum(np.bincount(np.concatenate(source), minlength=states))]
+        self.single = np.full(kinds, -1)
+        self.single[self.token[: self.begin[1]]] = np.arange(self.begin[1])
+
+    def arcs(self, state: np.ndarray, token: np.ndarray) -> np.ndarray:
+        """The arc that each state has for its token, -1 without one."""
+        first, n = self.begin[state], self.begin[state + 1] - self.begin[state]
+        out = np.where(state == 0, self.single[token], -1)
+        todo = np.flatnonzero((state > 0) & (n > 0))
+        at, n, own = first[todo], n[todo], token[todo]
+        wide = np.flatnonzero(n > 1)
+        low, size, sought = at[wide], n[wide], own[wide]
+        while len(size) and size.max() > 1:
+            half = size >> 1
+            low += np.where(self.token[low + half] <= sought, half, 0)
+            size -= half
+        at[wide] = low
+        there = self.token[at] == own
+        out[todo[there]] = at[there]
+        return out
 
     def step(self, state: np.ndarray, token: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Read one token in each of many states: the weights on the way, and the next states."""
         total, to, todo, state = np.zeros(len(state)), np.zeros(len(state), np.int64), np.arange(len(state)), state.copy()
         while len(todo):
-            arc = self.table.find(state[todo] << 32 | token[todo])
+            arc = self.arcs(state[todo], token[todo])
             found = arc >= 0
             arc, done = arc[found], todo[found]
             total[done] += self.weight[arc]
@@ -244,6 +242,10 @@ class Automaton:
             state[todo] = self.fail_to[state[todo]]
         return total, to
 
+    @property
+    def start(self) -> int:
+        return 1 + len(self.single)
+
     def read(self, block: Block) -> np.ndarray:
         """log10 of each token's probability, texts from left to right.
 
@@ -256,7 +258,7 @@ class Automaton:
         by = np.argsort(-length, kind="stable")
         begin, length = begin[by], length[by]
         whole = begin == block.first[text[by]]
-        state = whole.astype(np.int64)
+        state = np.where(whole, self.start, 0)
         late = np.flatnonzero(~whole)
         for back in range(block.order - 1, 0, -1):
             state[late] = self.step(state[late], block.token[begin[late] - back])[1]
@@ -523,20 +525,29 @@ def learn(docs: DataFrame, order: int = ORDER, tokens_in_block: int = TOKENS_IN_
         table = ready.select("block", *_TEXTS, *[f"counts_{j}" for j in range(1, k)])
 
         def ask(batches: Iterator[pa.RecordBatch], k: int = k) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+            """Requests of blocks; and one a task for all cells of the order below's histogram, whose sums come back in the same way."""
+            histogram = np.zeros((BUCKETS, _BINS), np.int64)
             for row in _each(batches):
                 block = Block.of(row, k)
-                _, keys, n = block.asked(k, _counts_of(row, block, k - 1, bits)[1], WORD_BITS if k == 1 else bits)
+                counts, shared = _counts_of(row, block, k - 1, bits)
+                if k > 2:
+                    histogram += deleted_histogram(block, counts, totals, weights, k - 1)
+                _, keys, n = block.asked(k, shared, WORD_BITS if k == 1 else bits)
                 yield row["block"], keys, n << 1
+            if k > 2:
+                yield _HISTOGRAM + TaskContext.get().partitionId(), np.arange(histogram.size, dtype=np.uint64), histogram.ravel() << 1
 
         answers = staged(exchanged(table, ask, shard_bits, fan_bits), "answers")
         drop_shuffles(spark)
         if k == 1:
             totals.types = answers.agg(F.coalesce(F.sum("types"), F.lit(0)).alias("n")).first().n
+        if k > 2 and (found := answers.where(F.col("id") >= _HISTOGRAM).select("counts").first()):
+            weights[k - 1] = fit_weights((_numbers(bytes(found.counts)) >> np.uint64(1)).astype(np.int64).reshape(BUCKETS, _BINS))
         before, ready = ready, staged(ready.join(answers.select(F.col("id").alias("block"), F.col("counts").alias(f"counts_{k}")), "block", "left"), "ready")
         drop_staged(before)
         drop_staged(answers)
-        if k > 1:
-            weights[k] = _fitted(ready, order, k, bits, totals, weights)
+    if order > 1:
+        weights[order] = _fitted(ready, order, order, bits, totals, weights)
     return Model(ready.withColumn("bits", F.lit(bits)), order, totals, weights)
 
 
