@@ -73,27 +73,26 @@ class _Counts:
     """
 
     def __init__(self, texts: list[np.ndarray], order: int, letters: int | None = None):
-        grams: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-        rows = [np.lib.stride_tricks.sliding_window_view(np.r_[np.full(order - 1, _SPACE, np.uint32), t[1:]], order) for t in texts if len(t)]
-        all_rows = np.concatenate(rows) if rows else np.empty((0, order), np.uint32)
-        grams[order] = np.unique(all_rows, axis=0, return_counts=True)
-        for k in range(order - 1, 0, -1):
-            grams[k] = np.unique(grams[k + 1][0][:, 1:], axis=0, return_counts=True)
-        self.even = 1 / ((len(grams[1][0]) if letters is None else letters) + 1)
+        # All texts one after the other, each behind a history of spaces; n-grams are told apart by their hashes.
+        padded = [np.r_[np.full(order - 1, _SPACE, np.uint32), t[1:]] for t in texts if len(t)]
+        x = np.concatenate([*padded, np.empty(0, np.uint32)])
+        begin = np.cumsum([0, *(len(t) for t in padded)])[:-1]
+        at = np.concatenate([np.empty(0, np.int64), *(np.arange(b, b + len(t) - order + 1) for b, t in zip(begin.tolist(), padded, strict=True))])
         self.orders: dict[int, dict] = {}
-        for k, (rows_k, n) in grams.items():
+        for k in range(order, 0, -1):
+            # Below the highest order an n-gram counts once for each different n-gram that it ends.
+            keys, first, n = np.unique(ngram_hashes(x, k)[at], return_index=True, return_counts=True)
+            at = at[first]
+            rows = x[at[:, None] + np.arange(k)] if len(at) else np.empty((0, k), np.uint32)
             ones, twos = int((n == 1).sum()), int((n == 2).sum())
             discount = ones / (ones + 2 * twos) if ones and twos else 0.5
-            keys = self.hashes(rows_k)
-            context = self.hashes(rows_k[:, :-1]) if k > 1 else np.zeros(len(rows_k), np.uint64)
+            context = self.hashes(rows[:, :-1]) if k > 1 else np.zeros(len(rows), np.uint64)
             contexts, where = np.unique(context, return_inverse=True)
             total = np.bincount(where, n, len(contexts))
             kinds = np.bincount(where, minlength=len(contexts))
-            order_by_key = np.argsort(keys)
-            self.orders[k] = {
-                "rows": rows_k, "keys": keys[order_by_key], "seen": ((n - discount) / total[where])[order_by_key],
-                "contexts": contexts, "weight": discount * kinds / np.maximum(total, 1),
-            }
+            self.orders[k] = {"rows": rows, "keys": keys, "seen": (n - discount) / total[where], "contexts": contexts, "weight": discount * kinds / np.maximum(total, 1)}
+            at = at + 1
+        self.even = 1 / ((len(self.orders[1]["keys"]) if letters is None else letters) + 1)
 
     @staticmethod
     def hashes(rows: np.ndarray) -> np.ndarray:
@@ -137,11 +136,9 @@ class LanguageModels:
         counts = [_Counts(texts[x], order, letters) for x in languages]
         made = LanguageModels(languages, {}, {}, {}, {}, log_even=-float(np.log2(letters + 1)))
         for k in range(1, order + 1):
-            rows = np.unique(np.concatenate([c.orders[k]["rows"] for c in counts]), axis=0) if counts else np.empty((0, k), np.uint32)
-            keys = _Counts.hashes(rows)
-            sort = np.argsort(keys)
-            made.keys[k] = keys[sort]
-            made.log_p[k] = np.log2(np.stack([c.probability(rows) for c in counts], axis=1)[sort]).astype(np.float32)
+            made.keys[k], first = np.unique(np.concatenate([c.orders[k]["keys"] for c in counts]), return_index=True)
+            rows = np.concatenate([c.orders[k]["rows"] for c in counts])[first]
+            made.log_p[k] = np.log2(np.stack([c.probability(rows) for c in counts], axis=1)).astype(np.float32)
             contexts = np.unique(np.concatenate([c.orders[k]["contexts"] for c in counts]))
             made.contexts[k] = contexts
             made.log_weight[k] = np.log2(np.maximum(np.stack([c.weight(k, contexts) for c in counts], axis=1), 1e-12)).astype(np.float32)
@@ -243,6 +240,10 @@ def identify(docs: DataFrame, models: LanguageModels, prefix: str = "") -> DataF
 
 
 def predicted(docs: DataFrame, models: LanguageModels | None = None) -> DataFrame:
-    """``doc_id, held_out, lang_pred, score, cross_entropy, rejected`` of every row."""
+    """``doc_id, held_out, lang_pred, score, cross_entropy, rejected`` of every row.
+
+    Null texts and texts without a letter are ``und`` with score 0; so is every text if nothing was learned. A
+    null id is not held out, and not learned from. Equal rows are judged once each.
+    """
     held = F.coalesce(doc_bucket("doc_id", 4) == 2, F.lit(False))
     return identify(docs.select("doc_id", held.alias("held_out"), "text"), models or learn(docs)).drop("text")

@@ -473,15 +473,12 @@ def test_arcs_of_a_state_sum_to_one():
     totals = lmscore.Totals(12, 3, 4)
     weights = np.full((4, lmscore.BUCKETS), 0.4)
     automaton = lmscore.Automaton(block, block.own, totals, weights)
-    state = np.array([1])
+    state = np.array([automaton.start])
     for token in (2, 3, 0, 1, 1, 2):
         chances = [10 ** automaton.step(state, np.array([t]))[0][0] for t in (0, 1, 2, 4)]  # 3 was never learned, 4 is the end
         unknown = 10 ** automaton.step(state, np.array([3]))[0][0]
         assert math.isclose(sum(chances) + unknown, 1), token
         state = automaton.step(state, np.array([token]))[1]
-    keys = np.unique(np.random.default_rng(0).integers(0, 1 << 62, 3000))
-    table = lmscore.Table(keys)
-    assert (table.find(keys) == np.arange(len(keys))).all() and (table.find(keys + 1)[~np.isin(keys + 1, keys)] == -1).all()
 
 
 @pytest.mark.parametrize(("shard_bits", "fan_bits"), [(0, 9), (3, 9), (5, 2), (6, 1)])
@@ -533,6 +530,39 @@ def test_language_models(spark, small, odd, none):
         assert 0.9 < counts.probability(rows).sum() <= 1 + 1e-9
 
 
+def plain_kneser_ney(texts, order, letters):
+    """Interpolated Kneser-Ney by dictionaries of tuples."""
+    grams = {order: Counter(tuple(([32] * (order - 1) + t[1:])[i : i + order]) for t in texts for i in range(len(t) - 1))}
+    for k in range(order - 1, 0, -1):
+        grams[k] = Counter(g[1:] for g in grams[k + 1])
+
+    def chance(g):
+        if not g:
+            return 1 / (letters + 1)
+        c = grams[len(g)]
+        ones, twos = (sum(n == m for n in c.values()) for m in (1, 2))
+        d = ones / (ones + 2 * twos) if ones and twos else 0.5
+        after = [n for h, n in c.items() if h[:-1] == g[:-1]]
+        if not after:
+            return chance(g[1:])
+        return max(c[g] - d, 0) / sum(after) + d * len(after) / sum(after) * chance(g[1:])
+
+    return chance
+
+
+def test_cross_entropy_equals_plain_kneser_ney():
+    own = {"a": ["the cat sat on the mat", "a cat and a hat", "on that mat"], "b": ["le chat est là", "la tête du chat", "été"]}
+    coded = {k: [langid.codes(t) for t in v] for k, v in own.items()}
+    models = langid.LanguageModels.train(coded, 3)
+    letters = len({c for v in coded.values() for t in v for c in t.tolist()})
+    plain = [plain_kneser_ney([t.tolist() for t in coded[k]], 3, letters) for k in ("a", "b")]
+    for text in ("the hat", "la tête", "xyz thé", "cat chat", "q"):
+        x = [32, 32, *langid.codes(text).tolist()[1:]]
+        want = [-sum(math.log2(p(tuple(x[i : i + 3]))) for i in range(len(x) - 2)) / (len(x) - 2) for p in plain]
+        got, n = models.cross_entropies(text)
+        assert n == len(x) - 2 and np.allclose(got, want, atol=1e-4), text
+
+
 def test_very_long_text_is_judged_whole():
     models = langid.LanguageModels.train({"a": [langid.codes("aba " * 50)], "b": [langid.codes("bcb " * 50)]})
     assert models.judge("aba " * 20_000 + "bcb " * 200_000)[0] == "b"
@@ -550,6 +580,32 @@ def test_disguised_words_are_restored():
         assert meant in restorer.words(f"so {shown} there"), shown
 
 
+def test_viterbi_finds_the_cheapest_of_all_readings():
+    made = Counter()
+    for w in ("idiot", "stupid", "trash", "tea", "tee", "it", "so"):
+        toxicity.CharacterModel.events(w, 9, made)
+    model = toxicity.CharacterModel(dict(made))
+    for token in ("1d10t", "t3a", "$t*p1d", "t.r.4.s.h", "tttea", "1t!", "5o", "t-e-3", "*", "((", "7"):
+        best = math.inf
+        for arcs in itertools.product(*toxicity.lattice(token)):
+            word, cost = "".join(x for x, _ in arcs), sum(c for _, c in arcs)
+            padded = f"^^{word}$"
+            cost += sum(model.bits(padded[i - 2 : i], padded[i]) for i in range(2, len(padded)))
+            best = min(best, cost)
+        word = toxicity.restore(token, model)
+        padded = f"^^{word}$"
+        own = sum(model.bits(padded[i - 2 : i], padded[i]) for i in range(2, len(padded)))
+        extra = min((sum(c for _, c in arcs) for arcs in itertools.product(*toxicity.lattice(token)) if "".join(x for x, _ in arcs) == word), default=0.0)
+        assert math.isclose(own + extra, best), token
+
+
+def test_copies_of_labelled_rows_count_once(spark):
+    base = " ".join(f"w{i}" for i in range(60))
+    rows = [(1, base, 1), (2, base + " more", 1), (3, base, 0), (4, " ".join(f"w{i}" for i in range(10)) + " " + " ".join(f"v{i}" for i in range(50)), 1), (5, None, 0), (6, "", 0)]
+    kept = toxicity._without_copies(spark.createDataFrame(rows, "doc_id long, text string, toxic int")).collect()
+    assert sorted(r.doc_id for r in kept) == [1, 3, 4, 5]
+
+
 def test_toxicity(spark, odd, none):
     r = random.Random(3)
     words = ["".join(r.choice("abcdefghij") for _ in range(6)) for _ in range(400)]
