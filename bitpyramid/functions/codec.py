@@ -4,185 +4,247 @@ A marker is a run bit, a 32-bit number of equal words and a 31-bit number of lit
 it. A trailing run of zeros is not stored. So a bitmap takes as many words as it has literals, gaps of
 zeros before a set word, runs of ones, and one more if its first word is a literal.
 
-All operations work on (word number, value) pairs of the words that aren't zero; bits are only
-unpacked where positions are asked for. Everything is vectorised over many bitmaps at once.
+Operations work on spans: a literal is a span of one word, a run of ones a span of any length, zeros
+are no span. Runs are never spelled out, so the work goes with the compressed size. Spans of many
+bitmaps lie on one axis, each bitmap's words at its own multiple of 2^32, and are worked on at once.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Sequence
+from collections.abc import Callable, Iterable, Sequence
+from typing import NamedTuple
 
 import numpy as np
 
 ONES = np.uint64(0xFFFFFFFFFFFFFFFF)
-Words = tuple[np.ndarray, np.ndarray]
-EMPTY: Words = (np.empty(0, np.int64), np.empty(0, np.uint64))
+#: Words that a bitmap may have; the bitmap numbered n has its first word at n times this.
+ROOM = 1 << 32
 
 
-def words_of(owner: np.ndarray, position: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """From bits sorted by owner and position: owner, number and value of each word that isn't zero."""
+class Spans(NamedTuple):
+    """Disjoint spans of words that aren't zero, in rising order; touching runs of ones are one."""
+
+    start: np.ndarray
+    length: np.ndarray
+    value: np.ndarray
+
+    def at(self, place: np.ndarray) -> np.ndarray:
+        """The word at each place, 0 outside all spans."""
+        if not len(self.start):
+            return np.zeros(len(place), np.uint64)
+        i = np.searchsorted(self.start, place, side="right") - 1
+        inside = (i >= 0) & (place < self.start[i] + self.length[i])
+        return np.where(inside, self.value[i], np.uint64(0))
+
+    def moved(self, by: np.ndarray | int) -> Spans:
+        return Spans(self.start + by, self.length, self.value)
+
+    def owner(self) -> np.ndarray:
+        return self.start >> 32
+
+
+EMPTY = Spans(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0, np.uint64))
+
+
+def _tidy(start: np.ndarray, length: np.ndarray, value: np.ndarray) -> Spans:
+    """Join touching runs of ones among sorted disjoint spans."""
+    if not len(start):
+        return EMPTY
+    full = value == ONES
+    goes_on = np.r_[False, full[1:] & full[:-1] & (start[1:] == start[:-1] + length[:-1])]
+    at = np.flatnonzero(~goes_on)
+    return Spans(start[at], np.add.reduceat(length, at), value[at])
+
+
+def spans_of(owner: np.ndarray, position: np.ndarray) -> Spans:
+    """From bits sorted by owner and position."""
     if not len(position):
-        return np.empty(0, owner.dtype), *EMPTY
-    word = position >> 6
-    start = np.flatnonzero(np.r_[True, (owner[1:] != owner[:-1]) | (word[1:] != word[:-1])])
-    value = np.bitwise_or.reduceat(np.uint64(1) << (position & 63).astype(np.uint64), start)
-    return owner[start], word[start], value
-
-
-def merge_words(owner: np.ndarray, word: np.ndarray, value: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """OR of all words with the same owner and number, sorted."""
-    if not len(word):
-        return owner, word, value
-    at = np.lexsort((word, owner))
-    owner, word, value = owner[at], word[at], value[at]
-    start = np.flatnonzero(np.r_[True, (owner[1:] != owner[:-1]) | (word[1:] != word[:-1])])
-    return owner[start], word[start], np.bitwise_or.reduceat(value, start)
-
-
-def encode_words(owner: np.ndarray, word: np.ndarray, value: np.ndarray) -> tuple[np.ndarray, list[bytes], np.ndarray]:
-    """Owners, their bitmaps and cardinalities; words sorted by owner and number, none zero."""
-    if not len(word):
+        return EMPTY
+    place = owner.astype(np.int64) * ROOM + (position >> 6)
+    at = np.flatnonzero(np.r_[True, place[1:] != place[:-1]])
+    value = np.bitwise_or.reduceat(np.uint64(1) << (position & 63).astype(np.uint64), at)
+    return _tidy(place[at], np.ones(len(at), np.int64), value)
+
+
+def concatenated(many: Iterable[Spans]) -> Spans:
+    """All spans one after the other, in any order: for ``union``."""
+    many = [s for s in many if len(s.start)]
+    return Spans(*(np.concatenate(c) for c in zip(*many, strict=True))) if many else EMPTY
+
+
+def union(spans: Spans) -> Spans:
+    """OR of spans that may overlap, in any order: of any number of bitmaps in one merge."""
+    if not len(spans.start):
+        return EMPTY
+    full = spans.value == ONES
+    start, end, value = spans.start[full], (spans.start + spans.length)[full], spans.value[~full]
+    if len(start):
+        at = np.argsort(start, kind="stable")
+        start, end = start[at], np.maximum.accumulate(end[at])
+        first = np.flatnonzero(np.r_[True, start[1:] > end[:-1]])
+        start, end = start[first], end[np.r_[first[1:], len(end)] - 1]
+    word = spans.start[~full]
+    at = np.argsort(word, kind="stable")
+    word, value = word[at], value[at]
+    if len(start) and len(word):
+        i = np.searchsorted(start, word, side="right") - 1
+        out = (i < 0) | (word >= end[i])
+        word, value = word[out], value[out]
+    if len(word):
+        first = np.flatnonzero(np.r_[True, word[1:] != word[:-1]])
+        word, value = word[first], np.bitwise_or.reduceat(value, first)
+    whole = np.r_[start, word]
+    at = np.argsort(whole, kind="stable")
+    return _tidy(whole[at], np.r_[end - start, np.ones(len(word), np.int64)][at], np.r_[np.full(len(start), ONES), value][at])
+
+
+def combined(a: Spans, b: Spans, f: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> Spans:
+    """``f`` of the words of two bitmaps (or of many pairs of them), stretch by stretch between the ends of spans."""
+    cuts = np.unique(np.concatenate([a.start, a.start + a.length, b.start, b.start + b.length]))
+    if len(cuts) < 2:
+        return EMPTY
+    low = cuts[:-1]
+    value = f(a.at(low), b.at(low))
+    keep = value != 0
+    return _tidy(low[keep], np.diff(cuts)[keep], value[keep])
+
+
+def minus(a: Spans, b: Spans) -> Spans:
+    return combined(a, b, lambda x, y: x & ~y)
+
+
+def coded(spans: Spans) -> tuple[np.ndarray, list[bytes], np.ndarray]:
+    """Owners, their bitmaps and cardinalities."""
+    if not len(spans.start):
         return np.empty(0, np.int64), [], np.empty(0, np.int64)
+    owner, word = spans.start >> 32, spans.start & (ROOM - 1)
+    full = spans.value == ONES
     first = np.r_[True, owner[1:] != owner[:-1]]
-    gap = word - np.where(first, -1, np.r_[-1, word[:-1]]) - 1
-    full = value == ONES
-    begins = first | (gap > 0) | np.r_[True, full[1:] != full[:-1]]
-    at = np.flatnonzero(begins)
-    length = np.diff(np.r_[at, len(word)])
-    # Literals that follow a full run at once belong to its marker.
-    joins = np.r_[(~full[at[1:]]) & (gap[at[1:]] == 0) & ~first[at[1:]], False]
-    follow = np.where(joins, np.r_[length[1:], 0], 0)
-    run, after = np.zeros(len(word), np.int64), np.zeros(len(word), np.int64)
-    run[at], after[at] = length, follow
-    zero, ones, bare = gap > 0, full & begins, first & (gap == 0) & ~full
-    size = zero.astype(np.int64) + ones + bare + ~full
+    gap = word - np.where(first, 0, np.r_[0, (word + spans.length)[:-1]])
+    # A marker stands before each run of ones, each gap and each bitmap's first word; literals that follow are counted in it.
+    marks = full | first | (gap > 0)
+    at = np.flatnonzero(marks)
+    follow = np.zeros(len(word), np.int64)
+    follow[at] = np.diff(np.r_[at, len(word)]) - full[at]
+    zero, bare = gap > 0, first & (gap == 0) & ~full
+    size = zero.astype(np.int64) + bare + 1
     end = np.cumsum(size)
-    out = np.zeros(int(end[-1]), np.uint64)
     begin = end - size
+    out = np.zeros(int(end[-1]), np.uint64)
 
     def marker(bit: int, runs: np.ndarray, literals: np.ndarray) -> np.ndarray:
         return np.uint64(bit) | (runs.astype(np.uint64) << np.uint64(1)) | (literals.astype(np.uint64) << np.uint64(33))
 
-    own = np.where(full, 0, run)
-    out[begin[zero]] = marker(0, gap[zero], own[zero])
-    out[(begin + zero)[ones]] = marker(1, run[ones], after[ones])
-    out[begin[bare]] = marker(0, np.zeros(int(bare.sum()), np.int64), run[bare])
-    out[(end - 1)[~full]] = value[~full]
+    out[begin[zero]] = marker(0, gap[zero], np.where(full, 0, follow)[zero])
+    out[begin[bare]] = marker(0, np.zeros(int(bare.sum()), np.int64), follow[bare])
+    out[(end - 1)[full]] = marker(1, spans.length[full], follow[full])
+    out[(end - 1)[~full]] = spans.value[~full]
     starts = np.flatnonzero(first)
-    edges = np.r_[begin[starts], len(out)]
+    edges = 8 * np.r_[begin[starts], len(out)]
     raw = out.tobytes()
-    bits = np.add.reduceat(np.bitwise_count(value).astype(np.int64), starts)
-    return owner[starts], [raw[8 * a : 8 * b] for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True)], bits
+    bits = np.add.reduceat(np.bitwise_count(spans.value).astype(np.int64) * spans.length, starts)
+    return owner[starts], [raw[a:b] for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True)], bits
+
+
+def decoded(bitmaps: Sequence[bytes], owners: np.ndarray | None = None) -> Spans:
+    """Spans of many bitmaps, each under its owner's number (rising; by default its place).
+
+    Where markers stand follows from the markers before them; all of them are found at once by jumps that
+    double in length.
+    """
+    sizes = np.array([len(b) >> 3 for b in bitmaps], np.int64)
+    raw = np.frombuffer(b"".join(bitmaps), "<u8")
+    n = len(raw)
+    if not n:
+        return EMPTY
+    base = np.cumsum(sizes) - sizes
+    literals = (raw >> np.uint64(33)).astype(np.int64)
+    jump = np.r_[np.minimum(np.arange(1, n + 1) + literals, n), n]
+    marked = np.zeros(n + 1, bool)
+    marked[base[sizes > 0]] = True
+    while True:
+        more = jump[np.flatnonzero(marked)]
+        if marked[more].all():
+            break
+        marked[more] = True
+        jump = jump[jump]
+    at = np.flatnonzero(marked[:n])
+    run, literals = (raw[at] >> np.uint64(1) & np.uint64(0xFFFFFFFF)).astype(np.int64), literals[at]
+    some = np.flatnonzero(sizes)
+    own = some[np.searchsorted(base[some], at, side="right") - 1]
+    passed = np.cumsum(run + literals) - run - literals
+    new = np.r_[True, own[1:] != own[:-1]]
+    passed -= np.repeat(passed[new], np.diff(np.r_[np.flatnonzero(new), len(own)]))
+    place = (own if owners is None else np.asarray(owners, np.int64)[own]) * ROOM + passed
+    ones = (raw[at] & np.uint64(1) == 1) & (run > 0)
+    step = np.arange(int(literals.sum())) - np.repeat(np.cumsum(literals) - literals, literals)
+    start = np.r_[place[ones], np.repeat(place + run, literals) + step]
+    order = np.argsort(start, kind="stable")
+    length = np.r_[run[ones], np.ones(len(step), np.int64)]
+    value = np.r_[np.full(int(ones.sum()), ONES), raw[np.repeat(at + 1, literals) + step]]
+    return Spans(start[order], length[order], value[order].astype(np.uint64))
+
+
+def one(spans: Spans) -> bytes:
+    """The single bitmap of spans that have one owner."""
+    found = coded(spans)[1]
+    return found[0] if found else b""
 
 
 def encode(positions: Sequence[int]) -> bytes:
     p = np.unique(np.asarray(positions, np.int64))
     if len(p) and p[0] < 0:
         raise ValueError("positions must not be negative")
-    coded = encode_words(*words_of(np.zeros(len(p), np.int64), p))[1]
-    return coded[0] if coded else b""
-
-
-def words(bitmap: bytes) -> Words:
-    """Number and value of each word that isn't zero; runs of ones are spelled out, runs of zeros are not."""
-    raw = np.frombuffer(bitmap, "<u8")
-    numbers, values, i, at = [], [], 0, 0
-    while i < len(raw):
-        m = int(raw[i])
-        bit, run, literals = m & 1, m >> 1 & 0xFFFFFFFF, m >> 33
-        if bit:
-            numbers.append(np.arange(at, at + run))
-            values.append(np.full(run, ONES))
-        at += run
-        if literals:
-            numbers.append(np.arange(at, at + literals))
-            values.append(raw[i + 1 : i + 1 + literals])
-        at, i = at + literals, i + 1 + literals
-    if not numbers:
-        return EMPTY
-    return np.concatenate(numbers), np.concatenate(values).astype(np.uint64)
-
-
-def from_words(w: Words) -> bytes:
-    keep = w[1] != 0
-    coded = encode_words(np.zeros(int(keep.sum()), np.int64), w[0][keep], w[1][keep])[1]
-    return coded[0] if coded else b""
-
-
-def or_words(many: Iterable[Words]) -> Words:
-    """Union of any number of bitmaps in one merge."""
-    many = list(many)
-    if len(many) < 2:
-        return many[0] if many else EMPTY
-    number, value = (np.concatenate(x) for x in zip(*many, strict=True))
-    return merge_words(np.zeros(len(number), np.int64), number, value)[1:]
-
-
-def _aligned(a: Words, b: Words) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    number = np.union1d(a[0], b[0])
-    x, y = np.zeros(len(number), np.uint64), np.zeros(len(number), np.uint64)
-    x[np.searchsorted(number, a[0])] = a[1]
-    y[np.searchsorted(number, b[0])] = b[1]
-    return number, x, y
-
-
-def andnot_words(a: Words, b: Words) -> Words:
-    at = np.searchsorted(b[0], a[0])
-    inside = at < len(b[0])
-    hit = np.zeros(len(a[0]), bool)
-    hit[inside] = b[0][at[inside]] == a[0][inside]
-    value = a[1].copy()
-    value[hit] &= ~b[1][at[hit]]
-    keep = value != 0
-    return a[0][keep], value[keep]
+    return one(spans_of(np.zeros(len(p), np.int64), p))
 
 
 def bit_or(a: bytes, b: bytes) -> bytes:
-    return from_words(or_words([words(a), words(b)]))
+    return or_many([a, b])
 
 
 def or_many(bitmaps: Iterable[bytes]) -> bytes:
-    return from_words(or_words(words(b) for b in bitmaps))
+    spans = decoded(list(bitmaps))
+    return one(union(spans.moved(-spans.owner() * ROOM)))
 
 
 def bit_and(a: bytes, b: bytes) -> bytes:
-    number, x, y = _aligned(words(a), words(b))
-    return from_words((number, x & y))
+    return one(combined(decoded([a]), decoded([b]), lambda x, y: x & y))
 
 
 def bit_xor(a: bytes, b: bytes) -> bytes:
-    number, x, y = _aligned(words(a), words(b))
-    return from_words((number, x ^ y))
+    return one(combined(decoded([a]), decoded([b]), lambda x, y: x ^ y))
 
 
 def andnot(a: bytes, b: bytes) -> bytes:
-    return from_words(andnot_words(words(a), words(b)))
+    return one(minus(decoded([a]), decoded([b])))
 
 
 def complement(bitmap: bytes, bits: int) -> bytes:
     """All positions below ``bits`` that aren't set."""
-    whole = np.full(-(-bits // 64), ONES)
-    if bits % 64:
-        whole[-1] = (np.uint64(1) << np.uint64(bits % 64)) - np.uint64(1)
-    return from_words(andnot_words((np.arange(len(whole)), whole), words(bitmap)))
+    words, rest = divmod(bits, 64)
+    start, length, value = [0] * (words > 0) + [words] * (rest > 0), [words] * (words > 0) + [1] * (rest > 0), [int(ONES)] * (words > 0) + [(1 << rest) - 1] * (rest > 0)
+    return one(minus(Spans(np.array(start, np.int64), np.array(length, np.int64), np.array(value, np.uint64)), decoded([bitmap])))
 
 
-def positions(bitmap: bytes) -> np.ndarray:
-    number, value = words(bitmap)
-    bits = np.unpackbits(value.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+def spelled(spans: Spans) -> tuple[np.ndarray, np.ndarray]:
+    """Owner and position of every bit."""
+    place = np.repeat(spans.start, spans.length) + np.arange(int(spans.length.sum())) - np.repeat(np.cumsum(spans.length) - spans.length, spans.length)
+    bits = np.unpackbits(np.repeat(spans.value, spans.length).astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
     row, bit = np.nonzero(bits)
-    return number[row] * 64 + bit
+    return place[row] >> 32, (place[row] & (ROOM - 1)) * 64 + bit
+
+
+def positions(bitmap: bytes) -> np.ndarray:
+    return spelled(decoded([bitmap]))[1]
+
+
+def cards(spans: Spans, owners: int) -> np.ndarray:
+    """Number of set bits of each of so many owners."""
+    return np.bincount(spans.owner(), np.bitwise_count(spans.value) * spans.length, owners).astype(np.int64)
 
 
 def card(bitmap: bytes) -> int:
-    """Number of set bits; runs count without being spelled out."""
-    raw, i, n = np.frombuffer(bitmap, "<u8"), 0, 0
-    while i < len(raw):
-        m = int(raw[i])
-        literals = m >> 33
-        n += 64 * (m >> 1 & 0xFFFFFFFF) * (m & 1) + int(np.bitwise_count(raw[i + 1 : i + 1 + literals]).sum())
-        i += 1 + literals
-    return n
+    return int(cards(decoded([bitmap]), 1)[0])
 
 
 def size_rule(position: Sequence[int]) -> int:
@@ -190,7 +252,8 @@ def size_rule(position: Sequence[int]) -> int:
     p = np.unique(np.asarray(position, np.int64))
     if not len(p):
         return 0
-    _, word, value = words_of(np.zeros(len(p), np.int64), p)
+    word, first = np.unique(p >> 6, return_index=True)
+    value = np.bitwise_or.reduceat(np.uint64(1) << (p & 63).astype(np.uint64), first)
     full = value == ONES
     before = np.r_[-1, word[:-1]]
     run_starts = full & ~(np.r_[False, full[:-1]] & (word == before + 1))

@@ -1,4 +1,4 @@
-"""Space-filling curves and the implicit hierarchy, as Spark columns that stay inside generated code.
+"""Space-filling curves and the implicit hierarchy, as Spark columns; all but the Hilbert keys stay inside generated code.
 
 A node is (level, prefix): level 0 is the whole space, level h one cell, and a node's parent is
 ``prefix >> 2``. Within a pair of bits x comes first, so children 0..3 are SW, NW, SE, NE.
@@ -6,8 +6,11 @@ A node is (level, prefix): level 0 is the whole space, level h one cell, and a n
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType
 
 _STEPS = ((16, 0x0000FFFF0000FFFF), (8, 0x00FF00FF00FF00FF), (4, 0x0F0F0F0F0F0F0F0F), (2, 0x3333333333333333), (1, 0x5555555555555555))
 
@@ -35,6 +38,16 @@ def z_key(px: Column | str, py: Column | str) -> Column:
     return F.shiftleft(_spread(_column(px)), 1).bitwiseOR(_spread(_column(py)))
 
 
+def z_key_of(axes: list[Column | str], h: int) -> Column:
+    """Z-order key of a cell of any number of axes, ``h`` bits each; a node at level l is the key shifted by (h - l) * axes."""
+    d = len(axes)
+    bits = [F.shiftleft(F.shiftright(_column(c).cast("long"), i).bitwiseAND(F.lit(1)), d * i + d - 1 - a) for a, c in enumerate(axes) for i in range(h)]
+    out = bits[0]
+    for b in bits[1:]:
+        out = out.bitwiseOR(b)
+    return out
+
+
 def z_cell(z: Column | str) -> tuple[Column, Column]:
     """The cell (x, y) of a Z key."""
     z = _column(z)
@@ -71,21 +84,26 @@ def node_label(level: int, prefix: Column | str, h: int) -> Column:
     return F.rpad(bits, 2 * h, "*")
 
 
-def hilbert_key(px: Column | str, py: Column | str, h: int) -> Column:
-    """Hilbert-curve key of a cell, one step per bit."""
-    x, y, d = _column(px).cast("long"), _column(py).cast("long"), F.lit(0).cast("long")
-    state = F.struct(x.alias("x"), y.alias("y"), d.alias("d"))
-    sides = F.array(*[F.lit(1 << s).cast("long") for s in range(h - 1, -1, -1)]) if h else F.array().cast("array<long>")
+def hilbert_numbers(x: np.ndarray, y: np.ndarray, bits: np.ndarray | int) -> np.ndarray:
+    """Hilbert keys of cells of grids with 2^bits cells an axis, all at once."""
+    x, y, bits = x.astype(np.int64), y.astype(np.int64), np.broadcast_to(np.asarray(bits, np.int64), x.shape)
+    d = np.zeros(len(x), np.int64)
+    for b in range(int(bits.max(initial=0)) - 1, -1, -1):
+        on = b < bits
+        rx, ry = x >> b & 1, y >> b & 1
+        d += np.where(on, (3 * rx ^ ry) << 2 * b, 0)
+        low = (1 << b) - 1
+        lx, ly = x & low, y & low
+        turn, flip = on & (ry == 0), on & (ry == 0) & (rx == 1)
+        fx, fy = np.where(flip, low - lx, lx), np.where(flip, low - ly, ly)
+        x, y = np.where(turn, fy, np.where(on, lx, x)), np.where(turn, fx, np.where(on, ly, y))
+    return d
 
-    def step(a: Column, s: Column) -> Column:
-        rx = (a["x"].bitwiseAND(s) > 0).cast("long")
-        ry = (a["y"].bitwiseAND(s) > 0).cast("long")
-        flip = (ry == 0) & (rx == 1)
-        fx, fy = F.when(flip, s - 1 - a["x"].bitwiseAND(s - 1)).otherwise(a["x"].bitwiseAND(s - 1)), F.when(flip, s - 1 - a["y"].bitwiseAND(s - 1)).otherwise(a["y"].bitwiseAND(s - 1))
-        turn = ry == 0
-        return F.struct(F.when(turn, fy).otherwise(fx).alias("x"), F.when(turn, fx).otherwise(fy).alias("y"), (a["d"] + s * s * (rx * 3).bitwiseXOR(ry)).alias("d"))
 
-    return F.aggregate(sides, state, step, lambda a: a["d"])
+def hilbert_key(px: Column | str, py: Column | str, bits: Column | str | int) -> Column:
+    """Hilbert-curve key of a cell; the curve turns by the bits before, so columns of a batch are worked on as arrays."""
+    keys = F.pandas_udf(lambda x, y, b: pd.Series(hilbert_numbers(x.to_numpy(), y.to_numpy(), b.to_numpy())), LongType())
+    return keys(_column(px).cast("long"), _column(py).cast("long"), F.lit(bits) if isinstance(bits, int) else _column(bits))
 
 
 def hilbert_of(x: int, y: int, h: int) -> int:

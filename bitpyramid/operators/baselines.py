@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable
+from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
@@ -36,8 +37,8 @@ def scan_count(queries: DataFrame, points: DataFrame) -> DataFrame:
 
 
 def _interval_count(queries: DataFrame, intervals: DataFrame, keyed: DataFrame, bucket_bits: int) -> DataFrame:
-    """Counts of keys in ``qid, lo, hi``: both sides meet by key bucket, then the ends are checked. Keys are counted before."""
-    per_key = keyed.groupBy("key").agg(F.count("*").alias("n")).withColumn("bucket", F.shiftright("key", bucket_bits))
+    """Counts of keys in ``qid, lo, hi``: both sides meet by key bucket, then the ends are checked. ``keyed`` has the number ``n`` of each key."""
+    per_key = keyed.withColumn("bucket", F.shiftright("key", bucket_bits))
     spread = intervals.withColumn("bucket", F.explode(F.sequence(F.shiftright("lo", bucket_bits), F.shiftright("hi", bucket_bits))))
     hit = spread.join(per_key, "bucket").where("key between lo and hi")
     return _all(queries, hit.groupBy("qid").agg(F.sum("n").alias("cnt")))
@@ -61,48 +62,89 @@ def _joined(spans: DataFrame) -> DataFrame:
 
 def zrange_count(queries: DataFrame, points: DataFrame, h: int) -> DataFrame:
     """Z keys without bitmaps: counts of keys inside each query's runs."""
-    return _interval_count(queries, z_ranges(queries, h), points.select(F.col("z").alias("key")), max(0, 2 * h - 8))
+    return _interval_count(queries, z_ranges(queries, h), points.groupBy(F.col("z").alias("key")).agg(F.count("*").alias("n")), max(0, 2 * h - 8))
 
 
 def hilbert_ranges(queries: DataFrame, h: int) -> DataFrame:
-    """``qid, lo, hi``: runs of Hilbert keys. A quadrant is one run of the curve: it starts at the least key of its corners' cells' prefix."""
+    """``qid, lo, hi``: runs of Hilbert keys. A quadrant is one run of the curve, which the key of its place among the nodes of its level names."""
     parts = quadrants(queries.where("x0 <= x1 and y0 <= y1"), h)
     x, y = z_cell("prefix")
-    own = [F.when(F.col("level") == level, hilbert_key(x, y, level) * (1 << 2 * (h - level))) for level in range(h + 1)]
-    width = [F.when(F.col("level") == level, F.lit((1 << 2 * (h - level)) - 1)) for level in range(h + 1)]
-    return _joined(parts.select("qid", F.coalesce(*own).alias("lo"), (F.coalesce(*own) + F.coalesce(*width)).alias("hi")))
+    keyed = parts.select("qid", "level", hilbert_key(x, y, "level").alias("own"))
+    width = F.call_function("shiftleft", F.lit(1).cast("long"), ((F.lit(h) - F.col("level")) * 2).cast("int"))
+    return _joined(keyed.select("qid", (F.col("own") * width).alias("lo"), (F.col("own") * width + width - 1).alias("hi")))
+
+
+def hilbert_index(points: DataFrame, h: int) -> DataFrame:
+    """``key, n``: Hilbert keys in key order with their numbers of points, as a B-tree's leaves hold them; files have narrow key ranges."""
+    per_key = points.groupBy("px", "py").agg(F.count("*").alias("n")).select(hilbert_key("px", "py", h).alias("key"), "n")
+    return written(per_key.repartitionByRange("key").sortWithinPartitions("key"), "hilbert")
 
 
 def hilbert_btree_count(queries: DataFrame, points: DataFrame, h: int) -> DataFrame:
-    """Hilbert keys in key order, as a B-tree holds them; queries become runs of keys."""
-    return _interval_count(queries, hilbert_ranges(queries, h), points.select(hilbert_key("px", "py", h).alias("key")), max(0, 2 * h - 8))
+    """Queries become runs of keys of a ``hilbert_index``, which is built here from points."""
+    return _interval_count(queries, hilbert_ranges(queries, h), points if "key" in points.columns else hilbert_index(points, h), max(0, 2 * h - 8))
 
 
 def prefix_index(points: DataFrame, h: int) -> DataFrame:
     """``token, n``: how many points lie under each quadtree path, all levels; an inverted index of path strings."""
     per_cell = points.groupBy("z").agg(F.count("*").alias("n")).withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(h))))
     token = F.coalesce(*[F.when(F.col("level") == level, node_label(level, F.shiftright("z", 2 * (h - level)), h)) for level in range(h + 1)])
-    return per_cell.select(token.alias("token"), "n").groupBy("token").agg(F.sum("n").alias("n"))
+    return written(per_cell.select(token.alias("token"), "n").groupBy("token").agg(F.sum("n").alias("n")).repartitionByRange("token").sortWithinPartitions("token"), "paths")
 
 
 def prefix_count(queries: DataFrame, points: DataFrame, h: int) -> DataFrame:
-    """The fewest path tokens that make up each rectangle, looked up in the inverted index."""
+    """The fewest path tokens that make up each rectangle, looked up in the inverted index, which is built here from points."""
     parts = quadrants(queries.where("x0 <= x1 and y0 <= y1"), h)
     token = F.coalesce(*[F.when(F.col("level") == level, node_label(level, "prefix", h)) for level in range(h + 1)])
-    hit = parts.select("qid", token.alias("token")).join(prefix_index(points, h), "token")
+    hit = parts.select("qid", token.alias("token")).join(points if "token" in points.columns else prefix_index(points, h), "token")
     return _all(queries, hit.groupBy("qid").agg(F.sum("n").alias("cnt")))
 
 
-def paged_count(queries: DataFrame, paged: DataFrame) -> DataFrame:
-    """Counts from points with a ``page``: pages wholly inside count as they are, pages across the border are looked into."""
-    paged = written(paged.select("page", "px", "py"), "pages")
-    boxes = paged.groupBy("page").agg(F.min("px").alias("a0"), F.max("px").alias("a1"), F.min("py").alias("b0"), F.max("py").alias("b1"), F.count("*").alias("n"))
-    met = boxes.join(_small(queries), (F.col("a0") <= F.col("x1")) & (F.col("a1") >= F.col("x0")) & (F.col("b0") <= F.col("y1")) & (F.col("b1") >= F.col("y0")))
+#: Children of a node above the leaf pages.
+FANOUT = 64
+
+
+@dataclass
+class PageTree:
+    """Leaf pages of points, and the boxes of all nodes: level 0 are the pages, each level above has a ``FANOUT``-th as many."""
+
+    pages: DataFrame
+    nodes: DataFrame
+    height: int
+
+
+def page_tree(paged: DataFrame) -> PageTree:
+    """The tree over points with a ``page``; pages next to each other in number share a parent."""
+    pages = written(paged.select("page", "px", "py"), "pages")
+    boxes = pages.groupBy("page").agg(F.min("px").alias("a0"), F.max("px").alias("a1"), F.min("py").alias("b0"), F.max("py").alias("b1"), F.count("*").alias("n"))
+    leaves = numbered(boxes, "page")
+    height, many = 0, leaves.count()
+    while many > FANOUT:
+        height, many = height + 1, -(-many // FANOUT)
+    at = leaves.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(height))))
+    at = at.withColumn("node", F.floor(F.col("number") / F.pow(F.lit(float(FANOUT)), F.col("level"))).cast("long"))
+    nodes = at.groupBy("level", "node").agg(F.min("a0").alias("a0"), F.max("a1").alias("a1"), F.min("b0").alias("b0"), F.max("b1").alias("b1"), F.sum("n").alias("n"), F.min("page").alias("page"))
+    return PageTree(pages, written(nodes.withColumn("parent", F.floor(F.col("node") / FANOUT).cast("long")), "tree"), height)
+
+
+def paged_count(queries: DataFrame, index: PageTree | DataFrame) -> DataFrame:
+    """Counts by descent: the few nodes of the top level meet all queries, children meet those that cross their parent; nodes wholly inside count as they are."""
+    tree = index if isinstance(index, PageTree) else page_tree(index)
+    meets = (F.col("a0") <= F.col("x1")) & (F.col("a1") >= F.col("x0")) & (F.col("b0") <= F.col("y1")) & (F.col("b1") >= F.col("y0"))
     inside = (F.col("a0") >= F.col("x0")) & (F.col("a1") <= F.col("x1")) & (F.col("b0") >= F.col("y0")) & (F.col("b1") <= F.col("y1"))
-    met = met.withColumn("inside", inside)
-    whole = met.where("inside").select("qid", "n")
-    part = met.where("not inside").join(paged, "page").where("px between x0 and x1 and py between y0 and y1").groupBy("qid").agg(F.count("*").alias("n"))
-    return _all(queries, whole.unionByName(part).groupBy("qid").agg(F.sum("n").alias("cnt")))
+    corners = ["qid", "x0", "y0", "x1", "y1"]
+    top = F.broadcast(tree.nodes.where(F.col("level") == tree.height))  # FANOUT nodes at most
+    met, whole = queries.select(*corners).join(top, meets), []
+    for level in range(tree.height, -1, -1):
+        whole.append(met.where(inside).select("qid", "n"))
+        open_ = met.where(~inside)
+        if level:
+            children = tree.nodes.where(F.col("level") == level - 1)
+            met = open_.select(*corners, F.col("node").alias("parent")).join(children, "parent").where(meets)
+    part = open_.select(*corners, "page").join(tree.pages, "page").where("px between x0 and x1 and py between y0 and y1").groupBy("qid").agg(F.count("*").alias("n"))
+    for w in whole:
+        part = part.unionByName(w)
+    return _all(queries, part.groupBy("qid").agg(F.sum("n").alias("cnt")))
 
 
 def page_stats(paged: DataFrame) -> DataFrame:
@@ -113,7 +155,7 @@ def page_stats(paged: DataFrame) -> DataFrame:
 
 def hilbert_pages(points: DataFrame, h: int, page_rows: int = 256, fill: float = 0.99) -> DataFrame:
     """A packed Hilbert R-tree's leaves: points in Hilbert order, cut into pages filled so far."""
-    ranked = numbered(points.select("px", "py").withColumn("hk", hilbert_key("px", "py", h)), "hk")
+    ranked = numbered(points.select("px", "py").withColumn("hk", hilbert_key("px", "py", h)).withColumn("tie", F.xxhash64("px", "py", F.monotonically_increasing_id())), "hk", "tie")
     return ranked.select("px", "py", F.floor(F.col("number") / max(1, int(page_rows * fill))).cast("long").alias("page"))
 
 

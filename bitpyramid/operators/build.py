@@ -12,11 +12,14 @@ from pyspark.sql import functions as F
 
 from bitpyramid.functions import codec
 from bitpyramid.functions.curve import z_key
+from bitpyramid.plans.hierarchy import Hierarchy
 from bitpyramid.sources.tables import cells, numbered, point_set, written
 
 NODE = "level int, prefix long, seg int, card long, size_bytes int, bitmap binary"
 #: Levels from this one down are built inside one task each; the few nodes above are merged from them.
 SPLIT_LEVEL = 3
+#: Nodes that the driver holds as arrays, for planning in one pass; beyond them plans are made by joins.
+NODES_ON_DRIVER = 2_000_000
 
 
 def assign_ordinals(points: DataFrame, key: tuple[str, ...], order: str = "arrival", seg_bits: int = 22) -> DataFrame:
@@ -39,46 +42,54 @@ def _rows(level: int, seg: int, prefix: np.ndarray, bitmaps: list[bytes], cards:
     )
 
 
+def _levels(prefix: np.ndarray, spans: codec.Spans, level: int, top: int, seg: int) -> list[pa.RecordBatch]:
+    """Rows of all levels from ``level`` up to ``top``: each level is the union of the one below. ``prefix`` names the spans' owners."""
+    out = []
+    while True:
+        owner, bitmaps, cards = codec.coded(spans)
+        out.append(_rows(level, seg, prefix[owner], bitmaps, cards))
+        if level == top:
+            return out
+        up, parent = np.unique(prefix >> 2, return_inverse=True)
+        own = spans.owner()
+        spans = codec.union(spans.moved((parent[own] - own) * codec.ROOM))
+        prefix, level = up, level - 1
+
+
 def _subtree(h: int, top: int):
-    """Leaf bitmaps of one subtree, then each level above as the union of its children's words, up to ``top``."""
+    """Leaf bitmaps of one subtree, then each level above as the union of its children, up to ``top``."""
 
     def run(table: pa.Table) -> pa.Table:
-        z, position, seg = (table.column(c).to_numpy() for c in ("z", "ord", "seg"))
+        z, position = (table.column(c).to_numpy().astype(np.int64) for c in ("z", "ord"))
         at = np.lexsort((position, z))
-        owner, word, value = codec.words_of(z[at].astype(np.int64), position[at].astype(np.int64))
-        out = []
-        for level in range(h, top - 1, -1):
-            out.append(_rows(level, int(seg[0]), *codec.encode_words(owner, word, value)))
-            owner, word, value = codec.merge_words(owner >> 2, word, value)
-        return pa.Table.from_batches(out)
+        prefix, owner = np.unique(z[at], return_inverse=True)
+        return pa.Table.from_batches(_levels(prefix, codec.spans_of(owner, position[at]), h, top, table.column("seg")[0].as_py()))
 
     return run
 
 
-def _union(table: pa.Table) -> pa.Table:
-    """One parent from its children's bitmaps."""
-    number, value = codec.or_words(codec.words(b) for b in table.column("bitmap").to_pylist())
-    _, bitmap, cards = codec.encode_words(np.zeros(len(number), np.int64), number, value)
-    return pa.Table.from_batches([_rows(table.column("up")[0].as_py(), table.column("seg")[0].as_py(), np.array([table.column("parent")[0].as_py()]), bitmap, cards)])
+def _above(split: int):
+    """The levels above the subtrees' roots, of one segment."""
 
+    def run(table: pa.Table) -> pa.Table:
+        prefix = table.column("prefix").to_numpy()
+        at = np.argsort(prefix)
+        bitmaps = table.column("bitmap").to_pylist()
+        rows = _levels(prefix[at], codec.decoded([bitmaps[i] for i in at.tolist()]), split, 0, table.column("seg")[0].as_py())
+        return pa.Table.from_batches(rows[1:])
 
-def merge_level(children: DataFrame) -> DataFrame:
-    """The level above: each parent is the compressed union of its children."""
-    up = children.select((F.col("level") - 1).alias("up"), F.shiftright("prefix", 2).alias("parent"), "seg", "bitmap")
-    return up.groupBy("up", "parent", "seg").applyInArrow(_union, NODE)
+    return run
 
 
 def build_nodes(points: DataFrame, h: int, split: int = SPLIT_LEVEL) -> DataFrame:
-    """Bitmaps of all non-empty nodes from ``z, seg, ord``: one shuffle by subtree, then a few small ones above."""
+    """Bitmaps of all non-empty nodes from ``z, seg, ord``: one shuffle by subtree, then one task a segment for the few nodes above."""
     split = min(split, h)
     subtree = points.select("z", "seg", "ord").withColumn("top", F.shiftright("z", 2 * (h - split)))
-    low = subtree.groupBy("seg", "top").applyInArrow(lambda t: _subtree(h, split)(t), NODE)
-    low = written(low, "nodes")
-    out, level = low, low.where(F.col("level") == split)
-    for _ in range(split):
-        level = written(merge_level(level), "nodes")
-        out = out.unionByName(level)
-    return out
+    low = written(subtree.groupBy("seg", "top").applyInArrow(lambda t: _subtree(h, split)(t), NODE), "nodes")
+    if not split:
+        return low
+    roots = low.where(F.col("level") == split).select("prefix", "seg", "bitmap")
+    return low.unionByName(written(roots.groupBy("seg").applyInArrow(lambda t: _above(split)(t), NODE), "nodes"))
 
 
 def build_level_direct(points: DataFrame, h: int, level: int) -> DataFrame:
@@ -86,13 +97,13 @@ def build_level_direct(points: DataFrame, h: int, level: int) -> DataFrame:
 
     def run(table: pa.Table) -> pa.Table:
         p = np.unique(table.column("ord").to_numpy())
-        _, bitmap, cards = codec.encode_words(*codec.words_of(np.zeros(len(p), np.int64), p.astype(np.int64)))
+        _, bitmap, cards = codec.coded(codec.spans_of(np.zeros(len(p), np.int64), p.astype(np.int64)))
         return pa.Table.from_batches([_rows(level, table.column("seg")[0].as_py(), np.array([table.column("prefix")[0].as_py()]), bitmap, cards)])
 
     return points.select(F.shiftright("z", 2 * (h - level)).alias("prefix"), "seg", "ord").groupBy("prefix", "seg").applyInArrow(run, NODE)
 
 
-def pack_blocks(nodes: DataFrame, target: int, scope: str = "level", h: int | None = None, range_level: int = 4) -> DataFrame:
+def pack_blocks(nodes: DataFrame, target: int, scope: str = "range", h: int | None = None, range_level: int = SPLIT_LEVEL) -> DataFrame:
     """``level, prefix, seg, block_id`` from ``level, prefix, seg, size_bytes``: bitmaps of a level share blocks of at least ``target`` bytes.
 
     In Z order, a bitmap of at least the target is a block alone; smaller ones fill the open block, which
@@ -141,7 +152,12 @@ class Pyramid:
     nodes: DataFrame
     catalog: DataFrame
     blocks: DataFrame
+    #: The stored form: blocks of bitmaps, each with the piece (subtree at level ``split``) that it belongs to.
+    payload: DataFrame | None = None
+    split: int = 0
     summed: DataFrame | None = None
+    arrays: Hierarchy | None = None
+    charges: dict | None = None
 
     def sizes(self) -> DataFrame:
         """``level, prefix, size, leaf_sum, card``, over all segments; written at first use."""
@@ -150,15 +166,51 @@ class Pyramid:
             self.summed = written(per_node, "sizes")
         return self.summed
 
+    def hierarchy(self) -> Hierarchy | None:
+        """The nodes as arrays on the driver, read once; None if there are more than it may hold."""
+        if self.arrays is None:
+            if self.sizes().count() > NODES_ON_DRIVER:
+                return None
+            got = self.sizes().select("level", "prefix", "size", "leaf_sum").toArrow()
+            self.arrays = Hierarchy(self.h, *(got.column(n).to_numpy() for n in ("level", "prefix", "size", "leaf_sum")))
+        return self.arrays
+
+    def charged(self) -> dict[tuple[int, int], tuple[int, int]]:
+        """For each internal node its block and the block's bytes, read once; only where there is a ``hierarchy``."""
+        if self.charges is None:
+            from bitpyramid.plans.planner import block_sizes
+
+            got = block_sizes(self).where(F.col("level") < self.h).toArrow()
+            level, prefix, block, size = (got.column(n).to_pylist() for n in ("level", "prefix", "block", "bytes"))
+            self.charges = dict(zip(zip(level, prefix, strict=True), zip(block, size, strict=True), strict=True))
+        return self.charges
+
 
-def build(points: DataFrame, h: int, *, order: str = "z", target: int = 1024, seg_bits: int = 22, key: tuple[str, ...], pack: str = "level") -> Pyramid:
-    """The whole index of points with ``px, py`` (or ``z``): ordinals, nodes of all levels, catalog and blocks, as written tables."""
+def build(points: DataFrame, h: int, *, order: str = "z", target: int = 1024, seg_bits: int = 22, key: tuple[str, ...], split: int = SPLIT_LEVEL) -> Pyramid:
+    """The whole index of points with ``px, py`` (or ``z``): ordinals, nodes of all levels, catalog and blocks, as written tables.
+
+    Blocks are packed within subtrees at level ``split``, so that each belongs to one of them.
+    """
+    split = min(split, h)
     placed = points if "z" in points.columns else points.withColumn("z", z_key("px", "py"))
     placed = written(assign_ordinals(placed, key, order, seg_bits), "points")
-    nodes = build_nodes(placed, h)
+    nodes = build_nodes(placed, h, split)
     known = written(catalog(nodes, h), "catalog")
-    blocks = written(pack_blocks(known, target, pack), "blocks")
-    return Pyramid(h, order, target, placed, nodes, known, blocks)
+    return packed(Pyramid(h, order, target, placed, nodes, known, known, split=split), target)
+
+
+def packed(p: Pyramid, target: int) -> Pyramid:
+    """The same index with blocks of another size."""
+    blocks = written(pack_blocks(p.catalog, target, "range", range_level=p.split), "blocks")
+    made = Pyramid(p.h, p.order, target, p.points, p.nodes, p.catalog, blocks, split=p.split, summed=p.summed, arrays=p.arrays)
+    made.payload = written(payload_blocks(made).withColumn("piece", piece_of("level", F.call_function("shiftright", F.col("z_lo"), ((F.lit(p.h) - F.col("level")) * 2).cast("int")), p.split)), "payload")
+    return made
+
+
+def piece_of(level: str, prefix, split: int):  # noqa: ANN001, ANN201
+    """The subtree at level ``split`` that a node is in; -1 above."""
+    own = F.call_function("shiftright", prefix, F.greatest(F.lit(0), (F.col(level) - split) * 2).cast("int"))
+    return F.when(F.col(level) >= split, own).otherwise(F.lit(-1)).cast("long")
 
 
 _BUILT: dict[tuple, Pyramid] = {}

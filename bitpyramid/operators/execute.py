@@ -2,91 +2,223 @@
 
 from __future__ import annotations
 
+import time
 from collections import OrderedDict
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from bitpyramid.functions import codec
-from bitpyramid.operators.build import Pyramid
+from bitpyramid.operators.build import Pyramid, piece_of
 from bitpyramid.plans.planner import plan
 
 RESULT = "qid long, seg int, bitmap binary"
-#: Accumulators of a task that are kept before they are handed on as partial results.
-KEPT_BYTES = 64 << 20
+#: Bytes of blocks that a task keeps decoded, and operands that it folds at once.
+BUFFER, ROWS_AT_ONCE = 64 << 20, 200_000
 
 
-def operands(rows: DataFrame, p: Pyramid) -> DataFrame:
-    """Plan rows with the bitmaps that they name, a row per segment."""
-    return rows.join(p.nodes.select("level", "prefix", "seg", "bitmap"), ["level", "prefix"])
+class BlockBuffer:
+    """Least-recently-used blocks within so many bytes; a block larger than the buffer is read and not kept."""
 
+    def __init__(self, capacity: int):
+        self.capacity, self.held, self.used = capacity, OrderedDict(), 0
+        self.misses = self.miss_bytes = 0
+
+    def read(self, block: object, size: int) -> bool:
+        """Whether the block was there; if not it counts as read and may push others out."""
+        if block in self.held:
+            self.held.move_to_end(block)
+            return True
+        self.misses += 1
+        self.miss_bytes += size
+        if size <= self.capacity:
+            self.held[block] = size
+            self.used += size
+            while self.used > self.capacity:
+                self.used -= self.held.popitem(last=False)[1]
+        return False
 
-def fold(ops: Iterable[str], bitmaps: Iterable[bytes], way: str = "kway") -> codec.Words:
-    """Union of base and or operands, without the andnot ones: regions of a cut are disjoint, so order doesn't matter.
 
-    ``pairwise`` joins operand after operand to a growing result; ``kway`` merges all at once.
+class Blocks:
+    """The blocks that a task was given, still compressed, and a buffer of those that it has read."""
+
+    def __init__(self, rows: list[dict], capacity: int):
+        self.rows, self.buffer, self.open = rows, BlockBuffer(capacity), {}
+        self.read_seconds = 0.0
+        count = np.array([len(r["dir"]) for r in rows], np.int64)
+        self.first = np.cumsum(count) - count
+        self.block = np.repeat(np.arange(len(rows)), count)
+        prefix = np.array([d["prefix"] for r in rows for d in r["dir"]], np.int64)
+        level, seg = (np.repeat(np.array([r[n] for r in rows], np.int64), count) for n in ("level", "seg"))
+        self.seg = seg
+        self.order = np.lexsort((seg, prefix, level))
+        self.key = np.stack([level, prefix])[:, self.order]
+
+    def find(self, level: np.ndarray, prefix: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """For each node its bitmaps, one a segment: which node, and the bitmap's number."""
+        lo, hi = np.zeros(len(prefix), np.int64), np.zeros(len(prefix), np.int64)
+        for k in np.unique(level).tolist():
+            begin, end = np.searchsorted(self.key[0], k), np.searchsorted(self.key[0], k, side="right")
+            own, here = self.key[1, begin:end], level == k
+            lo[here], hi[here] = begin + np.searchsorted(own, prefix[here]), begin + np.searchsorted(own, prefix[here], side="right")
+        row = np.repeat(np.arange(len(prefix)), hi - lo)
+        at = np.repeat(lo, hi - lo) + np.arange(len(row)) - np.repeat(np.cumsum(hi - lo) - (hi - lo), hi - lo)
+        return row, self.order[at]
+
+    def get(self, block: int) -> tuple[codec.Spans, np.ndarray]:
+        """A block's spans and where each bitmap's begin; read anew if the buffer has lost it."""
+        row = self.rows[block]
+        if not self.buffer.read(block, row["block_bytes"]) or block not in self.open:
+            began = time.perf_counter()
+            payload, dir_ = row["payload"], row["dir"]
+            spans = codec.decoded([payload[d["off"] : d["off"] + d["len"]] for d in dir_])
+            self.open[block] = spans, np.searchsorted(spans.start, np.arange(len(dir_) + 1) * codec.ROOM)
+            for lost in [b for b in self.open if b not in self.buffer.held and b != block]:
+                del self.open[lost]
+            self.read_seconds += time.perf_counter() - began
+        return self.open[block]
+
+    def spans(self, number: np.ndarray, owner: np.ndarray) -> codec.Spans:
+        """Spans of bitmaps, each under its owner, blocks in the order in which they are first asked for."""
+        if not len(number):
+            return codec.EMPTY
+        block = self.block[number]
+        parts = []
+        by = np.argsort(block, kind="stable")
+        starts = np.flatnonzero(np.r_[True, block[by][1:] != block[by][:-1]])
+        groups = sorted(zip(starts.tolist(), [*starts[1:].tolist(), len(by)], strict=True), key=lambda g: by[g[0]])
+        for s, e in groups:
+            rows = by[s:e]
+            held, begin = self.get(int(block[rows[0]]))
+            slot = number[rows] - self.first[block[rows[0]]]
+            n = begin[slot + 1] - begin[slot]
+            at = np.repeat(begin[slot], n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
+            parts.append(codec.Spans(held.start[at] + np.repeat((owner[rows] - slot) * codec.ROOM, n), held.length[at], held.value[at]))
+        return codec.concatenated(parts)
+
+
+def _batches_of(node: np.ndarray, block: np.ndarray, bytes_of: np.ndarray, capacity: int, rows_at_once: int) -> Iterator[slice]:
+    """Rows of whole cut nodes while their blocks fit into the buffer; a node with more blocks than that is split by rows."""
+    starts = [*np.flatnonzero(np.r_[True, node[1:] != node[:-1]]).tolist(), len(node)] if len(node) else [0]
+    at, held, used = 0, set(), 0
+    for s, e in zip(starts[:-1], starts[1:], strict=True):
+        own = np.unique(block[s:e]).tolist()
+        more = sum(int(bytes_of[b]) for b in own if b not in held)
+        if s > at and (used + more > capacity or e - at > rows_at_once):
+            yield slice(at, s)
+            at, held, used = s, set(), 0
+            more = int(bytes_of[own].sum())
+        if more > capacity and s == at:  # the working set doesn't fit: by runs of one block
+            runs = [*(s + np.flatnonzero(np.r_[True, block[s + 1 : e] != block[s : e - 1]])).tolist(), e]
+            yield from (slice(a, b) for a, b in zip(runs[:-1], runs[1:], strict=True))
+            at, held, used = e, set(), 0
+            continue
+        held.update(own)
+        used += more
+    if at < len(node):
+        yield slice(at, len(node))
+
+
+def _folded(rows: pa.Table, blocks: pa.Table, capacity: int, by_query: bool) -> tuple[list[tuple], Blocks, float]:
+    """Fold a piece's operands: for each batch its accumulators (qid, seg), what they gain, and what is still to be taken from elsewhere."""
+    c = {n: rows.column(n).to_numpy() for n in ("qid", "first", "cut_level", "op", "level", "prefix")}
+    order = np.lexsort((c["prefix"], c["op"], c["cut_level"], c["first"], c["qid"]) if by_query else (c["prefix"], c["op"], c["qid"], c["cut_level"], c["first"]))
+    c = {n: v[order] for n, v in c.items()}
+    held = Blocks(blocks.to_pylist(), capacity)
+    out, spent = [], 0.0
+    row, number = held.find(c["level"], c["prefix"])
+    qid, op, seg = c["qid"][row], c["op"][row], held.seg[number]
+    node = qid if by_query else np.cumsum(np.r_[0, (np.diff(c["first"]) != 0) | (np.diff(c["cut_level"]) != 0)])[row] if len(row) else row
+    sizes = np.array([r["block_bytes"] for r in held.rows], np.int64)
+    for part in _batches_of(node, held.block[number], sizes, capacity, ROWS_AT_ONCE):
+        queries, query = np.unique(qid[part], return_inverse=True)
+        segments = int(seg[part].max(initial=0)) + 1
+        pairs, owner = np.unique(query * segments + seg[part], return_inverse=True)
+        keys = np.stack([queries[pairs // segments], pairs % segments])
+        less = op[part] == 2
+        plus = held.spans(number[part][~less], owner[~less])
+        away = held.spans(number[part][less], owner[less])
+        began = time.perf_counter()
+        plus, away = codec.union(plus), codec.union(away)
+        out.append((keys, codec.minus(plus, away), codec.minus(away, plus)))
+        spent += time.perf_counter() - began
+    return out, held, spent
+
+
+def pieced(rows: DataFrame, p: Pyramid) -> DataFrame:
+    """Plan rows with ``piece``, the subtree that holds the operand (-1 above all subtrees), and the first leaf of their cut node."""
+    shift = F.greatest(F.lit(0), (F.lit(p.h) - F.col("cut_level")) * 2).cast("int")
+    first = F.when(F.col("cut_level") >= 0, F.call_function("shiftleft", F.col("cut_prefix"), shift)).otherwise(F.col("prefix"))
+    op = F.when(F.col("op") == "andnot", 2).when(F.col("op") == "base", 1).otherwise(0)
+    return rows.select("qid", first.alias("first"), F.coalesce("cut_level", F.lit(-1)).alias("cut_level"), op.alias("op"), "level", "prefix", piece_of("level", F.col("prefix"), p.split).alias("piece"))
+
+
+def _on_blocks(rows: DataFrame, p: Pyramid, make: Callable, schema: str) -> DataFrame:
+    """Plan rows meet the stored blocks of their piece; each block travels once, however many queries use it."""
+    asked = pieced(rows, p)
+    wanted = asked.select("piece", "level").distinct()
+    blocks = p.payload.join(wanted, ["piece", "level"], "left_semi").select("piece", "level", "seg", "block_bytes", "dir", "payload")
+    return asked.groupBy("piece").cogroup(blocks.groupBy("piece")).applyInArrow(make, schema)
+
+
+COUNTED = "qid long, cnt long, reads long, read_bytes long, read_s double, op_s double"
+
+
+def run_counts(rows: DataFrame, p: Pyramid, buffer: int = BUFFER) -> DataFrame:
+    """``qid, cnt, reads, read_bytes, read_s, op_s`` per piece and query; add up ``cnt``.
+
+    Incremental: a task takes its cut nodes in Z order, reads the blocks of a node's operands through a
+    least-recently-used buffer of ``buffer`` bytes, and counts what each query gains. Regions of a cut are
+    disjoint, so gains add up, and leaves to be taken from a node above the piece count as losses.
     """
-    plus, minus = [], []
-    for op, b in zip(ops, bitmaps, strict=True):
-        (minus if op == "andnot" else plus).append(codec.words(b))
-    if way == "pairwise":
-        total = codec.EMPTY
-        for w in plus:
-            total = codec.or_words([total, w])
-        for w in minus:
-            total = codec.andnot_words(total, w)
-        return total
-    return codec.andnot_words(codec.or_words(plus), codec.or_words(minus))
-
-
-def run_buffered(rows: DataFrame, p: Pyramid, way: str = "kway") -> DataFrame:
-    """``qid, seg, bitmap``: every operand is read once and each query folded by itself."""
 
-    def run(table: pa.Table) -> pa.Table:
-        got = codec.from_words(fold(table.column("op").to_pylist(), table.column("bitmap").to_pylist(), way))
-        return pa.table({"qid": table.column("qid")[:1].cast(pa.int64()), "seg": table.column("seg")[:1].cast(pa.int32()), "bitmap": pa.array([got], pa.binary())})
-
-    return operands(rows, p).groupBy("qid", "seg").applyInArrow(run, RESULT)
-
-
-def _partials(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Fold rows that come cut node by cut node into one accumulator per query and segment; hand on when full."""
-    kept: dict[tuple[int, int], list[list[codec.Words]]] = {}
-    size = 0
-
-    def out() -> pa.RecordBatch:
-        rows = [(q, s, codec.from_words(codec.andnot_words(codec.or_words(plus), codec.or_words(minus)))) for (q, s), (plus, minus) in kept.items()]
-        return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.int64(), pa.int32(), pa.binary()))], names=["qid", "seg", "bitmap"])
-
-    last = None
-    for batch in batches:
-        c = {n: batch.column(n).to_pylist() for n in ("qid", "seg", "op", "bitmap", "first", "cut_level")}
-        for q, s, op, bitmap, *node in zip(*c.values(), strict=True):
-            if size > KEPT_BYTES and node != last:  # a node's rows stay together: what it takes away is its own
-                yield out()
-                kept, size = {}, 0
-            last = node
-            w = codec.words(bitmap)
-            kept.setdefault((q, s), [[], []])[op == "andnot"].append(w)
-            size += 16 * len(w[0])
-    if kept:
-        yield out()
-
-
-def run_incremental(rows: DataFrame, p: Pyramid) -> DataFrame:
-    """``qid, seg, bitmap``: tasks take cut nodes in Z order and keep only accumulators; partial results are then merged."""
-    first = F.coalesce(F.call_function("shiftleft", F.col("cut_prefix"), ((F.lit(p.h) - F.col("cut_level")) * 2).cast("int")), F.col("prefix"))
-    held = operands(rows, p).withColumn("first", first).withColumn("cut_level", F.coalesce("cut_level", F.lit(-1)))
-    held = held.repartitionByRange("first", "cut_level").sortWithinPartitions("first", "cut_level", "qid", "prefix")
-    partial = held.select("qid", "seg", "op", "bitmap", "first", "cut_level").mapInArrow(_partials, RESULT)
+    def work(own: pa.Table, blocks: pa.Table) -> pa.Table:
+        parts, held, spent = _folded(own, blocks, buffer, False)
+        qids, gains = [], []
+        for keys, plus, away in parts:
+            n = keys.shape[1]
+            qids.append(keys[0])
+            gains.append(codec.cards(plus, n) - codec.cards(away, n))
+        qid, at = np.unique(np.concatenate([*qids, np.empty(0, np.int64)]), return_inverse=True)
+        gain = np.bincount(at, np.concatenate([*gains, np.empty(0, np.int64)]), len(qid)).astype(np.int64)
+        once = np.arange(len(qid)) == 0
+        return pa.table({"qid": qid, "cnt": gain, "reads": once * held.buffer.misses, "read_bytes": once * held.buffer.miss_bytes, "read_s": once * held.read_seconds, "op_s": once * spent})
+
+    return _on_blocks(rows, p, lambda a, b: work(a, b), COUNTED)
+
+
+def _bitmaps(rows: DataFrame, p: Pyramid, buffer: int, by_query: bool) -> DataFrame:
+    schema = "qid long, seg int, away boolean, bitmap binary"
+
+    def work(own: pa.Table, blocks: pa.Table) -> pa.Table:
+        out: dict[str, list] = {n: [] for n in ("qid", "seg", "away", "bitmap")}
+        for keys, *both in _folded(own, blocks, buffer, by_query)[0]:
+            for away, spans in zip((False, True), both, strict=True):
+                owner, bitmaps, _ = codec.coded(spans)
+                for n, v in zip(out, (keys[0, owner].tolist(), keys[1, owner].tolist(), [away] * len(owner), bitmaps), strict=True):
+                    out[n] += v
+        return pa.table({n: pa.array(v, t) for (n, v), t in zip(out.items(), (pa.int64(), pa.int32(), pa.bool_(), pa.binary()), strict=True)})
 
     def merge(table: pa.Table) -> pa.Table:
-        return pa.table({"qid": table.column("qid")[:1].cast(pa.int64()), "seg": table.column("seg")[:1].cast(pa.int32()), "bitmap": pa.array([codec.or_many(table.column("bitmap").to_pylist())], pa.binary())})
+        away, bitmaps = table.column("away").to_pylist(), table.column("bitmap").to_pylist()
+        plus, less = (codec.decoded([b for b, a in zip(bitmaps, away, strict=True) if a == side]) for side in (False, True))
+        plus, less = (codec.union(s.moved(-s.owner() * codec.ROOM)) for s in (plus, less))
+        return pa.table({"qid": table.column("qid")[:1].cast(pa.int64()), "seg": table.column("seg")[:1].cast(pa.int32()), "bitmap": pa.array([codec.one(codec.minus(plus, less))], pa.binary())})
+
+    return _on_blocks(rows, p, lambda a, b: work(a, b), schema).groupBy("qid", "seg").applyInArrow(lambda t: merge(t), RESULT)
+
+
+def run_buffered(rows: DataFrame, p: Pyramid) -> DataFrame:
+    """``qid, seg, bitmap``: a piece's blocks are all read once and kept, and its queries are folded one after the other."""
+    return _bitmaps(rows, p, 1 << 62, True)
+
 
-    return partial.groupBy("qid", "seg").applyInArrow(merge, RESULT)
+def run_incremental(rows: DataFrame, p: Pyramid, buffer: int = BUFFER) -> DataFrame:
+    """``qid, seg, bitmap``: cut node by cut node, leaves through a buffer of so many bytes; what pieces gained is merged by query."""
+    return _bitmaps(rows, p, buffer, False)
 
 
 def bitmap_cards(results: DataFrame, column: str = "bitmap", as_: str = "cnt") -> DataFrame:
@@ -128,53 +260,76 @@ def answer_rows(results: DataFrame, p: Pyramid) -> DataFrame:
     return bitmap_positions(results).join(p.points, ["seg", "ord"])
 
 
+def bitmap_of(points: DataFrame) -> DataFrame:
+    """``seg, bitmap`` of rows with ``seg, ord``: a predicate's rows, to combine with results."""
+
+    def run(table: pa.Table) -> pa.Table:
+        at = np.unique(table.column("ord").to_numpy().astype(np.int64))
+        return pa.table({"seg": table.column("seg")[:1].cast(pa.int32()), "bitmap": pa.array([codec.one(codec.spans_of(np.zeros(len(at), np.int64), at))], pa.binary())})
+
+    return points.select("seg", "ord").groupBy("seg").applyInArrow(lambda t: run(t), "seg int, bitmap binary")
+
+
+def filtered(results: DataFrame, predicate: DataFrame) -> DataFrame:
+    """Results ``qid, seg, bitmap`` with a predicate's bitmaps ``seg, bitmap``, without reading a row."""
+    from bitpyramid.functions.sql import bm_and
+
+    both = results.join(predicate.withColumnRenamed("bitmap", "_own"), "seg")
+    return both.select("qid", "seg", bm_and("bitmap", "_own").alias("bitmap"))
+
+
+def set_operation(results: DataFrame, how: str, a: int, b: int) -> DataFrame:
+    """``qid`` (0)``, seg, bitmap``: the union, intersection or difference of two queries' results, by their bitmaps."""
+    from bitpyramid.functions import sql
+
+    own = [results.where(F.col("qid") == q).select("seg", F.col("bitmap").alias(n)) for q, n in ((a, "a"), (b, "b"))]
+    whole = own[0].join(own[1], "seg", "full").select("seg", *[F.coalesce(n, F.lit(b"")).alias(n) for n in ("a", "b")])
+    made = {"union": sql.bm_or, "intersect": sql.bm_and, "except": sql.bm_andnot}[how]("a", "b")
+    return whole.select(F.lit(0).cast("long").alias("qid"), "seg", made.alias("bitmap"))
+
+
+def nearest(centres: DataFrame, p: Pyramid, k: int, key: str) -> DataFrame:
+    """``qid, pid, d2, rk``: the k points whose cells are nearest to the cells ``qid, qx, qy``, ties by ``key``.
+
+    Squares around a centre are counted from the catalog alone, each twice as wide as the one before; the
+    smallest with k points bounds the distance, and only points in the square of that distance are read.
+    """
+    edge = (1 << p.h) - 1
+    steps = F.sequence(F.lit(0), F.lit(p.h))
+    square = lambda r: [F.greatest(F.lit(0), F.col("qx") - r).alias("x0"), F.greatest(F.lit(0), F.col("qy") - r).alias("y0"), F.least(F.lit(edge), F.col("qx") + r).alias("x1"), F.least(F.lit(edge), F.col("qy") + r).alias("y1")]
+    tried = centres.withColumn("step", F.explode(steps)).withColumn("r", F.call_function("shiftleft", F.lit(1).cast("long"), F.col("step")) - F.when(F.col("step") == 0, 1).otherwise(0))
+    boxes = tried.select((F.col("qid") * (p.h + 1) + F.col("step")).alias("qid"), *square(F.col("r")))
+    counted = range_count(boxes, p, kind="inclusive", strategy="catalog").where(F.col("cnt") >= k)
+    enough = counted.select(F.expr(f"qid div {p.h + 1}").alias("qid"), (F.col("qid") % (p.h + 1)).alias("step")).groupBy("qid").agg(F.min("step").alias("step"))
+    found = centres.join(enough, "qid", "left").withColumn("step", F.coalesce("step", F.lit(p.h).cast("long")))
+    reach = F.ceil(F.pow(F.lit(2.0), F.col("step")) * 1.4142135623730951).cast("long")
+    wide = found.select("qid", *square(reach))
+    d2 = (F.col("px") - F.col("qx")) * (F.col("px") - F.col("qx")) + (F.col("py") - F.col("qy")) * (F.col("py") - F.col("qy"))
+    rows = answer_rows(run_incremental(plan(wide, p, kind="inclusive"), p), p).join(centres, "qid").select("qid", F.col(key).alias("pid"), d2.alias("d2"))
+    return rows.withColumn("rk", F.row_number().over(Window.partitionBy("qid").orderBy("d2", "pid"))).where(F.col("rk") <= k)
+
+
 def refine(candidates: DataFrame, queries: DataFrame, x: str, y: str) -> DataFrame:
     """Results checked against exact corners ``lo_x, lo_y, hi_x, hi_y`` where their cell isn't wholly inside."""
     return candidates.join(queries, "qid").where(F.expr(f"{x} between lo_x and hi_x and {y} between lo_y and hi_y"))
 
 
-def range_count(queries: DataFrame, p: Pyramid, *, kind: str = "cut", strategy: str = "incremental", **options) -> DataFrame:
-    """``qid, cnt`` of a workload: plan it, run it, count."""
+def range_count(queries: DataFrame, p: Pyramid, *, kind: str = "cut", strategy: str = "incremental", buffer: int = BUFFER, **options) -> DataFrame:
+    """``qid, cnt`` of a workload: plan it, run it on the stored blocks, count. Corners must not be null or inverted."""
     rows = plan(queries, p, kind=kind, **options)
     if strategy not in ("incremental", "buffered", "catalog"):
         raise ValueError(f"unknown strategy {strategy!r}")
     if strategy == "catalog":
         return answer_counts_catalog(queries, rows, p)
-    return answer_counts(queries, run_incremental(rows, p) if strategy == "incremental" else run_buffered(rows, p))
+    if strategy == "buffered":
+        return answer_counts(queries, run_buffered(rows, p))
+    found = run_counts(rows, p, buffer).groupBy("qid").agg(F.sum("cnt").alias("cnt"))
+    return queries.select("qid").join(found, "qid", "left").select("qid", F.coalesce("cnt", F.lit(0)).alias("cnt"))
 
 
 def range_count_each(queries: DataFrame, p: Pyramid) -> DataFrame:
     """Every query planned by itself: no node's choice is shared. A node stands for a query if that alone is cheapest for it."""
-    from bitpyramid.plans.planner import cut_no_io, node_costs, plan_from_cut
-
-    pairs = node_costs(queries, p)
-    out = None
-    for q in [r.qid for r in queries.select("qid").collect()]:  # a small workload, one plan each
-        own = pairs.where(F.col("qid") == q)
-        rows = plan_from_cut(queries.where(F.col("qid") == q), p, cut_no_io(own, p.h), own)
-        out = rows if out is None else out.unionByName(rows)
-    return answer_counts_catalog(queries, out, p)
-
-
-class BlockBuffer:
-    """Least-recently-used blocks within so many bytes; a block larger than the buffer is read and not kept."""
-
-    def __init__(self, capacity: int):
-        self.capacity, self.held, self.used = capacity, OrderedDict(), 0
-        self.misses = self.miss_bytes = 0
-
-    def read(self, block: object, size: int) -> bool:
-        if block in self.held:
-            self.held.move_to_end(block)
-            return True
-        self.misses += 1
-        self.miss_bytes += size
-        if size <= self.capacity:
-            self.held[block] = size
-            self.used += size
-            while self.used > self.capacity:
-                self.used -= self.held.popitem(last=False)[1]
-        return False
+    return answer_counts_catalog(queries, plan(queries, p, kind="each"), p)
 
 
 def trace(rows: DataFrame, p: Pyramid) -> DataFrame:

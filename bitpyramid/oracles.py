@@ -49,15 +49,26 @@ def z_keys(name: str, key: str, h: int) -> str:
     return f"with {pts(name, h)} select {key}, px, py, z from pts"
 
 
-def hilbert_keys(name: str, key: str, h: int) -> str:
-    sql, last = f"with {pts(name, h)}, s{h} as (select {key}, px as x, py as y, cast(0 as bigint) as d from pts)", f"s{h}"
+def _hilbert(source: str, key: str, h: int) -> str:
+    """CTEs up to ``s0``: ``key`` and the Hilbert key ``d`` of the cells x, y of ``source``, a step a bit."""
+    sql, last = f"s{h} as (select {key}, x, y, cast(0 as bigint) as d from {source})", f"s{h}"
     for b in range(h - 1, -1, -1):
         s = 1 << b
         rx, ry = f"((x >> {b}) & 1)", f"((y >> {b}) & 1)"
         mx, my = f"(x & {s - 1})", f"(y & {s - 1})"
         sql += f", s{b} as (select {key}, case when {ry} = 1 then {mx} when {rx} = 1 then {s - 1} - {my} else {my} end as x, case when {ry} = 1 then {my} when {rx} = 1 then {s - 1} - {mx} else {mx} end as y, d + {s * s} * xor(3 * {rx}, {ry}) as d from {last})"
         last = f"s{b}"
-    return sql + f" select {key}, cast(d as bigint) as hk from {last}"
+    return sql
+
+
+def hilbert_keys(name: str, key: str, h: int) -> str:
+    return f"with {pts(name, h)}, cell as (select {key}, px as x, py as y from pts), {_hilbert('cell', key, h)} select {key}, cast(d as bigint) as hk from s0"
+
+
+def hilbert_ranges(h: int, n: int, frac: float) -> str:
+    """Runs of the keys of all cells of each query."""
+    return f"""with {w(h, n, frac)}, a as (select qid, y0, y1, unnest(range(x0, x1 + 1)) as x from w), cell as (select qid, x, unnest(range(y0, y1 + 1)) as y from a), {_hilbert('cell', 'qid', h)},
+g as (select qid, d, d - row_number() over (partition by qid order by d) as k from s0) select qid, cast(min(d) as bigint) as lo, cast(max(d) as bigint) as hi from g group by qid, k"""
 
 
 def _label(z: str, level: int, h: int) -> str:
@@ -137,17 +148,36 @@ def cut_no_io(name: str, h: int, n: int, frac: float) -> str:
     return sql + f" select level, prefix, case when reads then 'E' else 'I' end as kind, cost from ({parts})"
 
 
-def block_packing(name: str, h: int, target: int) -> str:
-    """A fold over each level in Z order: the open block's fill, and the next free number."""
-    return f"""with recursive {sized(name, h)}, s as (select level, prefix, size, row_number() over (partition by level order by prefix) as i from nodes),
-f as (select level, prefix, i, case when size >= {target} then 0 else 0 end as block_id, case when size >= {target} then -1 else 0 end as opened, case when size >= {target} then 0 else size end as filled, cast(1 as bigint) as free from s where i = 1
-union all select s.level, s.prefix, s.i,
+def _packed(h: int, target: int, split: int | None) -> str:
+    """CTE ``f`` after ``nodes``: a fold over each level (or each subtree at level ``split``) in Z order: the open block's fill, and the next free number."""
+    part = "0" if split is None else f"prefix >> (2 * greatest(0, level - {split}))"
+    return f"""s as (select level, prefix, size, {part} as part, row_number() over (partition by level, {part} order by prefix) as i from nodes),
+f as (select level, part, prefix, size, i, 0 as block_id, case when size >= {target} then -1 else 0 end as opened, case when size >= {target} then 0 else size end as filled, cast(1 as bigint) as free from s where i = 1
+union all select s.level, s.part, s.prefix, s.size, s.i,
  case when s.size >= {target} then f.free when f.opened >= 0 and f.filled < {target} then f.opened else f.free end,
  case when s.size >= {target} then (case when f.filled < {target} then f.opened else -1 end) when f.opened >= 0 and f.filled < {target} then f.opened else f.free end,
  case when s.size >= {target} then (case when f.filled < {target} then f.filled else 0 end) when f.opened >= 0 and f.filled < {target} then f.filled + s.size else s.size end,
  case when s.size >= {target} then f.free + 1 when f.opened >= 0 and f.filled < {target} then f.free else f.free + 1 end
- from f join s on s.level = f.level and s.i = f.i + 1)
-select level, prefix, cast(block_id as bigint) as block_id from f"""
+ from f join s on s.level = f.level and s.part = f.part and s.i = f.i + 1)"""
+
+
+def block_packing(name: str, h: int, target: int) -> str:
+    return f"with recursive {sized(name, h)}, {_packed(h, target, None)} select level, prefix, cast(block_id as bigint) as block_id from f"
+
+
+def cost_models_leaf_only(name: str, h: int, n: int, frac: float, target: int, split: int) -> str:
+    return _planned(name, h, n, frac).replace("with ", "with recursive ", 1) + f""", {_packed(h, target, split)}, at as (select qid, f.prefix, f.size, part, block_id from hit join f on f.level = {h} and f.prefix = leaf),
+whole as (select part, block_id, sum(size) as bytes from f where level = {h} group by 1, 2), used as (select distinct part, block_id from at), own as (select distinct prefix, size from at)
+select (select count(*) from at) as operations, (select count(*) from used) as io_blocks, (select cast(coalesce(sum(bytes), 0) as bigint) from used join whole using (part, block_id)) as io_bytes,
+ (select cast(coalesce(sum(size), 0) as bigint) from at) as cpu_bytes, (select cast(coalesce(sum(size), 0) as bigint) from own) as mem_bytes"""
+
+
+def working_set_at(name: str, h: int, n: int, frac: float, target: int, split: int, level: int) -> str:
+    """Distinct blocks of operating leaves under each node of one level that some query reads leaves of."""
+    return _planned(name, h, n, frac).replace("with ", "with recursive ", 1) + f""", {_packed(h, target, split)}, own as (select qid, prefix as node, ecost < icost as e from pairs where level = {level}),
+under as (select prefix as leaf, prefix >> {2 * (h - level)} as node, part, block_id from f where level = {h}),
+acc as (select own.node, part, block_id from own join under on under.node = own.node left join hit on hit.qid = own.qid and hit.leaf = under.leaf where (hit.leaf is null) = e),
+per as (select node, count(distinct (part, block_id)) as k from acc group by 1) select min(k) as least, max(k) as most, cast(sum(k) as bigint) as total, count(*) as nodes from per"""
 
 
 def digits(name: str, h: int, n: int, by: str, columns: str | None = None) -> str:
@@ -176,6 +206,19 @@ def set_query(how: str, h: int) -> str:
     return f"with {pts('events', h)}, {w(h, 2, 0.25)} {side(1)} {how} {side(2)}"
 
 
+def late_drop(h: int, level: int, cut: str) -> str:
+    """Counts per day and node of what is not late: batches split at ``cut``; later rows older than a day before the first batch's end go."""
+    return f"""with {pts('events', h, 'ts')}, b as (select *, event_id % 2 as late from pts), m as (select max(ts) as top from b where late = 0),
+k as (select * from b, m where late = 0 or cast(date_trunc('day', ts) as timestamp) + interval 1 day > top - {cut}) select cast(ts as date) as day, z >> {2 * (h - level)} as node, count(*) as n from k group by 1, 2"""
+
+
+def nearest(h: int, k: int) -> str:
+    """The k orders nearest to each of some cells, by squared cell distance, then key."""
+    return f"""with {pts('orders', h)}, q as (select cast(range as bigint) as qid, range * 37 % {1 << h} as qx, range * 53 % {1 << h} as qy from range(1, 11)),
+d as (select qid, o_orderkey, (px - qx) * (px - qx) + (py - qy) * (py - qy) as d2 from q, pts), r as (select *, row_number() over (partition by qid order by d2, o_orderkey) as rk from d)
+select qid, o_orderkey as pid, cast(d2 as bigint) as d2, cast(rk as int) as rk from r where rk <= {k}"""
+
+
 def filter_events(h: int, n: int, frac: float) -> str:
     return f"with {pts('events', h, 'event_type')}, {w(h, n, frac)} select qid, count(*) as cnt from w join pts on px between x0 and x1 and py between y0 and y1 where event_type = 'purchase' group by qid"
 
@@ -202,3 +245,11 @@ def cell3(engine: str, axis: int) -> str:
 
 
 COUNTS_3D = f"select {cell3('duckdb', 0)} as x, {cell3('duckdb', 1)} as y, {cell3('duckdb', 2)} as w, count(*) as n from lineitem group by 1, 2, 3"
+
+
+def nodes_3d(h: int) -> str:
+    """Points per node of a three-axis hierarchy, all levels."""
+    cells = ", ".join(f"{cell3('duckdb', a)} as c{a}" for a in range(3))
+    z = " + ".join(f"((c{a} >> {i}) & 1) * {1 << (3 * i + 2 - a)}" for a in range(3) for i in range(h))
+    levels = " union all ".join(f"select cast({k} as int) as level, z >> {3 * (h - k)} as prefix from z" for k in range(h + 1))
+    return f"with c as (select {cells} from lineitem), z as (select {z} as z from c), u as ({levels}) select level, cast(prefix as bigint) as prefix, count(*) as n from u group by 1, 2"

@@ -1,22 +1,29 @@
 """Planning a workload: relevant nodes, costs, the cut, and plans.
 
-Queries meet nodes by arithmetic rather than by descent: at level l a rectangle covers the prefixes of its
-corners shifted by h - l, so relevance is an equi-join with the catalog.
+``plan`` works in one pass over the nodes where the driver may hold them (``hierarchy``). Beyond that, queries
+meet nodes by arithmetic: at level l a rectangle covers the prefixes of its corners shifted by h - l, so
+relevance is an equi-join with the catalog.
 """
 
 from __future__ import annotations
 
-from collections import defaultdict
-
+import numpy as np
+import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bitpyramid.functions.curve import quadrants, z_key
 from bitpyramid.operators.build import Pyramid
+from bitpyramid.plans import hierarchy
+from bitpyramid.plans.workload import normalise
 from bitpyramid.sources.tables import written
 
-#: Relevant nodes that the driver plans at most; the io modes with block marks need them in one order.
+#: Relevant nodes that the driver decides at most, and rows of a plan that it makes.
 PLANNED_ON_DRIVER = 2_000_000
+#: Queries of a workload that the driver plans.
+QUERIES_ON_DRIVER = 200_000
 
 
 def _shift(c: str, by) -> F.Column:
@@ -94,87 +101,80 @@ def cut_no_io(pairs: DataFrame, h: int) -> DataFrame:
 
 
 def bottom_up_cut(nodes: dict[tuple[int, int], tuple[int, bool]], block_of: dict[tuple[int, int], tuple[int, int]], h: int, io_mode: str = "published", alpha_io: float = 1.0, alpha_cpu: float = 1.0) -> dict[tuple[int, int], str]:
-    """The cut by one bottom-up pass: ``nodes[level, prefix] = (cost, reads)``, ``block_of[...] = (block, bytes)``.
+    """The cut by one bottom-up pass over a whole hierarchy; see ``hierarchy.bottom_up_cut``."""
+    return hierarchy.bottom_up_cut(nodes, block_of, h, io_mode, alpha_io, alpha_cpu)[0]
 
-    Leaf-most nodes stand first. A node replaces the standing nodes below it if its cost and its block's
-    reading are no dearer than theirs. ``published`` charges each direct child its block unless something
-    standing above the leaf-most level reads it; ``block_exact`` counts the distinct blocks that standing
-    nodes read, a block only where an exclusive plan reads it; ``none`` charges no blocks.
-    """
-    if io_mode not in ("published", "block_exact", "none"):
-        raise ValueError("io_mode is 'published', 'block_exact' or 'none'")
-    readers: dict[int, int] = defaultdict(int)
-    standing: dict[tuple[int, int], set[tuple[int, int]]] = {}
-    revised: dict[tuple[int, int], float] = {}
-    marked: set[tuple[int, int]] = set()
-    children: dict[tuple[int, int], list[tuple[int, int]]] = defaultdict(list)
-    for level, prefix in sorted(nodes):
-        if level:
-            children[level - 1, prefix >> 2].append((level, prefix))
-    weight = 0.0 if io_mode == "none" else alpha_io
-
-    def charge(n: tuple[int, int]) -> int:
-        block, size = block_of.get(n, (-1, 0))
-        if io_mode == "block_exact" and not nodes[n][1]:
-            return 0
-        return 0 if readers[block] else size
-
-    def mark(n: tuple[int, int]) -> None:
-        if n in block_of and (io_mode != "block_exact" or nodes[n][1]):
-            marked.add(n)
-            readers[block_of[n][0]] += 1
-
-    for n in sorted(nodes, key=lambda n: (-n[0], n[1])):
-        cost = nodes[n][0]
-        if n[0] == h - 1:
-            standing[n], revised[n] = {n}, cost
-            if io_mode == "block_exact":
-                mark(n)
-            continue
-        below = [c for c in children[n] if c in revised]
-        stay = sum(revised[c] for c in below)
-        held = set().union(*(standing[c] for c in below)) if below else set()
-        if io_mode == "block_exact":
-            own = {block_of[m][0]: block_of[m][1] for m in held if nodes[m][1] and m in block_of}
-            others = {b for b in own if readers[b] > sum(1 for m in held if m in marked and block_of[m][0] == b)}
-            io_stay = sum(size for b, size in own.items() if b not in others)
-            released = {b for b in own if b not in others}
-            block, size = block_of.get(n, (-1, 0))
-            io_go = 0 if not nodes[n][1] or (readers[block] and block not in released) else size
-        else:
-            io_stay, io_go = sum(charge(c) for c in below), charge(n)
-        if alpha_cpu * cost + weight * io_go <= alpha_cpu * stay + weight * io_stay:
-            for m in held & marked:
-                marked.discard(m)
-                readers[block_of[m][0]] -= 1
-            standing[n], revised[n] = {n}, cost
-            mark(n)
-        else:
-            standing[n], revised[n] = held, stay
-    top = (0, 0)
-    return {n: "E" if nodes[n][1] else "I" for n in standing.get(top, set())}
+
+def block_sizes(p: Pyramid) -> DataFrame:
+    """``level, prefix, block, bytes``: the block that a node is charged for, that of its first segment."""
+    sized = p.catalog.join(p.blocks, ["level", "prefix", "seg"]).groupBy("level", "block_id", "seg").agg(F.sum("size_bytes").alias("bytes"))
+    at = p.blocks.groupBy("level", "prefix").agg(F.min(F.struct("seg", "block_id")).alias("b")).select("level", "prefix", "b.seg", "b.block_id")
+    return at.join(sized, ["level", "block_id", "seg"]).select("level", "prefix", F.xxhash64("level", "seg", "block_id").alias("block"), "bytes")
 
 
-def select_cut(pairs: DataFrame, p: Pyramid, io_mode: str = "none", alpha_io: float = 1.0, alpha_cpu: float = 1.0) -> DataFrame:
+def select_cut(pairs: DataFrame, p: Pyramid, io_mode: str = "published", alpha_io: float = 1.0, alpha_cpu: float = 1.0, on_driver: int = PLANNED_ON_DRIVER) -> DataFrame:
     """``level, prefix, kind, cost`` of the chosen cut; empty if there is no internal node.
 
-    Without block costs the choice is made by Spark. With them it depends on one global order, so the
-    relevant nodes (metadata of the workload, not of the data) come to the driver, up to a checked number.
+    Up to ``on_driver`` relevant nodes are decided in one pass on the driver. Beyond that each subtree at level
+    ``p.split`` is decided by a task, which is the same since blocks don't cross subtrees, and the driver
+    goes on above their roots.
     """
     if p.h == 0:
         return pairs.select("level", "prefix", F.lit("I").alias("kind"), F.col("icost").alias("cost")).where("false")
     if io_mode == "none":
         return cut_no_io(pairs, p.h)
-    per_node = costs_per_node(pairs)
-    if (n := per_node.count()) > PLANNED_ON_DRIVER:
-        raise ValueError(f"{n} relevant nodes are more than the driver plans; use io_mode='none' or fewer queries at once")
-    nodes = {(r.level, r.prefix): (r.cost, r.reads) for r in per_node.collect()}
-    sized = p.catalog.join(p.blocks, ["level", "prefix", "seg"]).groupBy("level", "block_id", "seg").agg(F.sum("size_bytes").alias("bytes"))
-    wanted = p.blocks.join(per_node.select("level", "prefix"), ["level", "prefix"], "left_semi").join(sized, ["level", "block_id", "seg"])
-    block_of = {(r.level, r.prefix): ((r.level << 48) ^ r.block_id, r.bytes) for r in wanted.orderBy("seg").collect()}
-    cut = bottom_up_cut(nodes, block_of, p.h, io_mode, alpha_io, alpha_cpu)
-    rows = [(level, prefix, kind, nodes[level, prefix][0]) for (level, prefix), kind in sorted(cut.items())]
-    return pairs.sparkSession.createDataFrame(rows, "level int, prefix long, kind string, cost long")
+    per_node = costs_per_node(pairs).join(block_sizes(p), ["level", "prefix"], "left")
+    spark, schema, costs = pairs.sparkSession, "level int, prefix long, kind string, cost long", (io_mode, alpha_io, alpha_cpu)
+    if not 0 < p.split < p.h - 1 or per_node.count() <= on_driver:
+        nodes, block_of = _node_tables(per_node.collect())
+        cut = bottom_up_cut(nodes, block_of, p.h, *costs)
+        return spark.createDataFrame([(level, prefix, kind, nodes[level, prefix][0]) for (level, prefix), kind in sorted(cut.items())], schema)
+    h, split = p.h, p.split
+
+    def decide(own: pd.DataFrame) -> pd.DataFrame:
+        """Standing nodes of one subtree; and a row of level -1 with its root's revised cost, whether it stands, and the bytes that are read."""
+        nodes, block_of = _node_tables(list(own.itertuples()))
+        cut, roots = hierarchy.bottom_up_cut(nodes, block_of, h, *costs, top=split)
+        ((root, (standing, revised, marks)),) = roots.items()
+        out = [(level, prefix, kind, nodes[level, prefix][0], False, 0) for (level, prefix), kind in cut.items()]
+        out.append((-1, root[1], "", revised, standing == [root], sum(dict(block_of[m] for m in marks).values())))
+        return pd.DataFrame(out, columns=["level", "prefix", "kind", "cost", "stands", "read_bytes"])
+
+    up = F.call_function("shiftright", F.col("prefix"), ((F.col("level") - split) * 2).cast("int"))
+    low = per_node.where(F.col("level") >= split).withColumn("subtree", up).groupBy("subtree")
+    found = written(low.applyInPandas(decide, "level int, prefix long, kind string, cost long, stands boolean, read_bytes long"), "subtrees")
+    roots = {r.prefix: (r.cost, r.stands, r.read_bytes) for r in found.where("level = -1").collect()}  # no more than 4^split
+    nodes, block_of = _node_tables(per_node.where(F.col("level") <= split).collect())
+    top, kept = _above_subtrees(nodes, block_of, roots, split, *costs)
+    rows = found.where("level >= 0").select("level", "prefix", "kind", "cost")
+    stay = F.broadcast(spark.createDataFrame([(x,) for x in sorted(kept)], "subtree long"))
+    rows = rows.withColumn("subtree", up).join(stay, "subtree", "left_semi").drop("subtree")
+    return rows.unionByName(spark.createDataFrame([(level, prefix, kind, nodes[level, prefix][0]) for (level, prefix), kind in sorted(top.items())], schema))
+
+
+def _node_tables(rows: list) -> tuple[dict, dict]:
+    nodes = {(r.level, r.prefix): (r.cost, r.reads) for r in rows}
+    return nodes, {(r.level, r.prefix): (int(r.block), int(r.bytes)) for r in rows if r.block is not None and r.block == r.block}
+
+
+def _above_subtrees(nodes: dict, block_of: dict, roots: dict, split: int, io_mode: str, alpha_io: float, alpha_cpu: float) -> tuple[dict, set[int]]:
+    """Go on above the subtrees' roots, whose blocks nothing else shares: nodes chosen there, and the subtrees that keep their own cut."""
+    exact = io_mode == "block_exact"
+    state = {(split, prefix): (revised, stands, read, set(), {prefix}) for prefix, (revised, stands, read) in roots.items()}
+    for n in sorted((n for n in nodes if n[0] < split), key=lambda n: (-n[0], n[1])):
+        below = [c for c in ((n[0] + 1, 4 * n[1] + i) for i in range(4)) if c in state]
+        own = [state.pop(c) for c in below]
+        size, (cost, reads) = block_of.get(n, (-1, 0))[1], nodes[n]
+        stay, read = sum(x[0] for x in own), sum(x[2] for x in own)
+        io_stay = read if exact else sum(0 if x[1] else block_of.get(c, (-1, 0))[1] for c, x in zip(below, own, strict=True))
+        io_go = size if reads or not exact else 0
+        go, keep = alpha_cpu * cost + alpha_io * io_go, alpha_cpu * stay + alpha_io * io_stay
+        if go < keep or (go == keep and (reads or not exact)):
+            state[n] = (cost, True, io_go, {n}, set())
+        else:
+            state[n] = (stay, False, read, set().union(*(x[3] for x in own)), set().union(*(x[4] for x in own)))
+    chosen, kept = set().union(*(x[3] for x in state.values())), set().union(*(x[4] for x in state.values()))
+    return {n: "E" if nodes[n][1] else "I" for n in chosen}, kept
 
 
 def check_cut(cut: DataFrame, queries: DataFrame, p: Pyramid) -> tuple[bool, bool]:
@@ -219,14 +219,28 @@ def plan_from_cut(queries: DataFrame, p: Pyramid, cut: DataFrame, pairs: DataFra
     return base.unionByName(ors).unionByName(nots).unionByName(rest).select(*PLAN)
 
 
-def plan(queries: DataFrame, p: Pyramid, *, kind: str = "cut", io_mode: str = "none", alpha_io: float = 1.0, alpha_cpu: float = 1.0, cut: DataFrame | None = None, hybrid_level: int | None = None) -> DataFrame:
+def plan(queries: DataFrame, p: Pyramid, *, kind: str = "cut", io_mode: str = "published", alpha_io: float = 1.0, alpha_cpu: float = 1.0, cut: DataFrame | None = None, hybrid_level: int | None = None, one_pass: bool = True) -> DataFrame:
     """Plan rows of one of the shapes.
 
     ``leaf_only``: all leaves that meet the query. ``inclusive``: the fewest nodes that make it up.
     ``exclusive``: the root without all other leaves. ``hybrid``: the cheaper of both kinds at one level.
-    ``cut``: over the chosen cut. ``given_cut``: over the cut given.
+    ``cut``: over the chosen cut. ``given_cut``: over the cut given. ``each``: every query over the cut that is
+    cheapest for it alone. Corners must not be null or inverted.
+
+    Workloads and indexes that the driver may hold are planned there in one pass over the nodes (``one_pass``);
+    larger ones by joins.
     """
     spark = queries.sparkSession
+    if kind not in ("leaf_only", "inclusive", "exclusive", "hybrid", "cut", "given_cut", "each"):
+        raise ValueError(f"unknown kind of plan {kind!r}")
+    if io_mode not in ("published", "block_exact", "none"):
+        raise ValueError("io_mode is 'published', 'block_exact' or 'none'")
+    if (one_pass or kind == "each") and kind not in ("given_cut",) and (planned := _Planned.of(queries, p)):
+        if (rows := planned.rows(kind, io_mode, alpha_io, alpha_cpu, hybrid_level)) is not None:
+            return rows
+    if kind == "each":
+        raise ValueError("planning each query by itself is for workloads that the driver can hold")
+    queries = normalise(queries, p.h)
     none = [F.lit(None).cast("int").alias("cut_level"), F.lit(None).cast("long").alias("cut_prefix")]
     if kind == "leaf_only" or p.h == 0:
         return leaf_hits(queries, p).select("qid", *none, F.lit("or").alias("op"), F.lit(p.h).alias("level"), F.col("leaf").alias("prefix"))
@@ -241,13 +255,82 @@ def plan(queries: DataFrame, p: Pyramid, *, kind: str = "cut", io_mode: str = "n
         level = min(p.h - 1, hybrid_level if hybrid_level is not None else p.h // 2)
         pairs = node_costs(queries, p).where(F.col("level") == level)
         return plan_from_cut(queries, p, pairs.select("level", "prefix").distinct(), pairs)
-    if kind not in ("cut", "given_cut"):
-        raise ValueError(f"unknown kind of plan {kind!r}")
     pairs = written(node_costs(queries, p), "costs")
     chosen = cut if kind == "given_cut" else select_cut(pairs, p, io_mode, alpha_io, alpha_cpu)
     return plan_from_cut(queries, p, chosen, pairs)
 
 
+class _Planned:
+    """A workload and an index on the driver."""
+
+    def __init__(self, queries: DataFrame, p: Pyramid, table: pa.Table):
+        self.spark, self.p, self.qid = queries.sparkSession, p, table.column("qid").to_numpy()
+        self.rects = np.stack([table.column(c).to_numpy() for c in ("x0", "y0", "x1", "y1")], axis=1) if len(self.qid) else np.empty((0, 4), np.int64)
+        self.tree = p.hierarchy()
+
+    @classmethod
+    def of(cls, queries: DataFrame, p: Pyramid) -> _Planned | None:
+        """None if the workload or the index is too large."""
+        if p.hierarchy() is None:
+            return None
+        table = queries.select(*[F.col(c).cast("long") for c in ("qid", "x0", "y0", "x1", "y1")]).limit(QUERIES_ON_DRIVER + 1).toArrow()
+        if table.num_rows > QUERIES_ON_DRIVER:
+            return None
+        if any(c.null_count for c in table.columns) or pc.any(pc.or_(pc.greater(table["x0"], table["x1"]), pc.greater(table["y0"], table["y1"]))).as_py():
+            raise ValueError("a query needs an id and corners with x0 <= x1 and y0 <= y1")
+        return cls(queries, p, table)
+
+    def rows(self, kind: str, io_mode: str, alpha_io: float, alpha_cpu: float, hybrid_level: int | None) -> DataFrame | None:
+        """None if the plan would have more rows than the driver may hold."""
+        tree, h = self.tree, self.p.h
+        if kind == "each":
+            parts = []
+            for i in range(len(self.qid)):
+                tree.descend(self.rects[i : i + 1])
+                tree.estimate()
+                parts.append(tree.rows(tree.cut_without_io() if h else []))
+                parts[-1]["query"] = parts[-1]["query"] + i
+            names = ("query", "cut_level", "cut_prefix", "op", "level", "prefix")
+            return self.frame({n: np.concatenate([np.empty(0, np.int64), *(x[n] for x in parts)]) for n in names})
+        tree.descend(self.rects)
+        if kind == "inclusive":
+            found = [(level.in_query, np.full(len(level.in_query), k), level.prefix[level.in_node]) for k, level in enumerate(tree.levels)]
+            q, level, prefix = (np.concatenate(x) for x in zip(*found, strict=True))
+            return self.frame({"query": q, "cut_level": np.full(len(q), -1), "cut_prefix": np.full(len(q), -1), "op": np.zeros(len(q), int), "level": level, "prefix": prefix})
+        if kind == "exclusive" or self.size() > PLANNED_ON_DRIVER:
+            return None
+        tree.estimate()
+        if kind == "leaf_only" or h == 0:
+            chosen = [np.zeros(len(x.prefix), bool) for x in tree.levels[:h]]
+        elif kind == "hybrid":
+            level = min(h - 1, hybrid_level if hybrid_level is not None else h // 2)
+            chosen = [x.met if k == level else np.zeros(len(x.prefix), bool) for k, x in enumerate(tree.levels[:h])]
+        else:
+            chosen = self.cut(io_mode, alpha_io, alpha_cpu)
+        return self.frame(tree.rows(chosen))
+
+    def size(self) -> int:
+        """Leaves that meet queries: about the rows of a plan."""
+        return int(self.tree.levels[self.p.h].inside.sum())
+
+    def cut(self, io_mode: str, alpha_io: float, alpha_cpu: float) -> list[np.ndarray]:
+        tree = self.tree
+        if io_mode == "none":
+            return tree.cut_without_io()
+        cut = bottom_up_cut(tree.nodes(), self.p.charged(), self.p.h, io_mode, alpha_io, alpha_cpu)
+        chosen = [np.zeros(len(x.prefix), bool) for x in tree.levels[: self.p.h]]
+        for level, prefix in cut:
+            chosen[level][np.searchsorted(tree.levels[level].prefix, prefix)] = True
+        return chosen
+
+    def frame(self, rows: dict[str, np.ndarray]) -> DataFrame:
+        none = rows["cut_level"] < 0
+        return self.spark.createDataFrame(pa.table({
+            "qid": pa.array(self.qid[rows["query"]] if len(self.qid) else np.empty(0, np.int64), pa.int64()), "cut_level": pa.array(rows["cut_level"].astype(np.int32), pa.int32(), mask=none), "cut_prefix": pa.array(rows["cut_prefix"], pa.int64(), mask=none),
+            "op": pa.DictionaryArray.from_arrays(pa.array(rows["op"].astype(np.int8)), pa.array(["or", "base", "andnot"])).cast(pa.string()), "level": pa.array(rows["level"].astype(np.int32)), "prefix": pa.array(rows["prefix"].astype(np.int64)),
+        }))
+
+
 def all_cuts(h: int) -> list[set[tuple[int, int]]]:
     """Every complete cut of internal nodes of a small full tree, for tests."""
 

@@ -8,10 +8,12 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from bitpyramid import oracles
-from bitpyramid.functions.curve import hilbert_key, node_label
+from bitpyramid.functions.curve import hilbert_key, node_label, z_key_of
 from bitpyramid.operators import baselines, measures
-from bitpyramid.operators.build import build_level_direct, pyramid_of
-from bitpyramid.operators.execute import answer_rows, bitmap_positions, lru_replay, range_count, range_count_each, run_buffered, trace, working_set
+from bitpyramid.operators.build import SPLIT_LEVEL, build_level_direct, pack_blocks, pyramid_of
+from bitpyramid.operators.execute import (
+    answer_rows, bitmap_cards, bitmap_of, bitmap_positions, filtered, lru_replay, nearest, range_count, range_count_each, run_buffered, run_incremental, set_operation, trace, working_set,
+)
 from bitpyramid.plans.costs import plan_costs
 from bitpyramid.plans.planner import node_costs, plan, relevant_nodes, select_cut
 from bitpyramid.plans.workload import RANGES, workload
@@ -72,7 +74,8 @@ for _name in ("uniform", "hotspot"):
         _add(f"range_count_catalog_{_name}_{_r}pct", _count(_name, RANGES[_r], strategy="catalog"), _sql)
         for _kind in ("leaf_only", "inclusive", "exclusive", "hybrid"):
             _add(f"{_kind}_{_name}_{_r}pct", _count(_name, RANGES[_r], kind=_kind, strategy="buffered"), _sql)
-        for _mode in ("published", "block_exact"):
+        _add(f"range_count_small_buffer_{_name}_{_r}pct", _count(_name, RANGES[_r], io_mode="block_exact", buffer=2 * K), _sql)
+        for _mode in ("none", "published", "block_exact"):
             _add(f"range_count_{_mode}_{_name}_{_r}pct", _count(_name, RANGES[_r], io_mode=_mode), _sql)
 for _name in ("uniform", "hotspot", "events"):
     for _method in ("scan", "zrange", "hilbert_btree", "prefix_paths", "rtree", "rstar", "hilbert_rtree", "plain_bitmap"):
@@ -111,7 +114,7 @@ _add("z_keys", lambda spark, sf: cells(spark, sf, "orders", H).select("o_orderke
 _add("hilbert_keys", lambda spark, sf: cells(spark, sf, "orders", H).select("o_orderkey", hilbert_key("px", "py", H).alias("hk")), oracles.hilbert_keys("orders", "o_orderkey", H))
 _add("node_labels", lambda spark, sf: cells(spark, sf, "orders", H).select(node_label(3, F.shiftright("z", 2 * (H - 3)), H).alias("label")).groupBy("label").agg(F.count("*").alias("n")), oracles.node_labels("orders", H, 3))
 _add("z_ranges", lambda spark, sf: baselines.z_ranges(_w(spark, 0.05, 50), H), oracles.z_ranges(H, 50, 0.05))
-_add("hilbert_ranges", lambda spark, sf: baselines.hilbert_ranges(_w(spark, 0.05, 50), H))
+_add("hilbert_ranges", lambda spark, sf: baselines.hilbert_ranges(_w(spark, 0.05, 50), H), oracles.hilbert_ranges(H, 50, 0.05))
 _add("node_cards", lambda spark, sf: _p(spark, sf, "uniform").catalog.groupBy("level", "prefix").agg(F.sum("card").alias("card")), oracles.node_cards("uniform", H))
 _add("node_bits", lambda spark, sf: _node_bits(spark, sf), oracles.node_bits("orders", "o_orderkey", H, 2))
 _add("node_bits_direct", lambda spark, sf: bitmap_positions(build_level_direct(_p(spark, sf, "orders").points, H, 2).withColumnRenamed("prefix", "qid")).select(F.col("qid").alias("prefix"), F.col("ord").cast("long").alias("pos")), oracles.node_bits("orders", "o_orderkey", H, 2))
@@ -127,12 +130,14 @@ for _name in ("uniform", "hotspot"):
     _add(f"bitmap_sizes_zorder_{_name}", lambda spark, sf, n=_name: measures.index_size(_p(spark, sf, n, "z").catalog), oracles.bitmap_sizes(_name, H, "z"))
     _add(f"relevant_nodes_{_name}", lambda spark, sf, n=_name: relevant_nodes(_w(spark, 0.05), _p(spark, sf, n)), oracles.relevant_nodes(_name, H, N, 0.05))
     _add(f"node_costs_{_name}", lambda spark, sf, n=_name: node_costs(_w(spark, 0.25, 20), _p(spark, sf, n)), oracles.node_costs(_name, H, 20, 0.25))
-    _add(f"cut_no_io_{_name}", lambda spark, sf, n=_name: select_cut(node_costs(_w(spark, 0.25, 20), _p(spark, sf, n)), _p(spark, sf, n)), oracles.cut_no_io(_name, H, 20, 0.25))
+    _add(f"cut_no_io_{_name}", lambda spark, sf, n=_name: select_cut(node_costs(_w(spark, 0.25, 20), _p(spark, sf, n)), _p(spark, sf, n), "none"), oracles.cut_no_io(_name, H, 20, 0.25))
     for _mode in ("published", "block_exact"):
         _add(f"cut_{_mode}_{_name}", lambda spark, sf, n=_name, m=_mode: select_cut(node_costs(_w(spark, 0.25, 20), _p(spark, sf, n)), _p(spark, sf, n), m))
-    _add(f"block_packing_{_name}", lambda spark, sf, n=_name: _p(spark, sf, n).blocks.select("level", "prefix", "block_id"), oracles.block_packing(_name, H, K))
+    _add(f"block_packing_{_name}", lambda spark, sf, n=_name: pack_blocks(_p(spark, sf, n).catalog, K, "level").select("level", "prefix", "block_id"), oracles.block_packing(_name, H, K))
     for _kind in ("leaf_only", "inclusive", "cut"):
-        _add(f"cost_models_{_kind}_{_name}", lambda spark, sf, n=_name, k=_kind: plan_costs(plan(_w(spark, 0.25, 20), _p(spark, sf, n), kind=k), _p(spark, sf, n)))
+        _costs = oracles.cost_models_leaf_only(_name, H, 20, 0.25, K, SPLIT_LEVEL) if _kind == "leaf_only" else None
+        _add(f"cost_models_{_kind}_{_name}", lambda spark, sf, n=_name, k=_kind: plan_costs(plan(_w(spark, 0.25, 20), _p(spark, sf, n), kind=k), _p(spark, sf, n)), _costs)
+    _add(f"working_set_level4_{_name}", lambda spark, sf, n=_name: working_set(trace(plan(_w(spark, 0.25, 20), _p(spark, sf, n), kind="hybrid", hybrid_level=4), _p(spark, sf, n))), oracles.working_set_at(_name, H, 20, 0.25, K, SPLIT_LEVEL, 4))
     _add(f"working_set_{_name}", lambda spark, sf, n=_name: working_set(trace(plan(_w(spark, 0.05), _p(spark, sf, n), io_mode="published"), _p(spark, sf, n))))
     _add(f"buffer_misses_{_name}", lambda spark, sf, n=_name: lru_replay(trace(plan(_w(spark, 0.05), _p(spark, sf, n), io_mode="published"), _p(spark, sf, n)), [K * c for c in (2, 3, 5, 10, 20, 100)]))
 for _method in ("rtree", "rstar", "hilbert_rtree"):
@@ -209,6 +214,39 @@ def _purchases(spark: SparkSession, sf: str) -> DataFrame:
     return ids.join(kind, "event_id").groupBy("qid").agg(F.count("*").alias("cnt"))
 
 
+def op_filter_bitmap(spark: SparkSession, sf: str) -> DataFrame:
+    """The same by bitmaps alone: each result ANDed with the bitmap of all purchases."""
+    p = _p(spark, sf, "events")
+    kind = read(spark, sf, "events").select("event_id", "event_type").where("event_type = 'purchase'")
+    purchases = bitmap_of(p.points.join(kind, "event_id"))
+    found = bitmap_cards(filtered(run_incremental(plan(_w(spark, 0.25, 20), p), p), purchases))
+    return found.groupBy("qid").agg(F.sum("cnt").alias("cnt")).where("cnt > 0")
+
+
+_add("op_filter_bitmap", op_filter_bitmap, oracles.filter_events(H, 20, 0.25))
+
+
+def _set_by_bitmaps(how: str) -> Query:
+    def run(spark: SparkSession, sf: str) -> DataFrame:
+        p = _p(spark, sf, "events")
+        made = set_operation(run_buffered(plan(_w(spark, 0.25, 2), p), p), how, 1, 2)
+        return answer_rows(made, p).select("event_id")
+
+    return run
+
+
+for _how in ("union", "intersect", "except"):
+    _add(f"op_bitmap_{_how}", _set_by_bitmaps(_how), oracles.set_query(_how, H))
+
+
+def op_topk_nearest(spark: SparkSession, sf: str) -> DataFrame:
+    centres = spark.range(1, 11).select(F.col("id").alias("qid"), (F.col("id") * 37 % (1 << H)).alias("qx"), (F.col("id") * 53 % (1 << H)).alias("qy"))
+    return nearest(centres, _p(spark, sf, "orders"), 7, "o_orderkey")
+
+
+_add("op_topk_nearest", op_topk_nearest, oracles.nearest(H, 7))
+
+
 def op_cell_join(spark: SparkSession, sf: str) -> DataFrame:
     """Orders and line items that share a level-5 node: counts meet, not rows."""
     a, b = (cells(spark, sf, n, H).groupBy(F.shiftright("z", 2).alias("node")).agg(F.count("*").alias(c)) for n, c in (("orders", "n_orders"), ("uniform", "n_items")))
@@ -241,6 +279,26 @@ _add("op_string_labels", lambda spark, sf: cells(spark, sf, "orders", H).select(
 _add("op_distinct_cells", lambda spark, sf: cells(spark, sf, "uniform", H).agg(*[F.count_distinct(F.shiftright("z", 2 * (H - k))).alias(f"l{k}") for k in range(H + 1)]), oracles.distinct_cells("uniform", H))
 _add("op_3d_counts", lambda spark, sf: read(spark, sf, "lineitem").select(F.expr(oracles.cell3("spark", 0)).alias("x"), F.expr(oracles.cell3("spark", 1)).alias("y"), F.expr(oracles.cell3("spark", 2)).alias("w")).groupBy("x", "y", "w").agg(F.count("*").alias("n")), oracles.COUNTS_3D)
 
+
+
+def op_3d_nodes(spark: SparkSession, sf: str) -> DataFrame:
+    """Points per node of a hierarchy over three axes."""
+    z = read(spark, sf, "lineitem").select(z_key_of([F.expr(oracles.cell3("spark", a)) for a in range(3)], 3).alias("z")).groupBy("z").agg(F.count("*").alias("n"))
+    at = z.withColumn("level", F.explode(F.sequence(F.lit(0), F.lit(3))))
+    return at.groupBy("level", F.call_function("shiftright", F.col("z"), ((F.lit(3) - F.col("level")) * 3).cast("int")).alias("prefix")).agg(F.sum("n").alias("n"))
+
+
+_add("op_3d_nodes", op_3d_nodes, oracles.nodes_3d(3))
+
+
+def op_approx_distinct_cells(spark: SparkSession, sf: str) -> DataFrame:
+    """Non-empty cells by a sketch, and whether it is within a tenth of their number."""
+    found = cells(spark, sf, "uniform", H).agg(F.count_distinct("z").alias("cells"), F.approx_count_distinct("z", 0.02).alias("about"))
+    return found.select("cells", (F.abs(F.col("about") - F.col("cells")) <= 0.1 * F.col("cells")).alias("near"))
+
+
+_add("op_approx_distinct_cells", op_approx_distinct_cells, f"with {oracles.pts('uniform', H)} select count(distinct z) as cells, true as near from pts")
+
 for _name, (_query, _oracle) in node_counts.QUERIES.items():
     _add(_name, _query, _oracle)
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
@@ -35,8 +36,8 @@ def point_set(name: str) -> PointSet:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; in local mode without one, a temporary folder."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
+    """The folder named by ``spark.checkpoint.dir``; in local mode without one, a temporary folder."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if found:
         return found.rstrip("/")
     if not spark.sparkContext.master.startswith("local["):
@@ -46,14 +47,44 @@ def shared_dir(spark: SparkSession) -> str:
     return path
 
 
+_WRITTEN: list[tuple[SparkSession, str]] = []
+
+
+def folder(spark: SparkSession, path: str):  # noqa: ANN201
+    """A path and its file system, by Spark's own readers."""
+    found = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return found, found.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+
+
+@atexit.register
+def _cleanup() -> None:
+    """Tables last as long as the session; what a dead session leaves is the folder's owner's."""
+    for spark, path in _WRITTEN:
+        try:
+            found, files = folder(spark, path)
+            files.delete(found, True)
+        except Exception:  # noqa: BLE001 - the session may be gone
+            return
+
+
 def written(df: DataFrame, tag: str, *partition_by: str) -> DataFrame:
     """``df`` after a trip through Parquet in the shared folder: stable, and safe from lost executors."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    _WRITTEN.append((spark, path))
     df.write.partitionBy(*partition_by).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def stored_bytes(df: DataFrame) -> int:
+    """Bytes of the files behind a written table."""
+    total = 0
+    for f in df.inputFiles():
+        found, files = folder(df.sparkSession, f)
+        total += files.getFileStatus(found).getLen()
+    return total
+
+
 def numbered(df: DataFrame, *order: str) -> DataFrame:
     """Add ``number``, the 0-based rank by the given columns, without a single-task sort.
 

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from bitpyramid.functions.curve import z_key
 from bitpyramid.functions.grid import POINT_SETS, snap
-from bitpyramid.oracles import pts, range_count, w
+from bitpyramid.oracles import late_drop, pts, range_count, w
 from bitpyramid.plans.workload import workload
 from bitpyramid.sources.tables import read, shared_dir
 
@@ -86,26 +86,39 @@ def with_workload(spark: SparkSession, sf_dir: str) -> DataFrame:
     return finished(hit.groupBy("qid", F.to_date("at").alias("day")).agg(F.count("*").alias("cnt")))
 
 
+def late_dropped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two batches: after the first, rows of days that ended before its watermark are late and go."""
+    where = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
+    rows = read(spark, sf_dir, "events")
+    for late in (0, 1):
+        rows.where(F.col("event_id") % 2 == late).coalesce(1).write.mode("append").parquet(f"{where}/in")
+    raw = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{where}/in")
+    snapped = snap(raw, POINT_SETS["events"].grid(H)).withColumn("z", z_key("px", "py"))
+    nodes = snapped.withColumn("node", F.shiftright("z", 2 * (H - LEVEL))).withColumn("at", F.col("ts").cast("timestamp"))
+    counts = nodes.withWatermark("at", "1 hour").groupBy(F.window("at", "1 day").alias("w"), "node").agg(F.count("*").alias("n"))
+    return finished(counts, "update").groupBy(F.to_date("w.start").alias("day"), "node").agg(F.max("n").alias("n"))
+
+
 def indexed_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Each micro-batch becomes segments of its own; range counts over all of them."""
+    """Each micro-batch is appended to a stored index as segments of its own; range counts over all of them."""
     from bitpyramid.operators.build import build
     from bitpyramid.operators.execute import range_count as counted
+    from bitpyramid.sources import store
 
-    parts: list[DataFrame] = []
-    q = workload(spark, 100, 0.05, H)
+    where = f"{shared_dir(spark)}/index-{uuid.uuid4().hex}"
 
     def index(batch: DataFrame, number: int) -> None:
-        p = build(batch.select("event_id", "px", "py", "z"), H, order="z", key=("event_id",))
-        parts.append(counted(q, p))
+        points = batch.select("event_id", "px", "py", "z")
+        if store.exists(spark, f"{where}/index"):
+            store.append(spark, f"{where}/index", points, ("event_id",))
+        else:
+            store.save(build(points, H, order="z", key=("event_id",)), f"{where}/index")
 
-    where = f"{shared_dir(spark)}/index-{uuid.uuid4().hex}"
-    events(spark, sf_dir).writeStream.foreachBatch(index).option("checkpointLocation", where).trigger(availableNow=True).start().awaitTermination()
-    if not parts:
+    events(spark, sf_dir).writeStream.foreachBatch(index).option("checkpointLocation", f"{where}/log").trigger(availableNow=True).start().awaitTermination()
+    q = workload(spark, 100, 0.05, H)
+    if not store.exists(spark, f"{where}/index"):
         return q.select("qid", F.lit(0).cast("long").alias("cnt"))
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out.groupBy("qid").agg(F.sum("cnt").alias("cnt"))
+    return counted(q, store.load(spark, f"{where}/index"))
 
 
 _NODE = f"z >> {2 * (H - LEVEL)}"
@@ -114,6 +127,7 @@ QUERIES: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]]
     "stream_tumbling_nodes": (tumbling, f"{_BASE} select cast(ts as date) as day, {_NODE} as node, count(*) as n from pts group by 1, 2"),
     "stream_sliding_nodes": (sliding, f"{_BASE}, d as (select cast(ts as date) as day, {_NODE} as node from pts), b as (select day, node from d union all select cast(day - 1 as date), node from d) select day, node, count(*) as n from b group by 1, 2"),
     "stream_session_users": (sessions, f"{_BASE}, g as (select user_id, epoch_us(ts) as us, (epoch_us(ts) - coalesce(lag(epoch_us(ts)) over (partition by user_id order by ts), -99999999999) >= 21600000000)::int as f from pts), s as (select *, sum(f) over (partition by user_id order by us) as k from g) select user_id, min(us) as start_us, count(*) as n from s group by user_id, k"),
+    "stream_late_drop": (late_dropped, late_drop(H, LEVEL, "interval 1 hour")),
     "stream_dedup": (deduplicated, f"{_BASE} select distinct event_id, {_NODE} as node from pts"),
     "stream_running_node_totals": (running_totals, f"{_BASE} select {_NODE} as node, count(*) as n from pts group by 1"),
     "stream_static_workload": (with_workload, f"{_BASE}, {w(H, 20, 0.25)} select qid, cast(ts as date) as day, count(*) as cnt from w join pts on px between x0 and x1 and py between y0 and y1 group by 1, 2"),

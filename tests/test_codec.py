@@ -37,10 +37,32 @@ def test_many_bitmaps_at_once_equal_one_by_one():
     r = np.random.default_rng(0)
     owner = np.sort(r.integers(0, 20, 3000))
     position = np.concatenate([np.sort(r.choice(500, (owner == o).sum(), replace=False)) for o in np.unique(owner)])
-    owners, coded, cards = C.encode_words(*C.words_of(owner, position))
+    spans = C.spans_of(owner, position)
+    owners, coded, cards = C.coded(spans)
+    back = C.decoded(coded, owners)
+    assert all((a == b).all() for a, b in zip(spans, back, strict=True)) and C.cards(back, 20)[owners].tolist() == cards.tolist()
+    assert all((a == b).all() for a, b in zip(C.spelled(back), (owner, position), strict=True))
     assert coded == [C.encode(position[owner == o]) for o in owners] and cards.tolist() == [(owner == o).sum() for o in owners]
 
 
+@settings(max_examples=60, deadline=None)
+@given(st.lists(bits, min_size=1, max_size=6), st.lists(bits, min_size=1, max_size=6))
+def test_many_operations_at_once(plus, less):
+    """Unions and differences of several bitmaps, each pair under a number of its own; empty ones among them."""
+    a, b = (C.decoded([C.encode(sorted(s)) for s in many]) for many in (plus, less))
+    both = C.union(C.concatenated([a, b]))
+    want = [sorted((plus[i] if i < len(plus) else set()) | (less[i] if i < len(less) else set())) for i in range(max(len(plus), len(less)))]
+    assert C.coded(both)[1] == [C.encode(w) for w in want if w]
+    assert C.coded(C.minus(a, b))[1] == [C.encode(w) for i, s in enumerate(plus) if (w := sorted(s - (less[i] if i < len(less) else set())))]
+
+
+def test_runs_are_not_spelled_out():
+    ones = C.encode(range(64)) + b""
+    long = C.one(C.Spans(np.array([0, 1 << 30]), np.array([1 << 30, 1]), np.array([C.ONES, 5], np.uint64)))
+    assert len(ones) == 8 and len(long) == 16 and C.card(long) == 64 * (1 << 30) + 2
+    assert C.card(C.or_many([long, ones])) == C.card(long) and C.card(C.andnot(long, ones)) == C.card(long) - 64
+
+
 def test_negative_positions_are_errors():
     with pytest.raises(ValueError):
         C.encode([-1])

@@ -1,17 +1,18 @@
 """Curves, building, blocks, planning and execution on small grids, against plain Python."""
 
 import random
+from collections import Counter
 
 import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
 from bitpyramid.functions import codec
-from bitpyramid.functions.curve import children_of, hilbert_key, hilbert_of, leaf_span, node_label, node_rect, parent_of, quadrants, z_cell, z_key
+from bitpyramid.functions.curve import children_of, hilbert_key, hilbert_of, leaf_span, node_label, node_rect, parent_of, quadrants, z_cell, z_key, z_key_of
 from bitpyramid.functions.grid import Axis, GridSpec, snap
 from bitpyramid.operators import baselines, measures
-from bitpyramid.operators.build import build, build_level_direct, catalog, pack_blocks, payload_blocks, unpacked
-from bitpyramid.operators.execute import BlockBuffer, answer_counts, answer_counts_catalog, bitmap_positions, lru_replay, range_count, range_count_each, run_buffered, run_incremental, trace, working_set
+from bitpyramid.operators.build import build, build_level_direct, catalog, pack_blocks, packed, unpacked
+from bitpyramid.operators.execute import BlockBuffer, answer_counts, answer_counts_catalog, bitmap_positions, lru_replay, nearest, range_count, range_count_each, run_buffered, run_counts, run_incremental, trace, working_set
 from bitpyramid.plans.costs import calibrate, memory_incremental, operation_cost, plan_costs, time_buffered, time_incremental
 from bitpyramid.plans.planner import all_cuts, bottom_up_cut, check_cut, cut_no_io, leaf_hits, node_costs, plan, plan_from_cut, relevant_nodes, select_cut
 from bitpyramid.plans.workload import normalise, workload
@@ -84,7 +85,7 @@ def test_nodes_hold_their_points(cloud):
 def test_block_packing_of_the_small_example(spark):
     sizes = spark.createDataFrame([(1, i, 0, s) for i, s in enumerate((3, 4, 2, 15, 3))] + [(0, 0, 0, 3), (2, 0, 0, 3), (2, 1, 0, 15)], "level int, prefix long, seg int, size_bytes int")
     got = {}
-    for r in pack_blocks(sizes, 10).collect():
+    for r in pack_blocks(sizes, 10, "level").collect():
         got.setdefault((r.level, r.block_id), set()).add(r.prefix)
     assert sorted(map(sorted, got.values())) == sorted([[0, 1, 2, 4], [3], [0], [0], [1]])
     assert {tuple(sorted(v)) for (level, _), v in got.items() if level == 1} == {(0, 1, 2, 4), (3,)}
@@ -93,10 +94,13 @@ def test_block_packing_of_the_small_example(spark):
 def test_blocks_round_trip_and_reach_the_target(cloud):
     _, built = cloud
     p = built["arrival"]
-    blocks = payload_blocks(p)
+    blocks = p.payload
     assert {(r.level, r.prefix, r.seg): bytes(r.bitmap) for r in unpacked(blocks).collect()} == {(r.level, r.prefix, r.seg): bytes(r.bitmap) for r in p.nodes.collect()}
-    small = blocks.where(F.col("block_bytes") < 128).groupBy("level", "seg").count().collect()
-    assert all(r["count"] == 1 for r in small)
+    whole = pack_blocks(p.catalog, 128, "level").join(p.catalog, ["level", "prefix", "seg"]).groupBy("level", "seg", "block_id").agg(F.sum("size_bytes").alias("n"))
+    assert all(r["count"] == 1 for r in whole.where("n < 128").groupBy("level", "seg").count().collect())
+    assert all(r["count"] == 1 for r in blocks.where((F.col("block_bytes") < 128) & (F.col("piece") >= 0)).groupBy("level", "seg", "piece").count().collect())
+    alone = packed(p, 0)
+    assert alone.payload.where(F.size("dir") != 1).count() == 0 and alone.payload.count() == p.nodes.count()
     ranged = pack_blocks(p.catalog, 128, "range", range_level=1)
     assert ranged.groupBy("level", "seg", "block_id").agg(F.count_distinct(F.expr("case when level > 1 then shiftright(prefix, cast(2*(level-1) as int)) else 0 end")).alias("n")).where("n > 1").count() == 0
 
@@ -124,9 +128,9 @@ def test_every_way_counts_the_same(spark, cloud):
     rows, built = cloud
     q = queries_of(spark, *EDGES)
     truth = {i + 1: sum(a <= x <= c and b <= y <= d for _, x, y in rows) for i, (a, b, c, d) in enumerate(EDGES)}
-    kinds = ({}, {"io_mode": "block_exact", "strategy": "buffered"}, {"kind": "leaf_only"}, {"kind": "exclusive"})
+    kinds = ({}, {"io_mode": "none"}, {"io_mode": "block_exact", "buffer": 1}, {"io_mode": "none", "strategy": "buffered"}, {"kind": "leaf_only", "buffer": 300}, {"kind": "exclusive"}, {"kind": "hybrid", "one_pass": False})
     for order, p in built.items():
-        for options in kinds if order == "arrival" else ({"strategy": "catalog"}, {"kind": "inclusive", "strategy": "buffered"}):
+        for options in kinds if order == "arrival" else ({"strategy": "catalog"}, {"io_mode": "none"}, {"kind": "inclusive", "strategy": "buffered"}):
             assert {r.qid: r.cnt for r in range_count(q, p, **options).collect()} == truth, options
     p = built["z"]
     points = p.points.select("id", "px", "py", "z")
@@ -143,6 +147,50 @@ def test_every_way_counts_the_same(spark, cloud):
     assert baselines.page_stats(crowded).first().points == len(rows)
 
 
+def test_one_pass_plans_what_joins_plan(spark, cloud):
+    _, built = cloud
+    q = queries_of(spark, *EDGES, (-3, 5, 2, 30), (40, 40, 50, 50))
+    for p in built.values():
+        for options in ({"kind": "leaf_only"}, {"kind": "inclusive"}, {"kind": "hybrid", "hybrid_level": 2}, {"io_mode": "none"}, {"io_mode": "published"}, {"io_mode": "block_exact"}):
+            a, b = (Counter(tuple(r) for r in plan(q, p, one_pass=one, **options).collect()) for one in (True, False))
+            assert a == b, options
+    for bad in ((3, 0, 1, 0), (None, 0, 1, 1)):
+        for one in (True, False):
+            with pytest.raises(ValueError):
+                plan(queries_of(spark, bad), p, one_pass=one)
+
+
+def test_subtrees_decide_as_the_whole(spark):
+    """Cuts found subtree by subtree and above them equal those of one pass over everything."""
+    r = random.Random(9)
+    rows = [(i, min(31, int(r.expovariate(0.1))), r.randrange(32) if i % 3 else r.randrange(4)) for i in range(4000)]
+    points = spark.createDataFrame(rows, "id long, px long, py long")
+    q = queries_of(spark, *[(x, y, min(31, x + s), min(31, y + s)) for x, y, s in ((r.randrange(32), r.randrange(32), r.choice((3, 9, 20))) for _ in range(25))])
+    kinds = set()
+    for split in (1, 2):
+        p = build(points, 5, order="z", target=64, key=("id",), split=split)
+        pairs = node_costs(q, p)
+        for mode in ("published", "block_exact"):
+            for alpha in (0.0, 0.05, 1.0):
+                whole, parts = ({tuple(x) for x in select_cut(pairs, p, mode, alpha, 1.0, on_driver=n).collect()} for n in (10**6, 0))
+                assert whole == parts, (split, mode, alpha)
+                kinds.add(len(whole))
+                assert check_cut(spark.createDataFrame(sorted(whole), "level int, prefix long, kind string, cost long"), q, p) == (True, True)
+    assert len(kinds) > 2
+
+
+def test_buffer_decides_how_often_blocks_are_read(spark, cloud):
+    _, built = cloud
+    p = packed(built["arrival"], 128)
+    rows = plan(queries_of(spark, *EDGES), p, io_mode="none")
+    reads = {}
+    for buffer in (1, 600, 1 << 30):
+        total = run_counts(rows, p, buffer).agg(F.sum("cnt").alias("cnt"), F.sum("reads").alias("reads"), F.sum("read_bytes").alias("bytes")).first()
+        reads[buffer] = total.reads
+        assert total.cnt == sum(r.cnt for r in range_count(queries_of(spark, *EDGES), p, strategy="catalog").collect())
+    assert reads[1] > reads[600] >= reads[1 << 30] == trace(rows, p).select("block").distinct().count()
+
+
 def test_buffered_equals_incremental_and_any_cut_is_exact(spark, cloud):
     _, built = cloud
     p = built["arrival"]
@@ -189,6 +237,7 @@ def test_costs_and_cuts(spark, cloud):
 
     frame = node_costs(q, p)
     cut = cut_no_io(frame, 4).collect()
+    assert {tuple(r) for r in select_cut(frame, p, "none").collect()} == {tuple(r) for r in cut}
     assert sum(r.cost for r in cut) == best((0, 0))
     nodes = {n: (c, any(r.exclusive for (_, lv, pre), r in pairs.items() if (lv, pre) == n)) for n, c in cost.items()}
     plain = bottom_up_cut(nodes, {}, 4, "none")
@@ -272,6 +321,22 @@ def test_measures(spark, cloud):
     assert leaf_sum == sum(r.size_bytes for r in p.nodes.where("level = 4").collect())
 
 
+def test_top_k_nearest(spark, cloud):
+    rows, built = cloud
+    centres = [(1, 0, 0), (2, 15, 15), (3, 8, 7)]
+    got = {}
+    for r in nearest(spark.createDataFrame(centres, "qid long, qx long, qy long"), built["z"], 12, "id").collect():
+        got.setdefault(r.qid, []).append((r.rk, r.d2, r.pid))
+    for q, x, y in centres:
+        want = sorted(((a - x) ** 2 + (b - y) ** 2, i) for i, a, b in rows)[:12]
+        assert sorted(got[q]) == [(n + 1, d, i) for n, (d, i) in enumerate(want)]
+
+
+def test_keys_of_several_axes(spark):
+    got = spark.range(512).selectExpr("id div 64 a", "id div 8 % 8 b", "id % 8 c").select("a", "b", "c", z_key_of(["a", "b", "c"], 3).alias("z")).collect()
+    assert all(r.z == sum((v >> i & 1) << 3 * i + 2 - k for k, v in enumerate((r.a, r.b, r.c)) for i in range(3)) for r in got) and len({r.z for r in got}) == 512
+
+
 def test_no_points(spark):
     p = build(spark.createDataFrame([], "id long, px long, py long"), 3, key=("id",))
     assert {r.cnt for r in range_count(queries_of(spark, (0, 0, 7, 7)), p).collect()} == {0}
