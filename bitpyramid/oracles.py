@@ -166,10 +166,10 @@ def block_packing(name: str, h: int, target: int) -> str:
 
 
 def cost_models_leaf_only(name: str, h: int, n: int, frac: float, target: int, split: int) -> str:
-    return _planned(name, h, n, frac).replace("with ", "with recursive ", 1) + f""", {_packed(h, target, split)}, at as (select qid, f.prefix, f.size, part, block_id from hit join f on f.level = {h} and f.prefix = leaf),
-whole as (select part, block_id, sum(size) as bytes from f where level = {h} group by 1, 2), used as (select distinct part, block_id from at), own as (select distinct prefix, size from at)
-select (select count(*) from at) as operations, (select count(*) from used) as io_blocks, (select cast(coalesce(sum(bytes), 0) as bigint) from used join whole using (part, block_id)) as io_bytes,
- (select cast(coalesce(sum(size), 0) as bigint) from at) as cpu_bytes, (select cast(coalesce(sum(size), 0) as bigint) from own) as mem_bytes"""
+    return _planned(name, h, n, frac).replace("with ", "with recursive ", 1) + f""", {_packed(h, target, split)}, met as (select qid, f.prefix, f.size, part, block_id from hit join f on f.level = {h} and f.prefix = leaf),
+whole as (select part, block_id, sum(size) as bytes from f where level = {h} group by 1, 2), used as (select distinct part, block_id from met), own as (select distinct prefix, size from met)
+select (select count(*) from met) as operations, (select count(*) from used) as io_blocks, (select cast(coalesce(sum(bytes), 0) as bigint) from used join whole using (part, block_id)) as io_bytes,
+ (select cast(coalesce(sum(size), 0) as bigint) from met) as cpu_bytes, (select cast(coalesce(sum(size), 0) as bigint) from own) as mem_bytes"""
 
 
 def working_set_at(name: str, h: int, n: int, frac: float, target: int, split: int, level: int) -> str:

@@ -87,11 +87,15 @@ def with_workload(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def late_dropped(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Two batches: after the first, rows of days that ended before its watermark are late and go."""
+    """Rows of even ids come first; of the others those go that are late: their day ended before the watermark of the first.
+
+    A batch judges lateness by the watermark that the batch before began with, so one without points stands in between.
+    """
     where = f"{shared_dir(spark)}/late-{uuid.uuid4().hex}"
     rows = read(spark, sf_dir, "events")
-    for late in (0, 1):
-        rows.where(F.col("event_id") % 2 == late).coalesce(1).write.mode("append").parquet(f"{where}/in")
+    between = rows.limit(1).withColumn("value", F.lit(None).cast("double"))
+    for batch in (rows.where("event_id % 2 = 0"), between, rows.where("event_id % 2 = 1")):
+        batch.coalesce(1).write.mode("append").parquet(f"{where}/in")
     raw = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{where}/in")
     snapped = snap(raw, POINT_SETS["events"].grid(H)).withColumn("z", z_key("px", "py"))
     nodes = snapped.withColumn("node", F.shiftright("z", 2 * (H - LEVEL))).withColumn("at", F.col("ts").cast("timestamp"))

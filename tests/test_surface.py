@@ -23,7 +23,9 @@ CHECKED = [
     "range_refine_orders", "z_keys", "hilbert_keys", "node_labels", "z_ranges", "node_cards", "node_bits", "bitmap_sizes_hotspot", "relevant_nodes_hotspot", "node_costs_uniform", "cut_no_io_uniform",
     "block_packing_uniform", "op_rollup_quadrants", "op_cube_level1", "op_grouping_sets", "op_rank_cells", "op_lag_cells", "op_moving_cells", "op_topk_cells", "op_semi_labelled", "op_anti_labelled",
     "op_join_nation", "op_union_queries", "op_intersect_queries", "op_except_queries", "op_filter_events", "op_cell_join", "op_box_join", "op_asof_cell", "op_json_axis", "op_string_labels", "op_distinct_cells",
-    "op_3d_counts", "stream_tumbling_nodes", "stream_sliding_nodes", "stream_session_users", "stream_dedup", "stream_running_node_totals", "stream_static_workload", "stream_index_append",
+    "op_3d_counts", "op_3d_nodes", "op_approx_distinct_cells", "op_filter_bitmap", "op_bitmap_union", "op_bitmap_intersect", "op_bitmap_except", "op_topk_nearest", "hilbert_ranges", "cost_models_leaf_only_uniform",
+    "working_set_level4_hotspot", "range_count_small_buffer_hotspot_25pct", "range_count_block_exact_uniform_25pct", "inclusive_hotspot_25pct", "rtree_hotspot_5pct", "hilbert_btree_uniform_5pct", "prefix_paths_events_5pct", "each_planned_alone_uniform",
+    "stream_late_drop", "stream_tumbling_nodes", "stream_sliding_nodes", "stream_session_users", "stream_dedup", "stream_running_node_totals", "stream_static_workload", "stream_index_append",
 ]
 
 
