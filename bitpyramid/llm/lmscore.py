@@ -2,8 +2,8 @@
 
 Texts are cut into blocks of so many tokens. A block knows the n-grams that it needs; shards of the n-gram
 hashes add up their training counts over all blocks and send each block its own counts back, so no task
-ever holds the model, only the part that its texts can reach. Orders go one after the other: an n-gram stands only
-where its first and its last tokens stand, so one whose part no other block has needs no asking.
+ever holds the model, only the part that its texts can reach. Higher orders go one after the other: an n-gram
+stands only where its first and its last tokens stand, so one whose part no other block has needs no asking.
 
 From these counts a block builds its automaton: a state for each history that training has seen, an arc for
 each n-gram that it has seen, and from each state a failure arc to its shorter history. The texts are read
@@ -33,7 +33,7 @@ from bitpyramid.llm.common import doc_bucket, drop_shuffles, drop_staged, releas
 
 ORDER = 3
 TOKENS_IN_BLOCK = 500_000
-KEYS_IN_SHARD = 1_000_000
+KEYS_IN_SHARD = 4_000_000
 #: A request is cut into 2^this parts at most at a time; where there are more shards, requests are joined in between.
 FAN_BITS = 9
 #: Bits of an n-gram's hash beyond those that number all tokens: one n-gram in so many meets another's hash.
@@ -41,13 +41,17 @@ SPARE_BITS = 22
 #: Bits of a single token's hash.
 WORD_BITS = 62
 #: Tokens that one lane of the traversal reads.
-LANE = 128
+LANE = 64
 ADDED = 0.1
 #: Bins of log2 of relative frequency over the lower order's probability, for fitting the weights.
 LOW, HIGH, STEP = -16.0, 40.0, 0.5
 BUCKETS = 40
 _BINS = int((HIGH - LOW) / STEP) + 2
 _END, _START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
+#: A key's lowest bit: it is a single token's.
+_SINGLE = np.uint64(1)
+#: Orders that are asked for at once; the number of a block's request is the block's times this and the order.
+TOGETHER, ORDERS = 2, 8
 #: Numbers of requests from here on are those of histograms; blocks' numbers are below.
 _HISTOGRAM = 1 << 61
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
@@ -113,7 +117,7 @@ class Block:
 
     @staticmethod
     def of(row: dict, order: int) -> Block:
-        words = np.frombuffer(_unplaned(row["words"], 4), "<u4").astype(np.int64)
+        words = _numbers(row["words"]).astype(np.int64)
         return Block(np.array(row["n_words"], np.int64), np.array(row["train"], bool), np.frombuffer(row["vocabulary"], "<u8"), words, order)
 
     def hashes(self, k: int, which: np.ndarray) -> np.ndarray:
@@ -132,16 +136,18 @@ class Block:
     def asked(self, k: int, shared: np.ndarray | None, bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """The n-grams of order k to ask about, by rising key: their numbers, keys, and own counts; the others' counts are the block's own.
 
-        Other blocks may have those whose first and whose last k - 1 tokens they have; ``shared`` says of which they do.
+        Other blocks may have those whose first and whose last k - 1 tokens they have; ``shared`` says of which they
+        do (without it all are asked about).
         """
         at = self.stands[k]
-        if k == 1:
+        if shared is None:
             may = np.arange(len(at))
         else:
             both, inner = shared[self.number[k - 1][at]], ~self.is_first[at]
             both[inner] &= shared[self.number[k - 1][at[inner] - 1]]
             may = np.flatnonzero(both)
-        key = self.hashes(k, may) >> np.uint64(64 - bits) << np.uint64(64 - bits)
+        bits = WORD_BITS if k == 1 else bits
+        key = self.hashes(k, may) >> np.uint64(64 - bits) << np.uint64(64 - bits) | (_SINGLE if k == 1 else np.uint64(0))
         by = np.argsort(key)
         return may[by], key[by], self.own[k][may[by]]
 
@@ -294,15 +300,9 @@ def deleted_histogram(block: Block, counts: dict[int, np.ndarray], totals: Total
 
 
 def _in_own_text(doc: np.ndarray, number: np.ndarray) -> np.ndarray:
-    """How often each token's n-gram stands in its own training text."""
-    key = doc * np.int64(number.max(initial=0) + 2) + number + 1
-    at = np.argsort(key)
-    key = key[at]
-    start = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
-    n = np.diff(np.r_[start, len(key)])
-    out = np.empty(len(key), np.int64)
-    out[at] = np.repeat(n, n)
-    return out
+    """How often each token's n-gram stands in its own text."""
+    group = _grouped(doc * np.int64(number.max(initial=0) + 2) + number + 1)[0]
+    return np.bincount(group)[group]
 
 
 def fit_weights(histogram: np.ndarray) -> np.ndarray:
@@ -316,13 +316,21 @@ def fit_weights(histogram: np.ndarray) -> np.ndarray:
     return np.clip(weights, 0.0, 0.999)
 
 
-def _planed(raw: bytes, width: int, level: int = 1) -> bytes:
-    """Numbers of so many bytes, compressed with the bytes of equal place together: those in front hardly change."""
-    return zstandard.compress(np.frombuffer(raw, np.uint8).reshape(-1, width).T.tobytes(), level)
+def _planed(x: np.ndarray, level: int = 1) -> bytes:
+    """Numbers that aren't negative, compressed with their bytes of equal place together, as many as the greatest needs."""
+    x = x.astype(np.uint64)
+    planes = (int(x.max(initial=0)).bit_length() + 7) // 8
+    return bytes([planes]) + zstandard.compress(b"".join([(x >> np.uint64(8 * i)).astype(np.uint8).tobytes() for i in range(planes)]) or bytes(len(x)), level)
 
 
-def _unplaned(packed: bytes, width: int) -> bytes:
-    return np.frombuffer(zstandard.decompress(packed), np.uint8).reshape(width, -1).T.tobytes()
+def _numbers(packed: bytes) -> np.ndarray:
+    """The numbers again."""
+    planes = packed[0]
+    raw = np.frombuffer(zstandard.decompress(packed[1:]), np.uint8).reshape(max(1, planes), -1)
+    out = raw[0].astype(np.uint64)
+    for i in range(1, planes):
+        out |= raw[i].astype(np.uint64) << np.uint64(8 * i)
+    return out
 
 
 def blocks(docs: DataFrame, tokens_in_block: int = TOKENS_IN_BLOCK) -> DataFrame:
@@ -343,7 +351,7 @@ def blocks(docs: DataFrame, tokens_in_block: int = TOKENS_IN_BLOCK) -> DataFrame
             return pa.RecordBatch.from_pydict({
                 "block": pa.array([(TaskContext.get().partitionId() << 32) + made]), "doc_id": pa.array([b["doc"]], pa.list_(pa.int64())), "held_out": pa.array([[r == 0 for r in b["role"]]], pa.list_(pa.bool_())),
                 "train": pa.array([train], pa.list_(pa.bool_())), "n_words": pa.array([b["n"]], pa.list_(pa.int64())), "vocabulary": pa.array([hashes.tobytes()], pa.binary()),
-                "words": pa.array([_planed(words.tobytes(), 4, 3)], pa.binary()), "n_tokens": pa.array([sum(b["n"]) + len(b["n"])]),
+                "words": pa.array([_planed(words, 3)], pa.binary()), "n_tokens": pa.array([sum(b["n"]) + len(b["n"])]),
                 "train_tokens": pa.array([sum(n + 1 for n, t in zip(b["n"], train, strict=True) if t)]), "train_texts": pa.array([sum(train)]),
             })
 
@@ -383,22 +391,17 @@ def _each(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
     release()
 
 
-def _coded(keys: np.ndarray, n: np.ndarray) -> dict:
-    """Sorted keys by their differences; low bits that none of them has go."""
+def _coded(keys: np.ndarray, n: np.ndarray) -> tuple[bytes, bytes]:
+    """Sorted keys by their differences, without low bits that none of them has; and their numbers."""
     low = int(np.bitwise_or.reduce(keys)) if len(keys) else 0
     shift = max(0, (low & -low).bit_length() - 1)
-    steps = np.diff(keys >> np.uint64(shift), prepend=np.uint64(0))
-    return {"keys": pa.array([bytes([shift]) + _planed(steps.astype("<u8").tobytes(), 8)], pa.binary()), "n": pa.array([_planed(n.astype("<u8").tobytes(), 8)], pa.binary())}
+    return bytes([shift]) + _planed(np.diff(keys >> np.uint64(shift), prepend=np.uint64(0))), _planed(n)
 
 
 def _keys(packed: bytes) -> np.ndarray:
     return np.cumsum(_numbers(packed[1:]), dtype=np.uint64) << np.uint64(packed[0])
 
 
-def _numbers(packed: bytes, width: int = 8) -> np.ndarray:
-    return np.frombuffer(_unplaned(packed, width), f"<u{width}")
-
-
 def _requests(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
     """Requests as they lie in a table ``id, keys, n``."""
     for row in _each(batches):
@@ -410,9 +413,9 @@ def _split(requests: Iterator[tuple[int, np.ndarray, np.ndarray]], above: int, w
     for id_, keys, n in requests:
         own = (keys >> np.uint64(64 - above - width)) & np.uint64((1 << width) - 1) if width else np.zeros(len(keys), np.uint64)
         cut = np.searchsorted(own, np.arange((1 << width) + 1, dtype=np.uint64))
-        for s in np.flatnonzero(cut[1:] > cut[:-1]).tolist():
-            part = slice(cut[s], cut[s + 1])
-            yield pa.RecordBatch.from_pydict({"id": pa.array([id_]), "part": pa.array([s], pa.int32())} | _coded(keys[part], n[part]))
+        parts = np.flatnonzero(cut[1:] > cut[:-1]).tolist()
+        coded = [_coded(keys[cut[s] : cut[s + 1]], n[cut[s] : cut[s + 1]]) for s in parts]
+        yield pa.RecordBatch.from_pydict({"id": pa.array([id_] * len(parts), pa.int64()), "part": pa.array(parts, pa.int32()), "keys": pa.array([c[0] for c in coded], pa.binary()), "n": pa.array([c[1] for c in coded], pa.binary())})
 
 
 def _summed(rows: list[dict]) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
@@ -430,7 +433,7 @@ def _summed(rows: list[dict]) -> tuple[list[np.ndarray], np.ndarray, np.ndarray,
 
 def _sent_back(rows: list[dict], keys: list[np.ndarray], at: np.ndarray, total: np.ndarray, types: int) -> pa.Table:
     ends = np.cumsum([len(x) for x in keys])
-    counts = [_planed(total[at[e - len(x) : e]].astype("<u8").tobytes(), 8) for e, x in zip(ends, keys, strict=True)]
+    counts = [_planed(total[at[e - len(x) : e]]) for e, x in zip(ends, keys, strict=True)]
     return pa.table({"id": pa.array([r["id"] for r in rows]), "part": pa.array([r["part"] for r in rows], pa.int32()), "counts": pa.array(counts, pa.binary()), "types": pa.array([types] + [0] * (len(rows) - 1))})
 
 
@@ -438,17 +441,19 @@ _ANSWER = "id long, part int, counts binary, types long"
 
 
 def _answered(table: pa.Table) -> pa.Table:
-    """A shard's sums over all requests, sent back to each in its own order; ``types``: keys with a count."""
+    """A shard's sums over all requests, sent back to each in its own order; ``types``: single tokens with a count."""
     rows = table.to_pylist()
-    keys, _, at, total = _summed(rows)
-    return _sent_back(rows, keys, at, total, int((total > 1).sum()))
+    keys, whole, at, total = _summed(rows)
+    return _sent_back(rows, keys, at, total, int(((whole & _SINGLE > 0) & (total > 1)).sum()))
 
 
 def _merged(table: pa.Table) -> pa.Table:
     """Requests for one part of the keys as one request, which remembers them."""
     rows = table.to_pylist()
     _, whole, _, total = _summed(rows)
-    return pa.table({"id": pa.array([r["joint"] for r in rows[:1]])} | _coded(whole, total) | {"asked": pa.array([[{n: r[n] for n in ("id", "part", "keys")} for r in rows]], pa.list_(pa.struct({"id": pa.int64(), "part": pa.int32(), "keys": pa.binary()})))})
+    keys, n = _coded(whole, total)
+    asked = [{n: r[n] for n in ("id", "part", "keys")} for r in rows]
+    return pa.table({"id": pa.array([r["joint"] for r in rows[:1]]), "keys": pa.array([keys], pa.binary()), "n": pa.array([n], pa.binary()), "asked": pa.array([asked], pa.list_(pa.struct({"id": pa.int64(), "part": pa.int32(), "keys": pa.binary()})))})
 
 
 def _handed_on(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -484,8 +489,8 @@ def exchanged(table: DataFrame, requests: Callable, shard_bits: int, fan_bits: i
 def _assembled(table: pa.Table) -> pa.Table:
     """The parts of a request's answer in the order of its keys."""
     rows = sorted(table.to_pylist(), key=lambda r: r["part"])
-    counts = b"".join([_unplaned(r["counts"], 8) for r in rows])
-    return pa.table({"id": pa.array([rows[0]["id"]]), "counts": pa.array([_planed(counts, 8)], pa.binary()), "types": pa.array([sum(r["types"] for r in rows)])})
+    counts = np.concatenate([_numbers(r["counts"]) for r in rows])
+    return pa.table({"id": pa.array([rows[0]["id"]]), "counts": pa.array([_planed(counts)], pa.binary()), "types": pa.array([sum(r["types"] for r in rows)])})
 
 
 @dataclass
@@ -502,7 +507,7 @@ def _counts_of(row: dict, block: Block, order: int, bits: int) -> tuple[dict[int
     """Training counts of the block's n-grams up to an order: as answered, or the block's own where it didn't ask; and which of the last other blocks have."""
     counts, shared = {}, None
     for k in range(1, order + 1):
-        asked = block.asked(k, shared, WORD_BITS if k == 1 else bits)[0]
+        asked = block.asked(k, shared if k > TOGETHER else None, bits)[0]
         got = _numbers(row[f"counts_{k}"]) if row[f"counts_{k}"] else np.empty(0, np.uint64)
         counts[k], shared = block.own[k].copy(), np.zeros(len(block.own[k]), bool)
         counts[k][asked], shared[asked] = got >> np.uint64(1), got & np.uint64(1) > 0
@@ -512,38 +517,43 @@ def _counts_of(row: dict, block: Block, order: int, bits: int) -> tuple[dict[int
 def learn(docs: DataFrame, order: int = ORDER, tokens_in_block: int = TOKENS_IN_BLOCK, keys_in_shard: int = KEYS_IN_SHARD, fan_bits: int = FAN_BITS) -> Model:
     """Counts and weights from rows whose ``crc32(doc_id as text) mod 10`` is not 0 (null ids are not learned from).
 
-    Order after order: blocks ask for the counts of those n-grams whose parts other blocks have too, in
-    training texts or others.
+    Blocks ask for the counts of their tokens and pairs at once; then, order after order, of those n-grams whose
+    parts other blocks have too, in training texts or others.
     """
+    if not 0 < order < ORDERS:
+        raise ValueError(f"order must lie between 1 and {ORDERS - 1}")
     spark = docs.sparkSession
     ready = staged(blocks(docs, tokens_in_block), "blocks")
     whole = ready.agg(*[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("n_tokens", "train_tokens", "train_texts")]).first()
     bits = min(WORD_BITS, whole.n_tokens.bit_length() + SPARE_BITS)
     shard_bits = (whole.n_tokens // keys_in_shard).bit_length()
     ready, totals, weights = ready.drop("n_tokens", "train_tokens", "train_texts"), Totals(whole.train_tokens, whole.train_texts, 0), np.zeros((order + 1, BUCKETS))
-    for k in range(1, order + 1):
-        table = ready.select("block", *_TEXTS, *[f"counts_{j}" for j in range(1, k)])
+    for orders in [range(1, min(TOGETHER, order) + 1), *([k] for k in range(TOGETHER + 1, order + 1))]:
+        first, last = orders[0], orders[-1]
+        table = ready.select("block", *_TEXTS, *[f"counts_{j}" for j in range(1, first)])
 
-        def ask(batches: Iterator[pa.RecordBatch], k: int = k) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+        def ask(batches: Iterator[pa.RecordBatch], first: int = first, last: int = last) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
             """Requests of blocks; and one a task for all cells of the order below's histogram, whose sums come back in the same way."""
             histogram = np.zeros((BUCKETS, _BINS), np.int64)
             for row in _each(batches):
-                block = Block.of(row, k)
-                counts, shared = _counts_of(row, block, k - 1, bits)
-                if k > 2:
-                    histogram += deleted_histogram(block, counts, totals, weights, k - 1)
-                _, keys, n = block.asked(k, shared, WORD_BITS if k == 1 else bits)
-                yield row["block"], keys, n << 1
-            if k > 2:
-                yield _HISTOGRAM + TaskContext.get().partitionId(), np.arange(histogram.size, dtype=np.uint64), histogram.ravel() << 1
+                block = Block.of(row, last)
+                counts, shared = _counts_of(row, block, first - 1, bits)
+                if first > 2:
+                    histogram += deleted_histogram(block, counts, totals, weights, first - 1)
+                for k in range(first, last + 1):
+                    _, keys, n = block.asked(k, shared, bits)
+                    yield row["block"] * ORDERS + k, keys, n << 1
+            if first > 2:
+                yield _HISTOGRAM + TaskContext.get().partitionId(), np.arange(histogram.size, dtype=np.uint64) << np.uint64(2), histogram.ravel() << 1
 
         answers = staged(exchanged(table, ask, shard_bits, fan_bits), "answers")
         drop_shuffles(spark)
-        if k == 1:
+        if first == 1:
             totals.types = answers.agg(F.coalesce(F.sum("types"), F.lit(0)).alias("n")).first().n
-        if k > 2 and (found := answers.where(F.col("id") >= _HISTOGRAM).select("counts").first()):
-            weights[k - 1] = fit_weights((_numbers(bytes(found.counts)) >> np.uint64(1)).astype(np.int64).reshape(BUCKETS, _BINS))
-        before, ready = ready, staged(ready.join(answers.select(F.col("id").alias("block"), F.col("counts").alias(f"counts_{k}")), "block", "left"), "ready")
+        if first > 2 and (found := answers.where(F.col("id") >= _HISTOGRAM).select("counts").first()):
+            weights[first - 1] = fit_weights((_numbers(bytes(found.counts)) >> np.uint64(1)).astype(np.int64).reshape(BUCKETS, _BINS))
+        own = answers.where(F.col("id") < _HISTOGRAM).groupBy(F.expr(f"id div {ORDERS}").alias("block"))
+        before, ready = ready, staged(ready.join(own.agg(*[F.max(F.when(F.col("id") % ORDERS == k, F.col("counts"))).alias(f"counts_{k}") for k in orders]), "block", "left"), "ready")
         drop_staged(before)
         drop_staged(answers)
     if order > 1:
