@@ -112,24 +112,39 @@ def _links_in_blocks(key: np.ndarray, fp: np.ndarray, distance: int, compare_up_
 def _block_links(distance: int, compare_up_to: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[np.ndarray] = []
-        rows = 0
+        rows, large = 0, None  # large: the key of a block that is too large to compare, whose members go on as they come
+
+        def links(a: np.ndarray, b: np.ndarray) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(np.minimum(a.view(np.int64), b.view(np.int64))), pa.array(np.maximum(a.view(np.int64), b.view(np.int64)))], names=["a", "b"])
 
         def take(last: bool) -> Iterator[pa.RecordBatch]:
-            nonlocal held, rows
+            nonlocal held, rows, large
             if not held:
                 return
             both = np.concatenate(held, axis=1)
             end = both.shape[1] if last else int(np.searchsorted(both[0], both[0, -1]))
             held, rows = ([both[:, end:]] if end < both.shape[1] else []), both.shape[1] - end
             for a, b in _links_in_blocks(both[0, :end], both[1, :end].view(np.uint64), distance, compare_up_to) if end else ():
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a.view(np.int64), b.view(np.int64))), pa.array(np.maximum(a.view(np.int64), b.view(np.int64)))], names=["a", "b"])
+                yield links(a, b)
+            if rows > compare_up_to:
+                large, (own,) = both[0, -1], held
+                held, rows = [], 0
+                yield links(own[1], own[1])
 
         more = ROWS_AT_ONCE
         for batch in batches:
             if not batch.num_rows:
                 continue
-            held.append(np.stack([batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1)]))
-            rows += batch.num_rows
+            own = np.stack([batch.column(i).to_numpy(zero_copy_only=False) for i in (0, 1)])
+            if large is not None:
+                n = int(np.searchsorted(own[0], large, side="right"))
+                yield links(own[1, :n], own[1, :n])
+                own = own[:, n:]
+                if not own.shape[1]:
+                    continue
+                large = None
+            held.append(own)
+            rows += own.shape[1]
             if rows >= more:
                 yield from take(False)
                 more = max(ROWS_AT_ONCE, 2 * rows)

@@ -10,6 +10,7 @@ from collections import Counter
 
 import numpy as np
 from bitpyramid import _tokenizer_assets
+import pyarrow as pa
 import pytest
 import tiktoken
 import xxhash
@@ -168,8 +169,20 @@ def plain_components(values, distance):
     return dict(zip(*(x.tolist() for x in components.union_find(a, b)), strict=True))
 
 
-@pytest.mark.parametrize(("distance", "up_to"), [(4, 16_384), (4, 40), (3, 16_384), (3, 40)])
-def test_near_links_join_what_all_pairs_join(spark, distance, up_to):
+@pytest.mark.parametrize(("distance", "up_to", "at_once"), [(4, 16_384, 1 << 20), (4, 40, 1 << 20), (4, 40, 60), (3, 16_384, 1 << 20), (3, 40, 60)])
+def test_near_links_join_what_all_pairs_join(spark, distance, up_to, at_once, monkeypatch):
+    monkeypatch.setattr(simhash, "ROWS_AT_ONCE", at_once)
+    links = simhash._block_links(distance, up_to)  # the function itself, since workers don't see the patch
+    keys = np.sort(np.random.default_rng(0).integers(0, 4, 500))
+    fps = np.random.default_rng(1).integers(0, 1 << 12, 500)
+    batches = [pa.RecordBatch.from_arrays([pa.array(keys[i : i + 50]), pa.array(fps[i : i + 50])], names=["key", "fp"]) for i in range(0, 500, 50)]
+    found = [tuple(x) for b in links(iter(batches)) for x in zip(*(c.to_pylist() for c in b.columns), strict=True)]
+    if up_to == 40:  # all members of the four large blocks stand for themselves
+        assert Counter(a for a, b in found if a == b) == Counter(fps.tolist())
+    else:
+        same = (keys[:, None] == keys[None, :]) & (np.bitwise_count(fps[:, None] ^ fps[None, :]) <= distance)
+        want, got = (dict(zip(*(x.tolist() for x in components.union_find(*np.array(e).reshape(-1, 2).T)), strict=True)) for e in (np.stack([fps[same.nonzero()[0]], fps[same.nonzero()[1]]], axis=1), found))
+        assert all(got.get(f, f) == want[f] for f in fps.tolist())
     r = random.Random(4)
     base = [r.getrandbits(64) for _ in range(4)]
     values = sorted({b ^ sum({1 << r.randrange(64) for _ in range(r.randint(0, 8))}) for b in base for _ in range(120)})
@@ -490,8 +503,10 @@ def test_exchange_adds_up_over_all_requests(spark, shard_bits, fan_bits):
         keys = np.sort(r.choice(pool, 60, replace=False))
         asked[i << 32 | 1] = (keys, 2 * r.integers(0, 5, 60).astype(np.uint64))
     coded = {i: lmscore._coded(k, n) for i, (k, n) in asked.items()}
-    frame = spark.createDataFrame([(i, bytearray(c["keys"][0].as_py()), bytearray(c["n"][0].as_py())) for i, c in coded.items()], "id long, keys binary, n binary")
-    assert all((lmscore._keys(c["keys"][0].as_py()) == asked[i][0]).all() for i, c in coded.items())
+    frame = spark.createDataFrame([(i, bytearray(c[0]), bytearray(c[1])) for i, c in coded.items()], "id long, keys binary, n binary")
+    assert all((lmscore._keys(c[0]) == asked[i][0]).all() for i, c in coded.items())
+    for x in (np.empty(0, np.uint64), np.zeros(3, np.uint64), np.array([0, 255, 256, (1 << 64) - 1], np.uint64)):
+        assert lmscore._numbers(lmscore._planed(x)).tolist() == x.tolist()
     want = Counter()
     for keys, n in asked.values():
         for k, x in zip(keys.tolist(), n.tolist(), strict=True):
