@@ -168,8 +168,15 @@ class Totals:
         return (count + ADDED) / (self.tokens - tokens_less + ADDED * (self.types + 1))
 
 
+_SMALL_BUCKETS = np.log2(np.maximum(np.arange(1 << 16), 1)).astype(np.int64)
+
+
 def _bucket(count: np.ndarray) -> np.ndarray:
-    return np.minimum(np.log2(np.maximum(count, 1)).astype(int), BUCKETS - 1)
+    """By powers of two; most counts are small and looked up."""
+    out = _SMALL_BUCKETS[np.clip(count, 0, len(_SMALL_BUCKETS) - 1)]
+    large = np.flatnonzero(count >= len(_SMALL_BUCKETS))
+    out[large] = np.minimum(np.log2(count[large]).astype(np.int64), BUCKETS - 1)
+    return out
 
 
 class Automaton:
@@ -584,13 +591,13 @@ def score(model: Model) -> DataFrame:
         for row in _each(batches):
             block = Block.of(row, order)
             counts, _ = _counts_of(row, block, order, row["bits"])
-            known = counts[1][block.token]
+            known, base = counts[1] > 0, np.log10(totals.base(counts[1]))
             read = Automaton(block, counts, totals, weights).read(block)
             n = len(row["doc_id"])
             yield pa.RecordBatch.from_pydict({
                 "doc_id": pa.array(row["doc_id"], pa.int64()), "held_out": pa.array(row["held_out"], pa.bool_()), "n_tokens": pa.array(np.bincount(block.doc, minlength=n).astype(np.int64)),
-                "n_known": pa.array(np.bincount(block.doc, known > 0, n).astype(np.int64)), "train_tokens": pa.array(np.full(n, totals.tokens, np.int64)),
-                "base_score": pa.array(np.bincount(block.doc, np.log10(totals.base(known)), n)), "score": pa.array(np.bincount(block.doc, read, n)),
+                "n_known": pa.array(np.bincount(block.doc, known[block.token], n).astype(np.int64)), "train_tokens": pa.array(np.full(n, totals.tokens, np.int64)),
+                "base_score": pa.array(np.bincount(block.doc, base[block.token], n)), "score": pa.array(np.bincount(block.doc, read, n)),
             })
 
     return model.ready.mapInArrow(run, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
