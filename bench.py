@@ -68,6 +68,8 @@ def main() -> None:
         for label, (index, _) in rivals.items():
             found[f"stored_mb_{label}_{name}"] = round(sum(stored_bytes(t) for t in ((index.pages, index.nodes) if label.endswith(("tree", "rstar")) and label != "hilbert_btree" else (index,))) / 1e6, 3)
         timed(f"hierarchy_{name}", lambda: (z.hierarchy(), z.charged()))
+        for kind in ("cut", "leaf_only"):  # code is compiled before seconds count
+            counted(range_count(workload(spark, 10, RANGES["1"], H), z, kind=kind))
         for r in ("0p5", "1", "5"):
             q = written(workload(spark, N, RANGES[r], H), "workload")
             truth = timed(f"scan_{name}_{r}", lambda: counted(baselines.scan_count(q, points)))

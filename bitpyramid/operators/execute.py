@@ -309,9 +309,16 @@ def nearest(centres: DataFrame, p: Pyramid, k: int, key: str) -> DataFrame:
     return rows.withColumn("rk", F.row_number().over(Window.partitionBy("qid").orderBy("d2", "pid"))).where(F.col("rk") <= k)
 
 
-def refine(candidates: DataFrame, queries: DataFrame, x: str, y: str) -> DataFrame:
-    """Results checked against exact corners ``lo_x, lo_y, hi_x, hi_y`` where their cell isn't wholly inside."""
-    return candidates.join(queries, "qid").where(F.expr(f"{x} between lo_x and hi_x and {y} between lo_y and hi_y"))
+def refine(candidates: DataFrame, queries: DataFrame, coordinates: DataFrame, key: str) -> DataFrame:
+    """``qid`` and ``key`` of candidates within exact corners: only those in cells along a query's border are looked at.
+
+    ``candidates``: ``qid, px, py`` and the key; ``queries``: ``qid``, cells ``x0, y0, x1, y1`` and corners
+    ``lo_x, lo_y, hi_x, hi_y``; ``coordinates``: the key and ``x, y``, read for border cells alone.
+    """
+    both = candidates.select("qid", "px", "py", key).join(queries, "qid")
+    inner = (F.col("px") > F.col("x0")) & (F.col("px") < F.col("x1")) & (F.col("py") > F.col("y0")) & (F.col("py") < F.col("y1"))
+    checked = both.where(~inner).join(coordinates, key).where("x between lo_x and hi_x and y between lo_y and hi_y")
+    return both.where(inner).select("qid", key).unionByName(checked.select("qid", key))
 
 
 def range_count(queries: DataFrame, p: Pyramid, *, kind: str = "cut", strategy: str = "incremental", buffer: int = BUFFER, **options) -> DataFrame:
@@ -361,6 +368,12 @@ def lru_replay(accesses: DataFrame, capacities: list[int]) -> DataFrame:
     return ordered.select("capacity", "block", "bytes").mapInArrow(run, "capacity long, misses long, miss_bytes long")
 
 
+def working_bytes(accesses: DataFrame) -> int:
+    """Bytes of the largest working set: the distinct blocks of operating leaves under one cut node."""
+    blocks = accesses.where("op != 'base' and cut_prefix is not null").select("cut_level", "cut_prefix", "block", "bytes").distinct()
+    return int(blocks.groupBy("cut_level", "cut_prefix").agg(F.sum("bytes").alias("n")).agg(F.coalesce(F.max("n"), F.lit(0))).first()[0])
+
+
 def working_set(accesses: DataFrame) -> DataFrame:
     """``least, most, total, nodes``: distinct blocks of operating leaves under one cut node."""
     per_node = accesses.where("op != 'base' and cut_prefix is not null").groupBy("cut_level", "cut_prefix").agg(F.count_distinct("block").alias("n"))

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bitpyramid.operators.build import Pyramid
-from bitpyramid.operators.execute import lru_replay, trace
+from bitpyramid.operators.execute import lru_replay, trace, working_bytes
 
 
 def operation_cost(nodes: DataFrame, p: Pyramid) -> DataFrame:
@@ -44,9 +44,9 @@ def time_incremental(rows: DataFrame, p: Pyramid, buffer_bytes: int, alpha_io: f
     return alpha_io * (misses.miss_bytes if misses else 0) + alpha_cpu * plan_costs(rows, p).first().cpu_bytes
 
 
-def memory_incremental(results: DataFrame, buffer_bytes: int) -> int:
-    """Bytes of all results and the buffer."""
-    return int(results.agg(F.coalesce(F.sum(F.octet_length("bitmap")), F.lit(0))).first()[0]) + buffer_bytes
+def memory_incremental(results: DataFrame, accesses: DataFrame, buffer_bytes: int) -> int:
+    """Bytes of all results and of the largest working set of blocks, as far as the buffer holds it."""
+    return int(results.agg(F.coalesce(F.sum(F.octet_length("bitmap")), F.lit(0))).first()[0]) + min(buffer_bytes, working_bytes(accesses))
 
 
 def calibrate(samples: list[tuple[float, float, float]]) -> tuple[float, float]:

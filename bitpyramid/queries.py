@@ -12,7 +12,7 @@ from bitpyramid.functions.curve import hilbert_key, node_label, z_key_of
 from bitpyramid.operators import baselines, measures
 from bitpyramid.operators.build import SPLIT_LEVEL, build_level_direct, pack_blocks, pyramid_of
 from bitpyramid.operators.execute import (
-    answer_rows, bitmap_cards, bitmap_of, bitmap_positions, filtered, lru_replay, nearest, range_count, range_count_each, run_buffered, run_incremental, set_operation, trace, working_set,
+    answer_rows, bitmap_cards, bitmap_of, bitmap_positions, filtered, lru_replay, nearest, range_count, refine, range_count_each, run_buffered, run_incremental, set_operation, trace, working_set,
 )
 from bitpyramid.plans.costs import plan_costs
 from bitpyramid.plans.planner import node_costs, plan, relevant_nodes, select_cut
@@ -101,12 +101,11 @@ def range_refine_orders(spark: SparkSession, sf: str) -> DataFrame:
     s = point_set("orders")
     n = 1 << H
     cell = lambda c, a: F.least(F.lit(n - 1), F.greatest(F.lit(0), F.floor((F.col(c).cast("double") - a.low) * float(n) / a.width))).cast("long")
-    boxes = q.select("qid", cell("lo_x", s.x).alias("x0"), cell("lo_y", s.y).alias("y0"), cell("hi_x", s.x).alias("x1"), cell("hi_y", s.y).alias("y1"))
+    boxes = q.withColumns({"x0": cell("lo_x", s.x), "y0": cell("lo_y", s.y), "x1": cell("hi_x", s.x), "y1": cell("hi_y", s.y)})
     p = _p(spark, sf, "orders")
-    found = answer_rows(run_buffered(plan(boxes, p), p), p).select("qid", F.col("o_orderkey"))
+    found = answer_rows(run_buffered(plan(boxes, p), p), p)
     orders = read(spark, sf, "orders").select("o_orderkey", F.expr(s.x.spark).alias("x"), F.col("o_totalprice").alias("y"))
-    kept = found.join(orders, "o_orderkey").join(F.broadcast(q), "qid").where("x between lo_x and hi_x and y between lo_y and hi_y")
-    return kept.select("qid", F.col("o_orderkey").alias("pid"))
+    return refine(found, boxes, orders, "o_orderkey").withColumnRenamed("o_orderkey", "pid")
 
 
 _add("range_refine_orders", range_refine_orders, oracles.RANGE_REFINE_ORDERS)

@@ -154,6 +154,11 @@ def test_one_pass_plans_what_joins_plan(spark, cloud):
         for options in ({"kind": "leaf_only"}, {"kind": "inclusive"}, {"kind": "hybrid", "hybrid_level": 2}, {"io_mode": "none"}, {"io_mode": "published"}, {"io_mode": "block_exact"}):
             a, b = (Counter(tuple(r) for r in plan(q, p, one_pass=one, **options).collect()) for one in (True, False))
             assert a == b, options
+        inside = q.where("qid <= 10")  # every pair that the descent knows of, by areas
+        plan(inside, p, kind="leaf_only")
+        stats = p.hierarchy().stats
+        assert stats.border_pairs + stats.inside_pairs == relevant_nodes(inside, p).count() + leaf_hits(inside, p).count()
+        assert stats.nodes == relevant_nodes(inside, p).select("level", "prefix").distinct().count() + leaf_hits(inside, p).select("leaf").distinct().count()
     for bad in ((3, 0, 1, 0), (None, 0, 1, 1)):
         for one in (True, False):
             with pytest.raises(ValueError):
@@ -284,7 +289,10 @@ def test_cost_models_and_buffers(spark, cloud):
     assert 1 <= ws.least <= ws.total / ws.nodes <= ws.most
     b = BlockBuffer(10)
     assert [b.read(*x) for x in (("a", 6), ("b", 4), ("a", 6), ("c", 5), ("b", 4), ("big", 11), ("c", 5))] == [False, False, True, False, False, False, True]
-    assert memory_incremental(run_buffered(rows, p), 100) > 100
+    results = run_buffered(rows, p)
+    size = sum(len(r.bitmap) for r in results.collect())
+    largest = max(r.n for r in many.where("op != 'base'").select("cut_level", "cut_prefix", "block", "bytes").distinct().groupBy("cut_level", "cut_prefix").agg(F.sum("bytes").alias("n")).collect())
+    assert memory_incremental(results, many, 1 << 40) == size + largest and memory_incremental(results, many, 1) == size + 1
     io, cpu = calibrate([(100, 10, 2.1), (10, 100, 1.2), (50, 50, 1.5)])
     assert io > cpu > 0
 

@@ -79,6 +79,8 @@ def test_store_append_and_source(spark, sf, tmp_path):
     spark.dataSource.register(PyramidSource)
     got = spark.read.format("bitpyramid").option("path", path).option("level", 4).option("x0", 0).option("y0", 0).option("x1", 7).option("y1", 7).load()
     assert got.agg(F.sum("card")).first()[0] == points.where("px < 8 and py < 8").count()
+    whole = spark.read.format("bitpyramid").option("path", path).load()
+    assert whole.where("level = 2").agg(F.sum("card")).first()[0] == points.count() and whole.select("level").distinct().count() == 5
 
 
 def test_points_from_csv(spark, tmp_path):
