@@ -442,7 +442,7 @@ def _between_components(groups: DataFrame, joined: DataFrame, texts: DataFrame,
     return dealt.mapInArrow(lambda b: _joined_in_groups(b, similarity, hashes), "a long, b long")
 
 
-def _sieve(wanted: DataFrame) -> np.ndarray | None:
+def sieve_of(wanted: DataFrame) -> np.ndarray | None:
     """A bit per low end of a wanted line's hash, so that most others can be told without being sent; None if they are too many.
 
     At most ``SIEVE_BITS`` bits, however many lines there are.
@@ -459,9 +459,25 @@ def _sieve(wanted: DataFrame) -> np.ndarray | None:
     return sieve
 
 
+def sifted(rows: DataFrame, key: str, sieve: np.ndarray | None, inside: bool = True, once: bool = False) -> DataFrame:
+    """The rows whose ``key``, a hash, is in the sieve (all if there is none), or the others; ``once``: of equal keys read together one."""
+
+    def work(columns: dict) -> dict:
+        h = columns[key].to_numpy()
+        there = np.ones(len(h), bool) if sieve is None else (sieve[(h & (64 * len(sieve) - 1)) >> 6] >> (h & 63) & 1).astype(bool)
+        there = there if inside else ~there
+        if once:
+            first = np.zeros(len(h), bool)
+            first[np.unique(h, return_index=True)[1]] = True
+            there &= first
+        return {n: c.filter(pa.array(there)) for n, c in columns.items()}
+
+    return map_rows(rows, lambda: work, ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema))
+
+
 def _texts(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     """``line, text`` of the wanted lines, found by their hash; texts of few others travel."""
-    sieve = _sieve(wanted)
+    sieve = sieve_of(wanted)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for lines in _different_lines(batches):

@@ -206,20 +206,24 @@ def near_duplicates(docs: DataFrame, words_in_shingle: int = 4, distance: int =
     return marked.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
-def _shingled(docs: DataFrame, words_in_shingle: int) -> DataFrame:
-    """``doc_id, text_hash, line, bands`` of every row: ``line`` names the set of the text's shingles; without words ``bands`` is null."""
+def _shingled(docs: DataFrame, words_in_shingle: int, own_hash: str, apart) -> DataFrame:  # noqa: ANN001
+    """``doc_id, text_hash, line, bands`` of every row: ``line`` names the set of the text's shingles; without words ``bands`` is null.
+
+    Rows that differ in ``apart`` (a long column) share neither names nor bands.
+    """
 
     def work(rows: dict) -> dict:
         sets = [shingle_set(t, words_in_shingle) for t in texts_of(rows["text"])]
-        line = np.array([xxhash.xxh3_64_intdigest(x.tobytes()) for x in sets], np.uint64).view(np.int64)
+        salt = rows["apart"].to_numpy().view(np.uint64)
+        line = np.array([xxhash.xxh3_64_intdigest(x.tobytes(), k) for x, k in zip(sets, salt.tolist(), strict=True)], np.uint64).view(np.int64)
         some = np.array([len(x) > 0 for x in sets], bool)
         size = np.array([len(x) for x in sets if len(x)], np.int64)
-        keys = linededup.signature_keys(np.concatenate([np.empty(0, "<u8"), *sets]), np.cumsum(size) - size, BANDS, ROWS) if len(size) else ()
+        keys = linededup.signature_keys(np.concatenate([np.empty(0, "<u8"), *sets]), np.cumsum(size) - size, BANDS, ROWS) ^ salt[some, None] if len(size) else ()
         own = iter(keys)
         bands = [next(own).tobytes() if s else None for s in some.tolist()]
         return {"doc_id": rows["doc_id"], "text_hash": rows["text_hash"], "line": line, "bands": bands}
 
-    return map_rows(docs.select("doc_id", text_hash_of("text").alias("text_hash"), "text"), lambda: work, "doc_id long, text_hash long, line long, bands binary")
+    return map_rows(docs.select("doc_id", F.col(own_hash).alias("text_hash"), apart.alias("apart"), "text"), lambda: work, "doc_id long, text_hash long, line long, bands binary")
 
 
 def _keyed_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -228,14 +232,17 @@ def _keyed_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray
         yield batch.column(0).to_numpy(), np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint64).reshape(-1, BANDS)
 
 
-def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8, within: str | None = None) -> DataFrame:
     """One row of ``docs`` for each component of near copies: that of the smallest id (null last), then text hash.
 
-    Rows link if the sets of their shingles have a Jaccard similarity of ``similarity`` or more; texts without
-    words are near copies of each other, and null texts are empty. Rows that equal each other in id and text
-    are one row. All columns stay.
+    Rows link if the sets of their shingles have a Jaccard similarity of ``similarity`` or more and, where a column
+    ``within`` is named, they agree in it; texts without words are near copies of each other, and null texts are
+    empty. Rows that equal each other in id and text (and ``within``) are one row. All columns stay.
     """
-    marked = staged(_shingled(docs, words_in_shingle), "shingled")
+    own_hash = free_names(docs, "hash")[0]
+    apart = F.xxhash64(F.col(f"`{within}`").cast("string")) if within else F.lit(0).cast("long")
+    keyed = docs.withColumn(own_hash, F.xxhash64(F.coalesce("text", F.lit("")), apart) if within else text_hash_of("text"))
+    marked = staged(_shingled(keyed, words_in_shingle, own_hash, apart), "shingled")
     own = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("id"), F.col("text_hash").alias("hash"))
     firsts = staged(marked.groupBy("line").agg(F.min(own).alias("first"), F.first("bands").alias("bands")), "firsts")
     groups = linededup.banded(firsts.where("bands is not null").select("line", "bands"), _keyed_texts, firsts.count())
@@ -246,13 +253,24 @@ def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8
         size = np.array([len(x) for x in sets])
         return np.concatenate(sets), np.cumsum(size) - size
 
-    own_hash = free_names(docs, "hash")[0]
-    keyed = docs.withColumn(own_hash, text_hash_of("text"))
-    wanted = firsts.join(groups.select("line").union(groups.select("pivot")).distinct(), "line", "left_semi").select("line", F.col("first.hash").alias(own_hash))
-    texts = staged(keyed.select(own_hash, "text").join(wanted, own_hash).select("line", "text").dropDuplicates(["line"]), "texts")
+    # Sieves tell which texts may be asked for or may go, so few others travel.
+    wanted = firsts.join(groups.select("line").union(groups.select("pivot")).distinct(), "line", "left_semi")
+    wanted = staged(wanted.select(F.col("first.hash").alias("line"), F.col("line").alias("name")), "wanted")
+    asked = linededup.sifted(keyed.select(F.col(own_hash).alias("line"), "text"), "line", linededup.sieve_of(wanted), once=True)
+    texts = staged(asked.join(wanted.hint("merge"), "line").select(F.col("name").alias("line"), "text").dropDuplicates(["line"]), "texts")
     joined = linededup.linked(groups, texts, similarity, sets_of, TEXTS_IN_TASK)
 
-    rooted = firsts.join(joined, firsts.line == joined.node, "left").select("first", F.coalesce("component", "line").alias("root"))
-    first = rooted.groupBy("root").agg(F.min("first").alias("first")).select("first.id", "first.hash")
-    kept = keyed.alias("d").join(first.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.id")) & (F.col(f"d.`{own_hash}`") == F.col("f.hash")), "left_semi")
-    return kept.dropDuplicates(["doc_id", own_hash]).select(*[F.col(f"`{c}`") for c in docs.columns])
+    rooted = firsts.join(joined, firsts.line == joined.node, "left").select("line", "first", F.coalesce("component", "line").alias("root"))
+    kept = rooted.groupBy("root").agg(F.min("first").alias("kept"))
+    named = marked.select("line", "doc_id", "text_hash").join(rooted.select("line", "root"), "line").join(kept, "root")
+    stays = F.col("doc_id").eqNullSafe(F.col("kept.id")) & (F.col("text_hash") == F.col("kept.hash"))
+    goes = named.where(~stays).select("doc_id", F.col("text_hash").alias(own_hash)).distinct()
+    twice = marked.groupBy("doc_id", F.col("text_hash").alias(own_hash)).count().where("count > 1")
+    odd = staged(goes.withColumn("goes", F.lit(True)).unionByName(twice.select("doc_id", own_hash, F.lit(False).alias("goes"))), "odd")
+    sieve = linededup.sieve_of(odd.select(F.col(own_hash).alias("line")).distinct())
+    if sieve is None:
+        sieve = np.full(1, -1)
+    maybe, o = linededup.sifted(keyed, own_hash, sieve).alias("d"), odd.where("goes").alias("o")
+    maybe = maybe.join(o.hint("merge"), F.col("d.doc_id").eqNullSafe(F.col("o.doc_id")) & (F.col(f"d.`{own_hash}`") == F.col(f"o.`{own_hash}`")), "left_anti")
+    left = linededup.sifted(keyed, own_hash, sieve, inside=False).union(maybe.dropDuplicates(["doc_id", own_hash]))
+    return left.select(*[F.col(f"`{c}`") for c in docs.columns])

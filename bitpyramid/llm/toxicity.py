@@ -2,7 +2,7 @@
 
 Words that look disguised (digits or signs for letters, letters set apart, letters repeated) become a
 lattice of what they may stand for; a Viterbi search under a character trigram model picks the reading.
-Evidence is learned from labelled rows: words and word beginnings that stand in toxic texts beyond
+Evidence is learned from all labelled rows: words and word beginnings that stand in toxic texts beyond
 doubt. What the words of a text say adds up, as the chance that not all of it misleads.
 """
 
@@ -11,19 +11,18 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitpyramid.llm.common import doc_bucket, map_rows, staged, texts_of
+from bitpyramid.llm.common import doc_bucket, drop_staged, map_rows, parts_of, release, staged, texts_of
+from bitpyramid.llm.linededup import sieve_of, sifted
+from bitpyramid.llm.simhash import keep_one
 
-#: Labelled rows that evidence and character model are learned from, at most about so many, chosen by hash.
-LABELLED_ROWS = 20_000
 #: Standard errors that separate evidence from chance.
 CERTAINTY = 3.0
 #: Lengths of word beginnings that count as evidence besides whole words.
@@ -42,6 +41,8 @@ _WORD = re.compile(r"[^\W\d_]+")
 _SPACED = re.compile(r"(?:(?<=\s)|^)(?:[^\W_](?:[.\-_*~ ]{1,2})){2,}[^\W_](?=[\s.,!?;:]|$)")
 _RUN = re.compile(r"(.)\1\1")
 _MEMO = 100_000
+#: Counts that a task holds before it hands them on.
+HELD = 400_000
 #: Similarity from which a labelled row is a copy of another.
 COPY = 0.8
 
@@ -63,6 +64,15 @@ class CharacterModel:
             got = self._bits[key] = -math.log2(0.8 * tri + 0.15 * bi + 0.05 / 100)
         return got
 
+    @classmethod
+    def of(cls, trigrams: Iterable[tuple[str, int]]) -> CharacterModel:
+        """From the counts of all padded trigrams; those of shorter contexts are their sums."""
+        made: Counter = Counter()
+        for t, n in trigrams:
+            for key in (t, t[:2] + "*", t[1:], t[1] + "*"):
+                made[key] += n
+        return cls(dict(made))
+
     @staticmethod
     def events(word: str, n: int, into: Counter) -> None:
         padded = f"^^{word}$"
@@ -163,80 +173,90 @@ class ToxicityModel:
         return 1 - math.prod(1 - p for _, p in sorted(found.items())) if found else self.base
 
 
-def _counted(batches: Iterator[pa.RecordBatch], per_row, names: list[str]) -> Iterator[pa.RecordBatch]:  # noqa: ANN001
-    total: dict[str, list[int]] = {}
-    for batch in batches:
-        for text, toxic in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            for key, n in per_row(text or ""):
-                total.setdefault(key, [0, 0])[int(toxic)] += n
-    yield pa.RecordBatch.from_arrays([pa.array(list(total), pa.string()), *(pa.array([v[i] for v in total.values()], pa.int64()) for i in (0, 1))], names=names)
+def _trigrams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``key, n``: trigrams of letters in the words (``^^`` before a word, ``$`` after it) of a column of texts."""
+    held: Counter = Counter()
+
+    def out() -> pa.RecordBatch:
+        keys = ["".join(map(chr, (k >> 42, k >> 21 & 0x1FFFFF, k & 0x1FFFFF))) for k in held]
+        return pa.RecordBatch.from_arrays([pa.array(keys, pa.string()), pa.array(list(held.values()), pa.int64())], names=["key", "n"])
+
+    for whole in batches:
+        for batch in parts_of(whole, ("text",)):
+            words = [w for t in texts_of(batch.column(0)) for w in _WORD.findall(t.lower())]
+            c = np.frombuffer(("^^" + "$^^".join(words) + "$").encode("utf-32-le"), "<u4").astype(np.int64) if words else np.empty(2, np.int64)
+            last = c[2:]
+            keys, n = np.unique((c[:-2] << 42 | c[1:-1] << 21 | last)[last != ord("^")], return_counts=True)
+            for k, m in zip(keys.tolist(), n.tolist(), strict=True):
+                held[k] += m
+        if len(held) > HELD:
+            yield out()
+            held.clear()
+    yield out()
+
+
+def _counted(batches: Iterator[pa.RecordBatch], found_in: Callable[[str], Iterable[str]]) -> Iterator[pa.RecordBatch]:
+    """``key, n``: in how many texts each key is found."""
+    held: Counter = Counter()
+
+    def out() -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(list(held), pa.string()), pa.array(list(held.values()), pa.int64())], names=["key", "n"])
+
+    for whole in batches:
+        for batch in parts_of(whole, ("text",)):
+            for text in texts_of(batch.column(0)):
+                held.update(found_in(text))
+                if len(held) > HELD:
+                    yield out()
+                    held.clear()
+    yield out()
+    held.clear()
+    release()
 
 
 def _without_copies(rows: DataFrame) -> DataFrame:
-    """Labelled rows without those that are copies of one before, by id, with the same label: copies must not repeat their evidence.
+    """Labelled rows without near copies of one before, by id, with the same label: copies must not repeat their evidence.
 
-    A copy shares one of three min-hashes of five-word shingles and has an exact similarity of ``COPY`` or more.
+    Texts are near copies as in ``simhash.keep_one``, from an exact similarity of ``COPY`` on.
     """
+    return keep_one(rows, words_in_shingle=5, similarity=COPY, within="toxic")
+
 
-    def shingles(text: str) -> frozenset[str]:
-        words = text.split()
-        return frozenset([" ".join(words[i : i + 5]) for i in range(max(1, len(words) - 4))])
-
-    def work(columns: dict) -> dict:
-        out = {n: columns[n] for n in ("doc_id", "text", "toxic")} | {f"m{k}": [] for k in range(3)}
-        for text in texts_of(columns["text"]):
-            own = shingles(text)
-            for k in range(3):
-                out[f"m{k}"].append(min(xxhash.xxh3_64_intdigest(s, k) for s in own) >> 1)
-        return out
-
-    def first(table: pa.Table) -> pa.Table:
-        order = np.argsort(table.column("doc_id").to_numpy(), kind="stable")
-        kept, sets = [], []
-        for i in order.tolist():
-            own = shingles(table.column("text")[i].as_py() or "")
-            if not any(min(len(own), len(x)) >= COPY * max(len(own), len(x)) and len(own & x) >= COPY * len(own | x) for x in sets):
-                kept.append(i)
-                sets.append(own)
-        return table.take(kept)
-
-    schema = "doc_id long, text string, toxic int, m0 long, m1 long, m2 long"
-    kept = map_rows(rows, lambda: work, schema)
-    for k in range(3):
-        kept = kept.groupBy(f"m{k}", "toxic").applyInArrow(lambda t: first(t), schema)
-    return kept
-
-
-def learn(docs: DataFrame, labels: DataFrame, labelled_rows: int = LABELLED_ROWS) -> ToxicityModel:
-    """From rows with a label whose ``crc32(doc_id) mod 5`` is not 0, ``labelled_rows`` of them at most (documented bound).
-
-    Repeated labels of a document count once; contradictory ones count as toxic.
+def learn(docs: DataFrame, labels: DataFrame) -> ToxicityModel:
+    """From all rows with a label whose ``crc32(doc_id) mod 5`` is not 0.
+
+    Repeated labels of a document count once; contradictory ones count as toxic. Evidence is counted in the toxic
+    rows first, and in the others for what is in enough toxic ones; only what passes the test is collected.
     """
-    known = labels.where(F.col("toxic").isNotNull() & (doc_bucket("doc_id", 5) != 0)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    n = known.count()
-    place = F.pmod(F.xxhash64("doc_id", F.lit(9)), F.lit(1_000_000)) / 1e6
-    sample = known.where(place < min(1.0, labelled_rows / max(1, n)))
-    rows = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id").select("doc_id", "text", F.col("toxic").cast("int"))
-    rows = staged(_without_copies(rows).select("text", "toxic"), "labelled").repartition(24)
-
-    def letters(text: str) -> Iterator[tuple[str, int]]:
-        made: Counter = Counter()
-        for word, count in Counter(_WORD.findall(text.lower())).items():
-            CharacterModel.events(word, count, made)
-        return iter(made.items())
+    known = labels.where(F.col("toxic").isNotNull() & (doc_bucket("doc_id", 5) != 0)).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
+    known = staged(known.withColumn("line", F.xxhash64("doc_id")), "known")
+    # Texts without a label are told by a sieve, so few of them travel to the join.
+    rows = docs.where(doc_bucket("doc_id", 5) != 0).select("doc_id", F.xxhash64("doc_id").alias("line"), "text")
+    labelled = sifted(rows, "line", sieve_of(known.select("line"))).drop("line").join(known.drop("line").hint("merge"), "doc_id")
+    labelled = staged(labelled.select("doc_id", "text", "toxic"), "labelled")
+    rows = staged(_without_copies(labelled), "learned")
+    drop_staged(labelled)
+
+    schema = "key string, n long"
+
+    def summed(counts: DataFrame) -> DataFrame:
+        return counts.groupBy("key").agg(F.sum("n").alias("n"))
+
+    found = summed(rows.select("text").mapInArrow(_trigrams, schema)).collect()  # trigrams of letters
+    characters = CharacterModel.of((r.key, r.n) for r in found)
 
-    schema = "key string, no long, yes long"
-    found = rows.mapInArrow(lambda b: _counted(b, letters, ["key", "no", "yes"]), schema).groupBy("key").agg(F.sum(F.col("no") + F.col("yes")).alias("n")).collect()  # trigrams of letters
-    characters = CharacterModel({r.key: r.n for r in found})
+    def evidence(of: frozenset[str] | None = None) -> Callable:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            words = Restorer(characters).words
+            return _counted(batches, lambda t: evidence_of(words(t)) if of is None else evidence_of(words(t)) & of)
 
-    def evidence(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        restorer = Restorer(characters)
-        return _counted(batches, lambda t: ((e, 1) for e in evidence_of(restorer.words(t))), ["key", "no", "yes"])
+        return run
 
-    counts = rows.mapInArrow(evidence, schema).groupBy("key").agg(F.sum("no").alias("no"), F.sum("yes").alias("yes"))
-    sure = counts.where(F.col("yes") > F.greatest(F.col("no"), F.lit(CERTAINTY**2))).collect()  # fewer than the sample has words
+    texts = {toxic: rows.where(F.col("toxic") == toxic if toxic else F.col("toxic") != 1).select("text") for toxic in (0, 1)}
+    yes = {r.key: r.n for r in summed(texts[1].mapInArrow(evidence(), schema)).where(F.col("n") > CERTAINTY**2).collect()}
+    no = {r.key: r.n for r in summed(texts[0].mapInArrow(evidence(frozenset(yes)), schema)).collect()} if yes else {}
     totals = rows.agg(F.count("*").alias("n"), F.sum("toxic").alias("yes")).first()
-    strong = {r.key: (b, r.yes) for r in sure if (b := lower_bound(r.yes, r.no)) >= 0.5}
+    strong = {k: (b, n) for k, n in yes.items() if n > no.get(k, 0) and (b := lower_bound(n, no.get(k, 0))) >= 0.5}
     # A beginning says something of its own only where its words are not nearly all one word that says so already.
     by_word = {w[1 : n + 1]: yes for n in BEGINNINGS for yes, w in sorted((yes, w) for w, (_, yes) in strong.items() if w[0] == "=")}
     strong = {k: b for k, (b, yes) in strong.items() if k[0] == "=" or yes - by_word.get(k, 0) > CERTAINTY**2}

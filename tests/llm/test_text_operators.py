@@ -640,3 +640,32 @@ def test_toxicity(spark, odd, none):
     model = toxicity.learn(docs, marks)
     assert "=grumble" in model.evidence and model.score(toxicity.Restorer(model.characters).words("you gr7mble, g r u m b l e")) > 0.5
     assert toxicity.scored(odd, marks).count() == 9 and toxicity.scored(none, marks.limit(0)).count() == 0
+
+
+def test_toxicity_learns_from_every_labelled_row(spark, monkeypatch):
+    """Evidence that ten of 26 000 labelled rows hold: a part of the rows, however chosen, misses some of it."""
+    seen = [i for i in range(32_500) if zlib.crc32(str(i).encode()) % 5]
+    r = random.Random(8)
+    picked = [seen[j] for j in r.sample(range(len(seen)), 300)]
+    bad = {i: f"grumble{'abcdefghijklmnopqrstuvwxyzäöüß'[j // 10]}" for j, i in enumerate(picked)}
+    rows = [(i, f"{bad.get(i, 'calm')} nr {np.base_repr(i, 26).translate(str.maketrans('0123456789', 'qrstuvwxyz')).lower()}") for i in range(32_500)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    marks = spark.createDataFrame([(i, int(i in bad)) for i in range(32_500)], "doc_id long, toxic int")
+    model = toxicity.learn(docs, marks)
+    assert {k for k in model.evidence if k[0] == "="} == {"=" + w for w in bad.values()}
+    assert model.base == pytest.approx(300 / len(seen) / 4)
+
+
+def test_trigrams_equal_those_of_each_word(spark, monkeypatch):
+    monkeypatch.setattr(toxicity, "HELD", 50)
+    texts = ["It is, so it IS 1t", "", None, "İstanbul straße 漢字 a", "12 !!"]
+    batches = [pa.RecordBatch.from_arrays([pa.array(t, pa.string())], names=["text"]) for t in (texts[:2], texts[2:], ["12"], [])]
+    found = Counter()
+    for b in toxicity._trigrams(iter(batches)):
+        for k, n in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            found[k] += n
+    want = Counter()
+    for t in texts:
+        for w in toxicity._WORD.findall((t or "").lower()):
+            toxicity.CharacterModel.events(w, 1, want)
+    assert toxicity.CharacterModel.of(found.items()).counts == dict(want)
