@@ -1,9 +1,9 @@
 """Near-duplicates by word shingles: SimHash within a Hamming distance, or exact Jaccard similarity.
 
 ``near_duplicates`` links fingerprints that differ in few bits: pigeonhole blocks, Hamming check, components.
-``keep_one`` links texts by the Jaccard similarity of their shingles. Two texts at 0.8 differ in about 10 of
-64 bits, up to 18 or so, and at 18 no two blocks are wide enough to tell texts apart; its candidates come
-from MinHash bands instead, and each is verified.
+``keep_one`` links texts by the Jaccard similarity of their shingles. Two texts at 0.8 differ in about 15 of
+100 bits of a SimHash fingerprint, so its candidates come from wide fingerprints: those that agree on one of
+many blocks of bits meet, pass a Hamming check, and each is verified by exact similarity.
 """
 
 from __future__ import annotations
@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from bitpyramid.llm import linededup
-from bitpyramid.llm.common import drop_shuffles, free_names, map_rows, staged, text_hash_of, texts_of
+from bitpyramid.llm.common import drop_shuffles, free_names, map_rows, release, staged, text_hash_of, texts_of
 from bitpyramid.llm.components import components, union_find
 
 SEED = 42
@@ -26,8 +26,14 @@ SEED = 42
 COMPARE_UP_TO = 16_384
 #: Rows of a task's sorted blocks that are handled at once.
 ROWS_AT_ONCE = 1 << 20
-#: MinHash bands of ``keep_one``: two texts at similarity 0.8 share one with probability 0.99997.
-BANDS, ROWS = 20, 4
+#: 64-bit words of the fingerprints of ``keep_one``, and the bits in which texts at similarity 0.8 or more may
+#: differ: 39 on average (48 if they have 4 and 5 shingles), with a deviation of 6; unrelated texts differ in 128.
+WIDE, NEAR = 4, 76
+#: A fingerprint is dealt to a bucket for each of ``ROUTES`` choices of bits; in a bucket of over ``ALL_PAIRS``
+#: those meet that also agree on one of ``BLOCKS`` further choices.
+ROUTES, ROUTE_BITS, BLOCKS, BLOCK_BITS, ALL_PAIRS = 48, 8, 24, 10, 1000
+#: Fingerprints that a task deals at once.
+DEALT_AT_ONCE = 20_000
 #: Texts of one group of candidates that a task compares with each other.
 TEXTS_IN_TASK = 500
 
@@ -206,30 +212,128 @@ def near_duplicates(docs: DataFrame, words_in_shingle: int = 4, distance: int =
     return marked.join(named, "fp").select("doc_id", "fp", "component_id")
 
 
+def wide_fingerprint(hashes: np.ndarray) -> np.ndarray:
+    """``WIDE`` words of majority bits over a set's hashes; the first is a fingerprint like ``fingerprint``'s, of the set."""
+    h = np.stack([hashes] + [linededup._mixed(hashes + np.uint64(k)) for k in range(1, WIDE)], axis=1)
+    votes = np.zeros(64 * WIDE, np.int64)
+    for at in range(0, len(h), 4096):
+        votes += np.unpackbits(h[at : at + 4096].view(np.uint8), axis=1, bitorder="little").sum(axis=0, dtype=np.uint16)
+    return np.packbits(votes * 2 > len(h), bitorder="little").view("<u8")
+
+
 def _shingled(docs: DataFrame, words_in_shingle: int, own_hash: str, apart) -> DataFrame:  # noqa: ANN001
-    """``doc_id, text_hash, line, bands`` of every row: ``line`` names the set of the text's shingles; without words ``bands`` is null.
+    """``doc_id, text_hash, line, fp`` of every row: ``line`` names the set of the text's shingles; without words ``fp`` is null.
 
-    Rows that differ in ``apart`` (a long column) share neither names nor bands.
+    Rows that differ in ``apart`` (a long column) share no names, and their fingerprints are unlike.
     """
 
     def work(rows: dict) -> dict:
         sets = [shingle_set(t, words_in_shingle) for t in texts_of(rows["text"])]
         salt = rows["apart"].to_numpy().view(np.uint64)
         line = np.array([xxhash.xxh3_64_intdigest(x.tobytes(), k) for x, k in zip(sets, salt.tolist(), strict=True)], np.uint64).view(np.int64)
-        some = np.array([len(x) > 0 for x in sets], bool)
-        size = np.array([len(x) for x in sets if len(x)], np.int64)
-        keys = linededup.signature_keys(np.concatenate([np.empty(0, "<u8"), *sets]), np.cumsum(size) - size, BANDS, ROWS) ^ salt[some, None] if len(size) else ()
-        own = iter(keys)
-        bands = [next(own).tobytes() if s else None for s in some.tolist()]
-        return {"doc_id": rows["doc_id"], "text_hash": rows["text_hash"], "line": line, "bands": bands}
-
-    return map_rows(docs.select("doc_id", F.col(own_hash).alias("text_hash"), apart.alias("apart"), "text"), lambda: work, "doc_id long, text_hash long, line long, bands binary")
-
-
-def _keyed_texts(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Names of shingle sets and their band keys."""
+        masks = {k: linededup._mixed(np.uint64(k) * np.arange(1, WIDE + 1, dtype=np.uint64)) for k in set(salt.tolist())}
+        fp = [(wide_fingerprint(x) ^ masks[k]).tobytes() if len(x) else None for x, k in zip(sets, salt.tolist(), strict=True)]
+        return {"doc_id": rows["doc_id"], "text_hash": rows["text_hash"], "line": line, "fp": fp}
+
+    return map_rows(docs.select("doc_id", F.col(own_hash).alias("text_hash"), apart.alias("apart"), "text"), lambda: work, "doc_id long, text_hash long, line long, fp binary")
+
+
+def _choices(seed: int, n: int, bits: int) -> np.ndarray:
+    """``n`` choices of ``bits`` different places in a wide fingerprint."""
+    r = np.random.default_rng(seed)
+    return np.stack([r.permutation(64 * WIDE)[:bits] for _ in range(n)])
+
+
+def _keys(fp: np.ndarray, places: np.ndarray) -> np.ndarray:
+    """Per choice of places (row) the bits of each fingerprint there, as a number."""
+    bits = np.unpackbits(fp.view(np.uint8).reshape(len(fp), -1), axis=1, bitorder="little")
+    return np.stack([bits[:, p].astype(np.int32) @ (1 << np.arange(len(p), dtype=np.int32)) for p in places])
+
+
+def _routed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``bucket, lines, fps`` from ``line, fp``: each fingerprint once a route, those of one bucket together."""
+    places = _choices(1, ROUTES, ROUTE_BITS)
+    for whole in batches:
+        for at in range(0, whole.num_rows, DEALT_AT_ONCE):
+            batch = whole.slice(at, DEALT_AT_ONCE)
+            line = batch.column(0).to_numpy()
+            fp = np.frombuffer(b"".join(batch.column(1).to_pylist()), "<u8").reshape(-1, WIDE)
+            bucket = (_keys(fp, places) + (np.arange(ROUTES, dtype=np.int32) << ROUTE_BITS)[:, None]).ravel()
+            order = np.argsort(bucket, kind="stable")
+            names, starts = np.unique(bucket[order], return_index=True)
+            of = [x % len(line) for x in np.split(order, starts[1:])]
+            yield pa.RecordBatch.from_arrays([pa.array(names, pa.int32()), pa.array([line[x].tobytes() for x in of], pa.binary()), pa.array([fp[x].tobytes() for x in of], pa.binary())], names=["bucket", "lines", "fps"])
+
+
+def near_labels(fp: np.ndarray, route: int = 0, all_pairs: int = ALL_PAIRS) -> np.ndarray:
+    """A label per wide fingerprint, equal for those that steps of at most ``NEAR`` bits join (of over ``all_pairs``: between those that share a block)."""
+    label = np.arange(len(fp))
+
+    def join(i: np.ndarray, j: np.ndarray) -> None:
+        nodes, least = union_find(label[i], label[j])
+        to = np.arange(len(fp))
+        to[nodes] = least
+        label[:] = to[label]
+
+    def near(i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        return np.bitwise_count(fp[i] ^ fp[j]).sum(axis=-1, dtype=np.int32) <= NEAR
+
+    if len(fp) <= all_pairs:
+        i, j = np.nonzero(near(np.arange(len(fp))[:, None], np.arange(len(fp))[None, :]))
+        join(i, j)
+        return label
+    for key in _keys(fp, _choices(2 + route, BLOCKS, BLOCK_BITS)):  # other blocks in each route
+        order = np.argsort(key, kind="stable")
+        k = key[order]
+        starts = np.flatnonzero(np.r_[True, k[1:] != k[:-1]])
+        size = np.diff(np.r_[starts, len(k)])
+        at = np.flatnonzero(np.repeat(size <= 64, size))
+        for lag in range(1, int(size[size <= 64].max(initial=1))):
+            at = at[at + lag < len(k)]
+            at = at[k[at] == k[at + lag]]
+            i, j = order[at], order[at + lag]
+            new = label[i] != label[j]
+            new[new] = near(i[new], j[new])
+            if new.any():
+                join(i[new], j[new])
+        for s, n in zip(starts[size > 64].tolist(), size[size > 64].tolist(), strict=True):
+            own = order[s : s + n]
+            names, count = np.unique(label[own], return_counts=True)
+            for i in own[label[own] != names[count.argmax()]]:  # pairs of one label need no look
+                other = own[label[own] != label[i]]
+                other = other[near(other, i)]
+                if len(other):
+                    label[np.isin(label, label[other])] = label[i]
+    return label
+
+
+def _near_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``band, pivot, line`` from rows ``bucket, lines, fps`` sorted by bucket: a band is what steps of few bits join in a bucket."""
+    held: list[tuple[bytes, bytes]] = []
+
+    def out(bucket: int) -> pa.RecordBatch:
+        line = np.frombuffer(b"".join([x for x, _ in held]), np.int64)
+        fp = np.frombuffer(b"".join([x for _, x in held]), "<u8").reshape(-1, WIDE)
+        order = np.argsort(line)
+        line, label = line[order], near_labels(fp[order], bucket >> ROUTE_BITS)
+        _, first, of = np.unique(label, return_index=True, return_inverse=True)
+        pivot = line[first][of]
+        other = pivot != line
+        band = linededup._mixed(pivot[other].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(bucket)).view(np.int64)
+        return pa.RecordBatch.from_arrays([pa.array(band), pa.array(pivot[other]), pa.array(line[other])], names=["band", "pivot", "line"])
+
+    last = None
     for batch in batches:
-        yield batch.column(0).to_numpy(), np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint64).reshape(-1, BANDS)
+        for bucket, lines, fps in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if held and bucket != last:
+                yield out(last)
+                held.clear()
+            held.append((lines, fps))
+            last = bucket
+    if held:
+        yield out(last)
+    held.clear()
+    release()
 
 
 def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8, within: str | None = None) -> DataFrame:
@@ -244,8 +348,9 @@ def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8
     keyed = docs.withColumn(own_hash, F.xxhash64(F.coalesce("text", F.lit("")), apart) if within else text_hash_of("text"))
     marked = staged(_shingled(keyed, words_in_shingle, own_hash, apart), "shingled")
     own = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("id"), F.col("text_hash").alias("hash"))
-    firsts = staged(marked.groupBy("line").agg(F.min(own).alias("first"), F.first("bands").alias("bands")), "firsts")
-    groups = linededup.banded(firsts.where("bands is not null").select("line", "bands"), _keyed_texts, firsts.count())
+    firsts = staged(marked.groupBy("line").agg(F.min(own).alias("first"), F.first("fp").alias("fp")), "firsts")
+    dealt = firsts.where("fp is not null").select("line", "fp").mapInArrow(_routed, "bucket int, lines binary, fps binary")
+    groups = staged(dealt.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_near_groups, "band long, pivot long, line long"), "groups")
     drop_shuffles(docs.sparkSession)
 
     def sets_of(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:

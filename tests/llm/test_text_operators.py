@@ -669,3 +669,29 @@ def test_trigrams_equal_those_of_each_word(spark, monkeypatch):
         for w in toxicity._WORD.findall((t or "").lower()):
             toxicity.CharacterModel.events(w, 1, want)
     assert toxicity.CharacterModel.of(found.items()).counts == dict(want)
+
+
+def test_wide_fingerprints_join_sets_at_similarity(monkeypatch):
+    """Sets at exactly 0.8 meet through fingerprints, in small buckets and over blocks; unlike ones don't."""
+    r = np.random.default_rng(2)
+    pair = lambda shared, own: [r.permutation(np.r_[base, r.integers(0, 1 << 63, own, dtype=np.uint64)]) for base in [r.integers(0, 1 << 63, shared, dtype=np.uint64)] for _ in range(2)]
+    fp = np.array([simhash.wide_fingerprint(x) for _ in range(300) for x in pair(80, 10)])
+    routes = simhash._choices(1, simhash.ROUTES, simhash.ROUTE_BITS)
+    keys = simhash._keys(fp, routes)
+    assert (keys[:, ::2] == keys[:, 1::2]).any(axis=0).mean() > 0.995
+    for all_pairs in (1000, 0):
+        labels = np.array([simhash.near_labels(fp, k, all_pairs) for k in range(6)])
+        assert (labels[:, ::2] == labels[:, 1::2]).any(axis=0).all() and all(len(set(x[::2].tolist())) == 300 for x in labels)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(600), pa.int64()), pa.array([x.tobytes() for x in fp], pa.binary())], names=["line", "fp"])
+    dealt = sorted((tuple(x) for b in simhash._routed(iter([batch, batch.slice(0, 0)])) for x in zip(*(c.to_pylist() for c in b.columns), strict=True)), key=lambda x: x[0])
+    sent = pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*dealt, strict=True), (pa.int32(), pa.binary(), pa.binary()), strict=True)], names=["bucket", "lines", "fps"])
+    met = {(p, x) for b in simhash._near_groups(iter([sent])) for p, x in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True)}
+    assert all(x == p + 1 and p % 2 == 0 for p, x in met) and len(met) > 297
+
+
+def test_crowded_blocks_are_joined_whole():
+    r = np.random.default_rng(3)
+    base = r.integers(0, 1 << 63, (2, simhash.WIDE), dtype=np.uint64)
+    fp = base[np.arange(3000) % 2] ^ (np.uint64(1) << r.integers(0, 64, (3000, simhash.WIDE)).astype(np.uint64))
+    label = simhash.near_labels(fp)
+    assert len(set(label[::2].tolist())) == 1 and len(set(label[1::2].tolist())) == 1 and label[0] != label[1]
