@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 
 from bitpyramid.llm import linededup
 from bitpyramid.llm.common import drop_shuffles, free_names, map_rows, release, staged, text_hash_of, texts_of
-from bitpyramid.llm.components import components, union_find
+from bitpyramid.llm.components import LINKS_IN_TASK, components, union_find
 
 SEED = 42
 #: A block's fingerprints are compared with each other up to this many; beyond it they meet over midpoints.
@@ -34,6 +34,8 @@ WIDE, NEAR = 4, 76
 ROUTES, ROUTE_BITS, BLOCKS, BLOCK_BITS, ALL_PAIRS = 48, 8, 24, 10, 1000
 #: Fingerprints that a task deals at once.
 DEALT_AT_ONCE = 20_000
+#: Links that a task joins before it hands them on, all in one row.
+LINKS_IN_ROW = 200_000
 #: Texts of one group of candidates that a task compares with each other.
 TEXTS_IN_TASK = 500
 
@@ -267,7 +269,7 @@ def _routed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def near_labels(fp: np.ndarray, route: int = 0, all_pairs: int = ALL_PAIRS) -> np.ndarray:
     """A label per wide fingerprint, equal for those that steps of at most ``NEAR`` bits join (of over ``all_pairs``: between those that share a block)."""
-    label = np.arange(len(fp))
+    label, words = np.arange(len(fp)), np.ascontiguousarray(fp.T)
 
     def join(i: np.ndarray, j: np.ndarray) -> None:
         nodes, least = union_find(label[i], label[j])
@@ -276,11 +278,17 @@ def near_labels(fp: np.ndarray, route: int = 0, all_pairs: int = ALL_PAIRS) -> n
         label[:] = to[label]
 
     def near(i: np.ndarray, j: np.ndarray) -> np.ndarray:
-        return np.bitwise_count(fp[i] ^ fp[j]).sum(axis=-1, dtype=np.int32) <= NEAR
+        return sum(np.bitwise_count(w[i] ^ w[j]).astype(np.uint16) for w in words) <= NEAR
 
     if len(fp) <= all_pairs:
-        i, j = np.nonzero(near(np.arange(len(fp))[:, None], np.arange(len(fp))[None, :]))
-        join(i, j)
+        links = []
+        for at in range(0, len(fp), 256):  # each pair once
+            differ = sum(np.bitwise_count(w[at : at + 256, None] ^ w[None, at:]).astype(np.uint16) for w in words)
+            i, j = np.divmod(np.flatnonzero(differ <= NEAR), len(fp) - at)
+            links.append(np.stack([i, j])[:, i < j] + at)
+        i, j = np.concatenate(links, axis=1) if links else np.empty((2, 0), np.int64)
+        if len(i):
+            join(i, j)
         return label
     for key in _keys(fp, _choices(2 + route, BLOCKS, BLOCK_BITS)):  # other blocks in each route
         order = np.argsort(key, kind="stable")
@@ -308,7 +316,7 @@ def near_labels(fp: np.ndarray, route: int = 0, all_pairs: int = ALL_PAIRS) -> n
 
 
 def _near_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """``band, pivot, line`` from rows ``bucket, lines, fps`` sorted by bucket: a band is what steps of few bits join in a bucket."""
+    """``bucket, pivot, line`` from rows ``bucket, lines, fps`` sorted by bucket: the pivot is the least line that steps of few bits join a line with in a bucket."""
     held: list[tuple[bytes, bytes]] = []
 
     def out(bucket: int) -> pa.RecordBatch:
@@ -319,8 +327,7 @@ def _near_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         _, first, of = np.unique(label, return_index=True, return_inverse=True)
         pivot = line[first][of]
         other = pivot != line
-        band = linededup._mixed(pivot[other].view(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(bucket)).view(np.int64)
-        return pa.RecordBatch.from_arrays([pa.array(band), pa.array(pivot[other]), pa.array(line[other])], names=["band", "pivot", "line"])
+        return pa.RecordBatch.from_arrays([pa.array(np.full(other.sum(), bucket, np.int32)), pa.array(pivot[other]), pa.array(line[other])], names=["bucket", "pivot", "line"])
 
     last = None
     for batch in batches:
@@ -336,6 +343,56 @@ def _near_groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     release()
 
 
+def _forests(links: Iterator[np.ndarray], at_once: int) -> Iterator[np.ndarray]:
+    """Links (two rows of lines) that join what the given ones do, a forest of every ``at_once`` of them."""
+    held: list[np.ndarray] = []
+    n = 0
+
+    def forest() -> np.ndarray:
+        nodes, least = union_find(*np.concatenate(held, axis=1))
+        off = nodes != least
+        return np.stack([least[off], nodes[off]])
+
+    for own in links:
+        held.append(own)
+        n += own.shape[1]
+        if n > at_once:
+            held = [forest()]
+            n = held[0].shape[1]
+            if n > at_once // 2:
+                yield held.pop()
+                n = 0
+    if n:
+        yield forest()
+
+
+def _near_links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``links, n`` from rows ``bucket, lines, fps`` sorted by bucket: the forest of all buckets of a task, many links to a row."""
+    found = (np.stack([b.column(i).to_numpy() for i in (1, 2)]) for b in _near_groups(batches) if b.num_rows)
+    for own in _forests(found, LINKS_IN_ROW):
+        yield pa.RecordBatch.from_arrays([pa.array([own.tobytes()], pa.binary()), pa.array([own.shape[1]], pa.int64())], names=["links", "n"])
+
+
+def _joined_links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """``u, v`` from rows ``links``: a forest of a task's links."""
+    found = (np.frombuffer(x, np.int64).reshape(2, -1) for b in batches for x in b.column(0).to_pylist())
+    for own in _forests(found, LINKS_IN_TASK):
+        yield pa.RecordBatch.from_arrays([pa.array(own[1]), pa.array(own[0])], names=["u", "v"])
+
+
+def near_groups(fps: DataFrame) -> DataFrame:
+    """``band, pivot, line`` of ``line, fp`` (wide fingerprints): candidates, once each; the pivot is the least line of a band.
+
+    A band is what steps of few bits join over all buckets. A fingerprint is in ``ROUTES`` buckets, and near copies meet in
+    many of them, so tasks join the links of their buckets before any leaves them.
+    """
+    dealt = fps.mapInArrow(_routed, "bucket int, lines binary, fps binary").repartition("bucket").sortWithinPartitions("bucket")
+    links = staged(dealt.mapInArrow(_near_links, "links binary, n long"), "near")
+    tasks = (links.agg(F.sum("n")).first()[0] or 0) // LINKS_IN_TASK + 1
+    joined = components(links.select("links").coalesce(tasks).mapInArrow(_joined_links, "u long, v long"))
+    return staged(joined.where("node != component").select(F.col("component").alias("band"), F.col("component").alias("pivot"), F.col("node").alias("line")), "groups")
+
+
 def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8, within: str | None = None) -> DataFrame:
     """One row of ``docs`` for each component of near copies: that of the smallest id (null last), then text hash.
 
@@ -349,8 +406,7 @@ def keep_one(docs: DataFrame, words_in_shingle: int = 5, similarity: float = 0.8
     marked = staged(_shingled(keyed, words_in_shingle, own_hash, apart), "shingled")
     own = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("id"), F.col("text_hash").alias("hash"))
     firsts = staged(marked.groupBy("line").agg(F.min(own).alias("first"), F.first("fp").alias("fp")), "firsts")
-    dealt = firsts.where("fp is not null").select("line", "fp").mapInArrow(_routed, "bucket int, lines binary, fps binary")
-    groups = staged(dealt.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_near_groups, "band long, pivot long, line long"), "groups")
+    groups = near_groups(firsts.where("fp is not null").select("line", "fp"))
     drop_shuffles(docs.sparkSession)
 
     def sets_of(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:

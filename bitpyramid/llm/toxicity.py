@@ -38,7 +38,9 @@ SIGN, REPEAT, SEPARATE, DROP = 1.0, 0.5, 0.5, 14.0
 #: Costs of a masking star as a letter, and of dropping one of two equal letters.
 MASKED, PAIR = 3.0, 5.0
 _WORD = re.compile(r"[^\W\d_]+")
-_SPACED = re.compile(r"(?:(?<=\s)|^)(?:[^\W_](?:[.\-_*~ ]{1,2})){2,}[^\W_](?=[\s.,!?;:]|$)")
+#: Letters set apart, from the first sign between them on: there are fewer signs than letters to begin at.
+_SPACED = re.compile(r"[.\-_*~ ](?<=(?<!\S)[^\W_].)[.\-_*~ ]?(?:[^\W_][.\-_*~ ]{1,2})+[^\W_](?=[\s.,!?;:]|$)")
+_PUNCTUATION = ".,;:!?\"'()|"
 _RUN = re.compile(r"(.)\1\1")
 _MEMO = 100_000
 #: Counts that a task holds before it hands them on.
@@ -112,6 +114,11 @@ def restore(token: str, model: CharacterModel) -> str:
     return min(((cost + model.bits(state, "$"), word) for state, (cost, word) in states.items()), default=(0.0, ""))[1]
 
 
+def spaced(low: str) -> list[str]:
+    """Stretches of three or more single letters set apart by one or two signs or blanks."""
+    return [low[m.start() - 1 : m.end()] for m in _SPACED.finditer(low)]
+
+
 class Restorer:
     """Words of a text as they are meant: plain words as they stand, disguised ones restored."""
 
@@ -120,22 +127,33 @@ class Restorer:
 
     def words(self, text: str) -> set[str]:
         low = text.lower()
-        found = set(_WORD.findall(low))
-        strange = [t for t in set(low.split()) if not t.isalpha()]
-        strange = [t for t in strange if not (core := t.strip(".,;:!?\"'()|")).isalpha() or _RUN.search(core)]
-        strange += [w for w in found if _RUN.search(w)]
-        strange += [m.group() for m in _SPACED.finditer(low)]
+        tokens = set(low.split())  # no word goes beyond one
+        found = set(filter(str.isalpha, tokens))
+        strange = []
+        for token in tokens - found:
+            if (core := token.strip(_PUNCTUATION)).isalpha():
+                found.add(core)
+                if _RUN.search(core):
+                    strange.append(token)
+            else:
+                found.update(_WORD.findall(token))
+                strange.append(token)
+        if _RUN.search(" ".join(found)):
+            strange += [w for w in found if _RUN.search(w)]
+        strange += spaced(low)
         for token in strange:
-            if any(c.isalpha() or c in STANDS_FOR for c in token):
-                if (word := self.memo.get(token)) is None:
-                    if len(self.memo) > _MEMO:
-                        self.memo.clear()
-                    word = self.memo[token] = restore(token, self.model)
+            if (word := self.memo.get(token)) is None:
+                if len(self.memo) > _MEMO:
+                    self.memo.clear()
+                word = ""
+                if any(c.isalpha() or c in STANDS_FOR for c in token):
+                    word = restore(token, self.model)
                     # A sign at an end may be punctuation.
-                    core = token.strip(".,;:!?\"'()|")
+                    core = token.strip(_PUNCTUATION)
                     if core != token:
-                        word = self.memo[token] = word + " " + restore(core, self.model)
-                found.update(word.split())
+                        word += " " + restore(core, self.model)
+                self.memo[token] = word
+            found.update(word.split())
         return found
 
 
@@ -146,6 +164,17 @@ def evidence_of(words: set[str]) -> set[str]:
     return out
 
 
+def heads_of(evidence: Iterable[str]) -> frozenset[str]:
+    """How the words begin that may hold any of the evidence."""
+    return frozenset([k.removeprefix("=")[: min(BEGINNINGS)] for k in evidence])
+
+
+def spoken(words: set[str], heads: frozenset[str]) -> set[str]:
+    """The words that begin as evidence does."""
+    n = min(BEGINNINGS)
+    return {w for w in words if w[:n] in heads}
+
+
 def lower_bound(yes: float, no: float, z: float = CERTAINTY) -> float:
     """Wilson's lower bound of the share of yes."""
     n = yes + no
@@ -159,10 +188,13 @@ class ToxicityModel:
     evidence: dict[str, float]
     base: float = 0.0
 
+    def __post_init__(self):
+        self.heads = heads_of(self.evidence)
+
     def score(self, words: set[str]) -> float:
         """The chance that not all evidence misleads: words count by the strongest that they say, each evidence once."""
         get, found = self.evidence.get, {}
-        for w in words:
+        for w in spoken(words, self.heads):
             key = "=" + w
             best = get(key)
             for n in BEGINNINGS:
@@ -247,8 +279,8 @@ def learn(docs: DataFrame, labels: DataFrame) -> ToxicityModel:
 
     def evidence(of: frozenset[str] | None = None) -> Callable:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            words = Restorer(characters).words
-            return _counted(batches, lambda t: evidence_of(words(t)) if of is None else evidence_of(words(t)) & of)
+            words, heads = Restorer(characters).words, heads_of(of or ())
+            return _counted(batches, lambda t: evidence_of(words(t)) if of is None else evidence_of(spoken(words(t), heads)) & of)
 
         return run
 

@@ -695,3 +695,55 @@ def test_crowded_blocks_are_joined_whole():
     fp = base[np.arange(3000) % 2] ^ (np.uint64(1) << r.integers(0, 64, (3000, simhash.WIDE)).astype(np.uint64))
     label = simhash.near_labels(fp)
     assert len(set(label[::2].tolist())) == 1 and len(set(label[1::2].tolist())) == 1 and label[0] != label[1]
+
+
+def test_near_copies_are_candidates_once(spark, monkeypatch):
+    """A group of near copies meets in many buckets; what leaves them is a row a text, and no link is lost."""
+    r = random.Random(5)
+    word = lambda: f"w{r.randrange(5000)}"
+    texts = []
+    for _ in range(3):
+        base = [word() for _ in range(120)]
+        texts += [" ".join(base[:p] + [word()] + base[p + 1 :]) for p in (r.randrange(120) for _ in range(40))]
+    texts += [" ".join(word() for _ in range(60)) for _ in range(30)]
+    seen = []
+    monkeypatch.setattr(linededup, "linked", lambda groups, *a, f=linededup.linked: seen.append(groups.collect()) or f(groups, *a))
+    kept = sorted(x.doc_id for x in simhash.keep_one(docs_of(spark, *texts)).collect())
+    assert 100 < len(seen[0]) == len({x.line for x in seen[0]}) < len(texts)
+    sets = [frozenset(simhash.shingle_set(t, 5).tolist()) for t in texts]
+    pairs = [(i, j) for i, j in itertools.combinations(range(len(texts)), 2) if linededup.jaccard(sets[i], sets[j]) >= 0.8]
+    nodes, least = components.union_find(*np.array(pairs).T)
+    assert kept == sorted({i + 1 for i in range(len(texts))} - set((nodes[nodes != least] + 1).tolist()))
+
+
+def test_links_of_tasks_are_joined_in_parts():
+    r = np.random.default_rng(7)
+    links = [r.integers(0, 400, (2, 30)) for _ in range(12)]
+    want = dict(zip(*(x.tolist() for x in components.union_find(*np.concatenate(links, axis=1))), strict=True))
+    for at_once in (10, 100, 10_000):
+        found = list(simhash._forests(iter(links), at_once))
+        got = dict(zip(*(x.tolist() for x in components.union_find(*np.concatenate(found, axis=1))), strict=True))
+        assert all(got.get(n, n) == c for n, c in want.items()) and (at_once < 400 or sum(x.shape[1] for x in found) < len(want))
+    assert not list(simhash._forests(iter([]), 10))
+
+
+def test_words_of_tokens_equal_those_of_the_whole_text():
+    """Words are read token by token and looked up by how they begin; the plain forms below read the whole text."""
+    apart = re.compile(r"(?:(?<=\s)|^)(?:[^\W_](?:[.\-_*~ ]{1,2})){2,}[^\W_](?=[\s.,!?;:]|$)")
+    restorer = toxicity.Restorer(toxicity.CharacterModel(Counter()))
+    model = toxicity.ToxicityModel(restorer.model, {"=abb": 0.9, "abba": 0.6, "=baab": 0.7, "ab1": 0.5, "babab": 0.8}, 0.1)
+    r = random.Random(9)
+    for signs in ("ab ", "ab .-!\n", "a1_ .*\t, é", "aİß²٣ .'"):
+        for _ in range(1500):
+            text = "".join(r.choice(signs) for _ in range(r.randint(0, 24)))
+            low = text.lower()
+            assert toxicity.spaced(low) == [m.group() for m in apart.finditer(low)], text
+            found = set(toxicity._WORD.findall(low))
+            strange = [t for t in set(low.split()) if not t.isalpha() and (not (core := t.strip(".,;:!?\"'()|")).isalpha() or toxicity._RUN.search(core))]
+            for t in [*strange, *[w for w in found if toxicity._RUN.search(w)], *toxicity.spaced(low)]:
+                if any(c.isalpha() or c in toxicity.STANDS_FOR for c in t):
+                    for x in {t, t.strip(".,;:!?\"'()|")}:
+                        found.update(toxicity.restore(x, restorer.model).split())
+            assert restorer.words(text) == found, text
+            told = toxicity.evidence_of(found) & set(model.evidence)
+            assert toxicity.evidence_of(toxicity.spoken(found, model.heads)) & set(model.evidence) == told and (model.score(found) != 0.1) == bool(told)
