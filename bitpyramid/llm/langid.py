@@ -14,7 +14,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from bitpyramid.llm.common import doc_bucket, map_rows
+from bitpyramid.llm.common import doc_bucket, map_rows, release
 
 ORDER = 4
 #: Labelled rows that a language is learned from, chosen by hash; a fifth of them calibrates the rejection.
@@ -218,6 +218,8 @@ def learn(docs: DataFrame, rows_per_language: int = ROWS_PER_LANGUAGE) -> Langua
         (check if calibrates and rows_per_language > 1 else own)[lang].append(text)
     models = LanguageModels.train({k: [codes(t) for t in sorted(v or check[k])] for k, v in own.items()})
     models.calibrate(check)
+    del sample, own, check
+    release()  # the driver keeps the models only
     return models
 
 

@@ -271,11 +271,14 @@ def learn(docs: DataFrame, labels: DataFrame) -> ToxicityModel:
 
     schema = "key string, n long"
 
+    def fetched(counts: DataFrame) -> Iterator[tuple[str, int]]:
+        table = counts.toArrow()
+        return zip(table.column("key").to_pylist(), table.column("n").to_pylist(), strict=True)
+
     def summed(counts: DataFrame) -> DataFrame:
         return counts.groupBy("key").agg(F.sum("n").alias("n"))
 
-    found = summed(rows.select("text").mapInArrow(_trigrams, schema)).collect()  # trigrams of letters
-    characters = CharacterModel.of((r.key, r.n) for r in found)
+    characters = CharacterModel.of(fetched(summed(rows.select("text").mapInArrow(_trigrams, schema))))  # trigrams of letters
 
     def evidence(of: frozenset[str] | None = None) -> Callable:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -285,14 +288,16 @@ def learn(docs: DataFrame, labels: DataFrame) -> ToxicityModel:
         return run
 
     texts = {toxic: rows.where(F.col("toxic") == toxic if toxic else F.col("toxic") != 1).select("text") for toxic in (0, 1)}
-    yes = {r.key: r.n for r in summed(texts[1].mapInArrow(evidence(), schema)).where(F.col("n") > CERTAINTY**2).collect()}
-    no = {r.key: r.n for r in summed(texts[0].mapInArrow(evidence(frozenset(yes)), schema)).collect()} if yes else {}
+    yes = dict(fetched(summed(texts[1].mapInArrow(evidence(), schema)).where(F.col("n") > CERTAINTY**2)))
+    no = dict(fetched(summed(texts[0].mapInArrow(evidence(frozenset(yes)), schema)))) if yes else {}
     totals = rows.agg(F.count("*").alias("n"), F.sum("toxic").alias("yes")).first()
     strong = {k: (b, n) for k, n in yes.items() if n > no.get(k, 0) and (b := lower_bound(n, no.get(k, 0))) >= 0.5}
     # A beginning says something of its own only where its words are not nearly all one word that says so already.
     by_word = {w[1 : n + 1]: yes for n in BEGINNINGS for yes, w in sorted((yes, w) for w, (_, yes) in strong.items() if w[0] == "=")}
     strong = {k: b for k, (b, yes) in strong.items() if k[0] == "=" or yes - by_word.get(k, 0) > CERTAINTY**2}
     share = (totals.yes or 0) / totals.n if totals.n else 0.0
+    del yes, no, by_word
+    release()  # the driver keeps the model only
     return ToxicityModel(characters, strong, min(0.49, share / 4))
 
 

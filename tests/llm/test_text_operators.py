@@ -747,3 +747,14 @@ def test_words_of_tokens_equal_those_of_the_whole_text():
             assert restorer.words(text) == found, text
             told = toxicity.evidence_of(found) & set(model.evidence)
             assert toxicity.evidence_of(toxicity.spoken(found, model.heads)) & set(model.evidence) == told and (model.score(found) != 0.1) == bool(told)
+
+
+def test_learning_gives_memory_of_the_driver_back(spark, monkeypatch):
+    """What models are learned from is let go of before the next stage, and counts come as columns rather than rows."""
+    told = []
+    for module in (langid, toxicity):
+        monkeypatch.setattr(module, "release", lambda name=module.__name__: told.append(name))
+    docs = docs_of(spark, *[f"some grumble words {i}" if i % 2 else f"other calm words {i}" for i in range(200)])
+    langid.learn(docs)
+    model = toxicity.learn(docs, docs.selectExpr("doc_id", "cast(doc_id % 2 = 0 as int) as toxic"))
+    assert [x.rsplit(".", 1)[1] for x in told] == ["langid", "toxicity"] and "=grumble" in model.evidence
