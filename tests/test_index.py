@@ -3,7 +3,9 @@
 import random
 from collections import Counter
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -348,3 +350,22 @@ def test_keys_of_several_axes(spark):
 def test_no_points(spark):
     p = build(spark.createDataFrame([], "id long, px long, py long"), 3, key=("id",))
     assert {r.cnt for r in range_count(queries_of(spark, (0, 0, 7, 7)), p).collect()} == {0}
+
+
+def test_buffered_counts_fold_few_operands_at_once(spark, cloud, monkeypatch):
+    """Batches are bounded by their operands' bytes; bitmaps of queries aren't made to be counted, and equal operands are folded once."""
+    from bitpyramid.operators import execute
+
+    size = np.array([5, 5, 30, 5, 5, 5, 5])
+    got = list(execute._batches_of(np.array([1, 1, 2, 3, 3, 3, 3]), np.arange(7), np.full(7, 5), 1 << 62, 100, size, 12))
+    assert [(s.start, s.stop) for s in got] == [(0, 2), (2, 3), (3, 5), (5, 7)]
+    assert [(s.start, s.stop) for s in execute._batches_of(np.zeros(5, int), np.arange(5), np.full(5, 5), 1 << 62, 2, np.ones(5, int), 99)] == [(0, 2), (2, 4), (4, 5)]
+    own = pa.table({"qid": [4, 2, 2, 7, 4, 9], "op": [0, 0, 2, 0, 2, 0], "level": [1, 1, 1, 1, 1, 1], "prefix": [3, 3, 1, 3, 1, 2]})
+    rows, qid, stands = execute._alike(own)
+    assert rows.num_rows == 4 and (qid.tolist(), stands.tolist()) == ([2, 4, 7, 9], [2, 2, 7, 9])
+    monkeypatch.setattr(execute, "_bitmaps", None)
+    rows, built = cloud
+    q = queries_of(spark, *EDGES)
+    truth = {i + 1: sum(a <= x <= c and b <= y <= d for _, x, y in rows) for i, (a, b, c, d) in enumerate(EDGES)}
+    for kind in ("exclusive", "hybrid", "leaf_only", "inclusive", "cut"):
+        assert {r.qid: r.cnt for r in range_count(q, built["arrival"], kind=kind, strategy="buffered").collect()} == truth, kind
