@@ -98,3 +98,7 @@ def test_results_do_not_depend_on_partitions(spark, sf):
         seen_counts = {r.qid: r.cnt for r in range_count(q, p).collect()}
         assert seen_counts
     assert len(seen) == 1
+
+
+def test_sessions_stay_off_the_driver(spark, sf):
+    assert QUERIES["stream_session_users"](spark, sf).inputFiles()
