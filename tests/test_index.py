@@ -369,3 +369,15 @@ def test_buffered_counts_fold_few_operands_at_once(spark, cloud, monkeypatch):
     truth = {i + 1: sum(a <= x <= c and b <= y <= d for _, x, y in rows) for i, (a, b, c, d) in enumerate(EDGES)}
     for kind in ("exclusive", "hybrid", "leaf_only", "inclusive", "cut"):
         assert {r.qid: r.cnt for r in range_count(q, built["arrival"], kind=kind, strategy="buffered").collect()} == truth, kind
+
+
+def test_pages_are_cells_and_are_not_broadcast(spark):
+    """Files of a million equal points are small enough to be broadcast; their rows are not."""
+    points = spark.range(3000).select((F.col("id") % 3).alias("px"), F.lit(5).cast("long").alias("py")).withColumn("z", z_key("px", "py"))
+    for make in (baselines.rtree_pages, baselines.rstar_pages, baselines.hilbert_pages):
+        tree = baselines.page_tree(make(points, 3, 16))
+        assert tree.pages.select("page", "px", "py").distinct().count() == tree.pages.count() < 1000 and tree.pages.agg(F.sum("n")).first()[0] == 3000
+    counted = baselines.paged_count(queries_of(spark, (1, 0, 2, 7)), tree)
+    assert {r.cnt for r in counted.collect()} == {2000}
+    plan_of = counted._jdf.queryExecution().executedPlan().toString()
+    assert any("SortMergeJoin" in line and "page" in line for line in plan_of.splitlines())
