@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from bitpyramid import queries as registry
 from bitpyramid.functions import codec
 from bitpyramid.functions import sql as bm
-from bitpyramid.operators.build import build
+from bitpyramid.operators.build import build, pyramid_of
 from bitpyramid.operators.execute import range_count
 from bitpyramid.plans.workload import workload
 from bitpyramid.sources import store
@@ -102,3 +102,25 @@ def test_results_do_not_depend_on_partitions(spark, sf):
 
 def test_sessions_stay_off_the_driver(spark, sf):
     assert QUERIES["stream_session_users"](spark, sf).inputFiles()
+
+
+@pytest.mark.parametrize("seg_bits", [7, 10])
+def test_segments_do_not_show(spark, sf, con, monkeypatch, seg_bits):
+    """Sizes, blocks, costs and positions are those of whole bitmaps where the index has many segments."""
+    monkeypatch.setattr(registry, "_p", lambda spark, sf, name, order="arrival": pyramid_of(spark, sf, name, registry.H, order, registry.K, seg_bits))
+    names = ["node_costs_hotspot", "cut_no_io_hotspot", "cut_no_io_uniform", "working_set_level4_hotspot"]
+    names += [f"{kind}_{name}" for kind in ("bitmap_sizes", "bitmap_sizes_zorder", "block_packing", "cost_models_leaf_only") for name in ("uniform", "hotspot")]
+    for name in names if seg_bits == 7 else names[:1] + names[-8:-4]:
+        got, want = QUERIES[name](spark, sf), con.sql(SQL[name])
+        assert comparable([tuple(r) for r in got.collect()], got.columns) == comparable(want.fetchall(), want.columns), name
+
+
+def test_sizes_of_runs_across_segments(spark):
+    """Points of one cell stand together, so that runs of ones go over segments' ends."""
+    points = spark.range(5000).select("id", F.when(F.col("id").between(37, 2900), 1).otherwise(F.col("id") % 3).alias("px"), F.lit(2).cast("long").alias("py"))
+    p, whole = (build(points, 2, order="arrival", target=64, seg_bits=b, key=("id",)) for b in (8, 22))
+    assert p.points.agg(F.max("seg")).first()[0] == 19
+    assert sorted(map(tuple, p.sizes().collect())) == sorted(map(tuple, whole.sizes().collect()))
+    assert sorted(map(tuple, p.whole_blocks().collect())) == sorted(map(tuple, whole.whole_blocks().collect()))
+    with pytest.raises(ValueError):
+        build(points, 2, seg_bits=5, key=("id",))
