@@ -108,7 +108,7 @@ def test_sessions_stay_off_the_driver(spark, sf):
 def test_segments_do_not_show(spark, sf, con, monkeypatch, seg_bits):
     """Sizes, blocks, costs and positions are those of whole bitmaps where the index has many segments."""
     monkeypatch.setattr(registry, "_p", lambda spark, sf, name, order="arrival": pyramid_of(spark, sf, name, registry.H, order, registry.K, seg_bits))
-    names = ["node_costs_hotspot", "cut_no_io_hotspot", "cut_no_io_uniform", "working_set_level4_hotspot"]
+    names = ["node_bits", "node_bits_direct", "node_costs_hotspot", "cut_no_io_hotspot", "cut_no_io_uniform", "working_set_level4_hotspot"]
     names += [f"{kind}_{name}" for kind in ("bitmap_sizes", "bitmap_sizes_zorder", "block_packing", "cost_models_leaf_only") for name in ("uniform", "hotspot")]
     for name in names if seg_bits == 7 else names[:1] + names[-8:-4]:
         got, want = QUERIES[name](spark, sf), con.sql(SQL[name])
